@@ -8,7 +8,9 @@
    Decoding looks the ids up in the token-byte table (its size is the vocabulary's).
 
 What moves is the words that are distinct inside a block, their ids, and a packed
-position column - less than the text. A frequent word is one entry per block.
+position column - less than the text. A frequent word is one entry per block. The
+documents are read once for words and once for positions, which costs less than keeping
+the pre-tokens, so they must be a stored table; a difference between the readings raises.
 
 Special inputs: null and empty texts have no tokens (digests of nothing); repeated rows
 and repeated or null ids give a row each; a text longer than a block is a block of its
@@ -27,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hdvec.llm.common import blocks, materialise, pack, unpack
+from hdvec.llm.common import blocks, pack, unpack
 
 BUCKET_BYTES = 8 << 20
 CACHE_WORDS = 1 << 20
@@ -44,7 +46,8 @@ def n_buckets(docs: DataFrame, text_col: str, bucket_bytes: int = BUCKET_BYTES)
     return max(16, -(-size // bucket_bytes))
 
 
-def _split(batches, pattern: str, buckets: int) -> Iterator[pa.RecordBatch]:
+def _split(batches, pattern: str, buckets: int) -> Iterator[tuple[int, list, list[int], np.ndarray, list[bytes], np.ndarray]]:
+    """Per block: (block, ids, tokens of each document, word index at every position, words in bucket order, bucket bounds)."""
     import regex
 
     find = regex.compile(pattern).findall
@@ -60,27 +63,31 @@ def _split(batches, pattern: str, buckets: int) -> Iterator[pa.RecordBatch]:
         order = np.argsort(bucket, kind="stable")
         place = np.empty(len(order), np.uint32)
         place[order] = np.arange(len(order), dtype=np.uint32)
-        cuts = np.searchsorted(bucket[order], np.arange(buckets + 1))
-        rows = [(-1, block, None, None, pack(place[np.concatenate(codes)]) if index else b"", pa.array(ids, pa.int64()), counts)]
-        for b in np.flatnonzero(np.diff(cuts)):
-            part = [coded[i] for i in order[cuts[b] : cuts[b + 1]]]
-            rows.append((int(b), block, b"".join(part), pack(np.array([len(w) for w in part], np.uint32)), None, None, None))
-        yield _batch(rows)
+        yield block, ids, counts, place[np.concatenate(codes)], [coded[i] for i in order], np.searchsorted(bucket[order], np.arange(buckets + 1))
 
 
-SPLIT = pa.schema(
-    [("bucket", pa.int32()), ("block", pa.int64()), ("words", pa.binary()), ("lengths", pa.binary()), ("codes", pa.binary()), ("ids", pa.list_(pa.int64())), ("counts", pa.list_(pa.int64()))]
-)
-SPLIT_DDL = "bucket int, block long, words binary, lengths binary, codes binary, ids array<long>, counts array<long>"
+def _heads(batches, pattern: str, buckets: int) -> Iterator[pa.RecordBatch]:
+    for block, ids, counts, codes, _, _ in _split(batches, pattern, buckets):
+        yield _batch([(block, -1, None, None, pack(codes), ids, counts)], ANSWER)
 
 
-def _batch(rows: list[tuple]) -> pa.RecordBatch:
+def _words(batches, pattern: str, buckets: int) -> Iterator[pa.RecordBatch]:
     import zstandard
 
     press = zstandard.ZstdCompressor(level=3).compress
-    cols = list(zip(*rows))
-    cols[2] = [None if x is None else press(x) for x in cols[2]]
-    return pa.RecordBatch.from_arrays([pa.array(list(c) if i != 5 else [None if x is None else x.to_pylist() for x in c], t) for i, (c, t) in enumerate(zip(cols, SPLIT.types))], schema=SPLIT)
+    for block, _, _, _, coded, cuts in _split(batches, pattern, buckets):
+        parts = [(int(b), coded[cuts[b] : cuts[b + 1]]) for b in np.flatnonzero(np.diff(cuts))]
+        yield _batch([(b, block, press(b"".join(p)), pack(np.array([len(w) for w in p], np.uint32))) for b, p in parts], WORDS)
+
+
+WORDS = pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("words", pa.binary()), ("lengths", pa.binary())])
+WORDS_DDL = "bucket int, block long, words binary, lengths binary"
+ANSWER = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("flat", pa.binary()), ("sizes", pa.binary()), ("codes", pa.binary()), ("ids", pa.list_(pa.int64())), ("counts", pa.list_(pa.int64()))])
+ANSWER_DDL = "block long, bucket int, flat binary, sizes binary, codes binary, ids array<long>, counts array<long>"
+
+
+def _batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows) if rows else [()] * len(schema), schema.types)], schema=schema)
 
 
 def _encode(batches, ranks_path: str, pattern: str) -> Iterator[pa.RecordBatch]:
@@ -105,15 +112,7 @@ def _encode(batches, ranks_path: str, pattern: str) -> Iterator[pa.RecordBatch]:
                 sizes.append(len(ids))
                 lo = hi
             out.append((block, bucket, pack(np.array(flat, np.uint32)), pack(np.array(sizes, np.uint32)), None, None, None))
-        yield _answers(out)
-
-
-ANSWER = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("flat", pa.binary()), ("sizes", pa.binary()), ("codes", pa.binary()), ("ids", pa.list_(pa.int64())), ("counts", pa.list_(pa.int64()))])
-ANSWER_DDL = "block long, bucket int, flat binary, sizes binary, codes binary, ids array<long>, counts array<long>"
-
-
-def _answers(rows: list[tuple]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), ANSWER.types)] if rows else [pa.array([], t) for t in ANSWER.types], schema=ANSWER)
+        yield _batch(out, ANSWER)
 
 
 def _assemble(group: pa.Table, table: list[bytes], with_ids: bool) -> pa.Table:
@@ -123,6 +122,8 @@ def _assemble(group: pa.Table, table: list[bytes], with_ids: bool) -> pa.Table:
     flat = np.concatenate([unpack(r[1], np.uint32) for r in rest]) if rest else np.empty(0, np.uint32)
     sizes = np.concatenate([unpack(r[2], np.uint32) for r in rest]).astype(np.int64) if rest else np.empty(0, np.int64)
     codes = unpack(head[3], np.uint32) if rest else np.empty(0, np.uint32)
+    if len(sizes) != (int(codes.max()) + 1 if len(codes) else 0):
+        raise ValueError("the two readings of the documents differ; pass a stored table")
     first = np.cumsum(sizes) - sizes
     out, lo = [], 0
     for doc, n in zip(head[4], head[5]):
@@ -144,9 +145,8 @@ def encode_decode(docs: DataFrame, ranks_path: str, pattern: str, id_col: str =
     """doc_id, n_tokens, ids_sha256, decoded_sha256, and (``with_ids``) the ids and the decoded text."""
     docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("binary").alias("text"))
     buckets = n_buckets(docs, "text")
-    split = materialise(docs.mapInArrow(lambda it: _split(it, pattern, buckets), SPLIT_DDL), "pretokens")
-    heads = split.where("bucket < 0").select("block", "bucket", F.lit(None).cast("binary").alias("flat"), F.lit(None).cast("binary").alias("sizes"), "codes", "ids", "counts")
-    answers = split.where("bucket >= 0").select("bucket", "block", "words", "lengths").repartition("bucket").mapInArrow(lambda it: _encode(it, ranks_path, pattern), ANSWER_DDL)
+    heads = docs.mapInArrow(lambda it: _heads(it, pattern, buckets), ANSWER_DDL)
+    answers = docs.mapInArrow(lambda it: _words(it, pattern, buckets), WORDS_DDL).repartition("bucket").mapInArrow(lambda it: _encode(it, ranks_path, pattern), ANSWER_DDL)
     ranks = load_ranks(ranks_path)
     table = [b""] * (max(ranks.values()) + 1)
     for token, i in ranks.items():
