@@ -27,7 +27,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hdvec.llm.common import blocks, gram_hashes, joined, materialise, pack, unpack, words
+from hdvec.llm.common import blocks, gram_hashes, joined, pack, unpack, words
 
 ORDER, ALPHA, MIN_COUNT = 3, 0.4, 2
 BUCKET_BYTES, BLOCK = 8 << 20, 4 << 20
@@ -54,21 +54,26 @@ def _distinct(keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([np.zeros(1, U), k]), np.concatenate([[len(keys[0])], c])
 
 
-HEAD_DDL = "bucket int, block long, keys binary, counts binary, ids array<long>, sizes array<long>, body binary"
-HEAD = pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary()), ("ids", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int64())), ("body", pa.binary())])
+KEYS_DDL, KEYS = "bucket int, block long, keys binary, counts binary", pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("keys", pa.binary()), ("counts", pa.binary())])
+HEAD_DDL, HEAD = "block long, ids array<long>, sizes array<long>, body binary", pa.schema([("block", pa.int64()), ("ids", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int64())), ("body", pa.binary())])
 
 
-def _split(batches, order: int, buckets: int, max_bytes: int) -> Iterator[pa.RecordBatch]:
-    press = zstandard.ZstdCompressor(level=3).compress
+def _keys(batches, order: int, buckets: int, max_bytes: int) -> Iterator[pa.RecordBatch]:
     edges = (np.arange(1, buckets, dtype=np.float64) / buckets * 2.0**56).astype(U)
-    for block, ids, texts in blocks(batches, max_bytes):
+    for block, _, texts in blocks(batches, max_bytes):
         keys, counts = _distinct(ngrams(texts, order)[1])
         cuts = np.concatenate([[0], np.searchsorted(keys, edges), [len(keys)]])
-        rows = [(-1, block, None, None, ids, [len(t) for t in texts], press(b"".join(texts)))]
+        rows = []
         for b in np.flatnonzero(np.diff(cuts)):
             part = keys[cuts[b] : cuts[b + 1]]
-            rows.append((int(b), block, pack(np.diff(part, prepend=U(0))), pack(counts[cuts[b] : cuts[b + 1]].astype(np.uint32)), None, None, None))
-        yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), HEAD.types)], schema=HEAD)
+            rows.append((int(b), block, pack(np.diff(part, prepend=U(0))), pack(counts[cuts[b] : cuts[b + 1]].astype(np.uint32))))
+        yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), KEYS.types)], schema=KEYS)
+
+
+def _heads(batches, max_bytes: int) -> Iterator[pa.RecordBatch]:
+    press = zstandard.ZstdCompressor(level=3).compress
+    for block, ids, texts in blocks(batches, max_bytes):
+        yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip((block, ids, [len(t) for t in texts], press(b"".join(texts))), HEAD.types)], schema=HEAD)
 
 
 def _count(group: pa.Table) -> pa.Table:
@@ -89,6 +94,8 @@ def _score(group: pa.Table, order: int, alpha: float, min_count: int) -> pa.Tabl
     raw, at = zstandard.ZstdDecompressor().decompress(body), np.concatenate([[0], np.cumsum(sizes)])
     doc, keys = ngrams([raw[a:b] for a, b in zip(at[:-1], at[1:])], order)
     known = _distinct(keys)[0]
+    if len(known) != len(total):
+        raise ValueError("the two readings of the documents differ; pass a stored table")
     counts = [np.where(k > 0, total[np.searchsorted(known, k)], 0) for k in keys]
     with np.errstate(divide="ignore", invalid="ignore"):
         score, used = counts[0] / total[0], np.ones(len(doc), np.int64)
@@ -111,9 +118,9 @@ def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", o
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(16, -(-size // BUCKET_BYTES))
-    split = materialise(docs.mapInArrow(lambda it: _split(it, order, buckets, block_bytes), HEAD_DDL), "ngrams")
-    totals = split.where("bucket >= 0").select("bucket", "block", "keys", "counts").groupBy("bucket").applyInArrow(_count, "block long, bucket int, totals binary")
-    heads = split.where("bucket < 0").select("block", "bucket", F.lit(None).cast("binary").alias("totals"), "ids", "sizes", "body")
+    heads = docs.mapInArrow(lambda it: _heads(it, block_bytes), HEAD_DDL).withColumn("bucket", F.lit(-1))
+    keys = docs.mapInArrow(lambda it: _keys(it, order, buckets, block_bytes), KEYS_DDL)
+    totals = keys.groupBy("bucket").applyInArrow(_count, "block long, bucket int, totals binary")
     both = heads.unionByName(totals, allowMissingColumns=True)
     scored = both.groupBy("block").applyInArrow(lambda g: _score(g, order, alpha, min_count), "doc_id long, n_words long, n_backoff long, log_score double")
     return scored.withColumn("mean_log", F.try_divide("log_score", "n_words"))
