@@ -3,15 +3,18 @@
 Fingerprints. A window of ``window`` words contains ``window - gram + 1`` word grams. Its
 anchor is the one with the smallest hash (the first of equals). The anchor depends on the
 window's words only, so equal windows have equal anchors, and a window whose anchor occurs
-in one document only cannot be repeated elsewhere. About one gram in 13 is an anchor.
+in one document only cannot be repeated elsewhere. About one gram in 21 is an anchor.
 
 Index. Each batch of documents writes its anchors as an immutable run sorted by hash:
-(hash, smallest and largest document id that has it, number of documents). A new batch is merge-joined with the
-runs; when ``fan_in`` runs stand, they are compacted into one. A hash whose two ids differ
-is shared. A hash is one row per run, however many documents hold it.
+(hash, smallest and largest document id that has it, number of documents). A new batch is
+merge-joined with the runs; once ``fan_in`` runs stand, the next batch first compacts them
+into one. A hash whose two ids differ is shared. A hash is one row per run, however many
+documents hold it.
 
-Verification. Every window with a shared anchor gets a 128-bit hash of its words; the
-smallest document id per window decides. Windows are judged on the input.
+Verification. Documents are dealt to blocks by a hash of the id. Every window with a shared
+anchor gets a 96-bit hash of its words; a block sends its distinct window hashes with their
+smallest document id to hash-range partitions, delta-coded, and gets back the smallest id
+over all blocks. Windows are judged on the input. Texts move once, compressed.
 
 Special inputs: null and blank texts have no words; texts shorter than a window lose
 nothing; rows that repeat one doc_id are one document and never repeat each other; null
@@ -22,17 +25,21 @@ gives no rows; other columns are ignored. Texts of any length are worked through
 from __future__ import annotations
 
 import hashlib
+from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from numpy.lib.stride_tricks import sliding_window_view
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hdvec.llm.common import blocks, gram_hashes, join_hot, joined, materialise, scratch_path, words
+from hdvec.llm.common import blocks, gram_hashes, join_hot, joined, materialise, pack, scratch_path, unpack, words
 
-WINDOW, GRAM, BATCHES, FAN_IN = 50, 25, 4, 3
+WINDOW, GRAM, BATCHES, FAN_IN = 50, 10, 3, 2
+BLOCK_TEXT, BUCKET_TEXT = 4 << 20, 8 << 20
+U = np.uint64
 SLICE = 1 << 16
 
 
@@ -91,7 +98,7 @@ class FingerprintIndex:
     def _write(self, rows: DataFrame) -> str:
         path = f"{self.folder}/run-{self.written:05d}"
         self.written += 1
-        rows.repartitionByRange("h").sortWithinPartitions("h").write.parquet(path)
+        rows.sortWithinPartitions("h").write.parquet(path)
         return path
 
     def read(self) -> DataFrame | None:
@@ -100,6 +107,7 @@ class FingerprintIndex:
 
     def add(self, fps: DataFrame) -> DataFrame:
         """Add a batch of (h, doc_id); returns (h, lo, hi, n) of the batch's hashes over batch and history."""
+        self.compact()
         run = self._write(fps.groupBy("h").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count(F.lit(1)).alias("n")))
         new, old = self.spark.read.schema(self.SCHEMA).parquet(run), self.read()
         if old is not None:
@@ -114,25 +122,78 @@ class FingerprintIndex:
             self.runs = [self._write(_merged(self.read()))]
 
 
-def _windows(batches, window: int, gram: int) -> Iterator[pa.RecordBatch]:
-    """Two 64-bit hashes and the place of every window whose anchor is shared."""
-    names = ["h1", "h2", "doc_id", "at"]
-    for batch in batches:
-        out = [[], [], [], []]
-        for i in range(batch.num_rows):
-            key, text, shared = (batch.column(j)[i].as_py() for j in range(3))
-            if not shared or text is None:
-                continue
-            a, b = words(text)[0], words(text, 1)[0]
-            g, at = anchors(a, window, gram)
-            hit = np.flatnonzero(np.isin(g[at].view(np.int64), np.array(shared, np.int64)))
-            for col, x in zip(out, (gram_hashes(a, window, 0)[hit].view(np.int64), gram_hashes(b, window, 1)[hit].view(np.int64), np.full(len(hit), key), hit.astype(np.int32))):
-                col.append(x)
-            if sum(map(len, out[3])) > 1 << 18:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names)
-                out = [[], [], [], []]
-        if out[0]:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names)
+class Block:
+    """The documents of one block by (doc_id, text), and the windows of theirs that have a shared anchor."""
+
+    def __init__(self, texts: pa.Table, postings: pa.Table, window: int, gram: int):
+        plain, shared = zstandard.ZstdDecompressor(), defaultdict(list)
+        for key, h in zip(postings.column("doc_id").to_pylist(), postings.column("h").to_pylist()):
+            shared[key].append(h)
+        pressed = zip(texts.column("doc_id").to_pylist(), texts.column("pressed").to_pylist())
+        self.docs = sorted((key, plain.decompress(x)) for key, x in pressed)
+        h1, h2, owner, at = [np.empty(0, U)], [np.empty(0, np.uint32)], [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+        for i, (key, text) in enumerate(self.docs):
+            if key in shared:
+                a = words(text)[0]
+                g, place = anchors(a, window, gram)
+                hit = np.flatnonzero(np.isin(g[place].view(np.int64), np.array(shared[key], np.int64)))
+                h1.append(gram_hashes(a, window)[hit])
+                h2.append((gram_hashes(words(text, 1)[0], window, 1)[hit] >> U(32)).astype(np.uint32))
+                owner.append(np.full(len(hit), i))
+                at.append(hit)
+        self.h1, self.h2, self.owner, self.at = map(np.concatenate, (h1, h2, owner, at))
+        self.ids = np.array([k for k, _ in self.docs], np.int64)[self.owner] if self.docs else np.empty(0, np.int64)
+        order = np.lexsort((self.ids, self.h2, self.h1))
+        first = _first_of_each(self.h1[order], self.h2[order])
+        self.group = np.empty(len(order), np.int64)  # of each window: its place among the block's distinct windows
+        self.group[order] = np.cumsum(first) - 1
+        self.distinct = order[first]  # the one with the smallest id of each
+
+
+def _first_of_each(h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
+    out = np.ones(len(h1), bool)
+    out[1:] = (h1[1:] != h1[:-1]) | (h2[1:] != h2[:-1])
+    return out
+
+
+WINDOWS = pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("h1", pa.binary()), ("h2", pa.binary()), ("lo", pa.binary())])
+WINDOWS_DDL = "bucket int, block long, h1 binary, h2 binary, lo binary"
+
+
+def _send(texts: pa.Table, postings: pa.Table, window: int, gram: int, buckets: int) -> pa.Table:
+    b = Block(texts, postings, window, gram)
+    h1, h2, lo = b.h1[b.distinct], b.h2[b.distinct], b.ids[b.distinct]
+    edges = (np.arange(1, buckets, dtype=np.float64) / buckets * 2.0**56).astype(U) << U(8)
+    cuts = np.concatenate([[0], np.searchsorted(h1, edges), [len(h1)]])
+    block = texts.column("block")[0].as_py() if len(texts) else None
+    rows = [(int(k), block, pack(np.diff(h1[x:y], prepend=U(0))), pack(h2[x:y]), pack(lo[x:y])) for k, x, y in ((k, cuts[k], cuts[k + 1]) for k in np.flatnonzero(np.diff(cuts)))]
+    return pa.Table.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows) if rows else [()] * 5, WINDOWS.types)], schema=WINDOWS)
+
+
+def _smallest(group: pa.Table) -> pa.Table:
+    """The smallest id of each window over all blocks, given back per block in its order."""
+    h1 = [np.cumsum(unpack(x, U)) for x in group.column("h1").to_pylist()]
+    ends = np.cumsum([len(x) for x in h1])
+    h1, h2, lo = np.concatenate(h1), np.concatenate([unpack(x, np.uint32) for x in group.column("h2").to_pylist()]), np.concatenate([unpack(x, np.int64) for x in group.column("lo").to_pylist()])
+    order = np.lexsort((lo, h2, h1))
+    first = np.flatnonzero(_first_of_each(h1[order], h2[order]))
+    least = np.empty(len(order), np.int64)
+    least[order] = np.repeat(lo[order][first], np.diff(np.append(first, len(order))))
+    out = [pack(part) for part in np.split(least, ends[:-1])]
+    return pa.table({"block": group.column("block"), "bucket": group.column("bucket"), "lo": pa.array(out, pa.binary())})
+
+
+def _finish(texts: pa.Table, answers: pa.Table, window: int, gram: int, with_text: bool) -> pa.Table:
+    import pyarrow.compute as pc
+
+    b = Block(texts, answers.filter(pc.is_valid(answers.column("h"))), window, gram)
+    back = sorted((k, x) for k, x in zip(answers.column("bucket").to_pylist(), answers.column("lo").to_pylist()) if k is not None)
+    least = np.concatenate([np.empty(0, np.int64), *(unpack(x, np.int64) for _, x in back)])
+    hit = np.flatnonzero(least[b.group] < b.ids)
+    starts = defaultdict(list)
+    for i, at in zip(b.owner[hit].tolist(), b.at[hit].tolist()):
+        starts[i].append(at)
+    return _result([(key, *cut(text, starts.get(i), window)) for i, (key, text) in enumerate(b.docs)], with_text)
 
 
 def cut(text: bytes | None, starts: list[int] | None, window: int) -> tuple[int, int, bytes]:
@@ -148,15 +209,26 @@ def cut(text: bytes | None, starts: list[int] | None, window: int) -> tuple[int,
     return len(w), int(gone.sum()), b" ".join([x for x, g in zip(w, gone.tolist()) if not g])
 
 
-def _cut_all(batches, window: int, with_text: bool) -> Iterator[pa.RecordBatch]:
-    names = ["doc_id", "n_words", "n_removed", "kept_sha256", "kept"]
+RESULT = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept_sha256", pa.string()), ("kept", pa.string())])
+RESULT_DDL = "doc_id long, n_words long, n_removed long, kept_sha256 string, kept string"
+
+
+def _result(rows: list[tuple], with_text: bool) -> pa.Table:
+    cols = list(zip(*rows)) or [()] * 4
+    kept = [x.decode("utf-8", "replace") if with_text else None for x in cols[3]]
+    digests = [hashlib.sha256(x).hexdigest() for x in cols[3]]
+    return pa.Table.from_arrays([pa.array(c, t) for c, t in zip((*cols[:3], digests, kept), RESULT.types)], schema=RESULT)
+
+
+def _untouched(batches, window: int, with_text: bool) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        yield from _result([(key, *cut(text.as_py(), None, window)) for key, text in zip(batch.column(0).to_pylist(), batch.column(1))], with_text).to_batches()
+
+
+def _press(batches) -> Iterator[pa.RecordBatch]:
+    press = zstandard.ZstdCompressor(level=3).compress
     for batch in batches:
-        rows = [(key, *cut(text.as_py(), starts.as_py(), window)) for key, text, starts in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2))]
-        cols = list(zip(*rows)) or [(), (), (), ()]
-        kept = [x.decode("utf-8", "replace") for x in cols[3]] if with_text else [None] * len(cols[3])
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in cols[3]], pa.string()), pa.array(kept, pa.string())], names
-        )
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([press(x.as_py() or b"") for x in batch.column(2)], pa.binary())], ["block", "doc_id", "pressed"])
 
 
 def substring_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, gram: int = GRAM, n_batches: int = BATCHES, index: FingerprintIndex | None = None, with_text: bool = True) -> DataFrame:
@@ -174,22 +246,20 @@ def substring_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         step = max(1, -(-(last - first + 1) // n_batches))
         for lo in range(first, last + 1, step):
             hits = materialise(index.add(fps.where((F.col("doc_id") >= lo) & (F.col("doc_id") < lo + step))).where("lo < hi").select("h", "n"), "hits")
-            index.compact()
             found = hits if found is None else found.unionByName(hits)
     if found is None:
         found = spark.createDataFrame([], "h long, n long")
     shared = found.groupBy("h").agg(F.max("n").alias("n"))
     shared = materialise(join_hot(fps, materialise(shared, "shared"), ["h"], "n").select("doc_id", "h"), "postings")
-    per_doc = shared.groupBy("doc_id").agg(F.collect_set("h").alias("hs"))
-    marked = docs.join(per_doc.hint("merge"), "doc_id", "left")
-    places = marked.where("hs is not null").select("doc_id", F.col("text").cast("binary"), "hs").mapInArrow(lambda it: _windows(it, window, gram), "h1 long, h2 long, doc_id long, at int")
-    places = materialise(places, "windows")
-    groups = places.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi")
-    later = join_hot(places, materialise(groups, "repeats"), ["h1", "h2"], "n").where("doc_id > lo")
-    starts = later.groupBy("doc_id").agg(F.collect_set("at").alias("starts"))
-    return (
-        docs.join(starts.hint("merge"), "doc_id", "left")
-        .select("doc_id", F.col("text").cast("binary"), "starts")
-        .mapInArrow(lambda it: _cut_all(it, window, with_text), "doc_id long, n_words long, n_removed long, kept_sha256 string, kept string")
-        .drop(*([] if with_text else ["kept"]))
-    )
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    block = F.pmod(F.xxhash64("doc_id"), F.lit(max(1, size // BLOCK_TEXT))).alias("block")
+    buckets = max(16, -(-size // BUCKET_TEXT))
+    texts = docs.where("doc_id is not null").select(block, "doc_id", F.col("text").cast("binary")).mapInArrow(_press, "block long, doc_id long, pressed binary").groupBy("block")
+    postings = shared.select(block, "doc_id", "h")
+    sent = texts.cogroup(postings.groupBy("block")).applyInArrow(lambda a, b: _send(a, b, window, gram, buckets), WINDOWS_DDL)
+    least = sent.groupBy("bucket").applyInArrow(_smallest, "block long, bucket int, lo binary")
+    answers = postings.unionByName(least, allowMissingColumns=True)
+    done = texts.cogroup(answers.groupBy("block")).applyInArrow(lambda a, b: _finish(a, b, window, gram, with_text), RESULT_DDL)
+    nameless = docs.where("doc_id is null").select("doc_id", F.col("text").cast("binary")).mapInArrow(lambda it: _untouched(it, window, with_text), RESULT_DDL)
+    out = done.unionByName(nameless)
+    return out if with_text else out.drop("kept")
