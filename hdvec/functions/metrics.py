@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -79,8 +80,6 @@ def exact(metric: str, a: np.ndarray, b: np.ndarray, p: float = 2.0) -> np.ndarr
 
 def register(spark: SparkSession) -> None:
     """vec_l2, vec_cosine, vec_dot, vec_lp and set_jaccard for SQL, as Arrow functions."""
-    import pandas as pd
-
     def pairwise(metric):
         def f(a: pd.Series, b: pd.Series) -> pd.Series:
             return pd.Series(exact(metric, np.stack(a).astype(float), np.stack(b).astype(float)) if len(a) else [], dtype=float)

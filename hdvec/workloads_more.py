@@ -1,0 +1,372 @@
+"""Queries for upkeep, several stores, baselines, learned features and streams."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from hdvec.functions.metrics import l2
+from hdvec.operators import baselines, codetree, features, hierarchy, pq, search
+from hdvec.plans import multimodal as mm
+from hdvec.plans.scratch import scratch_path
+from hdvec.streaming import updates
+from hdvec.workloads import K, PARTS, PQ, V, _knn_sql, _r, book, query, read, split, vectors
+
+# --- hierarchy and upkeep -------------------------------------------------------------------
+
+STATS = """{v}, x AS (SELECT label AS cluster_id, i, sum(e) AS s, sum(e * e) AS q, count(*) AS n FROM (SELECT label, unnest(range(1, 65)) AS i, unnest(CAST(embedding AS DOUBLE[])) AS e FROM embeddings WHERE {where}) GROUP BY ALL),
+st AS (SELECT cluster_id, max(n) AS n, list(s ORDER BY i) AS lin, sum(q) AS sq, sum(q) / max(n) - sum(pow(s / n, 2)) AS variance, list(s / n ORDER BY i) AS c FROM x GROUP BY cluster_id)"""
+
+
+def _st(where: str) -> str:
+    return STATS.format(v=V, where=where)
+
+
+OUT = "SELECT CAST(cluster_id AS BIGINT) AS cluster_id, n, round(variance, 6) AS variance FROM st"
+
+
+def labelled(spark, d, where="true"):
+    rows = read(spark, d, "embeddings").where(where)
+    return rows.select(F.col("label").cast("long").alias("cluster_id"), F.col("vec_id").alias("obj_id"), F.col("embedding").alias("vec"))
+
+
+def _shown(stats):
+    return stats.select("cluster_id", "n", F.round(hierarchy.variance(), 6).alias("variance"))
+
+
+@query(f"WITH {_st('true')} {OUT}")
+def cluster_stats(spark, d):
+    return _shown(hierarchy.cluster_stats(labelled(spark, d)))
+
+
+@query(f"WITH {_st('true')} {OUT}")
+def insert_stats(spark, d):
+    base, batch = labelled(spark, d, "vec_id < 400"), labelled(spark, d, "vec_id >= 400")
+    return _shown(hierarchy.add_stats(hierarchy.cluster_stats(base), hierarchy.cluster_stats(batch)))
+
+
+@query(f"WITH {_st('vec_id % 10 <> 3')} {OUT}")
+def delete_stats(spark, d):
+    return _shown(hierarchy.add_stats(hierarchy.cluster_stats(labelled(spark, d)), hierarchy.cluster_stats(labelled(spark, d, "vec_id % 10 = 3")), -1))
+
+
+@query("SELECT CAST(i - 1 AS INT) AS dim, round(avg(e), 6) AS value FROM (SELECT unnest(range(1, 65)) AS i, unnest(CAST(embedding AS DOUBLE[])) AS e FROM embeddings) GROUP BY i")
+def hier_root(spark, d):
+    nodes, _ = hierarchy.build_hierarchy(vectors(spark, d), max_leaf=1 << 40)
+    return spark.createDataFrame([(i, round(x, 6)) for i, x in enumerate(nodes[0]["centroid"])], "dim int, value double")
+
+
+@query(f"WITH {_st('true')}, r AS (SELECT v.id AS obj_id, CAST(cluster_id AS BIGINT) AS cluster_id, row_number() OVER (PARTITION BY v.id ORDER BY list_distance(v.v, c), cluster_id) AS k FROM v, st) SELECT obj_id, cluster_id FROM r WHERE k = 1")
+def assign_flat(spark, d):
+    centres = [(r[0], r[1]) for r in hierarchy.cluster_stats(labelled(spark, d)).select("cluster_id", hierarchy.centroid().alias("c")).orderBy("cluster_id").collect()]
+    return hierarchy.assign(vectors(spark, d), centres).select("obj_id", "cluster_id")
+
+
+_MERGE = f"{_st('vec_id < 400')}, p AS (SELECT CAST(a.cluster_id AS BIGINT) AS cluster_id, a.n, CAST(b.cluster_id AS BIGINT) AS partner, row_number() OVER (PARTITION BY a.cluster_id ORDER BY list_distance(a.c, b.c), b.cluster_id) AS k FROM st a, st b WHERE a.n < 37 AND a.cluster_id <> b.cluster_id)"
+
+
+def _merge_plan(spark, d):
+    return hierarchy.plan_merges(hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400")).withColumn("parent_id", F.lit(0)), 37)
+
+
+@query(f"WITH {_MERGE} SELECT cluster_id, n, partner FROM p WHERE k = 1")
+def merge_plan(spark, d):
+    return _merge_plan(spark, d)
+
+
+@query(f"WITH {_MERGE}, f AS (SELECT * FROM p WHERE k = 1) SELECT f.cluster_id, CAST(i - 1 AS INT) AS dim, round((a.lin[i] + b.lin[i]) / (a.n + b.n), 6) AS value FROM f JOIN st a ON a.cluster_id = f.cluster_id JOIN st b ON b.cluster_id = f.partner, range(1, 65) r(i)")
+def merged_centroids(spark, d):
+    s = hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400"))
+    both = _merge_plan(spark, d).select("cluster_id", "partner").join(s, "cluster_id").join(s.select(F.col("cluster_id").alias("partner"), F.col("n").alias("m"), F.col("lin").alias("other")), "partner")
+    mean = F.zip_with("lin", "other", lambda x, y: F.round((x + y) / (F.col("n") + F.col("m")), 6))
+    return both.select("cluster_id", F.posexplode(mean).alias("dim", "value"))
+
+
+@query(f"WITH {_st('vec_id < 400')} SELECT CAST(cluster_id AS BIGINT) AS cluster_id, n, round(variance, 6) AS variance FROM st WHERE variance > 0.975 AND n > 40")
+def split_plan(spark, d):
+    return hierarchy.plan_splits(hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400")), 0.975, 40).withColumn("variance", F.round("variance", 6))
+
+
+@query(f"WITH {_st('vec_id < 400')}, b AS (SELECT DISTINCT label FROM embeddings WHERE vec_id BETWEEN 400 AND 405) SELECT CAST(cluster_id AS BIGINT) AS cluster_id, n FROM st WHERE cluster_id NOT IN (SELECT label FROM b)")
+def untouched(spark, d):
+    batch = hierarchy.cluster_stats(labelled(spark, d, "vec_id BETWEEN 400 AND 405"))
+    return hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400")).join(batch, "cluster_id", "left_anti").select("cluster_id", "n")
+
+
+@query()
+def hier_full(spark, d):
+    nodes, _ = hierarchy.build_hierarchy(vectors(spark, d), branch=4, max_leaf=60)
+    return spark.createDataFrame([(n["cluster_id"], n["parent_id"], n["level"], n["n"], n["is_leaf"]) for n in nodes], "cluster_id long, parent_id long, level int, n long, is_leaf boolean")
+
+
+@query()
+def split_apply(spark, d):
+    m = labelled(spark, d, "vec_id < 400")
+    plan = hierarchy.plan_splits(hierarchy.cluster_stats(m), 0.975, 40)
+    return _shown(hierarchy.cluster_stats(hierarchy.apply_splits(m, plan, 100)))
+
+
+@query()
+def maintain_batch(spark, d):
+    m, touched = hierarchy.maintain(labelled(spark, d, "vec_id < 400"), vectors(spark, d).where("obj_id >= 400"), 30, 0.97, 60)
+    return _shown(hierarchy.cluster_stats(m)).withColumn("rebuilt", F.col("cluster_id").isin(list(touched) or [-1]))
+
+
+# --- several stores -------------------------------------------------------------------------
+
+RED = "p_name LIKE '%red%' AND p_retailprice < 930"
+NEAR = "list_distance((SELECT v FROM v WHERE id = 0), v.v)"
+
+
+def _stores(spark, d):
+    goods = read(spark, d, "part").withColumn("obj_id", F.col("p_partkey")).join(vectors(spark, d).select("obj_id"), "obj_id", "left_semi")
+    words = goods.select("obj_id", F.explode(F.split("p_name", " ")).alias("term")).distinct()
+    v = vectors(spark, d)
+    return goods, words, v, v.where("obj_id = 0").first()["vec"]
+
+
+TOP50 = f"near AS (SELECT id, row_number() OVER (ORDER BY {NEAR}, id) AS k FROM v)"
+
+
+@query(f"WITH {V}, {TOP50} SELECT id AS obj_id FROM near JOIN part ON p_partkey = id WHERE k <= 50 AND {RED}")
+def mm_and_intersect(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.run(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, k=50)]), "intersect")
+
+
+@query(f"WITH {V}, near AS (SELECT id, row_number() OVER (ORDER BY {NEAR}, id) AS k FROM v JOIN part ON p_partkey = id WHERE {RED}) SELECT id AS obj_id FROM near WHERE k <= 10")
+def mm_and_within(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.run(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, k=10)]), "within")
+
+
+_RANGE_RED = f"WITH {V} SELECT id AS obj_id FROM v JOIN part ON p_partkey = id WHERE {NEAR} < 1.3 AND {RED}"
+
+
+@query(_RANGE_RED)
+def mm_filter_first(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.filter_first([mm.Relational(goods, RED)], mm.Similar(v, q, 1.3))
+
+
+@query(_RANGE_RED)
+def mm_search_first(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.search_first([mm.Relational(goods, RED)], mm.Similar(v, q, 1.3))
+
+
+@query(_RANGE_RED)
+def mm_independent(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.execute(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, 1.3)]))
+
+
+@query(f"WITH {V} SELECT id AS obj_id FROM v WHERE {NEAR} < 1.3 UNION SELECT p_partkey FROM part JOIN v ON id = p_partkey WHERE p_brand = 'Brand#13'")
+def mm_or(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.execute(mm.Or([mm.Similar(v, q, 1.3), mm.Relational(goods, "p_brand = 'Brand#13'")]))
+
+
+@query(f"WITH {V} SELECT id AS obj_id FROM v JOIN part ON p_partkey = id WHERE {NEAR} < 1.3 AND NOT p_brand = 'Brand#13'")
+def mm_not(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.run(mm.And([mm.Not(mm.Relational(goods, "p_brand = 'Brand#13'"), goods), mm.Similar(v, q, 1.3)]))
+
+
+@query(f"WITH {V} SELECT id AS obj_id FROM v JOIN part ON p_partkey = id WHERE ({NEAR} < 1.3 OR list_contains(string_split(p_name, ' '), 'red')) AND NOT (p_size > 25 OR p_brand = 'Brand#13')")
+def mm_nested(spark, d):
+    goods, words, v, q = _stores(spark, d)
+    tree = mm.And([mm.Or([mm.Similar(v, q, 1.3), mm.Text(words, ["red"])]), mm.Not(mm.Or([mm.Relational(goods, "p_size > 25"), mm.Relational(goods, "p_brand = 'Brand#13'")]), goods)])
+    return mm.execute(mm.normalise(tree))
+
+
+@query(f"WITH {V} SELECT id AS obj_id, p_name, p_brand, length(text) AS n_chars FROM v JOIN part ON p_partkey = id JOIN documents ON doc_id = id WHERE {NEAR} < 1.3 AND {RED}")
+def mm_fetch(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    ids = mm.run(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, 1.3)]))
+    docs = read(spark, d, "documents").select(F.col("doc_id").alias("obj_id"), F.length("text").cast("long").alias("n_chars"))
+    return mm.fetch(ids, [goods.select("obj_id", "p_name", "p_brand"), docs])
+
+
+@query(f"WITH {V} SELECT 'filters' AS leaf, count(*) AS n FROM v JOIN part ON p_partkey = id WHERE {RED} UNION ALL SELECT 'similar', count(*) FROM v WHERE {NEAR} < 1.3")
+def mm_cost(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    plan = mm.optimise(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, 1.3)]))
+    # up to 1000 vectors the sample is the table, so the estimate is a count there
+    n = mm.Similar(v, q, 1.3).found().count()
+    return spark.createDataFrame([("filters", plan["rows"]["filters"][0]), ("similar", n)], "leaf string, n long")
+
+
+@query(f"""WITH {V}, s AS (SELECT event_id AS id FROM events JOIN customer ON c_custkey = user_id JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey WHERE event_type = 'view' AND ts < TIMESTAMP '2024-01-02' AND r_name = 'ASIA')
+SELECT id AS obj_id FROM v JOIN s USING (id) WHERE {NEAR} < 1.45""")
+def mm_scene(spark, d):
+    v = vectors(spark, d)
+    where = read(spark, d, "events").join(read(spark, d, "customer"), F.col("c_custkey") == F.col("user_id")).join(F.broadcast(read(spark, d, "nation")), F.col("n_nationkey") == F.col("c_nationkey")).join(F.broadcast(read(spark, d, "region")), F.col("r_regionkey") == F.col("n_regionkey"))
+    seen = where.withColumn("obj_id", F.col("event_id"))
+    return mm.run(mm.And([mm.Relational(seen, "event_type = 'view' AND ts < TIMESTAMP_NTZ '2024-01-02' AND r_name = 'ASIA'"), mm.Similar(v, v.where("obj_id = 0").first()["vec"], 1.45)]))
+
+
+@query(f"""WITH {V}, o AS (SELECT DISTINCT l_partkey AS id, s_nationkey AS nation FROM lineitem JOIN supplier ON s_suppkey = l_suppkey JOIN v ON v.id = l_partkey),
+r AS (SELECT nation, o.id AS obj_id, list_distance((SELECT v FROM v WHERE id = 0), v.v) AS x, row_number() OVER (PARTITION BY nation ORDER BY {NEAR}, o.id) AS k FROM o JOIN v ON v.id = o.id)
+SELECT n_name, obj_id, round(x, 6) AS dist, CAST(k AS INT) AS rank FROM r JOIN nation ON n_nationkey = nation WHERE k <= 3""")
+def kg_neighbours(spark, d):
+    from pyspark.sql import Window
+
+    v = vectors(spark, d)
+    q = v.where("obj_id = 0").withColumnRenamed("obj_id", "query_id")
+    dist = search.range_search(v, q, 1e9)
+    owned = read(spark, d, "lineitem").join(read(spark, d, "supplier"), F.col("s_suppkey") == F.col("l_suppkey")).select(F.col("l_partkey").alias("obj_id"), "s_nationkey").distinct()
+    rank = F.row_number().over(Window.partitionBy("s_nationkey").orderBy("dist", "obj_id"))
+    top = owned.join(dist, "obj_id").withColumn("rank", rank).where("rank <= 3")
+    return _r(top.join(F.broadcast(read(spark, d, "nation")), F.col("n_nationkey") == F.col("s_nationkey")).select("n_name", "obj_id", "dist", "rank"))
+
+
+_WINDOWS = """h AS (SELECT user_id, event_type, ts FROM events), w AS (SELECT user_id, date_trunc('hour', ts) - INTERVAL 1 HOUR * k AS start, event_type FROM h, range(24) r(k)),
+c AS (SELECT start, user_id, event_type, count(*) AS n FROM w GROUP BY ALL)"""
+
+
+@query(f"WITH {_WINDOWS} SELECT start, event_type, CAST(sum(n) AS BIGINT) AS n FROM c GROUP BY ALL")
+def st_sliding(spark, d):
+    return _ntz(updates.drain(updates.windowed_counts(updates.events(spark, d), "sliding", "24 hours", "1 hour"), "complete"))
+
+
+@query("""WITH x AS (SELECT user_id, CAST(event_type = 'view' AS INT) AS a, CAST(event_type = 'click' AS INT) AS b, CAST(event_type = 'purchase' AS INT) AS c FROM events WHERE ts >= (SELECT max(ts) FROM events) - INTERVAL 1 DAY),
+u AS (SELECT user_id, sum(a) AS a, sum(b) AS b, sum(c) AS c FROM x GROUP BY user_id),
+p AS (SELECT x.user_id AS l_id, y.user_id AS r_id, sqrt(pow(x.a - y.a, 2) + pow(x.b - y.b, 2) + pow(x.c - y.c, 2)) AS dist FROM u x, u y WHERE x.user_id <> y.user_id),
+r AS (SELECT *, CAST(row_number() OVER (PARTITION BY l_id ORDER BY dist, r_id) AS INT) AS rank FROM p) SELECT l_id, r_id, round(dist, 6) AS dist, rank FROM r WHERE rank <= 3""")
+def user_sliding_knn(spark, d):
+    e = read(spark, d, "events")
+    last = e.agg(F.max("ts").alias("last"))
+    recent = e.join(F.broadcast(last), F.col("ts") >= F.col("last") - F.expr("INTERVAL 1 DAY"))
+    kinds = [F.sum((F.col("event_type") == k).cast("double")) for k in ("view", "click", "purchase")]
+    users = recent.groupBy(F.col("user_id").alias("obj_id")).agg(F.array(*kinds).alias("vec"))
+    return _r(search.knn_join(users, None, 3))
+
+
+def _ntz(df):
+    return df.withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+@query("SELECT date_trunc('hour', ts) AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
+def st_tumbling(spark, d):
+    return _ntz(updates.drain(updates.windowed_counts(updates.events(spark, d), "tumbling", "1 hour"), "complete"))
+
+
+@query("""WITH e AS (SELECT event_type, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY event_type ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events),
+s AS (SELECT event_type, ts, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT min(ts) AS start, event_type, count(*) AS n FROM s GROUP BY event_type, k""")
+def st_session(spark, d):
+    return _ntz(updates.drain(updates.windowed_counts(updates.events(spark, d), "session", "30 minutes"), "complete"))
+
+
+@query("SELECT DISTINCT user_id, event_type FROM events")
+def st_dedup(spark, d):
+    s = updates.events(spark, d).withWatermark("ts", "3650 days")
+    return updates.drain(s.dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type"))
+
+
+@query("SELECT event_id, event_type, label FROM events JOIN embeddings ON vec_id = event_id")
+def st_join_static(spark, d):
+    static = read(spark, d, "embeddings").select(F.col("vec_id").alias("event_id"), "label")
+    return updates.drain(updates.events(spark, d).join(static, "event_id").select("event_id", "event_type", "label"))
+
+
+@query("SELECT p.event_id AS purchase_id, c.event_id AS click_id FROM events p JOIN events c ON c.user_id = p.user_id AND c.ts BETWEEN p.ts - INTERVAL 1 HOUR AND p.ts WHERE p.event_type = 'purchase' AND c.event_type = 'click'")
+def st_join_stream(spark, d):
+    e = updates.events(spark, d)
+    p = e.where("event_type = 'purchase'").select(F.col("event_id").alias("purchase_id"), F.col("user_id").alias("pu"), F.col("ts").alias("pt")).withWatermark("pt", "2 hours")
+    c = e.where("event_type = 'click'").select(F.col("event_id").alias("click_id"), F.col("user_id").alias("cu"), F.col("ts").alias("ct")).withWatermark("ct", "2 hours")
+    return updates.drain(p.join(c, F.expr("pu = cu AND ct BETWEEN pt - INTERVAL 1 HOUR AND pt")).select("purchase_id", "click_id"))
+
+
+@query(f"WITH {_st('true')}, a AS (SELECT v.id, cluster_id, row_number() OVER (PARTITION BY v.id ORDER BY list_distance(v.v, c), cluster_id) AS k FROM v, st) SELECT CAST(cluster_id AS BIGINT) AS cluster_id, count(*) AS n FROM a WHERE k = 1 GROUP BY cluster_id")
+def st_cluster_stats(spark, d):
+    folder = scratch_path(spark, "vector-stream")
+    v = vectors(spark, d)
+    for lo in range(3):
+        v.where(F.col("obj_id") % 3 == lo).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    centres = [(r[0], r[1]) for r in hierarchy.cluster_stats(labelled(spark, d)).select("cluster_id", hierarchy.centroid().alias("c")).orderBy("cluster_id").collect()]
+    updates.cluster_statistics(spark.readStream.schema(v.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in"), f"{folder}/out", centres)
+    return spark.read.parquet(f"{folder}/out/v2").select("cluster_id", "n")
+
+
+# --- measures, baselines, learned features ------------------------------------------------------
+
+_TRUTH = _knn_sql("l2").replace("SELECT query_id, obj_id, round(x, 6) AS dist, rank FROM r WHERE rank <= 10", "")
+
+
+@query(f"""WITH {PQ}, a AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, obj_id) AS k FROM adc),
+t AS (SELECT q.id AS query_id, b.id AS obj_id, row_number() OVER (PARTITION BY q.id ORDER BY list_distance(q.v, b.v), b.id) AS k FROM v q, v b WHERE q.id < 10 AND b.id >= 10)
+SELECT t.query_id, round(avg(CASE WHEN a.k <= 10 THEN 1.0 ELSE 0.0 END), 6) AS recall FROM t LEFT JOIN a ON a.query_id = t.query_id AND a.obj_id = t.obj_id WHERE t.k <= 10 GROUP BY t.query_id""")
+def recall_adc(spark, d):
+    base, q = split(spark, d)
+    b = book(spark, d)
+    return _r(baselines.recall(pq.adc_scan(pq.encode(base, b), q, b, k=K), search.knn_search(base, q, K)), "recall")
+
+
+@query("SELECT count(*) AS n, count(*) * 64 * 4 AS raw_bytes, count(*) * 8 AS code_bytes, 32.0::DOUBLE AS ratio FROM embeddings")
+def compression(spark, d):
+    codes = pq.encode(vectors(spark, d), book(spark, d))
+    return codes.agg(F.count(F.lit(1)).alias("n"), (F.count(F.lit(1)) * 64 * 4).alias("raw_bytes"), F.sum(F.size("code")).alias("code_bytes")).withColumn("ratio", F.col("raw_bytes") / F.col("code_bytes"))
+
+
+@query()
+def lsh_knn(spark, d):
+    return baselines.lsh_search(*split(spark, d), K)
+
+
+@query()
+def sketch_knn(spark, d):
+    return baselines.sketch_search(*split(spark, d), K)
+
+
+@query()
+def graph_knn(spark, d):
+    return baselines.graph_search(*split(spark, d), K)
+
+
+@query()
+def recall_by_method(spark, d):
+    base, q = split(spark, d)
+    truth = search.knn_search(base, q, K)
+    b = pq.train_codebook(base, PARTS, 16)
+    methods = {"adc": pq.adc_scan(pq.encode(base, b), q, b, k=K), "adc_refined": pq.refine(pq.adc_scan(pq.encode(base, b), q, b, k=100), base, q, K), "tree": codetree.knn(codetree.build(base, b), q, K), "tree_exact": codetree.knn(codetree.build(base, b), q, K, base=base), "lsh": baselines.lsh_search(base, q, K), "sketch": baselines.sketch_search(base, q, K), "graph": baselines.graph_search(base, q, K)}
+    out = None
+    for name, found in methods.items():
+        one = baselines.recall(found, truth).agg(F.avg("recall").alias("recall")).select(F.lit(name).alias("method"), "recall")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _text_rows(spark, d):
+    rows = features.hashed_text(read(spark, d, "documents"), "doc_id", "text")
+    return rows, rows.join(read(spark, d, "labels").select(F.col("doc_id").alias("obj_id"), F.col("quality").cast("double").alias("label")).where("label is not null"), "obj_id")
+
+
+@query()
+def layer_features(spark, d):
+    return features.layer_features(*_text_rows(spark, d))
+
+
+@query()
+def last_layer_features(spark, d):
+    return features.layer_features(*_text_rows(spark, d), layers=(-1,))
+
+
+@query()
+def adversarial_features(spark, d):
+    return features.adversarial_features(*_text_rows(spark, d), dim=12)
+
+
+@query()
+def adversarial_unlabelled(spark, d):
+    return features.adversarial_features(_text_rows(spark, d)[0], None, dim=12)
+
+
+@query()
+def autoencoder_features(spark, d):
+    rows = _text_rows(spark, d)[0]
+    return features.autoencoder_features(rows, features.auto_dimension(rows))
+
+
+@query()
+def word_vectors(spark, d):
+    return features.word_vectors(read(spark, d, "documents"), "doc_id", "text")
