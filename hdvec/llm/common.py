@@ -117,11 +117,11 @@ def joined(texts: list[bytes]) -> tuple[bytes, np.ndarray]:
 
 def pack(a: np.ndarray) -> bytes:
     """Compress an integer array by byte planes."""
-    raw = np.ascontiguousarray(np.ascontiguousarray(a).view(np.uint8).reshape(len(a), -1).T)
+    raw = np.ascontiguousarray(np.ascontiguousarray(a).view(np.uint8).reshape(len(a), a.itemsize).T)
     return zstandard.ZstdCompressor(level=1).compress(raw.tobytes())
 
 
 def unpack(b: bytes, dtype) -> np.ndarray:
     raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(b), np.uint8)
     width = np.dtype(dtype).itemsize
-    return np.ascontiguousarray(raw.reshape(width, -1).T).view(dtype).reshape(-1)
+    return np.ascontiguousarray(raw.reshape(width, len(raw) // width).T).view(dtype).reshape(-1)

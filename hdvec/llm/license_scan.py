@@ -100,15 +100,15 @@ class Index:
                 diagonals[t].add(p - q)
         out = []
         for t, ds in diagonals.items():
-            found, last = [], None
+            item, found = self.words[t], set()
             for d in sorted(ds):
-                if last is not None and d - last <= band:
-                    continue
-                last, item = d, self.words[t]
-                lo = max(0, d - band)
-                n, a, e = align(h[lo : d + len(item) + band + 1], item, d - lo, band)
-                if n >= coverage * len(item):
-                    found.append((n, lo + a, lo + e))
+                todo = [(max(0, d - band), min(len(h), d + len(item) + band + 1))]
+                while todo:
+                    lo, hi = todo.pop()
+                    n, a, e = align(h[lo:hi], item, d - lo, band) if hi - lo >= coverage * len(item) else (0, 0, 0)
+                    if n and n >= coverage * len(item):  # what stands beside a place may hold another
+                        found.add((n, lo + a, lo + e))
+                        todo += [(lo, lo + a), (lo + e, hi)]
             used: list[tuple[int, int]] = []
             for n, a, e in sorted(found, key=lambda x: (-x[0], x[1])):
                 if all(e <= b or a >= c for b, c in used):
