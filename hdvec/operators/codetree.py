@@ -141,40 +141,56 @@ class Slice:
         self.count = np.array([len(m) for m in self.members])
         depth = pdf["depth"].to_numpy().copy()
         self.levels = [np.flatnonzero(depth == d) for d in np.unique(depth)]
+        self.top = np.arange(len(pdf))
+        for i, p in enumerate(self.parent):
+            if p >= 0:
+                self.top[i] = self.top[p]
+        self.roots = np.flatnonzero(self.parent < 0)
+        self.below = np.bincount(self.top, self.count, len(pdf))[self.roots]
         self.cell, self.pre = pdf["cell"].to_numpy(), pdf["pre"].to_numpy()
 
     def scan(self, table: np.ndarray, k: int | None, threshold: float | None, prune: bool, share: bool, exact: bool, bound: float = np.inf):
-        """(visited nodes, their distances, bound, lookups, pruned nodes). ``bound`` seeds the k-th best."""
+        """(visited nodes, their distances, bound, lookups, pruned nodes). ``bound`` seeds the k-th best.
+
+        For the k nearest, the subtrees of the nearest roots that hold k objects go first, which
+        tightens the bound before the others are descended.
+        """
         n, parts = self.code.shape
-        total, alive = np.zeros(n, np.int64), np.zeros(n, bool)
-        lookups = 0
-        seen, upper, weight = [], np.empty(0), np.empty(0, int)
+        total, alive, m = np.zeros(n, np.int64), np.zeros(n, bool), np.arange(parts)
+        total[self.roots] = pq.adc(table, self.code[self.roots])
+        lookups, seen, upper, weight = len(self.roots) * parts, [], np.empty(0), np.empty(0, int)
         spread = self.reach if exact else self.radius
-        for level in self.levels:
-            up = self.parent[level]
-            go = (up < 0) | alive[np.maximum(up, 0)]
-            level, up = level[go], up[go]
-            if not len(level):
-                continue
-            diff = self.code[level] != self.code[np.maximum(up, 0)]
-            w = diff.sum(1)
-            full = (up < 0) | (2 * w >= parts) | (not share)
-            total[level[full]] = pq.adc(table, self.code[level[full]])
-            part, above = level[~full], up[~full]
-            m = np.arange(parts)
-            total[part] = total[above] + np.where(diff[~full], table[m, self.code[part]] - table[m, self.code[above]], 0).sum(1)
-            lookups += int(full.sum()) * parts + int(2 * w[~full].sum())
-            d = pq.to_distance(total[level])
-            seen.append(level)
-            if k:
-                upper, weight = np.concatenate([upper, d + self.err[level] if exact else d]), np.concatenate([weight, self.count[level]])
-                order = np.argsort(upper, kind="stable")
-                at = int(np.searchsorted(np.cumsum(weight[order]), k))
-                upper, weight = upper[order][: at + 1], weight[order][: at + 1]
-                if at < len(upper):
-                    bound = min(bound, upper[at])
-            low = d - spread[level]
-            alive[level] = (low <= (bound + EPS if k else threshold + EPS)) if prune else True
+        first = np.ones(n, bool)
+        if k and prune:
+            order = np.argsort(total[self.roots], kind="stable")
+            near = self.roots[order[: int(np.searchsorted(np.cumsum(self.below[order]), k)) + 1]]
+            first = np.isin(self.top, near)
+        for turn in (first, ~first) if not first.all() else (first,):
+            for level in self.levels:
+                level = level[turn[level]]
+                up = self.parent[level]
+                go = (up < 0) | alive[np.maximum(up, 0)]
+                level, up = level[go], up[go]
+                if not len(level):
+                    continue
+                child = up >= 0
+                part, above = level[child], up[child]
+                diff = self.code[part] != self.code[above]
+                w = diff.sum(1)
+                full = (2 * w >= parts) | (not share)
+                change = np.where(diff, table[m, self.code[part]] - table[m, self.code[above]], 0).sum(1)
+                total[part] = np.where(full, pq.adc(table, self.code[part]), total[above] + change)
+                lookups += int(full.sum()) * parts + int(2 * w[~full].sum())
+                d = pq.to_distance(total[level])
+                seen.append(level)
+                if k:
+                    upper, weight = np.concatenate([upper, d + self.err[level] if exact else d]), np.concatenate([weight, self.count[level]])
+                    order = np.argsort(upper, kind="stable")
+                    at = int(np.searchsorted(np.cumsum(weight[order]), k))
+                    upper, weight = upper[order][: at + 1], weight[order][: at + 1]
+                    if at < len(upper):
+                        bound = min(bound, upper[at])
+                alive[level] = (d - spread[level] <= (bound if k else threshold) + EPS) if prune else True
         nodes = np.concatenate(seen) if seen else np.empty(0, int)
         pruned = int(self.size[nodes[~alive[nodes]]].sum())
         return nodes, pq.to_distance(total[nodes]), bound, lookups, pruned
