@@ -119,12 +119,19 @@ def normalise(p):
     return kind(flat) if len(flat) > 1 else flat[0]
 
 
+def _keep(ids: DataFrame, p) -> DataFrame:
+    """The ids that also satisfy ``p``; a negation holds inside its universe only."""
+    if isinstance(p, Not):
+        return ids.join(p.universe.select("obj_id"), "obj_id", "left_semi").join(execute(p.part), "obj_id", "left_anti")
+    return ids.join(execute(p), "obj_id", "left_semi")
+
+
 def execute(p) -> DataFrame:
     """Object ids, every leaf on its own (the independent plan)."""
     if isinstance(p, And):
         out = execute(p.parts[0])
         for x in p.parts[1:]:
-            out = out.join(execute(x.part), "obj_id", "left_anti") if isinstance(x, Not) else out.join(execute(x), "obj_id", "left_semi")
+            out = _keep(out, x)
         return out
     if isinstance(p, Or):
         out = execute(p.parts[0])
@@ -148,7 +155,7 @@ def search_first(filters: list, sim: Similar) -> DataFrame:
     """The search sees all, its hits are filtered (k-NN: the intersecting meaning)."""
     out = sim.ids()
     for x in filters:
-        out = out.join(execute(x.part), "obj_id", "left_anti") if isinstance(x, Not) else out.join(execute(x), "obj_id", "left_semi")
+        out = _keep(out, x)
     return out
 
 

@@ -111,14 +111,20 @@ add("agg_list", "SELECT label, list(vec_id ORDER BY vec_id) AS ids FROM embeddin
 add("agg_pivot", "SELECT user_id, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events WHERE event_type IN ('click', 'view') GROUP BY user_id")(lambda s, d: read(s, d, "events").where("event_type IN ('click', 'view')").groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1))).na.fill(0))
 add("agg_vecmean", "SELECT label, CAST(i - 1 AS INT) AS dim, round(avg(e), 6) AS value FROM (SELECT label, unnest(range(1, 65)) AS i, unnest(CAST(embedding AS DOUBLE[])) AS e FROM embeddings) GROUP BY ALL")(lambda s, d: read(s, d, "embeddings").select("label", F.posexplode("embedding").alias("dim", "x")).groupBy("label", "dim").agg(F.round(F.avg(F.col("x").cast("double")), 6).alias("value")))
 
-_W = Window.partitionBy("p_brand").orderBy("p_retailprice", "p_partkey")
-add("win_rank", "SELECT p_partkey, CAST(row_number() OVER w AS INT) AS rn, CAST(rank() OVER w AS INT) AS rk, CAST(dense_rank() OVER w AS INT) AS dr, CAST(ntile(4) OVER w AS INT) AS nt FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey)")(lambda s, d: read(s, d, "part").select("p_partkey", F.row_number().over(_W).alias("rn"), F.rank().over(_W).alias("rk"), F.dense_rank().over(_W).alias("dr"), F.ntile(4).over(_W).alias("nt")))
-add("win_offset", "SELECT p_partkey, lag(p_partkey) OVER w AS before, lead(p_partkey) OVER w AS after, first_value(p_partkey) OVER w AS first FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey)")(lambda s, d: read(s, d, "part").select("p_partkey", F.lag("p_partkey").over(_W).alias("before"), F.lead("p_partkey").over(_W).alias("after"), F.first("p_partkey").over(_W).alias("first")))
-add("win_rows", "SELECT p_partkey, sum(p_size) OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey ROWS 2 PRECEDING)::BIGINT AS s FROM part")(lambda s, d: read(s, d, "part").select("p_partkey", F.sum("p_size").over(_W.rowsBetween(-2, 0)).alias("s")))
+
+
+def _w():
+    """Within a brand by price; made on use, as a window needs a session."""
+    return Window.partitionBy("p_brand").orderBy("p_retailprice", "p_partkey")
+
+
+add("win_rank", "SELECT p_partkey, CAST(row_number() OVER w AS INT) AS rn, CAST(rank() OVER w AS INT) AS rk, CAST(dense_rank() OVER w AS INT) AS dr, CAST(ntile(4) OVER w AS INT) AS nt FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey)")(lambda s, d: read(s, d, "part").select("p_partkey", F.row_number().over(_w()).alias("rn"), F.rank().over(_w()).alias("rk"), F.dense_rank().over(_w()).alias("dr"), F.ntile(4).over(_w()).alias("nt")))
+add("win_offset", "SELECT p_partkey, lag(p_partkey) OVER w AS before, lead(p_partkey) OVER w AS after, first_value(p_partkey) OVER w AS first FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey)")(lambda s, d: read(s, d, "part").select("p_partkey", F.lag("p_partkey").over(_w()).alias("before"), F.lead("p_partkey").over(_w()).alias("after"), F.first("p_partkey").over(_w()).alias("first")))
+add("win_rows", "SELECT p_partkey, sum(p_size) OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey ROWS 2 PRECEDING)::BIGINT AS s FROM part")(lambda s, d: read(s, d, "part").select("p_partkey", F.sum("p_size").over(_w().rowsBetween(-2, 0)).alias("s")))
 add("win_range", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 HOUR PRECEDING AND CURRENT ROW) AS n FROM events")(lambda s, d: read(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)).alias("n")))
 add("srt_global", "SELECT p_partkey, CAST(row_number() OVER (ORDER BY p_retailprice DESC, p_partkey) AS INT) AS place FROM part QUALIFY place <= 20")(lambda s, d: read(s, d, "part").orderBy(F.desc("p_retailprice"), "p_partkey").limit(20).select("p_partkey", F.row_number().over(Window.orderBy(F.desc("p_retailprice"), "p_partkey")).alias("place")))
 add("top_k", "SELECT p_partkey FROM part ORDER BY p_retailprice, p_partkey LIMIT 10 OFFSET 5")(lambda s, d: read(s, d, "part").orderBy("p_retailprice", "p_partkey").offset(5).limit(10).select("p_partkey"))
-add("top_k_group", "SELECT p_partkey FROM part QUALIFY row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey) <= 2")(lambda s, d: read(s, d, "part").withColumn("rn", F.row_number().over(_W)).where("rn <= 2").select("p_partkey"))
+add("top_k_group", "SELECT p_partkey FROM part QUALIFY row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey) <= 2")(lambda s, d: read(s, d, "part").withColumn("rn", F.row_number().over(_w())).where("rn <= 2").select("p_partkey"))
 _SETS = {"set_union": ("UNION", lambda a, b: a.union(b).distinct()), "set_union_all": ("UNION ALL", lambda a, b: a.union(b)), "set_intersect": ("INTERSECT", lambda a, b: a.intersect(b)), "set_except": ("EXCEPT", lambda a, b: a.subtract(b))}
 for _name, (_op, _f) in _SETS.items():
     add(_name, f"SELECT doc_id AS id FROM documents {_op} SELECT doc_id FROM labels")(lambda s, d, f=_f: f(read(s, d, "documents").select(F.col("doc_id").alias("id")), read(s, d, "labels").select(F.col("doc_id").alias("id"))))
