@@ -9,6 +9,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from hdvec.plans.scratch import materialise
+
 
 def tokens(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """obj_id, terms: the distinct lower-case runs of letters and digits."""
@@ -112,10 +114,14 @@ def cosine_prefix(rows: DataFrame, threshold: float) -> DataFrame:
 
 
 def cosine_join(rows: DataFrame, threshold: float) -> DataFrame:
-    """l_id, r_id, sim > threshold of unit sparse vectors: prefix filter on one side finds, full dot product decides."""
-    light = cosine_prefix(rows, threshold).select("term", F.col("obj_id").alias("l_id"))
-    full = rows.select("term", F.col("obj_id").alias("r_id"))
-    found = light.join(full, "term").where("l_id <> r_id").select(F.least("l_id", "r_id").alias("l_id"), F.greatest("l_id", "r_id").alias("r_id")).distinct()
+    """l_id, r_id, sim > threshold of unit sparse vectors: prefixes find, the full dot product decides.
+
+    The rarest common term of a pair within the threshold is in both prefixes: were it in one's
+    tail, so would all common terms be, and the tail's bound is under the threshold.
+    """
+    rows = materialise(rows, "weights")
+    light = materialise(cosine_prefix(rows, threshold), "prefixes")
+    found = light.select("term", F.col("obj_id").alias("l_id")).join(light.select("term", F.col("obj_id").alias("r_id")), "term").where("l_id < r_id").select("l_id", "r_id").distinct()
     a = rows.select(F.col("obj_id").alias("l_id"), "term", F.col("w").alias("wl"))
     b = rows.select(F.col("obj_id").alias("r_id"), "term", F.col("w").alias("wr"))
     sims = found.join(a, "l_id").join(b, ["r_id", "term"]).groupBy("l_id", "r_id").agg(F.sum(F.col("wl") * F.col("wr")).alias("sim"))
