@@ -9,7 +9,8 @@ document's language is the one with the largest mean probability; that mean is t
 Training reads a bounded sample (``SAMPLE_DOCS`` documents, up to ``SAMPLE_BYTES`` each, chosen
 by a hash of the id, spread over languages) of rows with a language whose
 crc32(doc_id) mod 4 is not 2; one training sequence in four is spliced from two languages,
-so the transitions see switches. Text alone is an input of a prediction.
+so the transitions see switches. Texts too short for a training sequence are strung together by
+language. Text alone is an input of a prediction.
 
 Forward-backward runs over whole documents of any length: segments of 64 words become
 transfer matrices, the matrices are chained per document, and segments are filled in.
@@ -72,9 +73,16 @@ def train(texts: list[tuple[str, str]], epochs: int = 30, length: int = 32, seed
     labels = sorted({lang for _, lang in texts})
     index: dict[bytes, int] = {}
     seqs: dict[int, list[list[int]]] = {i: [] for i in range(len(labels))}
+    rest: dict[int, list[int]] = {i: [] for i in range(len(labels))}  # words of texts under ``length`` words, in a row
     for text, lang in texts:
-        w = [index.setdefault(x.encode(), len(index)) for x in LETTERS.findall(text.lower())]
-        seqs[labels.index(lang)] += [w[i : i + length] for i in range(0, min(len(w) - length + 1, 20 * length), length)]
+        w, y = [index.setdefault(x.encode(), len(index)) for x in LETTERS.findall(text.lower())], labels.index(lang)
+        if len(w) < length:
+            rest[y] += w
+        seqs[y] += [w[i : i + length] for i in range(0, min(len(w) - length + 1, 20 * length), length)]
+    for y, w in rest.items():
+        if w and (len(w) >= length or not seqs[y]):
+            w = (w * (-(-length // len(w))))[: max(length, len(w))]
+            seqs[y] += [w[i : i + length] for i in range(0, len(w) - length + 1, length)]
     rng = np.random.default_rng(seed)
     rows = [(s, [y] * length) for y, group in seqs.items() for s in group]
     if not rows:

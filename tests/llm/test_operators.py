@@ -210,6 +210,15 @@ def test_language_id_labels_switched_text(docs):
     assert langid.label_words(model, ["12 !"]) == [[]]
 
 
+def test_langid_learns_from_short_texts(spark):
+    english, german = "the cat sat on the mat and was happy", "der hund und die katze sind nicht mehr hier"
+    rows = [(i, english if i % 2 else german, "en" if i % 2 else "de") for i in range(40)]
+    got = {r[0]: r[1] for r in langid.identify(small(spark, rows, "doc_id long, text string, lang string")).select("doc_id", "lang_pred").collect()}
+    assert all(got[i] == lang for i, _, lang in rows)
+    one = langid.train([("ja", "en"), ("nein", "de")])
+    assert one["labels"] == ["de", "en"] and [w[0][1] for w in langid.label_words(one, ["ja", "nein"])] == ["en", "de"]
+
+
 def test_marginals_match_plain_forward_backward():
     rng = np.random.default_rng(3)
     lengths, a = np.array([1, 5, 64, 65, 200, 129]), rng.normal(size=(3, 3))
