@@ -106,22 +106,39 @@ def tfidf(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Data
 
 
 def cosine_prefix(rows: DataFrame, threshold: float) -> DataFrame:
-    """Rows of unit vectors without the longest tail of common terms whose bound with any vector stays under the threshold."""
+    """obj_id, term, w, rest of unit vectors, without the tail of common terms that stays under the threshold with any vector.
+
+    ``rest`` is the norm of the vector from this term on, in the order rare first. A tail's product with
+    any unit vector is at most its own norm, and at most the sum of its weights times each term's largest.
+    """
     most = rows.groupBy("term").agg(F.max("w").alias("max_w"), F.count(F.lit(1)).alias("n_objs"))
     tail = Window.partitionBy("obj_id").orderBy(F.desc("n_objs"), F.desc("term")).rowsBetween(Window.unboundedPreceding, 0)
-    bounded = rows.join(most, "term").withColumn("bound", F.sum(F.col("w") * F.col("max_w")).over(tail))
-    return bounded.where(F.col("bound") >= threshold - 1e-9).select("obj_id", "term", "w")
+    bounded = rows.join(most, "term").select("obj_id", "term", "w", F.sum(F.col("w") * F.col("max_w")).over(tail).alias("bound"), F.sqrt(F.sum(F.col("w") * F.col("w")).over(tail)).alias("rest"))
+    return bounded.where(F.least("bound", "rest") >= threshold - 1e-9).select("obj_id", "term", "w", "rest")
 
 
-def cosine_join(rows: DataFrame, threshold: float) -> DataFrame:
-    """l_id, r_id, sim > threshold of unit sparse vectors: prefixes find, the full dot product decides.
+def cosine_candidates(rows: DataFrame, threshold: float, share: float = 0.8) -> DataFrame:
+    """l_id < r_id of the pairs that may be within the threshold.
 
-    The rarest common term of a pair within the threshold is in both prefixes: were it in one's
-    tail, so would all common terms be, and the tail's bound is under the threshold.
+    In the order rare first, the product of two vectors' norms from a common term on bounds what they
+    share from there. Common terms at which it stands at ``share`` of the threshold or above are all in
+    both prefixes and come before the pair's other common terms; their products are added up, and
+    what is left out is under the product of the norms after the last of them, and under ``share``
+    of the threshold.
     """
+    low = share * threshold
+    light = materialise(cosine_prefix(rows, low), "prefixes")
+    a, b = (light.select("term", F.col("obj_id").alias(f"{x}_id"), F.col("w").alias(f"{x}_w"), F.col("rest").alias(f"{x}_rest")) for x in "lr")
+    near = (F.col("l_id") < F.col("r_id")) & (F.col("l_rest") * F.col("r_rest") >= low - 1e-9)
+    after = [F.greatest(F.col(f"{x}_rest") * F.col(f"{x}_rest") - F.col(f"{x}_w") * F.col(f"{x}_w"), F.lit(0.0)) for x in "lr"]
+    seen = a.join(b, "term").where(near).groupBy("l_id", "r_id").agg(F.sum(F.col("l_w") * F.col("r_w")).alias("part"), F.sqrt(F.min(after[0] * after[1])).alias("left"))
+    return seen.where(F.col("part") + F.least("left", F.lit(low)) >= threshold - 1e-9).select("l_id", "r_id")
+
+
+def cosine_join(rows: DataFrame, threshold: float) -> DataFrame:
+    """l_id, r_id, sim > threshold of unit sparse vectors: prefixes find, the full dot product decides."""
     rows = materialise(rows, "weights")
-    light = materialise(cosine_prefix(rows, threshold), "prefixes")
-    found = light.select("term", F.col("obj_id").alias("l_id")).join(light.select("term", F.col("obj_id").alias("r_id")), "term").where("l_id < r_id").select("l_id", "r_id").distinct()
+    found = cosine_candidates(rows, threshold)
     a = rows.select(F.col("obj_id").alias("l_id"), "term", F.col("w").alias("wl"))
     b = rows.select(F.col("obj_id").alias("r_id"), "term", F.col("w").alias("wr"))
     sims = found.join(a, "l_id").join(b, ["r_id", "term"]).groupBy("l_id", "r_id").agg(F.sum(F.col("wl") * F.col("wr")).alias("sim"))

@@ -176,3 +176,17 @@ def test_exact_methods_have_full_recall(spark, sf):
     got = {r[0]: r[1] for r in recall_by_method(spark, sf).collect()}
     assert got["tree_exact"] == 1.0
     assert got["adc_refined"] >= got["adc"] and got["graph"] >= 0.5
+
+
+@pytest.mark.parametrize("threshold", [0.2, 0.5, 0.8])
+def test_cosine_join_against_brute_force(spark, threshold):
+    rng = np.random.default_rng(11)
+    x = (rng.random((60, 30)) < 0.25) * rng.random((60, 30)) ** 3
+    x[40:] = x[:20] + 0.05 * (rng.random((20, 30)) < 0.1)
+    x[:, 0] = 0.3
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    rows = spark.createDataFrame([(i, f"t{j:02d}", float(x[i, j])) for i in range(60) for j in range(30) if x[i, j] > 0], "obj_id long, term string, w double")
+    want = {(i, j) for i in range(60) for j in range(i + 1, 60) if x[i] @ x[j] > threshold}
+    assert want and {(r[0], r[1]) for r in sparse.cosine_join(rows, threshold).collect()} == want
+    for share in (0.3, 1.0):
+        assert want <= {(r[0], r[1]) for r in sparse.cosine_candidates(rows, threshold, share).collect()}
