@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import heapq
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -96,3 +98,40 @@ def register(spark: SparkSession) -> None:
         spark.udf.register(f"vec_{name}", pairwise(name))
     spark.udf.register("vec_lp", F.pandas_udf(power, T.DoubleType()))
     spark.udf.register("set_jaccard", F.pandas_udf(sets, T.DoubleType()))
+
+
+def l2_norm(a) -> Column:
+    return F.sqrt(F.aggregate(F.transform(a, lambda x: x.cast("double") * x.cast("double")), F.lit(0.0), lambda s, x: s + x))
+
+
+def register_aggregates(spark: SparkSession) -> None:
+    """vec_mean for SQL: the mean of a group's vectors, which must fit one task; long groups do better by position and avg."""
+    def mean(v: pd.Series) -> list:
+        return np.stack(v).astype(float).mean(axis=0).tolist()
+
+    mean.__annotations__ = {"v": pd.Series, "return": float}
+    spark.udf.register("vec_mean", F.pandas_udf(mean, T.ArrayType(T.DoubleType()), F.PandasUDFType.GROUPED_AGG))
+
+
+class SimilaritySearch:
+    """Rows (part, obj_id, vec) of one partition: the ``k`` nearest to ``query`` by L2, ties by id."""
+
+    def __init__(self):
+        self.best: list[tuple[float, int, int]] = []
+
+    def eval(self, row, query, k):
+        d = float(np.sqrt(((np.asarray(row["vec"], float) - np.asarray(query, float)) ** 2).sum()))
+        key = (-d, -row["obj_id"], row["part"])
+        if len(self.best) < k:
+            heapq.heappush(self.best, key)
+        elif k:
+            heapq.heappushpop(self.best, key)
+
+    def terminate(self):
+        for d, i, part in sorted(self.best, reverse=True):
+            yield part, -i, -d
+
+
+def register_table_functions(spark: SparkSession) -> None:
+    """similarity_search(TABLE(t) PARTITION BY (part), query, k) for SQL; memory holds k rows a partition."""
+    spark.udtf.register("similarity_search", F.udtf(SimilaritySearch, returnType="part long, obj_id long, dist double"))

@@ -43,9 +43,12 @@ class Store:
     kind: str
     path: str
     fmt: str = "parquet"
+    options: dict[str, str] = field(default_factory=dict)
 
     def read(self, spark: SparkSession) -> DataFrame:
-        return spark.read.format(self.fmt).load(self.path)
+        """The stored table; of a JDBC store, ``path`` is the URL and ``options`` name the table, so filters reach the database."""
+        reader = spark.read.format(self.fmt).options(**self.options)
+        return reader.option("url", self.path).load() if self.fmt == "jdbc" else reader.load(self.path)
 
 
 @dataclass

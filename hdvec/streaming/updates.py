@@ -48,3 +48,24 @@ def cluster_statistics(stream: DataFrame, folder: str, centres: list[tuple[int,
         delta.write.mode("overwrite").parquet(f"{folder}/v{number}")
 
     stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+
+
+def split_late(stream: DataFrame, folder: str, time_col: str, lateness: str) -> tuple[DataFrame, DataFrame]:
+    """(rows on time, late rows): late is what lies more than ``lateness`` before the newest row of the earlier batches.
+
+    Each batch writes its rows and its newest time under its number, over what a failed
+    attempt left, so a retry counts nothing twice; rows without a time are late.
+    """
+    spark = stream.sparkSession
+
+    def step(batch: DataFrame, number: int) -> None:
+        past = spark.read.parquet(f"{folder}/newest/n={number - 1}") if number else spark.createDataFrame([(None,)], "newest timestamp")
+        seen = batch.join(F.broadcast(past))
+        on_time = F.col(time_col).isNotNull() & (F.col("newest").isNull() | (F.col(time_col) >= F.col("newest") - F.expr(f"INTERVAL {lateness}")))
+        for name, rows in (("on_time", seen.where(on_time)), ("late", seen.where(~on_time))):
+            rows.drop("newest").write.mode("overwrite").parquet(f"{folder}/{name}/n={number}")
+        latest = batch.agg(F.max(time_col).alias("t")).join(F.broadcast(past))
+        latest.select(F.greatest("t", "newest").alias("newest")).write.mode("overwrite").parquet(f"{folder}/newest/n={number}")
+
+    stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+    return tuple(spark.read.schema(stream.schema).parquet(f"{folder}/{name}/n=*") for name in ("on_time", "late"))

@@ -26,7 +26,7 @@ def query(sql: str | None = None, name: str | None = None):
 
 
 def queries() -> dict:
-    from hdvec import surroundings, workloads_more  # noqa: F401  they register their own
+    from hdvec import surroundings, workloads_more, workloads_text  # noqa: F401  they register their own
 
     return dict(_Q)
 

@@ -9,6 +9,7 @@ from hdvec.operators import codetree, hierarchy, pq, search, sparse
 from hdvec.operators.components import connected_components
 from hdvec.plans import multimodal as mm
 from hdvec.sources.stores import Catalog, Store, ingest_vectors
+from hdvec.sources.textstore import TextStore, positional_postings
 from hdvec.workloads import planted, split, vectors
 
 
@@ -190,3 +191,37 @@ def test_cosine_join_against_brute_force(spark, threshold):
     assert want and {(r[0], r[1]) for r in sparse.cosine_join(rows, threshold).collect()} == want
     for share in (0.3, 1.0):
         assert want <= {(r[0], r[1]) for r in sparse.cosine_candidates(rows, threshold, share).collect()}
+
+
+def test_text_store(spark, tmp_path):
+    texts = [(1, "red shoes, red laces"), (2, "Laces red"), (3, None), (4, ""), (5, "the red red laces"), (6, "blue")]
+    store = TextStore.write(positional_postings(spark.createDataFrame(texts, "doc_id long, text string")), str(tmp_path / "text"))
+
+    def ids(terms, mode):
+        return sorted(r[0] for r in store.search(terms, mode).collect())
+
+    assert ids(["red", "laces"], "and") == [1, 2, 5] and ids(["shoes", "blue"], "or") == [1, 6]
+    assert ids(["red", "laces"], "phrase") == [1, 5] and ids(["red", "red"], "phrase") == [5] and ids(["laces", "red", "laces"], "phrase") == []
+    assert ids(["green"], "or") == [] and ids(["red", "green"], "and") == []
+    best = store.bm25(["red", "shoes"], 2).collect()
+    assert [r["obj_id"] for r in best] == [1, 5] and [r["rank"] for r in best] == [1, 2]
+
+
+def test_jdbc_store(spark, tmp_path):
+    url = f"jdbc:derby:{tmp_path}/db;create=true"
+    spark.range(20).selectExpr("id AS obj_id", "CAST(id * 10 AS DOUBLE) AS price").write.format("jdbc").option("url", url).option("dbtable", "items").save()
+    found = Store("relational", url, "jdbc", {"dbtable": "items"}).read(spark).where("price < 40").select("obj_id")
+    assert "LessThan(PRICE,40.0)".lower() in found._jdf.queryExecution().toString().lower()
+    assert sorted(r[0] for r in found.collect()) == [0, 1, 2, 3]
+
+
+def test_late_rows_are_kept_apart(spark, tmp_path):
+    from hdvec.streaming import updates
+
+    for hours in ([10, 12], [11, 9, None], [12]):
+        rows = [(h, None if h is None else f"2024-01-01 {h:02d}:30:00") for h in hours]
+        spark.createDataFrame(rows, "h int, t string").selectExpr("h", "CAST(t AS TIMESTAMP) AS ts").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema("h int, ts timestamp").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    on_time, late = updates.split_late(stream, str(tmp_path / "out"), "ts", "1 hour")
+    assert sorted(r["h"] for r in on_time.collect()) == [10, 11, 12, 12]
+    assert {r["h"] for r in late.collect()} == {9, None}
