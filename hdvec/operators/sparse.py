@@ -54,25 +54,26 @@ def jaccard_candidates(left: DataFrame, right: DataFrame | None, num: int, den:
     place = F.row_number().over(Window.partitionBy("obj_id").orderBy("df", "term"))
     need = F.expr(f"(n * {num} + {den - 1}) div {den}") if inclusive else F.expr(f"(n * {num}) div {den} + 1")
 
-    def prefix(rows, side):
-        kept = rows.join(df, "term").withColumn("place", place).where(F.col("place") <= F.col("n") - need + 1)
-        return kept.select("term", F.col("obj_id").alias(f"{side}_id"), F.col("n").alias(f"{side}_n"), F.col("place").alias(f"{side}_place"))
+    def prefix(rows):
+        return materialise(rows.join(df, "term").withColumn("place", place).where(F.col("place") <= F.col("n") - need + 1).select("term", "obj_id", "n", "place"), "prefixes")
 
-    a, b = prefix(left, "l"), prefix(left if own else right, "r")
-    lengths = _within(F.least("l_n", "r_n"), F.greatest("l_n", "r_n"), num, den, inclusive)
-    pairs = a.join(b, "term").where(lengths)
+    def named(rows, side):
+        return rows.select("term", *[F.col(c).alias(f"{side}_{x}") for c, x in (("obj_id", "id"), ("n", "n"), ("place", "place"))])
+
+    light = prefix(left)
+    pairs = named(light, "l").join(named(light if own else prefix(right), "r"), "term").where(_within(F.least("l_n", "r_n"), F.greatest("l_n", "r_n"), num, den, inclusive))
     if own:
         pairs = pairs.where("l_id < r_id")
     if positional:
-        # after the common term at these places at most min(rest) more can be shared; the first shared one counts itself
-        first = pairs.groupBy("l_id", "r_id", "l_n", "r_n").agg(F.min(F.struct("l_place", "r_place")).alias("s"))
-        most = F.lit(1) + F.least(F.col("l_n") - F.col("s.l_place"), F.col("r_n") - F.col("s.r_place"))
-        return first.where(_within(most, F.col("l_n") + F.col("r_n") - most, num, den, inclusive)).select("l_id", "r_id")
+        # from a common term at these places on, at most this many are shared; the first common term has them all after it
+        most = F.lit(1) + F.least(F.col("l_n") - F.col("l_place"), F.col("r_n") - F.col("r_place"))
+        pairs = pairs.where(_within(most, F.col("l_n") + F.col("r_n") - most, num, den, inclusive))
     return pairs.select("l_id", "r_id").distinct()
 
 
 def jaccard_join(left: DataFrame, right: DataFrame | None, num: int, den: int, inclusive: bool = True, positional: bool = True) -> DataFrame:
     """l_id, r_id, overlap, union_size, sim of all pairs of sets within the threshold."""
+    left, right = materialise(left, "sets"), right if right is None else materialise(right, "sets")
     pairs = jaccard_candidates(left, right, num, den, inclusive, positional)
     other = left if right is None else right
     a = left.groupBy(F.col("obj_id").alias("l_id")).agg(F.collect_set("term").alias("l_terms"))
