@@ -143,13 +143,30 @@ def _pairs(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64()), pa.array(shown, PAIRS.types[3])], schema=PAIRS)
 
 
+def _hashed(texts: list[bytes]) -> Iterator[np.ndarray]:
+    """Word hashes of each text, hashed together."""
+    buf, at = joined([normal(t) for t in texts])
+    h, start, _ = words(buf)
+    cut = np.searchsorted(start, at)
+    for i in range(len(texts)):
+        yield h[cut[i] : cut[i + 1]]
+
+
 def _scan(batches, shared, coverage: float) -> Iterator[pa.RecordBatch]:
     seeds = Seeds(*shared.value)
     for _, ids, texts in blocks(batches):
-        buf, at = joined([normal(t) for t in texts])
-        h, start, _ = words(buf)
-        cut = np.searchsorted(start, at)
-        yield _pairs([(key, *m) for i, key in enumerate(ids) for m in seeds.match(h[cut[i] : cut[i + 1]]) if m[1] >= coverage])
+        yield _pairs([(key, *m) for key, h in zip(ids, _hashed(texts)) for m in seeds.match(h) if m[1] >= coverage])
+
+
+def _clean(batches, shared, coverage: float) -> Iterator[pa.RecordBatch]:
+    """The rows whose column text reaches ``coverage`` of no item."""
+    seeds = Seeds(*shared.value)
+    for batch in batches:
+        keep = []
+        column = pa.RecordBatch.from_arrays([pa.nulls(batch.num_rows), batch.column("text").cast(pa.binary())], ["id", "text"])
+        for _, _, texts in blocks([column]):
+            keep += [all(m[1] < coverage for m in seeds.match(h)) for h in _hashed(texts)]
+        yield batch.filter(pa.array(keep, pa.bool_()))
 
 
 def _seed_rows(batches, seed: int) -> Iterator[pa.RecordBatch]:
@@ -161,7 +178,7 @@ def _seed_rows(batches, seed: int) -> Iterator[pa.RecordBatch]:
             g = np.unique(np.concatenate([gram_hashes(h, n) for n in range(1, seed + 1)])) if len(h) else np.empty(0, np.uint64)
             owner += [key] * len(g)
             found.append(g.view(np.int64))
-        yield pa.RecordBatch.from_arrays([pa.array(owner, pa.int64()), pa.array(np.concatenate(found) if found else [], pa.int64())], ["id", "h"])
+        yield pa.RecordBatch.from_arrays([pa.array(owner, pa.int64()), pa.array(np.concatenate(found) if found else [], pa.int64())], ["doc_key", "h"])
 
 
 def _item_rows(batches, seed: int) -> Iterator[pa.RecordBatch]:
@@ -172,34 +189,62 @@ def _item_rows(batches, seed: int) -> Iterator[pa.RecordBatch]:
             g = np.unique(gram_hashes(h, min(seed, len(h)))) if len(h) else np.empty(0, np.uint64)
             owner += [key] * len(g)
             found.append(g.view(np.int64))
-        yield pa.RecordBatch.from_arrays([pa.array(owner, pa.int64()), pa.array(np.concatenate(found) if found else [], pa.int64())], ["item_id", "h"])
+        yield pa.RecordBatch.from_arrays([pa.array(owner, pa.int64()), pa.array(np.concatenate(found) if found else [], pa.int64())], ["item_key", "h"])
 
 
 def _tile_pairs(batches, seed: int, coverage: float) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        rows = []
-        for key, text, item, passage in zip(*(batch.column(i).to_pylist() for i in range(4))):
-            rows += [(key, *m) for m in Seeds([(item, passage)], seed).match(words(normal(text))[0]) if m[1] >= coverage]
-        yield _pairs(rows)
+        rows, keys = [], []
+        for key, doc_id, text, item, passage in zip(*(batch.column(i).to_pylist() for i in range(5))):
+            found = [(doc_id, *m) for m in Seeds([(item, passage)], seed).match(words(normal(text))[0]) if m[1] >= coverage]
+            rows += found
+            keys += [key] * len(found)
+        pairs = _pairs(rows)
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), *pairs.columns], ["doc_key", *pairs.schema.names])
+
+
+def _items(benchmark: DataFrame, item_col: str = "item_id", passage_col: str = "text") -> tuple[DataFrame, int]:
+    """The items as (item_id, passage), and their size in bytes."""
+    items = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.col(passage_col).cast("binary").alias("passage"))
+    return items, items.agg(F.sum(F.octet_length("passage") + 16)).first()[0] or 0
+
+
+def _share(items: DataFrame, seed: int):
+    rows = [(r[0], bytes(r[1] or b"")) for r in items.collect()]
+    return items.sparkSession.sparkContext.broadcast((rows, seed))
+
+
+def _meet(docs: DataFrame, items: DataFrame, seed: int, coverage: float) -> DataFrame:
+    """doc_key and the columns of ``decontaminate``: seeds meet in a shuffle, whole rows by a hash of id and text."""
+    docs = docs.select(F.xxhash64("doc_id", "doc").alias("doc_key"), "doc_id", "doc")
+    items = items.select(F.xxhash64("item_id", "passage").alias("item_key"), "item_id", "passage")
+    left = docs.select("doc_key", "doc").mapInArrow(lambda it: _seed_rows(it, seed), "doc_key long, h long")
+    right = items.select("item_key", "passage").mapInArrow(lambda it: _item_rows(it, seed), "item_key long, h long")
+    pairs = left.hint("merge").join(right, "h").select("doc_key", "item_key").distinct()
+    full = pairs.hint("merge").join(docs, "doc_key").hint("merge").join(items, "item_key")
+    return full.select("doc_key", "doc_id", "doc", "item_id", "passage").mapInArrow(lambda it: _tile_pairs(it, seed, coverage), f"doc_key long, {PAIRS_DDL}")
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", passage_col: str = "text", seed: int = SEED, coverage: float = COVERAGE, max_shared_bytes: int = MAX_SHARED) -> DataFrame:
     """doc_id, item_id, coverage, tiles of the pairs whose coverage reaches ``coverage``."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("doc"))
-    items = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.col(passage_col).cast("binary").alias("passage"))
-    size = items.agg(F.sum(F.octet_length("passage") + 16)).first()[0] or 0
+    items, size = _items(benchmark, item_col, passage_col)
     if size <= max_shared_bytes:
-        rows = [(r[0], bytes(r[1] or b"")) for r in items.collect()]
-        shared = docs.sparkSession.sparkContext.broadcast((rows, seed))
+        shared = _share(items, seed)
         return docs.mapInArrow(lambda it: _scan(it, shared, coverage), PAIRS_DDL)
-    left = docs.mapInArrow(lambda it: _seed_rows(it, seed), "id long, h long")
-    right = items.mapInArrow(lambda it: _item_rows(it, seed), "item_id long, h long")
-    pairs = left.hint("merge").join(right, "h").select(F.col("id").alias("doc_id"), "item_id").distinct()
-    full = pairs.hint("merge").join(docs, "doc_id").hint("merge").join(items, "item_id")
-    return full.select("doc_id", "doc", "item_id", "passage").mapInArrow(lambda it: _tile_pairs(it, seed, coverage), PAIRS_DDL)
+    return _meet(docs, items, seed, coverage).drop("doc_key")
 
 
-def keep_clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that cover no benchmark item."""
-    dropped = decontaminate(docs, benchmark).select(F.col("doc_id").alias("_drop"))
-    return docs.join(dropped, docs["doc_id"].eqNullSafe(dropped["_drop"]), "left_anti")
+def keep_clean(docs: DataFrame, benchmark: DataFrame, seed: int = SEED, coverage: float = COVERAGE, max_shared_bytes: int = MAX_SHARED) -> DataFrame:
+    """The rows of ``docs`` that cover no benchmark item.
+
+    Each row is judged by its own text, so rows with null or repeated ids never stand for each other.
+    """
+    items, size = _items(benchmark)
+    if size <= max_shared_bytes:
+        shared = _share(items, seed)
+        return docs.mapInArrow(lambda it: _clean(it, shared, coverage), docs.schema)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("doc"))
+    found = _meet(rows, items, seed, coverage).select(F.col("doc_id").alias("_id"), F.col("doc_key").alias("_key")).distinct()
+    key = F.xxhash64(docs["doc_id"].cast("long"), docs["text"].cast("binary"))
+    return docs.join(found, docs["doc_id"].eqNullSafe(found["_id"]) & (key == found["_key"]), "left_anti")

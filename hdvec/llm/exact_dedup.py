@@ -16,7 +16,7 @@ from __future__ import annotations
 
 import string
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hdvec.llm.common import join_hot, materialise
@@ -24,10 +24,13 @@ from hdvec.llm.common import join_hot, materialise
 KEY = ["text_sha256", "n_bytes", "check64"]
 
 
+def normal(text: Column) -> Column:
+    return F.translate(F.coalesce(text, F.lit("")), string.ascii_uppercase, string.ascii_lowercase)
+
+
 def digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: id, digest of the text with A-Z lower-cased, length, second hash, run."""
-    text = F.translate(F.coalesce(F.col(text_col), F.lit("")), string.ascii_uppercase, string.ascii_lowercase)
-    return docs.select(F.col(id_col).alias("doc_id"), text.alias("norm")).select(
+    return docs.select(F.col(id_col).alias("doc_id"), normal(F.col(text_col)).alias("norm")).select(
         "doc_id",
         F.sha2(F.col("norm").cast("binary"), 256).alias("text_sha256"),
         F.octet_length("norm").cast("long").alias("n_bytes"),
@@ -64,6 +67,10 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that exact_dedup keeps, columns as they are."""
-    dropped = exact_dedup(docs).where(~F.col("kept")).select(F.col("doc_id").alias("_drop"))
-    return docs.join(dropped, docs["doc_id"].eqNullSafe(dropped["_drop"]), "left_anti")
+    """The rows of ``docs`` that exact_dedup keeps, columns as they are.
+
+    A row goes by its id and its text, so a row with a null or repeated id never takes another text with it.
+    """
+    dropped = exact_dedup(docs).where(~F.col("kept")).select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha")).distinct()
+    same_text = F.sha2(normal(docs["text"]).cast("binary"), 256) == dropped["_sha"]
+    return docs.join(dropped, docs["doc_id"].eqNullSafe(dropped["_id"]) & same_text, "left_anti")

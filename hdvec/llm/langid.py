@@ -245,7 +245,27 @@ def identify(docs: DataFrame, model: dict | None = None, id_col: str = "doc_id",
     return rows.select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
 
 
+def _known(batches, shared) -> Iterator[pa.RecordBatch]:
+    waiting, langs = [], []
+
+    def texts():
+        for batch in batches:
+            waiting.append(batch)
+            yield pa.RecordBatch.from_arrays([pa.nulls(batch.num_rows, pa.int64()), batch.column("text").cast(pa.binary())], ["doc_id", "text"])
+
+    for answer in _predict(texts(), shared):
+        langs += answer.column("lang_pred").to_pylist()
+        while waiting and len(langs) >= waiting[0].num_rows:
+            batch = waiting.pop(0)
+            yield batch.filter(pa.array([x != "und" for x in langs[: batch.num_rows]], pa.bool_()))
+            del langs[: batch.num_rows]
+
+
 def keep_known(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that have a language (``und`` goes)."""
-    dropped = identify(docs).where("lang_pred = 'und'").select(F.col("doc_id").alias("_drop"))
-    return docs.join(dropped, docs["doc_id"].eqNullSafe(dropped["_drop"]), "left_anti")
+    """The rows of ``docs`` that have a language (``und`` goes).
+
+    Each row is judged by its own text where it stands, whatever its id, so rows with null or
+    repeated ids never stand for each other and nothing is shuffled.
+    """
+    shared = docs.sparkSession.sparkContext.broadcast(fit(docs))
+    return docs.mapInArrow(lambda it: _known(it, shared), docs.schema)

@@ -9,8 +9,9 @@ visitors per anchor and the full 64-bit distance decides; no link within 2 bits
 Only distinct fingerprints take part, so copies never form pairs.
 
 Special inputs: null, empty and blank texts have fingerprint zero and are linked like any
-other; fewer than three words hash as one sequence; equal ids share one component; an
-empty table gives no rows; other columns are ignored. Texts are worked through in pieces.
+other; fewer than three words hash as one sequence; rows that repeat one doc_id are linked
+by the text of each; a component of only null ids has a null component_id; an empty table
+gives no rows; other columns are ignored. Texts are worked through in pieces.
 """
 
 from __future__ import annotations
@@ -54,12 +55,15 @@ def fingerprint(text: bytes, n: int = 3, seed: int = 42) -> int:
 
 
 def _fingerprints(batches) -> Iterator[pa.RecordBatch]:
-    for _, ids, texts in blocks(batches):
-        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([fingerprint(t) for t in texts], pa.int64())], ["doc_id", "fp"])
+    for _, rows, texts in blocks(batches):
+        ids, checks = [r["doc_id"] for r in rows], [r["check"] for r in rows]
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(checks, pa.int64()), pa.array([fingerprint(t) for t in texts], pa.int64())], ["doc_id", "check", "fp"])
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    return docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")).mapInArrow(_fingerprints, "doc_id long, fp long")
+    """doc_id, check (64-bit hash of the text, to tell rows of one id apart), fp."""
+    row = F.struct(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(F.col(text_col)).alias("check"))
+    return docs.select(row.alias("row"), F.col(text_col).cast("binary")).mapInArrow(_fingerprints, "doc_id long, check long, fp long")
 
 
 def syndrome(word: int) -> int:
@@ -110,8 +114,8 @@ def close_pairs(fps: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
     return homes.hint("merge").join(visits, "anchor").where(near).select("src", "dst")
 
 
-def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: int = THRESHOLD) -> DataFrame:
-    """doc_id, fingerprint (hex), component_id (smallest doc_id reachable over links)."""
+def _components(docs: DataFrame, id_col: str, text_col: str, threshold: int) -> DataFrame:
+    """doc_id, check, fp, component_id of every row."""
     rows = materialise(fingerprints(docs, id_col, text_col), "fingerprints")
     fps = materialise(rows.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n")), "fps")
     comps = connected_components(close_pairs(fps, threshold))
@@ -120,12 +124,22 @@ def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     )
     least = materialise(member.groupBy("component").agg(F.min("first_id").alias("component_id"), F.count(F.lit(1)).alias("n_fps")), "least")
     named = materialise(join_hot(member, least, ["component"], "n_fps").select("fp", "n", "component_id"), "named")
-    return join_hot(rows, named, ["fp"], "n").select(
-        "doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id"
-    )
+    return join_hot(rows, named, ["fp"], "n").select("doc_id", "check", "fp", "component_id")
+
+
+def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: int = THRESHOLD) -> DataFrame:
+    """doc_id, fingerprint (hex), component_id (smallest doc_id reachable over links)."""
+    rows = _components(docs, id_col, text_col, threshold)
+    return rows.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of its component (null ids stay)."""
-    dropped = simhash_dedup(docs).where("doc_id <> component_id").select(F.col("doc_id").alias("_drop"))
-    return docs.join(dropped, docs["doc_id"].eqNullSafe(dropped["_drop"]), "left_anti")
+    """The rows of ``docs`` whose id is the smallest of its component.
+
+    A row goes by its id and a hash of its text, so a row with a null or repeated id never takes
+    another text with it. Of a component of only null ids all rows stay.
+    """
+    rows = _components(docs, "doc_id", "text", THRESHOLD).where("not (doc_id <=> component_id)")
+    dropped = rows.select(F.col("doc_id").alias("_id"), F.col("check").alias("_check")).distinct()
+    same_text = F.xxhash64(docs["text"]) == dropped["_check"]
+    return docs.join(dropped, docs["doc_id"].eqNullSafe(dropped["_id"]) & same_text, "left_anti")

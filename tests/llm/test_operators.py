@@ -85,6 +85,24 @@ def test_stages_keep_columns(odd, stage):
     assert stage(odd.limit(0)).count() == 0
 
 
+CLASH = [(None, "alpha beta gamma delta epsilon words here now"), (None, "same text with words in it and more"), (5, "Same text with words in it and more"), (None, None), (7, "123 456"), (7, "clean words that nobody repeats at all"), (7, "near one two three four five six"), (3, "near one two three four five six"), (8, "one passage of the benchmark stands here"), (8, "123 456"), (None, "one passage of the benchmark stands here")]
+
+
+def test_stages_judge_rows_not_ids(spark):
+    """Rows with null or repeated ids go by their own text."""
+    d = spark.createDataFrame([(i, t, "en", [k], {"k": k}) for k, (i, t) in enumerate(CLASH)], "doc_id long, text string, lang string, a array<int>, m map<string,int>")
+    bench = small(spark, [(1, "one passage of the benchmark stands here")], "item_id long, text string")
+
+    def left(kept):
+        return sorted(r["a"][0] for r in kept.collect())
+
+    assert left(langid.keep_known(d)) == [0, 1, 2, 5, 6, 7, 8, 10]
+    assert left(exact_dedup.keep_one(d)) == [0, 2, 3, 5, 6, 8, 9]
+    assert left(simhash.keep_one(d)) == [0, 2, 3, 4, 5, 7, 8]
+    for limit in (1 << 20, 0):
+        assert left(decontaminate.keep_clean(d, bench, max_shared_bytes=limit)) == [0, 1, 2, 3, 4, 5, 6, 7, 9]
+
+
 def test_decontaminate_odd_rows(spark, odd):
     bench = small(spark, [(1, None), (2, ""), (3, "one two"), (4, "alpha beta gamma delta epsilon zeta alpha"), (None, "no id here at all"), (4, "x")], "item_id long, text string")
     for limit in (1 << 20, 0):
