@@ -154,6 +154,56 @@ def cosine_search(rows: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     return sims.withColumn("rank", rank).where(F.col("rank") <= k)
 
 
+def _query_terms(rows: DataFrame, queries: DataFrame) -> DataFrame:
+    """query_id, term, wq, n_objs, rest, bound: the queries' terms with their posting lengths.
+
+    ``rest`` is the norm of the query from this term on, rare first, and ``bound`` what those terms
+    can add to any object: at most ``rest``, and at most the weights times each term's largest.
+    """
+    q = queries.select(F.col("obj_id").alias("query_id"), "term", F.col("w").alias("wq"))
+    most = rows.join(q.select("term").distinct(), "term", "left_semi").groupBy("term").agg(F.max("w").alias("max_w"), F.count(F.lit(1)).alias("n_objs"))
+    tail = Window.partitionBy("query_id").orderBy(F.desc("n_objs"), F.desc("term")).rowsBetween(Window.unboundedPreceding, 0)
+    rest = F.sqrt(F.sum(F.col("wq") * F.col("wq")).over(tail))
+    return q.join(most, "term").select("query_id", "term", "wq", "n_objs", rest.alias("rest"), F.least(rest, F.sum(F.col("wq") * F.col("max_w")).over(tail)).alias("bound"))
+
+
+def _accumulate(rows: DataFrame, terms: DataFrame) -> DataFrame:
+    hit = rows.join(terms.select("query_id", "term", "wq"), "term").where("query_id <> obj_id")
+    return hit.groupBy("query_id", "obj_id").agg(F.sum(F.col("w") * F.col("wq")).alias("part"))
+
+
+def early_stop_terms(rows: DataFrame, queries: DataFrame, k: int, share: float = 0.5) -> DataFrame:
+    """The queries' terms with ``floor``, the sum that the k best objects reach, and ``read``.
+
+    The first pass adds up rare terms only, down to where a query's remaining norm is under ``share``.
+    Weights are positive, so its k-th best sum is a floor of the k-th best similarity. The common terms that
+    together stay under the floor cannot bring an object in and are not ``read``. Floor 0
+    where fewer than ``k`` objects were met.
+    """
+    terms = materialise(_query_terms(rows, queries), "terms")
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("part"), "obj_id"))
+    floor = _accumulate(rows, terms.where(F.col("rest") >= share)).withColumn("r", rank).where(F.col("r") == k).select("query_id", F.col("part").alias("floor"))
+    found = terms.join(floor, "query_id", "left").withColumn("floor", F.coalesce("floor", F.lit(0.0)))
+    return found.withColumn("read", F.col("bound") >= F.col("floor") - 1e-8)
+
+
+def cosine_search_early(rows: DataFrame, queries: DataFrame, k: int, share: float = 0.5) -> DataFrame:
+    """The same rows as ``cosine_search`` without accumulating the postings of common terms that cannot matter.
+
+    Objects are met through the terms to be read; those whose sum and the bound of the rest reach
+    the floor are finished with their own remaining weights. ``rows`` is read several times: pass a stored table.
+    """
+    terms = materialise(early_stop_terms(rows, queries, k, share), "terms")
+    left = terms.groupBy("query_id").agg(F.max("floor").alias("floor"), F.coalesce(F.max(F.expr("CASE WHEN NOT read THEN bound END")), F.lit(0.0)).alias("skipped"))
+    met = _accumulate(rows, terms.where("read")).join(left, "query_id").where(F.col("part") + F.col("skipped") >= F.col("floor") - 1e-8)
+    met = materialise(met.select("query_id", "obj_id", "part"), "candidates")
+    late = rows.join(met.select("query_id", "obj_id"), "obj_id").join(terms.where("not read").select("query_id", "term", "wq"), ["query_id", "term"])
+    late = late.select("query_id", "obj_id", (F.col("w") * F.col("wq")).alias("part"))
+    sims = met.unionByName(late).groupBy("query_id", "obj_id").agg(F.sum("part").alias("sim"))
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc(F.round("sim", 9)), "obj_id"))
+    return sims.withColumn("rank", rank).where(F.col("rank") <= k)
+
+
 def weighted_jaccard_join(rows: DataFrame, threshold: float) -> DataFrame:
     """l_id, r_id, sim: sum of minima over sum of maxima, above the threshold; weights are positive.
 

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from hdvec.functions import metrics as M
 from hdvec.operators import codetree, pq, search, sparse
+from hdvec.plans.scratch import materialise
 
 K, PARTS, CENTROIDS = 10, 8, 16
 _Q, _O = {}, {}
@@ -264,13 +265,30 @@ def tfidf_cosine_join(spark, d):
     return _r(sparse.cosine_join(sparse.tfidf(read(spark, d, "documents")), 0.5), "sim")
 
 
-@query(f"""WITH {TFIDF}, s AS (SELECT x.id AS query_id, y.id AS obj_id, sum(x.w * y.w) AS sim FROM w x JOIN w y ON x.term = y.term AND x.id <> y.id WHERE x.id % 100 = 0 GROUP BY ALL),
-r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(sim, 9) DESC, obj_id) AS INT) AS rank FROM s) SELECT query_id, obj_id, round(sim, 6) AS sim, rank FROM r WHERE rank <= 10""")
+TFIDF_KNN = f"""WITH {TFIDF}, s AS (SELECT x.id AS query_id, y.id AS obj_id, sum(x.w * y.w) AS sim FROM w x JOIN w y ON x.term = y.term AND x.id <> y.id WHERE x.id % 100 = 0 GROUP BY ALL),
+r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(sim, 9) DESC, obj_id) AS INT) AS rank FROM s) SELECT query_id, obj_id, round(sim, 6) AS sim, rank FROM r WHERE rank <= 10"""
+
+
+@query(TFIDF_KNN)
 def tfidf_knn(spark, d):
     rows = sparse.tfidf(read(spark, d, "documents"))
     return _r(sparse.cosine_search(rows, rows.where("obj_id % 100 = 0"), 10), "sim")
 
 
+@query(TFIDF_KNN)
+def tfidf_knn_early(spark, d):
+    rows = materialise(sparse.tfidf(read(spark, d, "documents")), "weights")
+    return _r(sparse.cosine_search_early(rows, rows.where("obj_id % 100 = 0"), 10), "sim")
+
+
+@query()
+def tfidf_early_counters(spark, d):
+    """Postings of the queries' terms, and those that the search with early stop accumulates."""
+    rows = materialise(sparse.tfidf(read(spark, d, "documents")), "weights")
+    terms = sparse.early_stop_terms(rows, rows.where("obj_id % 100 = 0"), 10)
+    return terms.agg(F.count(F.lit(1)).alias("n_terms"), F.sum("n_objs").alias("postings"), F.sum(F.expr("CASE WHEN read THEN n_objs ELSE 0 END")).alias("postings_read"), F.sum(F.expr("CASE WHEN rest >= 0.5 THEN n_objs ELSE 0 END")).alias("postings_first_pass"))
+
+
 BASKETS = "t AS (SELECT DISTINCT o_custkey AS id, l_partkey AS term FROM orders JOIN lineitem ON l_orderkey = o_orderkey), n AS (SELECT id, count(*) AS n FROM t GROUP BY id)"
 
 

@@ -225,3 +225,24 @@ def test_late_rows_are_kept_apart(spark, tmp_path):
     on_time, late = updates.split_late(stream, str(tmp_path / "out"), "ts", "1 hour")
     assert sorted(r["h"] for r in on_time.collect()) == [10, 11, 12, 12]
     assert {r["h"] for r in late.collect()} == {9, None}
+
+
+@pytest.mark.parametrize("k", [1, 5, 100])
+def test_early_stop_finds_the_same(spark, k):
+    rng = np.random.default_rng(k)
+    rows = []
+    for i in range(120):
+        terms = np.unique(np.minimum(rng.zipf(1.4, 12), 60))
+        w = rng.random(len(terms)) / np.log(2 + 60 / terms)
+        rows += [(i, int(t), float(x)) for t, x in zip(terms, w / np.sqrt((w * w).sum()))]
+    rows += [(200, 999, 1.0)]  # shares no term: as a query it has no answer
+    df = spark.createDataFrame(rows, "obj_id long, term int, w double").cache()
+    queries = df.where("obj_id % 20 = 0")
+
+    def found(d):
+        return sorted((r["query_id"], r["rank"], r["obj_id"], round(r["sim"], 9)) for r in d.collect())
+
+    want = found(sparse.cosine_search(df, queries, k))
+    for share in (0.3, 0.5, 1.1):
+        assert found(sparse.cosine_search_early(df, queries, k, share)) == want
+    assert found(sparse.cosine_search_early(df.limit(0), queries, k)) == []
