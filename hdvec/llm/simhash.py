@@ -8,6 +8,12 @@ visits every anchor with (r1-3)+ + (r2-3)+ <= 2 (about 61 of 2**24 anchors). Hom
 visitors per anchor and the full 64-bit distance decides; no link within 2 bits is lost.
 Only distinct fingerprints take part, so copies never form pairs.
 
+``keep_one`` (the pipeline's stage) also links texts whose sets of five-word shingles have a
+Jaccard similarity of at least 4/5, whatever their fingerprints. Such sets meet in the first
+n - ceil(4n/5) + 1 members of any order that all sets share, so only those travel; the order
+puts shingles that a sample of texts finds often last. Candidates are verified on whole sets
+of 64-bit shingle hashes; no such pair is lost.
+
 Special inputs: null, empty and blank texts have fingerprint zero and are linked like any
 other; fewer than three words hash as one sequence; rows that repeat one doc_id are linked
 by the text of each; a component of only null ids has a null component_id; an empty table
@@ -24,12 +30,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hdvec.llm.common import blocks, join_hot, materialise
+from hdvec.llm.common import blocks, gram_hashes, join_hot, materialise, pack, unpack, words
 from hdvec.operators.components import connected_components
 
 GOLAY = 0xAE3  # fixed value: generator polynomial of the binary Golay code of length 23
 LENGTH, RADIUS, THRESHOLD = 23, 3, 2
 PIECE = 1 << 16
+SHINGLE, NUM, DEN = 5, 4, 5  # of the stage: words a shingle, least Jaccard similarity NUM / DEN
+SAMPLE, BUCKET_TEXT, CELLS = 8_000, 8 << 20, 256
+U = np.uint64
 
 
 def fingerprint(text: bytes, n: int = 3, seed: int = 42) -> int:
@@ -114,11 +123,130 @@ def close_pairs(fps: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
     return homes.hint("merge").join(visits, "anchor").where(near).select("src", "dst")
 
 
-def _components(docs: DataFrame, id_col: str, text_col: str, threshold: int) -> DataFrame:
-    """doc_id, check, fp, component_id of every row."""
+def shingle_set(text: bytes) -> np.ndarray:
+    """Sorted distinct hashes of the text's five-word shingles; a shorter text is one shingle."""
+    h = words(text.lower())[0]
+    return np.unique(gram_hashes(h, min(SHINGLE, len(h)))) if len(h) else np.empty(0, U)
+
+
+def _sets(batches) -> Iterator[pa.RecordBatch]:
+    for _, keys, texts in blocks(batches):
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([shingle_set(t).tobytes() for t in texts], pa.binary())], ["key", "value"])
+
+
+def _members(batches) -> Iterator[pa.RecordBatch]:
+    for _, _, texts in blocks(batches):
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([shingle_set(t) for t in texts]).view(np.int64))], ["h"])
+
+
+def _prefixes(batches, shared, bits: int) -> Iterator[pa.RecordBatch]:
+    """Per block of texts and bucket of hashes: (hash, text's key, size of its set, place in its order) of prefix members."""
+    often, times = shared.value
+    for _, keys, texts in blocks(batches):
+        found = []
+        for key, text in zip(keys, texts):
+            s = shingle_set(text)
+            at = np.searchsorted(often, s)
+            n, c = len(s), np.where(often[at] == s, times[at], 0)
+            order = np.lexsort((s, c))[: n - -(-NUM * n // DEN) + 1 if n else 0]
+            found.append((s[order], np.full(len(order), key), np.full(len(order), n, np.int32), np.arange(len(order), dtype=np.int32)))
+        h, key, n, place = map(np.concatenate, zip(*found))
+        order = np.argsort(h)
+        h, key, n, place = h[order], key[order], n[order], place[order]
+        bucket = (h >> U(64 - bits)).astype(np.int64)
+        cuts = np.concatenate([[0], np.flatnonzero(np.diff(bucket)) + 1, [len(h)]]) if len(h) else np.zeros(1, np.int64)
+        parts = list(zip(cuts[:-1], cuts[1:]))
+        packed = [[pack(np.diff(h[x:y], prepend=U(0))) for x, y in parts], *[[pack(c[x:y]) for x, y in parts] for c in (key, n, place)]]
+        yield pa.RecordBatch.from_arrays([pa.array([int(bucket[x]) for x, _ in parts], pa.int32()), *[pa.array(c, pa.binary()) for c in packed]], ["bucket", "h", "key", "n", "place"])
+
+
+def _candidates(group: pa.Table) -> pa.Table:
+    """Pairs of keys that share a prefix member and whose sizes and places allow the similarity."""
+    h = np.concatenate([np.cumsum(unpack(x, U)) for x in group.column("h").to_pylist()])
+    key, n, place = (np.concatenate([unpack(x, t) for x in group.column(c).to_pylist()]) for c, t in (("key", np.int64), ("n", np.int32), ("place", np.int32)))
+    n, place = n.astype(np.int64), place.astype(np.int64)
+    order = np.lexsort((key, n, h))
+    h, key, n, place = h[order], key[order], n[order], place[order]
+    once = np.ones(len(h), bool)
+    once[1:] = (h[1:] != h[:-1]) | (key[1:] != key[:-1])
+    h, key, n, place = h[once], key[once], n[once], place[once]
+    i, step, out = np.arange(len(h)), 1, np.empty((0, 2), np.int64)
+    waiting, rows = [], 0
+    while len(i):
+        i = i[i + step < len(h)]
+        i = i[(h[i + step] == h[i]) & (NUM * n[i + step] <= DEN * n[i])]
+        j = i + step
+        most = np.minimum(place[i], place[j]) + 1 + np.minimum(n[i] - place[i], n[j] - place[j]) - 1
+        good = (NUM + DEN) * most >= NUM * (n[i] + n[j])
+        a, b = key[i[good]], key[j[good]]
+        waiting.append(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1))
+        rows, step = rows + len(a), step + 1
+        if rows > 1 << 20 or not len(i):
+            out, waiting, rows = np.unique(np.concatenate([out, *waiting]), axis=0), [], 0
+    return pa.table({"a": pa.array(out[:, 0], pa.int64()), "b": pa.array(out[:, 1], pa.int64())})
+
+
+def _cells(batches) -> Iterator[pa.RecordBatch]:
+    for _, keys, texts in blocks(batches):
+        sets = [shingle_set(t) for t in texts]
+        cells = [pack(np.bincount((s & U(CELLS - 1)).astype(np.int64), minlength=CELLS).astype(np.int32)) for s in sets]
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(cells, pa.binary())], ["key", "value"])
+
+
+def _possible(batches) -> Iterator[pa.RecordBatch]:
+    """Two sets have at most as many members in common as the lesser counts of their cells add up to."""
+    for batch in batches:
+        keep = []
+        for x, y in zip(batch.column(2), batch.column(3)):
+            x, y = unpack(x.as_py(), np.int32), unpack(y.as_py(), np.int32)
+            keep.append((NUM + DEN) * int(np.minimum(x, y).sum()) >= NUM * int(x.sum() + y.sum()))
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+
+def _verified(batches) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        keep = []
+        for x, y in zip(batch.column(2), batch.column(3)):
+            x, y = np.frombuffer(x.as_py(), U), np.frombuffer(y.as_py(), U)
+            both = len(np.intersect1d(x, y, assume_unique=True))
+            keep.append(DEN * both >= NUM * (len(x) + len(y) - both))
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+
+def similar_texts(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """(a, b): hashes (xxhash64) of different texts with shingle sets of Jaccard >= 4/5, each pair once."""
+    spark = docs.sparkSession
+    texts = docs.where(F.col(text_col).isNotNull()).select(F.xxhash64(text_col).alias("key"), F.col(text_col).cast("binary").alias("text"))
+    total, size = texts.agg(F.count(F.lit(1)), F.sum(F.length("text"))).first()
+    share = int(min(1.0, SAMPLE / max(1, total)) * (1 << 30))
+    sample = texts.where(F.pmod("key", F.lit(1 << 30)) < share).mapInArrow(_members, "h long")
+    often = sample.groupBy("h").count().where("count > 1").toArrow()
+    h, times = often.column("h").to_numpy().view(U), often.column("count").to_numpy()
+    order = np.argsort(h)
+    # the last entry is above every hash looked up in vain
+    shared = spark.sparkContext.broadcast((np.append(h[order], U(2**64 - 1)), np.append(times[order], 0)))
+    bits = max(4, ((size or 0) // BUCKET_TEXT).bit_length())
+    placed = texts.mapInArrow(lambda it: _prefixes(it, shared, bits), "bucket int, h binary, key binary, n binary, place binary")
+    pairs = materialise(placed.groupBy("bucket").applyInArrow(_candidates, "a long, b long").distinct(), "candidates")
+    for name, measure, test in (("cells", _cells, _possible), ("sets", _sets, _verified)):
+        keys = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
+        found = texts.join(keys, "key", "left_semi").mapInArrow(measure, "key long, value binary").dropDuplicates(["key"])
+        found = materialise(found, name)
+        full = pairs.join(found.toDF("a", "x"), "a").join(found.toDF("b", "y"), "b").select("a", "b", "x", "y")
+        pairs = materialise(full.mapInArrow(test, "a long, b long"), f"pairs_{name}")
+    return pairs
+
+
+def _components(docs: DataFrame, id_col: str, text_col: str, threshold: int, similar: bool = False) -> DataFrame:
+    """doc_id, check, fp, component_id of every row; ``similar`` links texts of like shingle sets too."""
     rows = materialise(fingerprints(docs, id_col, text_col), "fingerprints")
     fps = materialise(rows.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n")), "fps")
-    comps = connected_components(close_pairs(fps, threshold))
+    links = close_pairs(fps, threshold)
+    if similar:
+        named = rows.select("check", "fp").distinct()
+        alike = similar_texts(docs, text_col).join(named.toDF("a", "src"), "a").join(named.toDF("b", "dst"), "b")
+        links = links.unionByName(alike.select("src", "dst"))
+    comps = connected_components(links)
     member = materialise(
         fps.join(comps, fps["fp"] == comps["node"], "left").select("fp", "first_id", "n", F.coalesce("component", "fp").alias("component")), "members"
     )
@@ -134,12 +262,12 @@ def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of its component.
+    """The rows of ``docs`` whose id is the smallest of its component, by fingerprints and by shingle sets.
 
     A row goes by its id and a hash of its text, so a row with a null or repeated id never takes
     another text with it. Of a component of only null ids all rows stay.
     """
-    rows = _components(docs, "doc_id", "text", THRESHOLD).where("not (doc_id <=> component_id)")
+    rows = _components(docs, "doc_id", "text", THRESHOLD, similar=True).where("not (doc_id <=> component_id)")
     dropped = rows.select(F.col("doc_id").alias("_id"), F.col("check").alias("_check")).distinct()
     same_text = F.xxhash64(docs["text"]) == dropped["_check"]
     return docs.join(dropped, docs["doc_id"].eqNullSafe(dropped["_id"]) & same_text, "left_anti")

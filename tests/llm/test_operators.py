@@ -406,3 +406,39 @@ def test_pipeline(spark, sf, docs, texts):
     clean = {i: t for i, t in left.items() if not any(m[1] >= decontaminate.COVERAGE for m in seeds.match(common.words(decontaminate.normal(t))[0]))}
     got = {r["doc_id"]: r["decoded_sha256"] for r in p.run(spark, sf).collect()}
     assert got == {i: hashlib.sha256(t.encode()).hexdigest() for i, t in clean.items()}
+
+
+def test_near_stage_drops_edited_copies(spark, docs, texts):
+    """Texts of five-word Jaccard >= 0.8 end in one component, however far their fingerprints are apart."""
+
+    def grams(t):
+        w = (t or "").encode().lower().split()
+        n = min(5, len(w))
+        return {b" ".join(w[k : k + n]) for k in range(len(w) - n + 1)} if w else set()
+
+    rng = random.Random(8)
+    rows, vocabulary = [(i, t) for i, t in sorted(texts.items())], ["".join(rng.choices(string.ascii_lowercase, k=6)) for _ in range(3000)]
+    for c in range(8):
+        w = rng.choices(vocabulary, k=40 + 30 * c)
+        for v in range(5):
+            x = list(w)
+            for _ in range(v * (1 + c // 3)):
+                x[rng.randrange(len(x))] = rng.choice(vocabulary)
+            rows.append((10_000 + 10 * c + v, " ".join(x)))
+    rows += [(20_000, "one two"), (20_001, "One  two"), (20_002, "one three"), (20_003, ""), (20_004, None)]
+    sets = {i: grams(t) for i, t in rows}
+    want = {(i, j) for i in sets for j in sets if i < j and sets[i] and 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])}
+    fp = {i: simhash.fingerprint((t or "").encode()) for i, t in rows}
+    bits = lambda i, j: ((fp[i] ^ fp[j]) & ((1 << 64) - 1)).bit_count()
+    assert any(bits(i, j) > simhash.THRESHOLD for i, j in want)
+    comp, changed = {i: i for i in sets}, True
+    links = want | {(i, j) for i in sets for j in sets if i < j and bits(i, j) <= simhash.THRESHOLD}
+    while changed:
+        changed = False
+        for i, j in links:
+            low = min(comp[i], comp[j])
+            if comp[i] != low or comp[j] != low:
+                comp[i] = comp[j] = low
+                changed = True
+    got = {r[0] for r in simhash.keep_one(small(spark, rows)).collect()}
+    assert got == {i for i in comp if comp[i] == i}
