@@ -178,10 +178,11 @@ def apply_splits(members: DataFrame, plan: DataFrame, first_id: int, iters: int
     return dealt.withColumn("cluster_id", side.cast("long")).drop("a", "b")
 
 
-def maintain(members: DataFrame, batch: DataFrame, min_n: int, v_max: float, n_split: int, max_rounds: int = 3) -> tuple[DataFrame, set[int]]:
+def maintain(members: DataFrame, batch: DataFrame, min_n: int, v_max: float, n_split: int, max_rounds: int = 60) -> tuple[DataFrame, set[int]]:
     """Insert a batch (obj_id, vec), then split and merge flat clusters until nothing is due.
 
-    Returns (members, ids of clusters whose codes must be rebuilt); all others are untouched.
+    Returns (members, ids of clusters whose codes must be rebuilt: those that received rows or
+    changed in any round and still exist); all others are untouched. A split is due only for these.
     """
     before = {r[0]: r[1:] for r in cluster_stats(members).select("cluster_id", "n", centroid().alias("c")).collect()}
     added = assign(batch, [(c, list(r[1])) for c, r in sorted(before.items())])
@@ -190,13 +191,16 @@ def maintain(members: DataFrame, batch: DataFrame, min_n: int, v_max: float, n_s
     for _ in range(max_rounds):
         stats = materialise(cluster_stats(members).withColumn("parent_id", F.lit(0)), "stats")
         splits = plan_splits(stats, v_max, n_split)
-        due = {r[0] for r in splits.select("cluster_id").collect()} & (touched | set())
+        due = {r[0] for r in splits.select("cluster_id").collect()} & touched
         merges = plan_merges(stats, min_n).where(~F.col("cluster_id").isin(list(due) or [-1]))
         if not due and merges.isEmpty():
             break
         top = stats.agg(F.max("cluster_id")).first()[0]
         after = materialise(apply_merges(apply_splits(members, splits.where(F.col("cluster_id").isin(list(due) or [-1])), top + 1), merges), "members")
         moved = members.withColumnRenamed("cluster_id", "old").join(after.select("obj_id", "cluster_id"), "obj_id").where("old <> cluster_id").select("cluster_id").distinct()
-        touched = {r[0] for r in moved.collect()}
+        left = {r[0] for r in after.select("cluster_id").distinct().collect()}
+        touched = (touched | {r[0] for r in moved.collect()}) & left
         members = after
+    else:
+        raise RuntimeError(f"clusters did not settle in {max_rounds} rounds")
     return members, touched

@@ -142,6 +142,25 @@ def test_only_the_stretched_cluster_splits(spark):
     assert 0 not in touched and 3 not in touched
 
 
+def test_upkeep_names_all_changed_clusters_and_settles(spark):
+    rng = np.random.default_rng(5)
+    point = lambda x, y: [x + rng.normal() * 0.3, y + rng.normal() * 0.3]
+    members = [(c, 1000 * c + i, point(*p)) for c, p in enumerate([(0, 0), (10, 0), (0, 10), (10, 10)]) for i in range(30)]
+    # cluster 1 stretches into 16 groups, which takes four rounds of halving; cluster 2 only grows
+    batch = [(10_000 + i, point(14 + 4 * (i % 16), 0)) for i in range(480)] + [(20_000 + i, point(0, 10)) for i in range(5)]
+    m, touched = hierarchy.maintain(spark.createDataFrame(members, "cluster_id long, obj_id long, vec array<double>"), spark.createDataFrame(batch, "obj_id long, vec array<double>"), 5, 1.0, 20)
+    rows = m.collect()
+    old, now = {o: c for c, o, _ in members}, {}
+    for r in rows:
+        now.setdefault(r["cluster_id"], []).append((r["obj_id"], r["vec"]))
+    assert len(rows) == len(members) + len(batch)
+    assert touched == {c for c, x in now.items() if any(old.get(o) != c for o, _ in x) or {o for o, k in old.items() if k == c} - {o for o, _ in x}}
+    assert 2 in touched and len(touched) > 8
+    for c, x in now.items():
+        v = np.array([y for _, y in x])
+        assert len(x) >= 5 and not (c in touched and len(x) > 20 and ((v - v.mean(0)) ** 2).sum(1).mean() > 1.0)
+
+
 def test_hierarchy_leaves_hold_everything(spark, sf):
     v = vectors(spark, sf)
     nodes, members = hierarchy.build_hierarchy(v, branch=3, max_leaf=80)
