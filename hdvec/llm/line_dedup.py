@@ -1,21 +1,29 @@
 """Repeated line runs from a suffix array over line-ID sequences.
 
-A document is the sequence of its non-blank lines (trailing white space aside); a line's
-first rank is the order of its 128-bit hash. Prefix doubling ranks all suffixes by their
-first 2, 4, 8, ... lines: the pair (rank of the suffix, rank of the one that many lines on)
-is ranked by a distributed sort of the distinct pairs. A suffix whose pair occurs once has
-its final place in the array and leaves the table, and so does one that runs into such a
-suffix or the document's end; rounds stop when none is left, so the longest repeated run
-decides their number (its logarithm) and the table shrinks to the repeats.
-
-Suffixes that share their first ``min_lines`` ranks are the longest-common-prefix intervals
-of that depth. In an interval the first occurrence by (doc_id, line) stays; the lines that
-any later one covers are deleted, and overlapping ones join to maximal runs.
+A document is the sequence of its non-blank lines (spaces, tabs and carriage returns at a
+line's end aside). Its line IDs are classes of equal 128-bit line hashes.
+
+Suffix array. Prefix doubling sorts all suffixes that start with a repeated line: in round
+k the suffixes that agree in their first 2**k lines are told apart by the place of the
+suffix that many lines on, and a distributed sort of the distinct pairs numbers the new
+classes. A suffix keeps the numbers of all its rounds as one binary key, so sorting by key
+is the suffix array. A suffix leaves the rounds when it is alone in its class or runs into
+a line that occurs once or into the end; the longest repeat decides the number of rounds.
+
+Longest common prefixes. Two neighbours whose keys agree in j numbers share 2**(j-1) lines;
+what is left is looked up that many lines on, until nothing more agrees.
+
+Intervals. For each suffix the deepest longest-common-prefix interval in which an earlier
+suffix (by doc_id, line) stands gives the number of lines that repeat earlier text. The
+suffix with the later place of the deepest neighbouring pair is settled by that pair and
+leaves the array; the array is contracted so inside its sorted partitions, then between
+them in a tree, where at most two chains as long as the longest run are left of each.
+Runs of ``min_lines`` or more lines that repeat earlier ones are deleted.
 
 Special inputs: null and empty texts have no lines and come back as they are; blank lines
-take no part and stay; rows that repeat a doc_id are one document (of different texts the
-smaller line hash counts); null ids take no part; an empty table gives no rows; other
-columns are ignored.
+take no part and stay; rows that repeat doc_id and text are one document; different texts
+under one id are different documents, ordered by a hash; null ids take no part; an empty
+table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -30,67 +38,221 @@ from pyspark.sql import functions as F
 from hdvec.llm.common import join_hot, materialise
 
 MIN_LINES = 2
+WHITE = " \t\r"
+FAN_IN = 16
+AT = ["doc_id", "check", "pos"]
+WIDTH = 8  # bytes of one number in a key
 
 
 def lines_of(docs: DataFrame) -> DataFrame:
-    """(doc_id, pos, line, h1, h2): pos counts non-blank lines, line all lines; both from 0."""
-    each = F.transform(F.split("text", "\n"), lambda x, i: F.struct(F.rtrim(x).alias("t"), i.alias("line")))
-    full = F.filter(each, lambda s: F.length(s["t"]) > 0)
-    return docs.where("doc_id is not null and text is not null").select("doc_id", F.posexplode(full).alias("pos", "s")).select(
-        "doc_id", "pos", F.col("s.line").alias("line"), F.xxhash64("s.t").alias("h1"), F.xxhash64("s.t", F.lit(1)).alias("h2")
-    )
+    """(doc_id, check, pos, h1, h2): check is a hash of the text, pos counts non-blank lines from 0."""
+    each = F.transform(F.split("text", "\n"), lambda x: F.rtrim(x, F.lit(WHITE)))
+    full = F.filter(each, lambda x: F.length(x) > 0)
+    rows = docs.where("doc_id is not null and text is not null").select("doc_id", F.xxhash64("text").alias("check"), F.posexplode(full).alias("pos", "t"))
+    return rows.select(*AT, F.xxhash64("t").alias("h1"), F.xxhash64("t", F.lit(1)).alias("h2"))
+
+
+def _number(rank: str, ends) -> F.Column:
+    """Eight bytes that sort like ``rank``; the last bit says that the class ends here."""
+    return F.unhex(F.lpad(F.hex(F.col(rank) * 2 + ends.cast("long")), 2 * WIDTH, "0"))
+
+
+def _numbered(classes: DataFrame, by: list[str]) -> DataFrame:
+    return materialise(classes.orderBy(*by).withColumn("rank", F.monotonically_increasing_id()), "ranks")
+
+
+def suffix_keys(lines: DataFrame) -> DataFrame:
+    """(doc_id, check, pos, key, ends) of every suffix whose first line repeats; key order is suffix order.
+
+    Suffixes with equal keys agree up to a line that occurs once or the end; (doc_id, check, pos) orders them.
+    """
+    repeated = lines.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    first = join_hot(lines, _numbered(repeated, ["h1", "h2"]), ["h1", "h2"], "n").dropDuplicates(AT)
+    open_ = materialise(first.select(*AT, "rank", _number("rank", F.lit(False)).alias("key"), F.lit(False).alias("ends")), "suffixes")
+    everything, finished, depth = open_, [], 1
+    while not open_.isEmpty():
+        ahead = everything.select("doc_id", "check", (F.col("pos") - depth).alias("pos"), F.col("key").alias("ahead"), F.col("ends").alias("stops"))
+        pairs = open_.drop("ends").hint("merge").join(ahead, AT, "left")
+        pairs = materialise(pairs.withColumns({"ahead": F.coalesce("ahead", F.lit(b"")), "stops": F.coalesce("stops", F.lit(True))}), "pairs")
+        classes = pairs.withColumnRenamed("rank", "old").groupBy("old", "ahead", "stops").agg(F.count(F.lit(1)).alias("n"))
+        ranked = _numbered(classes, ["old", "ahead", "stops"])
+        told = join_hot(pairs.withColumnRenamed("rank", "old"), ranked, ["old", "ahead", "stops"], "n")
+        rows = materialise(told.select(*AT, "rank", F.concat("key", _number("rank", F.col("stops"))).alias("key"), F.col("stops").alias("ends"), "n"), "suffixes")
+        settled = (F.col("n") == 1) | F.col("ends")
+        open_ = rows.where(~settled).drop("n")
+        everything = rows.drop("n", "rank")
+        for part in finished:
+            everything = everything.unionByName(part)
+        finished.append(rows.where(settled).drop("n", "rank"))
+        depth *= 2
+    return everything.select(*AT, "key", "ends")
+
+
+def shared_lines(a: bytes | None, b: bytes | None) -> int:
+    """Lines that two suffixes share by their keys: a power of two, the rest is less than that again."""
+    if not a or not b:
+        return 0
+    j = 0
+    while j < len(a) and a[j : j + WIDTH] == b[j : j + WIDTH] and not a[j + WIDTH - 1] & 1:
+        j += WIDTH
+    return 1 << (j // WIDTH - 1) if j else 0
+
+
+NEIGHBOURS = pa.schema([(c, pa.int64()) for c in ("pid", "idx", "doc_id", "check", "pos", "doc_id0", "check0", "pos0", "n", "step")])
+NEIGHBOURS_DDL = ", ".join(f"{c} long" for c in NEIGHBOURS.names)
 
 
-def rank_pairs(rows: DataFrame, a: str, b: str) -> DataFrame:
-    """(doc_id, pos, rank) of the rows whose pair (a, b) occurs more than once; ranks keep the pairs' order."""
-    pairs = rows.groupBy(a, b).agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    ranked = materialise(pairs.orderBy(a, b).withColumn("rank", F.monotonically_increasing_id()), "ranks")
-    return materialise(join_hot(rows, ranked, [a, b], "n").select("doc_id", "pos", "rank"), "suffixes")
+def _neighbours(part: pa.Table, ends: dict) -> pa.Table:
+    """Each suffix of a sorted partition beside the one before; n lines known to be shared."""
+    part = part.sort_by("idx")
+    before, rows = ends.get(part.column("pid")[0].as_py()), []
+    for pid, idx, doc, check, pos, key in zip(*(part.column(c).to_pylist() for c in ("pid", "idx", *AT, "key"))):
+        n = shared_lines(before[3], key) if before else 0
+        rows.append((pid, idx, doc, check, pos, *(before[:3] if before else (None, None, None)), n, n))
+        before = (doc, check, pos, key)
+    return pa.Table.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], schema=NEIGHBOURS)
 
 
-def shifted(ranks: DataFrame, by: int) -> DataFrame:
-    """(doc_id, pos, r1, r2): each suffix's rank beside that of the suffix ``by`` lines on."""
-    on = ranks.select("doc_id", (F.col("pos") - by).alias("pos"), F.col("rank").alias("r2"))
-    return ranks.withColumnRenamed("rank", "r1").hint("merge").join(on, ["doc_id", "pos"])
+def _deeper(batches) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        step = [shared_lines(a, b) for a, b in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist())]
+        n = [x + y for x, y in zip(batch.column("n").to_pylist(), step)]
+        yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in NEIGHBOURS.names[:-2]), pa.array(n, pa.int64()), pa.array(step, pa.int64())], schema=NEIGHBOURS)
+
+
+def common_prefixes(keys: DataFrame, min_lines: int) -> DataFrame:
+    """(pid, idx, doc_id, check, pos, lcp): the suffix array in sorted partitions, with the lines each shares with the one before."""
+    placed = keys.orderBy("key", *AT).select(*AT, "key", F.spark_partition_id().cast("long").alias("pid"), F.monotonically_increasing_id().alias("idx"))
+    array = materialise(placed, "array")
+    lasts = sorted(array.groupBy("pid").agg(F.max_by(F.struct(*AT, "key"), "idx").alias("s")).collect())  # one row per partition
+    ends = {b[0]: (a[1][0], a[1][1], a[1][2], bytes(a[1][3])) for a, b in zip(lasts, lasts[1:])}
+    shared = keys.sparkSession.sparkContext.broadcast(ends)
+    open_ = materialise(array.groupBy("pid").applyInArrow(lambda t: _neighbours(t, shared.value), NEIGHBOURS_DDL), "neighbours")
+    # known depth n, last step s: at most s - 1 lines more
+    more, done = (F.col("step") > 1) & (F.col("n") + F.col("step") > min_lines), []
+    while True:
+        done.append(open_.where(~more))
+        rest = open_.where(more)
+        if rest.isEmpty():
+            break
+        at = lambda i, c: keys.select(F.col("doc_id").alias(f"doc_id{i}"), F.col("check").alias(f"check{i}"), F.col("pos").alias(f"to{i}"), F.col("key").alias(c))
+        here = rest.withColumns({"to": F.col("pos") + F.col("n"), "to0": F.col("pos0") + F.col("n")})
+        both = here.hint("merge").join(at("", "a"), ["doc_id", "check", "to"], "left").hint("merge").join(at("0", "b"), ["doc_id0", "check0", "to0"], "left")
+        open_ = materialise(both.select(*NEIGHBOURS.names, "a", "b").mapInArrow(_deeper, NEIGHBOURS_DDL), "neighbours")
+    out = done[0]
+    for part in done[1:]:
+        out = out.unionByName(part)
+    return out.select("pid", "idx", *AT, F.col("n").alias("lcp"))
+
+
+def contract(places: list, lcp: list[int], min_lines: int, last: bool) -> tuple[list[int | None], list[int], int | None]:
+    """(per suffix the lines it repeats of earlier ones, None if its deepest neighbour lies outside; lcp left; lcp of the tail).
+
+    ``lcp[i]`` is what i shares with the one before. ``last``: nothing follows.
+    """
+    n, unknown = len(places), 1 << 62
+    lcp = [*lcp, 0 if last else unknown]
+    left, right, found = list(range(-1, n - 1)), list(range(1, n + 1)), [None] * n
+    todo = list(range(n - 1, -1, -1))
+    while todo:
+        i = todo.pop()
+        if found[i] is not None:
+            continue
+        before, after = left[i], right[i]
+        a, b = lcp[i], lcp[after]
+        if max(a, b) < min_lines:
+            found[i] = 0
+        elif a >= b and before >= 0 and places[before] < places[i]:
+            found[i] = a
+        elif b >= a and after < n and places[after] < places[i]:
+            found[i] = b
+        else:
+            continue
+        lcp[after] = min(a, b)
+        if after < n:
+            left[after] = before
+            todo.append(after)
+        if before >= 0:
+            right[before] = after
+            todo.append(before)
+    return found, lcp, None if lcp[n] == unknown else lcp[n]
 
 
-def suffix_ranks(lines: DataFrame, min_lines: int) -> tuple[DataFrame, DataFrame, int]:
-    """(repeated runs of ``min_lines`` as doc_id, pos, rank; the last round's suffixes; lines that those share)."""
-    ranks, depth, runs = rank_pairs(lines, "h1", "h2"), 1, None
+INTERVALS = pa.schema([(c, pa.int64()) for c in ("pid", "idx", "doc_id", "check", "pos", "lcp", "n_lines")])
+INTERVALS_DDL = ", ".join(f"{c} long" for c in INTERVALS.names)
+
+
+def _intervals(part: pa.Table, min_lines: int, last: bool) -> pa.Table:
+    """Settled suffixes with their n_lines; what is left has none, and a row without doc_id holds the lcp of a tail."""
+    part = part.sort_by("idx")
+    rows, floor = [], None
+    for pid, idx, doc, check, pos, lcp in zip(*(part.column(c).to_pylist() for c in INTERVALS.names[:-1])):
+        lcp = lcp if floor is None else min(lcp, floor)
+        floor = lcp if doc is None else None
+        if doc is not None:
+            rows.append((pid, idx, doc, check, pos, lcp))
+    found, lcp, tail = contract([r[2:5] for r in rows], [r[5] for r in rows], min_lines, last)
+    if floor is not None and not last:
+        tail = floor if tail is None else min(tail, floor)
+    out = [(*r[:5], x, n) for r, x, n in zip(rows, lcp, found) if n is None or n >= min_lines]
+    if tail is not None and not last:
+        end = part.slice(part.num_rows - 1)
+        out.append((end.column("pid")[0].as_py(), end.column("idx")[0].as_py(), None, None, None, tail, None))
+    return pa.Table.from_arrays([pa.array(c, pa.int64()) for c in (zip(*out) if out else [()] * 7)], schema=INTERVALS)
+
+
+def _settle(min_lines: int, last: bool):
+    return lambda part: _intervals(part, min_lines, last)
+
+
+def repeats(array: DataFrame, min_lines: int) -> DataFrame:
+    """(doc_id, check, pos, n_lines): suffixes whose first n_lines (at least ``min_lines``) stand earlier, at their longest."""
+    top = array.agg(F.max("pid")).first()[0]
+    if top is None:
+        return array.select(*AT, F.col("lcp").alias("n_lines"))
+    size, out = 1, None
     while True:
-        if runs is None and 2 * depth > min_lines:
-            runs = ranks if depth == min_lines else rank_pairs(materialise(shifted(ranks, min_lines - depth), "pairs"), "r1", "r2")
-        deeper = rank_pairs(materialise(shifted(ranks, depth), "pairs"), "r1", "r2")
-        if deeper.isEmpty():
-            return (deeper if runs is None else runs), ranks, depth
-        ranks, depth = deeper, 2 * depth
+        last = size > top
+        step = materialise(array.groupBy(F.expr(f"pid div {size}")).applyInArrow(_settle(min_lines, last), INTERVALS_DDL), "intervals")
+        settled = step.where("n_lines is not null").select(*AT, "n_lines")
+        out = settled if out is None else out.unionByName(settled)
+        if last:
+            return out
+        array, size = step.where("n_lines is null").drop("n_lines"), size * FAN_IN
 
 
-DDL = "doc_id long, n_lines long, n_deleted long, runs array<struct<first_line:int,n_lines:int>>, kept string"
-RESULT = pa.schema([("doc_id", pa.int64()), ("n_lines", pa.int64()), ("n_deleted", pa.int64()), ("runs", pa.list_(pa.struct([("first_line", pa.int32()), ("n_lines", pa.int32())]))), ("kept", pa.string())])
+RUN = pa.list_(pa.struct([("first_line", pa.int32()), ("n_lines", pa.int32())]))
+DDL = "doc_id long, n_lines long, n_deleted long, runs array<struct<first_line:int,n_lines:int>>, repeats array<struct<first_line:int,n_lines:int>>, kept string"
+RESULT = pa.schema([("doc_id", pa.int64()), ("n_lines", pa.int64()), ("n_deleted", pa.int64()), ("runs", RUN), ("repeats", RUN), ("kept", pa.string())])
 
 
 def _delete(batches) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         rows = []
-        for key, text, gone in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
-            text, gone = text.as_py(), gone.as_py() or []
+        for key, text, found in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
+            text = text.as_py()
             lines = text.split("\n") if text else []
-            runs = [list(g) for _, g in groupby(enumerate(gone), lambda x: x[1] - x[0])]
-            out = set(gone)
-            kept = "\n".join(x for i, x in enumerate(lines) if i not in out) if gone else text
-            rows.append((key, len(lines), len(gone), [{"first_line": r[0][1], "n_lines": len(r)} for r in runs], kept))
-        yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows) if rows else [()] * 5, RESULT.types)], schema=RESULT)
+            found = sorted((f["pos"], f["n_lines"]) for f in found.as_py() or [])
+            full = [i for i, x in enumerate(lines) if x.rstrip(WHITE)] if found else []
+            out, longest, end = set(), [], 0
+            for pos, n in found:
+                if pos + n > end:  # else the tail of a run that started earlier
+                    longest.append({"first_line": full[pos], "n_lines": n})
+                    out.update(full[max(pos, end) : pos + n])
+                    end = pos + n
+            runs = [list(g) for _, g in groupby(enumerate(sorted(out)), lambda x: x[1] - x[0])]
+            kept = "\n".join(x for i, x in enumerate(lines) if i not in out) if out else text
+            rows.append((key, len(lines), len(out), [{"first_line": r[0][1], "n_lines": len(r)} for r in runs], longest, kept))
+        yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows) if rows else [()] * 6, RESULT.types)], schema=RESULT)
 
 
 def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_lines: int = MIN_LINES) -> DataFrame:
-    """doc_id, n_lines, n_deleted, runs (first line and number of lines of each deleted run), kept (the text left)."""
+    """doc_id, n_lines, n_deleted, runs (first line and number of lines of each deleted stretch), repeats, kept (the text left).
+
+    ``repeats``: the maximal runs of non-blank lines that stand earlier; they may overlap.
+    """
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    lines = lines_of(docs).groupBy("doc_id", "pos").agg(F.min(F.struct("h1", "h2", "line")).alias("s")).select("doc_id", "pos", "s.*")
-    lines = materialise(lines, "lines")
-    runs, _, _ = suffix_ranks(lines.select("doc_id", "pos", "h1", "h2"), min_lines)
-    first = runs.groupBy("rank").agg(F.min(F.struct("doc_id", "pos")).alias("first"), F.count(F.lit(1)).alias("n"))
-    later = join_hot(runs, materialise(first, "intervals"), ["rank"], "n").where(F.struct("doc_id", "pos") > F.col("first"))
-    cover = later.select("doc_id", F.explode(F.sequence(F.col("pos"), F.col("pos") + (min_lines - 1))).alias("pos")).distinct()
-    gone = cover.hint("merge").join(lines.select("doc_id", "pos", "line"), ["doc_id", "pos"]).groupBy("doc_id").agg(F.sort_array(F.collect_set("line")).alias("gone"))
-    return docs.join(gone.hint("merge"), "doc_id", "left").select("doc_id", "text", "gone").mapInArrow(_delete, DDL)
+    keys = suffix_keys(materialise(lines_of(docs), "lines"))
+    found = repeats(common_prefixes(keys, min_lines), min_lines)
+    gone = found.groupBy("doc_id", "check").agg(F.collect_list(F.struct("pos", "n_lines")).alias("found"))
+    return docs.withColumn("check", F.xxhash64("text")).join(gone.hint("merge"), ["doc_id", "check"], "left").select("doc_id", "text", "found").mapInArrow(_delete, DDL)

@@ -102,7 +102,7 @@ FROM documents LEFT JOIN d USING (doc_id)""",
     "op4_line_dedup": """
 WITH l AS (SELECT doc_id, CASE WHEN coalesce(text, '') = '' THEN [] ELSE string_split(text, chr(10)) END AS ls FROM documents),
 e AS (SELECT doc_id, unnest(range(1, len(ls) + 1)) AS i, unnest(ls) AS line FROM l),
-f AS (SELECT doc_id, i, rtrim(line, ' ') AS t, row_number() OVER (PARTITION BY doc_id ORDER BY i) AS p FROM e WHERE rtrim(line, ' ') <> ''),
+f AS (SELECT doc_id, i, rtrim(line, ' ' || chr(9) || chr(13)) AS t, row_number() OVER (PARTITION BY doc_id ORDER BY i) AS p FROM e WHERE rtrim(line, ' ' || chr(9) || chr(13)) <> ''),
 r AS (SELECT doc_id, p, t, lead(t) OVER (PARTITION BY doc_id ORDER BY p) AS u FROM f),
 h AS (SELECT doc_id, p, row_number() OVER (PARTITION BY t, u ORDER BY doc_id, p) AS nth FROM r WHERE u IS NOT NULL),
 x AS (SELECT DISTINCT doc_id, p + k AS p FROM h, (VALUES (0), (1)) AS v(k) WHERE nth > 1),

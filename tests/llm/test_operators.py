@@ -334,6 +334,39 @@ def test_line_dedup(spark, k):
         assert got[i]["kept"] == ("\n".join(x for n, x in enumerate(t.split("\n")) if n not in gone) if gone else t)
 
 
+def test_line_runs_are_intervals_of_the_suffix_array(spark):
+    """A run longer than ``min_lines`` is one interval; ids that stand on several texts keep their own lines."""
+    run = [f"line {k}" for k in range(9)]
+    rows = [(1, "\n".join(["x", *run, "y"])), (2, "\n".join(["p", "", *run[:4], "  ", *run[4:], "q"])), (3, "\n".join(run[2:7])), (5, "A\nB\nq1"), (4, "A\nB"), (5, "keep1\nkeep2\nkeep3"), (6, "alpha\r\nbeta\t\ngamma"), (7, "alpha\nbeta"), (5, "A\nB\nq1"), (None, "A\nB")]
+    got = {(r["doc_id"], r["kept"]): r for r in line_dedup.line_dedup(small(spark, rows)).collect()}
+    assert [tuple(x) for x in got[2, "p\n\n  \nq"]["repeats"]] == [(2, 9)] and [tuple(x) for x in got[2, "p\n\n  \nq"]["runs"]] == [(2, 4), (7, 5)]
+    assert [tuple(x) for x in got[3, ""]["repeats"]] == [(0, 5)]
+    assert (5, "q1") in got and (5, "keep1\nkeep2\nkeep3") in got and (4, "A\nB") in got and (None, "A\nB") in got
+    assert (6, "alpha\r\nbeta\t\ngamma") in got and (7, "") in got
+
+
+def test_longest_earlier_repeats_by_brute_force(spark):
+    rng = random.Random(11)
+    rows = [(i, "\n".join(rng.choices("abc", k=rng.randint(0, 12)))) for i in range(25)] + [(90, "\n".join(["a"] * 40)), (91, "\n".join(["a"] * 35 + ["b"])), (92, "\n".join("abcd" * 9)), (93, "\n".join("abcd" * 9))]
+    seqs = {i: t.split("\n") if t else [] for i, t in rows}
+    want, at = {}, [(i, p) for i in seqs for p in range(len(seqs[i]))]
+    for i, p in at:
+        best = 0
+        for j, q in at:
+            if (j, q) < (i, p):
+                n = 0
+                while p + n < len(seqs[i]) and q + n < len(seqs[j]) and seqs[i][p + n] == seqs[j][q + n]:
+                    n += 1
+                best = max(best, n)
+        if best >= 2:
+            want[i, p] = best
+    keys = line_dedup.suffix_keys(common.materialise(line_dedup.lines_of(small(spark, rows).repartition(5))))
+    for parts in (1, 40):
+        array = line_dedup.common_prefixes(common.materialise(keys), 2)
+        array = array.withColumn("pid", F.expr(f"(row_number() over (order by idx) - 1) div {len(at) // parts + 1}"))
+        assert {(r[0], r[2]): r[3] for r in line_dedup.repeats(common.materialise(array), 2).collect()} == want
+
+
 def test_tiling_catches_reordered_passages(spark):
     item = "one two three four five six seven eight nine ten eleven twelve thirteen fourteen fifteen sixteen"
     w = item.split()
