@@ -1,11 +1,13 @@
 """Exact deduplication by a tree-merge of sorted digest runs; DataFrame functions only.
 
 Every input partition becomes a run: one row per distinct text with its digest, the
-largest document id and the number of copies. Rounds merge ``fan_in`` runs into one
-(run number divided by the fan-in); inside a round a run is spread by the first digest
-digits, so the last round is as parallel as the first. A text meets at most ``fan_in``
-rows of itself in a merge, as the runs hold it once each, however many copies exist.
-Two rows are merged only if SHA-256, byte length and a second 64-bit hash all agree.
+largest document id and the number of copies. A round sends ``fan_in`` runs to one place
+(run number divided by the fan-in: a binomial tree of that order), spread by the first
+digest digits, so the last round is as parallel as the first. There the rows are put in
+digest order, the largest id first, and the head of each text's rows survives with the sum
+of their copies. A text meets at most ``fan_in`` rows of itself in a merge, as a run holds
+it once, however many copies exist. Two rows are merged only if SHA-256, byte length and a
+second 64-bit hash all agree; texts themselves do not move.
 
 Results for special inputs: null text counts as empty; an empty table gives no rows;
 rows that repeat one doc_id are one document and share ``kept``; a group of only null
@@ -16,7 +18,7 @@ from __future__ import annotations
 
 import string
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from hdvec.llm.common import join_hot, materialise
@@ -40,18 +42,15 @@ def digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def merge_runs(rows: DataFrame, fan_in: int = 8) -> DataFrame:
-    """(key columns, keep_id, group_size) of all rows, by rounds of merging runs."""
+    """(key columns, keep_id, group_size) of all rows, by rounds of merging sorted runs."""
     n_runs = (rows.agg(F.max("run")).first()[0] or 0) + 1
-    runs = rows.groupBy("run", *KEY).agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
+    slot = F.substring("text_sha256", 1, 3).alias("slot")
+    runs = rows.groupBy("run", slot, *KEY).agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
+    same = Window.partitionBy("run", "slot", *KEY)
     while True:
-        slot = F.substring("text_sha256", 1, 3).alias("slot")
-        runs = (
-            runs.select(F.expr(f"run div {fan_in}").cast("int").alias("run"), slot, *KEY, "keep_id", "group_size")
-            .repartition("run", "slot")
-            .sortWithinPartitions("run", "slot", *KEY)
-            .groupBy("run", "slot", *KEY)
-            .agg(F.max("keep_id").alias("keep_id"), F.sum("group_size").alias("group_size"))
-        )
+        sent = runs.withColumn("run", F.expr(f"run div {fan_in}").cast("int")).repartition("run", "slot")
+        merged = sent.withColumns({"nth": F.row_number().over(same.orderBy(F.desc_nulls_last("keep_id"))), "group_size": F.sum("group_size").over(same.orderBy(F.desc_nulls_last("keep_id")).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))})
+        runs = merged.where("nth = 1").drop("nth")
         n_runs = -(-n_runs // fan_in)
         if n_runs == 1:
             return runs.select(*KEY, "keep_id", "group_size")
