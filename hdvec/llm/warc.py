@@ -146,29 +146,32 @@ def _pressed(batches) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         body = [x.as_py() or b"" for x in batch.column(2)]
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), batch.column(1), pa.array([press(b) for b in body], pa.binary()), pa.array([len(b) for b in body], pa.int64()), pa.array([hashlib.sha1(b).hexdigest() for b in body])],
-            ["page_id", "url", "packed", "n_bytes", "digest"],
+            [batch.column(0), batch.column(1), pa.array([press(b) for b in body], pa.binary()), pa.array([len(b) for b in body], pa.int64()), pa.array([hashlib.sha1(b).hexdigest() for b in body], pa.string()), pa.array([hashlib.sha256(b).hexdigest() for b in body], pa.string())],
+            ["page_id", "url", "packed", "n_bytes", "digest", "sha256"],
         )
 
 
 def revisits(pages: DataFrame, id_col: str, payload_col: str, min_revisit: int) -> DataFrame:
-    """(page_id, digest, n_bytes, refers_to) of the records that repeat another's payload."""
+    """(page_id, digest, sha256, n_bytes, refers_to) of the records that repeat another's payload.
+
+    SHA-256 decides, as payloads with equal SHA-1 can be forged.
+    """
     body = F.coalesce(F.col(payload_col).cast("binary"), F.lit(b""))
     rows = materialise(
-        pages.select(F.col(id_col).cast("long").alias("page_id"), F.sha1(body).alias("digest"), F.octet_length(body).cast("long").alias("n_bytes")).where(F.col("n_bytes") >= min_revisit), "payloads"
+        pages.select(F.col(id_col).cast("long").alias("page_id"), F.sha1(body).alias("digest"), F.sha2(body, 256).alias("sha256"), F.octet_length(body).cast("long").alias("n_bytes")).where(F.col("n_bytes") >= min_revisit), "payloads"
     )
-    groups = rows.groupBy("digest", "n_bytes").agg(F.max("page_id").alias("refers_to"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    return join_hot(rows, materialise(groups, "repeats"), ["digest", "n_bytes"], "n").where("page_id < refers_to").select("page_id", "digest", "n_bytes", "refers_to").distinct()
+    groups = rows.groupBy("sha256", "n_bytes").agg(F.max("page_id").alias("refers_to"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    return join_hot(rows, materialise(groups, "repeats"), ["sha256", "n_bytes"], "n").where("page_id < refers_to").select("page_id", "digest", "sha256", "n_bytes", "refers_to").distinct()
 
 
 def write_bundles(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", min_revisit: int = 1000, bundle_bytes: int = BUNDLE_BYTES) -> DataFrame:
     """The stored table of bundles: bundle_id, data, index."""
     url = F.col(url_col) if url_col in pages.columns else F.lit(None).cast("string")
     packed = pages.select(F.col(id_col).cast("long").alias("page_id"), url.cast("string").alias("url"), F.col(payload_col).cast("binary").alias("body")).mapInArrow(
-        _pressed, "page_id long, url string, packed binary, n_bytes long, digest string"
+        _pressed, "page_id long, url string, packed binary, n_bytes long, digest string, sha256 string"
     )
     again = revisits(pages, id_col, payload_col, min_revisit)
-    marked = packed.join(again.hint("merge"), ["page_id", "digest", "n_bytes"], "left")
+    marked = packed.join(again.hint("merge"), ["page_id", "digest", "sha256", "n_bytes"], "left")
     return materialise(marked.select("page_id", "url", "packed", "n_bytes", "digest", "refers_to").mapInArrow(lambda it: _write(it, bundle_bytes), BUNDLE_DDL), "bundles")
 
 
