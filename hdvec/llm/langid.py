@@ -6,8 +6,8 @@ languages; emission and transition weights are learned together by maximum condi
 likelihood, and forward-backward gives every word a distribution over languages. The
 document's language is the one with the largest mean probability; that mean is the score.
 
-Training reads a bounded sample (``SAMPLE_DOCS`` documents, up to ``SAMPLE_BYTES`` each, chosen
-by a hash of the id, spread over languages) of rows with a language whose
+Training reads a bounded sample (``SAMPLE_DOCS`` documents, the first ``SAMPLE_CHARS`` characters
+of each, chosen by a hash of the id, spread over languages) of rows with a language whose
 crc32(doc_id) mod 4 is not 2; one training sequence in four is spliced from two languages,
 so the transitions see switches. Texts too short for a training sequence are strung together by
 language. Text alone is an input of a prediction.
@@ -23,6 +23,7 @@ are predicted and not held out; an empty table gives no rows; other columns are
 from __future__ import annotations
 
 import re
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,9 +33,10 @@ from pyspark.sql import functions as F
 
 from hdvec.llm.common import blocks, words
 
-SAMPLE_DOCS, SAMPLE_BYTES = 800, 20000
+SAMPLE_DOCS, SAMPLE_CHARS = 800, 20000
 BITS, GRAMS, SEGMENT = 17, (2, 3, 4), 64
-LETTERS = re.compile(r"[^\W\d_]+")
+NUMBERS = "".join(c for c in map(chr, range(128, sys.maxunicode + 1)) if c.isalnum() and not c.isalpha() and not c.isdecimal())
+LETTERS = re.compile(rf"[^\W\d_{NUMBERS}]+")  # runs of letters of any script (Unicode category L), no number signs
 U = np.uint64
 
 
@@ -220,14 +222,14 @@ def held_out(id_col: str = "doc_id"):
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample_docs: int = SAMPLE_DOCS) -> dict | None:
     """Model learned from the bounded sample; None if no row can be learned from."""
-    usable = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col) & (F.octet_length(text_col) <= SAMPLE_BYTES))
+    usable = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & F.col(id_col).isNotNull() & ~held_out(id_col))
     counts = {r[0]: r[1] for r in usable.groupBy(lang_col).count().collect()}
     if not counts:
         return None
     each = max(1, sample_docs // len(counts))
     key = F.pmod(F.xxhash64(F.col(id_col)), F.lit(1 << 30))
     share = F.create_map(*[F.lit(x) for lang, n in counts.items() for x in (lang, int(min(1.0, 1.3 * (each + 20) / n) * (1 << 30)))])
-    rows = usable.where(key < share[F.col(lang_col)]).select(F.col(text_col), F.col(lang_col), key.alias("k"), F.col(id_col)).collect()
+    rows = usable.where(key < share[F.col(lang_col)]).select(F.left(F.col(text_col).cast("string"), F.lit(SAMPLE_CHARS)), F.col(lang_col), key.alias("k"), F.col(id_col)).collect()
     taken: dict[str, int] = {}
     sample = []
     for text, lang, _, _ in sorted(rows, key=lambda r: (r[2], r[3], r[0])):
