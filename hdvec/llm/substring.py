@@ -9,9 +9,10 @@ Index. Each batch of documents writes its anchors as an immutable run sorted by
 (hash, smallest and largest document id that has it, number of documents). A new batch is
 merge-joined with the runs; once ``fan_in`` runs stand, the next batch first compacts them
 into one. A hash whose two ids differ is shared. A hash is one row per run, however many
-documents hold it.
+documents hold it. An index that outlives a call also keeps its postings and compressed
+texts, so later documents are verified against the windows of earlier ones.
 
-Verification. Documents are dealt to blocks by a hash of the id. Every window with a shared
+Verification. Documents are dealt to blocks by a hash of id and text. Every window with a shared
 anchor gets a 96-bit hash of its words; a block sends its distinct window hashes with their
 smallest document id to hash-range partitions, delta-coded, and gets back the smallest id
 over all blocks. Windows are judged on the input. Texts move once, compressed.
@@ -41,6 +42,7 @@ WINDOW, GRAM, BATCHES, FAN_IN = 50, 10, 3, 2
 BLOCK_TEXT, BUCKET_TEXT = 4 << 20, 8 << 20
 U = np.uint64
 SLICE = 1 << 16
+EARLIER = np.iinfo(np.int64).min  # stands for the id of a document of an earlier call: smaller than any
 
 
 def anchors(h: np.ndarray, window: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
@@ -66,19 +68,20 @@ def _documents(texts: list[bytes]) -> Iterator[np.ndarray]:
 
 
 def _fingerprints(batches, window: int, gram: int) -> Iterator[pa.RecordBatch]:
-    for _, ids, texts in blocks(batches):
-        owner, found = [], []
-        for key, h in zip(ids, _documents(texts)):
+    for _, rows, texts in blocks(batches):
+        owner, block, found = [], [], []
+        for row, h in zip(rows, _documents(texts)):
             g, at = anchors(h, window, gram)
             if len(at):
                 found.append(np.unique(g[at]).view(np.int64))
-                owner += [key] * len(found[-1])
-        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found) if found else [], pa.int64()), pa.array(owner, pa.int64())], ["h", "doc_id"])
+                owner += [row["doc_id"]] * len(found[-1])
+                block += [row["block"]] * len(found[-1])
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found) if found else [], pa.int64()), pa.array(owner, pa.int64()), pa.array(block, pa.int64())], ["h", "doc_id", "block"])
 
 
 def fingerprints(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
-    """(h, doc_id): the distinct anchors of each document; ``docs`` has doc_id, text."""
-    return docs.select("doc_id", F.col("text").cast("binary")).mapInArrow(lambda it: _fingerprints(it, window, gram), "h long, doc_id long")
+    """(h, doc_id, block): the distinct anchors of each document; ``docs`` has doc_id, block, text."""
+    return docs.select(F.struct("doc_id", "block").alias("row"), F.col("text").cast("binary")).mapInArrow(lambda it: _fingerprints(it, window, gram), "h long, doc_id long, block long")
 
 
 def _merged(runs: DataFrame) -> DataFrame:
@@ -86,13 +89,19 @@ def _merged(runs: DataFrame) -> DataFrame:
 
 
 class FingerprintIndex:
-    """Sorted immutable runs of (h, lo, hi, n) in one folder of the shared store."""
+    """Sorted immutable runs of (h, lo, hi, n) in one folder of the shared store.
+
+    Beside the runs it keeps, per call of ``substring_dedup`` that it was passed to, the
+    postings (h, doc_id, block) in hash order and the compressed texts, from which windows of
+    earlier documents are formed again when a later one shares an anchor with them.
+    """
 
     SCHEMA = "h long, lo long, hi long, n long"
 
     def __init__(self, spark: SparkSession, folder: str | None = None, fan_in: int = FAN_IN):
         self.spark, self.folder, self.fan_in = spark, folder or scratch_path(spark, "index"), fan_in
         self.runs: list[str] = []
+        self.calls: list[tuple[str, str]] = []  # folders of postings and of texts
         self.written = 0
 
     def _write(self, rows: DataFrame) -> str:
@@ -122,6 +131,25 @@ class FingerprintIndex:
             self.runs = [self._write(_merged(self.read()))]
 
 
+    def remember(self, fps: DataFrame, texts: DataFrame) -> None:
+        """Keep a call's postings and compressed texts (block, doc_id, pressed) for later calls."""
+        name = f"{self.folder}/call-{len(self.calls):05d}"
+        fps.sortWithinPartitions("h").write.parquet(f"{name}/postings")
+        texts.write.parquet(f"{name}/texts")
+        self.calls.append((f"{name}/postings", f"{name}/texts"))
+
+    def earlier(self, shared: DataFrame) -> tuple[DataFrame, DataFrame] | None:
+        """(texts, postings) of earlier calls' documents that have a hash of ``shared`` (h, n), in blocks numbered below zero."""
+        found = None
+        for k, (postings, texts) in enumerate(self.calls):
+            number = (-1 - F.col("block") - F.lit(k << 40)).alias("block")
+            rows = materialise(join_hot(self.spark.read.parquet(postings), shared, ["h"], "n").select("block", "doc_id", "h"), "earlier")
+            kept = self.spark.read.parquet(texts).join(rows.select("block", "doc_id").distinct(), ["block", "doc_id"], "left_semi")
+            both = kept.select(number, "doc_id", "pressed"), rows.select(number, "doc_id", "h")
+            found = both if found is None else (found[0].unionByName(both[0]), found[1].unionByName(both[1]))
+        return found
+
+
 class Block:
     """The documents of one block by (doc_id, text), and the windows of theirs that have a shared anchor."""
 
@@ -163,6 +191,8 @@ WINDOWS_DDL = "bucket int, block long, h1 binary, h2 binary, lo binary"
 def _send(texts: pa.Table, postings: pa.Table, window: int, gram: int, buckets: int) -> pa.Table:
     b = Block(texts, postings, window, gram)
     h1, h2, lo = b.h1[b.distinct], b.h2[b.distinct], b.ids[b.distinct]
+    if len(texts) and texts.column("block")[0].as_py() < 0:
+        lo = np.full(len(lo), EARLIER)
     edges = (np.arange(1, buckets, dtype=np.float64) / buckets * 2.0**56).astype(U) << U(8)
     cuts = np.concatenate([[0], np.searchsorted(h1, edges), [len(h1)]])
     block = texts.column("block")[0].as_py() if len(texts) else None
@@ -234,30 +264,38 @@ def _press(batches) -> Iterator[pa.RecordBatch]:
 def substring_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, gram: int = GRAM, n_batches: int = BATCHES, index: FingerprintIndex | None = None, with_text: bool = True) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256, and (``with_text``) the kept text.
 
-    The documents enter the index in ``n_batches`` ranges of doc_id.
+    The documents enter the index in ``n_batches`` ranges of doc_id. With an ``index`` that
+    earlier calls were given too, every document of an earlier call counts as one with a
+    smaller id (also where ids come again), and this call's documents are kept for later ones:
+    calls with ascending ids give what one call over all gives.
     """
     spark = docs.sparkSession
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    fps = materialise(fingerprints(docs, window, gram), "anchors")
-    index = index or FingerprintIndex(spark)
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    named = docs.where("doc_id is not null").withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(max(1, size // BLOCK_TEXT))))
+    fps = materialise(fingerprints(named, window, gram), "anchors")
+    runs = index or FingerprintIndex(spark)
     first, last = fps.agg(F.min("doc_id"), F.max("doc_id")).first()
     found = None
     if first is not None:
         step = max(1, -(-(last - first + 1) // n_batches))
         for lo in range(first, last + 1, step):
-            hits = materialise(index.add(fps.where((F.col("doc_id") >= lo) & (F.col("doc_id") < lo + step))).where("lo < hi").select("h", "n"), "hits")
+            hits = materialise(runs.add(fps.where((F.col("doc_id") >= lo) & (F.col("doc_id") < lo + step))).where("lo < hi or n > 1").select("h", "n"), "hits")
             found = hits if found is None else found.unionByName(hits)
     if found is None:
         found = spark.createDataFrame([], "h long, n long")
-    shared = found.groupBy("h").agg(F.max("n").alias("n"))
-    shared = materialise(join_hot(fps, materialise(shared, "shared"), ["h"], "n").select("doc_id", "h"), "postings")
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    block = F.pmod(F.xxhash64("doc_id"), F.lit(max(1, size // BLOCK_TEXT))).alias("block")
+    shared = materialise(found.groupBy("h").agg(F.max("n").alias("n")), "shared")
+    postings = materialise(join_hot(fps, shared, ["h"], "n").select("block", "doc_id", "h"), "postings")
     buckets = max(16, -(-size // BUCKET_TEXT))
-    texts = docs.where("doc_id is not null").select(block, "doc_id", F.col("text").cast("binary")).mapInArrow(_press, "block long, doc_id long, pressed binary").groupBy("block")
-    postings = shared.select(block, "doc_id", "h")
-    sent = texts.cogroup(postings.groupBy("block")).applyInArrow(lambda a, b: _send(a, b, window, gram, buckets), WINDOWS_DDL)
-    least = sent.groupBy("bucket").applyInArrow(_smallest, "block long, bucket int, lo binary")
+    pressed = named.select("block", "doc_id", F.col("text").cast("binary")).mapInArrow(_press, "block long, doc_id long, pressed binary")
+    texts, senders, seen = pressed.groupBy("block"), pressed.groupBy("block"), postings
+    if index is not None:
+        earlier = index.earlier(shared)
+        index.remember(fps, pressed)
+        if earlier is not None:
+            senders, seen = pressed.unionByName(earlier[0]).groupBy("block"), postings.unionByName(earlier[1])
+    sent = senders.cogroup(seen.groupBy("block")).applyInArrow(lambda a, b: _send(a, b, window, gram, buckets), WINDOWS_DDL)
+    least = sent.groupBy("bucket").applyInArrow(_smallest, "block long, bucket int, lo binary").where("block >= 0")
     answers = postings.unionByName(least, allowMissingColumns=True)
     done = texts.cogroup(answers.groupBy("block")).applyInArrow(lambda a, b: _finish(a, b, window, gram, with_text), RESULT_DDL)
     nameless = docs.where("doc_id is null").select("doc_id", F.col("text").cast("binary")).mapInArrow(lambda it: _untouched(it, window, with_text), RESULT_DDL)
