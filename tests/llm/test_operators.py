@@ -185,6 +185,21 @@ def test_exact_dedup(docs, texts):
 def test_exact_dedup_is_native(docs):
     plan = exact_dedup.merge_runs(exact_dedup.digests(docs))._jdf.queryExecution().toString()
     assert not any(x in plan for x in ("Python", "Arrow", "Pandas"))
+    physical = exact_dedup.merge_runs(exact_dedup.digests(docs.repartition(20)), fan_in=2)._jdf.queryExecution().executedPlan().toString()
+    assert physical.count("Window [") >= 5 and physical.count("Sort [run") >= 5 and physical.count("HashAggregate(") == 2  # these two form the first runs
+
+
+def test_no_letter_is_und(spark):
+    model = langid.train([("ja nein und", "de"), ("yes no and", "en")])
+    rows = [(1, "\u00bd \u00b2 \u2460 \u00b3"), (2, "\u2167 12 _ \u0664"), (3, "\u00e9 \u00bd"), (4, None)]
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.identify(small(spark, rows), model).collect()}
+    assert got[1] == got[2] == got[4] == ("und", 0.0) and got[3][0] in ("de", "en")
+
+
+def test_equal_sha1_alone_makes_no_revisit(spark):
+    rows = spark.createDataFrame([(1, "a" * 1200), (2, "b" * 1200), (3, "a" * 1200)], "page_id long, html string")
+    assert {(r[0], r[4]) for r in warc.revisits(rows, "page_id", "html", 1000).collect()} == {(1, 3)}
+    assert "sha256" in warc.revisits(rows, "page_id", "html", 1000).columns
 
 
 def test_simhash(spark, docs, texts):
@@ -197,6 +212,9 @@ def test_simhash(spark, docs, texts):
         h = [xxhash.xxh64_intdigest(g, 42) for g in grams]
         bits = sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h)) if h else 0
         assert got[i]["fingerprint"] == f"{bits:016x}"
+    fp = {i: int(got[i]["fingerprint"], 16) for i in texts}
+    comp = components(fp, {(i, j) for i in fp for j in fp if i < j and (fp[i] ^ fp[j]).bit_count() <= 2})
+    assert {i: r["component_id"] for i, r in got.items()} == comp and len(set(comp.values())) < len(comp)
 
 
 def test_anchor_covering_loses_no_link(spark):
@@ -304,6 +322,18 @@ def test_substring_dedup(spark, docs, texts, window):
         assert (r["n_words"], r["n_removed"], r["kept"]) == (len(w), len(gone), kept.decode())
 
 
+def test_substring_dedup_in_calls_equals_one_call(spark, docs):
+    passage = " ".join(f"w{k}" for k in range(80))
+    index = substring.FingerprintIndex(spark)
+    assert [substring.substring_dedup(small(spark, [(i, passage)]), index=index).first()["n_removed"] for i in (1, 2)] == [0, 80]
+    assert substring.substring_dedup(small(spark, [(2, "x " + passage + " y"), (0, passage)]), index=index).select("n_removed").collect() == [(80,), (80,)]
+    whole = {r[0]: tuple(r) for r in substring.substring_dedup(docs).collect()}
+    index, parts, cuts = substring.FingerprintIndex(spark), {}, [0, 70, 71, 150, 10**9]
+    for lo, hi in zip(cuts, cuts[1:]):
+        parts |= {r[0]: tuple(r) for r in substring.substring_dedup(docs.where((F.col("doc_id") >= lo) & (F.col("doc_id") < hi)), index=index).collect()}
+    assert parts == whole and any(r[2] for r in whole.values()) and len(index.calls) == 4
+
+
 def test_fingerprint_index_compacts_and_keeps_history(spark):
     index = substring.FingerprintIndex(spark, fan_in=2)
     batches = [[(1, 10), (2, 10)], [(2, 20), (3, 21)], [(3, 30), (4, 31)], [(1, 40)]]
@@ -414,6 +444,28 @@ def test_license_scan_spans_and_edits(spark):
     assert sum(r[0] == 3 and r[1] == "mit-line" for r in got) == 2 and not any(r[0] == 4 for r in got)
 
 
+def shingles(t):
+    w = (t or "").encode().lower().split()
+    n = min(5, len(w))
+    return {b" ".join(w[k : k + n]) for k in range(len(w) - n + 1)} if w else set()
+
+
+def alike(a, b):
+    return bool(a) and 5 * len(a & b) >= 4 * len(a | b)
+
+
+def components(nodes, links):
+    comp, changed = {i: i for i in nodes}, True
+    while changed:
+        changed = False
+        for i, j in links:
+            low = min(comp[i], comp[j])
+            if comp[i] != low or comp[j] != low:
+                comp[i] = comp[j] = low
+                changed = True
+    return comp
+
+
 def test_pipeline(spark, sf, docs, texts):
     import corpus_pipeline as p
 
@@ -425,14 +477,9 @@ def test_pipeline(spark, sf, docs, texts):
         best[t.translate(LOW)] = max(best.get(t.translate(LOW), i), i)
     left = {i: left[i] for i in best.values()}
     fp = {i: simhash.fingerprint(t.encode()) for i, t in left.items()}
-    comp = {i: i for i in left}
-    changed = True
-    while changed:
-        changed = False
-        for i in left:
-            for j in left:
-                if comp[i] > comp[j] and ((fp[i] ^ fp[j]) & ((1 << 64) - 1)).bit_count() <= 2:
-                    comp[i], changed = comp[j], True
+    sets = {i: shingles(t) for i, t in left.items()}
+    links = {(i, j) for i in left for j in left if i < j and (((fp[i] ^ fp[j]) & ((1 << 64) - 1)).bit_count() <= 2 or alike(sets[i], sets[j]))}
+    comp = components(left, links)
     left = {i: left[i] for i in left if comp[i] == i}
     items = [(r[0], r[1]) for r in spark.read.parquet(f"{sf}/benchmark.parquet").select("item_id", "text").collect()]
     seeds = decontaminate.Seeds(items, decontaminate.SEED)
@@ -444,11 +491,6 @@ def test_pipeline(spark, sf, docs, texts):
 def test_near_stage_drops_edited_copies(spark, docs, texts):
     """Texts of five-word Jaccard >= 0.8 end in one component, however far their fingerprints are apart."""
 
-    def grams(t):
-        w = (t or "").encode().lower().split()
-        n = min(5, len(w))
-        return {b" ".join(w[k : k + n]) for k in range(len(w) - n + 1)} if w else set()
-
     rng = random.Random(8)
     rows, vocabulary = [(i, t) for i, t in sorted(texts.items())], ["".join(rng.choices(string.ascii_lowercase, k=6)) for _ in range(3000)]
     for c in range(8):
@@ -459,19 +501,11 @@ def test_near_stage_drops_edited_copies(spark, docs, texts):
                 x[rng.randrange(len(x))] = rng.choice(vocabulary)
             rows.append((10_000 + 10 * c + v, " ".join(x)))
     rows += [(20_000, "one two"), (20_001, "One  two"), (20_002, "one three"), (20_003, ""), (20_004, None)]
-    sets = {i: grams(t) for i, t in rows}
-    want = {(i, j) for i in sets for j in sets if i < j and sets[i] and 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])}
+    sets = {i: shingles(t) for i, t in rows}
+    want = {(i, j) for i in sets for j in sets if i < j and alike(sets[i], sets[j])}
     fp = {i: simhash.fingerprint((t or "").encode()) for i, t in rows}
     bits = lambda i, j: ((fp[i] ^ fp[j]) & ((1 << 64) - 1)).bit_count()
     assert any(bits(i, j) > simhash.THRESHOLD for i, j in want)
-    comp, changed = {i: i for i in sets}, True
-    links = want | {(i, j) for i in sets for j in sets if i < j and bits(i, j) <= simhash.THRESHOLD}
-    while changed:
-        changed = False
-        for i, j in links:
-            low = min(comp[i], comp[j])
-            if comp[i] != low or comp[j] != low:
-                comp[i] = comp[j] = low
-                changed = True
+    comp = components(sets, want | {(i, j) for i in sets for j in sets if i < j and bits(i, j) <= simhash.THRESHOLD})
     got = {r[0] for r in simhash.keep_one(small(spark, rows)).collect()}
     assert got == {i for i in comp if comp[i] == i}
