@@ -2,12 +2,12 @@
 
 A template's runs of ``gram`` words are winnowed (of any ``winnow`` neighbours the smallest
 hash stays) into an inverted index hash -> (template, place). A document's run hashes
-that are in the index pick candidate places; hits on nearby diagonals are one place. There
-a banded local alignment of words (match +2, else -1, at most ``band`` off the diagonal)
+that are in the index pick candidate places; hits on diagonals up to ``band`` apart are one
+place, and a template shorter than a run is one run itself. There a banded local alignment of words (match +2, else -1, at most ``band`` off the diagonal)
 reports how much of the template is matched, in order, and where it stands.
 
-The templates are a fixed list or a caller's table of bounded size (``MAX_TEMPLATES``
-bytes, checked); they go to every executor and documents do not move.
+The templates are a fixed list or a caller's; every ``MAX_TEMPLATES`` bytes of them are one
+scan of the documents. They go to every executor and documents do not move.
 
 Special inputs: null, empty and wordless texts match nothing; repeated rows give repeated
 results; of overlapping places of one template the better (then first) is reported; an
@@ -37,6 +37,9 @@ TEMPLATES = {
     "apache-2": "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an \"AS IS\" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.",
     "bsd": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:",
     "isc": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+    "isc-full": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. THE SOFTWARE IS PROVIDED \"AS IS\" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE.",
+    "mit-full": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.",
+    "bsd-2-full": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE.",
     "cc-by-sa-4": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.",
 }
 GRAM, WINNOW, BAND, COVERAGE, MAX_TEMPLATES = 3, 2, 8, 0.8, 16 << 20
@@ -72,13 +75,27 @@ def align(doc: np.ndarray, item: np.ndarray, diagonal: int, band: int) -> tuple[
     return best[1], best[2], best[3]
 
 
+def nearby(diagonals: list[int], band: int) -> Iterator[tuple[int, int]]:
+    """(middle, band) of each group of diagonals at most ``band`` apart; the band reaches as far as those of its members."""
+    group: list[int] = []
+    for d in [*diagonals, None]:
+        if group and (d is None or d - group[0] > band):
+            middle = (group[0] + group[-1]) // 2
+            yield middle, band + group[-1] - middle
+            group = []
+        if d is not None:
+            group.append(d)
+
+
 class Index:
     def __init__(self, templates: dict[str, str], gram: int, winnow_size: int):
-        self.gram, self.names, self.words = gram, [], []
+        self.names, self.words, self.sizes = [], [], set()
         self.postings: dict[int, list[tuple[int, int]]] = defaultdict(list)
         for name, text in templates.items():
             h = words(normal(text))[0]
-            g = gram_hashes(h, min(gram, max(1, len(h))))
+            size = min(gram, max(1, len(h)))
+            self.sizes.add(size)  # a shorter template is one run
+            g = gram_hashes(h, size)
             for p in winnow(g, winnow_size):
                 self.postings[int(g[p])].append((len(self.names), p))
             self.names.append(name)
@@ -101,11 +118,11 @@ class Index:
         out = []
         for t, ds in diagonals.items():
             item, found = self.words[t], set()
-            for d in sorted(ds):
-                todo = [(max(0, d - band), min(len(h), d + len(item) + band + 1))]
+            for d, wide in nearby(sorted(ds), band):
+                todo = [(max(0, d - wide), min(len(h), d + len(item) + wide + 1))]
                 while todo:
                     lo, hi = todo.pop()
-                    n, a, e = align(h[lo:hi], item, d - lo, band) if hi - lo >= coverage * len(item) else (0, 0, 0)
+                    n, a, e = align(h[lo:hi], item, d - lo, wide) if hi - lo >= coverage * len(item) else (0, 0, 0)
                     if n and n >= coverage * len(item):  # what stands beside a place may hold another
                         found.add((n, lo + a, lo + e))
                         todo += [(lo, lo + a), (lo + e, hi)]
@@ -126,12 +143,13 @@ def _scan(batches, shared, gram: int, winnow_size: int, band: int, coverage: flo
         buf, at = joined([normal(t) for t in texts])
         h, start, _ = words(buf)
         cut = np.searchsorted(start, at)
-        g = gram_hashes(h, gram)
         places, rows = defaultdict(list), []
-        for p in index.hits(g).tolist():
-            doc = int(np.searchsorted(cut, p, "right")) - 1
-            if p + gram <= cut[doc + 1]:
-                places[doc].append((p - int(cut[doc]), int(g[p])))
+        for size in index.sizes:
+            g = gram_hashes(h, size)
+            for p in index.hits(g).tolist():
+                doc = int(np.searchsorted(cut, p, "right")) - 1
+                if p + size <= cut[doc + 1]:
+                    places[doc].append((p - int(cut[doc]), int(g[p])))
         for doc, found in places.items():
             rows += [(ids[doc], *m) for m in index.match(h[cut[doc] : cut[doc + 1]], found, band, coverage)]
         cols = list(zip(*rows)) or [()] * 5
@@ -140,9 +158,19 @@ def _scan(batches, shared, gram: int, winnow_size: int, band: int, coverage: flo
 
 def license_scan(docs: DataFrame, templates: dict[str, str] | None = None, id_col: str = "doc_id", text_col: str = "text", gram: int = GRAM, winnow_size: int = WINNOW, band: int = BAND, coverage: float = COVERAGE) -> DataFrame:
     """doc_id, license, coverage, first_word, end_word of every template found."""
-    templates = TEMPLATES if templates is None else templates
-    if sum(len(t) for t in templates.values()) > MAX_TEMPLATES:
-        raise ValueError(f"templates over {MAX_TEMPLATES} bytes do not fit an executor; scan them in parts")
-    shared = docs.sparkSession.sparkContext.broadcast(dict(templates))
-    docs = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary"))
-    return docs.mapInArrow(lambda it: _scan(it, shared, gram, winnow_size, band, coverage), DDL)
+    parts, size = [{}], 0
+    for name, text in (TEMPLATES if templates is None else templates).items():
+        if parts[-1] and size + len(text) > MAX_TEMPLATES:
+            parts, size = [*parts, {}], 0
+        parts[-1][name] = text
+        size += len(text)
+    docs, out = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("binary")), None
+    for part in parts:
+        shared = docs.sparkSession.sparkContext.broadcast(part)
+        found = docs.mapInArrow(_scanner(shared, gram, winnow_size, band, coverage), DDL)
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+def _scanner(shared, *how):
+    return lambda batches: _scan(batches, shared, *how)
