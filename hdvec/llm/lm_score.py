@@ -9,6 +9,9 @@ block sent, in order. The block then scores its words and sums per document:
                      alpha * S(w | context without its first word)   otherwise,
     S(w) = count(w) / words in the corpus.
 
+``lm_scores`` counts and scores a corpus in one exchange of packed keys; ``count_table`` gives
+the counts as rows, and ``score_against`` joins the n-grams of other documents to them.
+
 Hashes are 56 bits, delta-coded; a frequent n-gram is one entry per block. The tables grow
 with the corpus and stay partitioned. Words are compared after lower-casing A-Z.
 
@@ -27,7 +30,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hdvec.llm.common import blocks, gram_hashes, joined, pack, unpack, words
+from hdvec.llm.common import blocks, gram_hashes, join_hot, joined, materialise, pack, unpack, words
 
 ORDER, ALPHA, MIN_COUNT = 3, 0.4, 2
 BUCKET_BYTES, BLOCK = 8 << 20, 4 << 20
@@ -113,6 +116,54 @@ def _score(group: pa.Table, order: int, alpha: float, min_count: int) -> pa.Tabl
     return pa.table({"doc_id": pa.array(ids, pa.int64()), "n_words": pa.array(n_words, pa.int64()), "n_backoff": pa.array(backed, pa.int64()), "log_score": pa.array(logs, pa.float64())})
 
 
+def _table(group: pa.Table) -> pa.Table:
+    """One partition of the count table, in hash order."""
+    keys = np.concatenate([np.cumsum(unpack(k, U)) for k in group.column("keys").to_pylist()])
+    counts = np.concatenate([unpack(c, np.uint32) for c in group.column("counts").to_pylist()])
+    known, place = np.unique(keys, return_inverse=True)
+    return pa.table({"h": pa.array(known.view(np.int64)), "n": pa.array(np.bincount(place, weights=counts).astype(np.int64), pa.int64())})
+
+
+def count_table(docs: DataFrame, text_col: str = "text", order: int = ORDER, block_bytes: int = BLOCK) -> DataFrame:
+    """(h, n): occurrences of every n-gram of 1 to ``order`` words by its 56-bit hash; h = 0 counts all words."""
+    docs = docs.select(F.lit(0).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    buckets = max(16, -(-size // BUCKET_BYTES))
+    return docs.mapInArrow(lambda it: _keys(it, order, buckets, block_bytes), KEYS_DDL).groupBy("bucket").applyInArrow(_table, "h long, n long")
+
+
+def _exploded(batches, order: int) -> Iterator[pa.RecordBatch]:
+    """A row for every n-gram: (row, place, size, gram hash, context hash); texts without words give none."""
+    for _, rows, texts in blocks(batches):
+        doc, keys = ngrams(texts, order)
+        for n, k in enumerate(keys, 1):
+            at = np.flatnonzero(k)
+            context = keys[n - 2][at - 1] if n > 1 else np.zeros(len(at), U)
+            yield pa.RecordBatch.from_arrays([pa.array(np.array(rows, np.int64)[doc[at]]), pa.array(at), pa.array(np.full(len(at), n)), pa.array(k[at].view(np.int64)), pa.array(context.view(np.int64))], ["row", "place", "size", "h", "context"])
+
+
+def score_against(docs: DataFrame, counts: DataFrame, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, alpha: float = ALPHA, min_count: int = MIN_COUNT) -> DataFrame:
+    """doc_id, n_words, n_backoff, log_score, mean_log of ``docs`` under a stored count table (h, n) of any corpus.
+
+    The n-grams as rows, joined to their counts and their contexts', summed per document. Words
+    that the corpus lacks count as found once. A row per n-gram moves, so this is for documents
+    that are few against the corpus; ``lm_scores`` scores a corpus under its own counts.
+    """
+    docs = materialise(docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text")), "scored")
+    grams = materialise(docs.select("row", "text").mapInArrow(lambda it: _exploded(it, order), "row long, place long, size long, h long, context long"), "ngrams")
+    need = grams.groupBy("h").agg(F.count(F.lit(1)).alias("uses")).unionByName(grams.groupBy(F.col("context").alias("h")).agg(F.count(F.lit(1)).alias("uses")))
+    need = need.groupBy("h").agg(F.sum("uses").alias("uses"))
+    known = materialise(need.join(counts, "h", "left").select("h", F.coalesce("n", F.lit(0)).alias("n"), "uses"), "counts")
+    both = materialise(join_hot(grams, known, ["h"], "uses").drop("uses"), "counted")
+    both = join_hot(both, known.toDF("context", "total", "uses"), ["context"], "uses")
+    good = (F.col("size") == 1) | (F.col("n") >= min_count)
+    best = both.groupBy("row", "place").agg(F.max("size").alias("most"), F.max(F.when(good, F.struct("size", "n", "total"))).alias("b"))
+    value = F.pow(F.lit(alpha), F.col("most") - F.col("b.size")) * F.greatest("b.n", F.lit(1)) / F.greatest("b.total", F.lit(1))
+    sums = best.groupBy("row").agg(F.count(F.lit(1)).alias("n_words"), F.sum((F.col("b.size") < F.col("most")).cast("long")).alias("n_backoff"), F.sum(F.log(value)).alias("log_score"))
+    out = docs.select("row", "doc_id").join(sums, "row", "left").select("doc_id", *[F.coalesce(c, F.lit(0)).alias(c) for c in ("n_words", "n_backoff")], F.coalesce("log_score", F.lit(0.0)).alias("log_score"))
+    return out.withColumn("mean_log", F.try_divide("log_score", "n_words"))
+
+
 def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, alpha: float = ALPHA, min_count: int = MIN_COUNT, block_bytes: int = BLOCK) -> DataFrame:
     """doc_id, n_words, n_backoff (words scored at a lower order), log_score, mean_log per document."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
