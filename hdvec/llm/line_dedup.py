@@ -31,7 +31,10 @@ from __future__ import annotations
 from collections.abc import Iterator
 from itertools import groupby
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -40,16 +43,20 @@ from hdvec.llm.common import join_hot, materialise
 MIN_LINES = 2
 WHITE = " \t\r"
 FAN_IN = 16
-AT = ["doc_id", "check", "pos"]
+PLACE = ["doc_id", "check", "pos"]
 WIDTH = 8  # bytes of one number in a key
 
 
 def lines_of(docs: DataFrame) -> DataFrame:
-    """(doc_id, check, pos, h1, h2): check is a hash of the text, pos counts non-blank lines from 0."""
+    """(at, doc_id, check, pos, h1, h2): check is a hash of the text, pos counts non-blank lines from 0.
+
+    ``at`` numbers the lines of a document one after another and leaves a number out behind it.
+    """
     each = F.transform(F.split("text", "\n"), lambda x: F.rtrim(x, F.lit(WHITE)))
-    full = F.filter(each, lambda x: F.length(x) > 0)
+    full = F.concat(F.filter(each, lambda x: F.length(x) > 0), F.array(F.lit(None).cast("string")))
     rows = docs.where("doc_id is not null and text is not null").select("doc_id", F.xxhash64("text").alias("check"), F.posexplode(full).alias("pos", "t"))
-    return rows.select(*AT, F.xxhash64("t").alias("h1"), F.xxhash64("t", F.lit(1)).alias("h2"))
+    rows = rows.withColumn("at", F.monotonically_increasing_id()).where("t is not null")
+    return rows.select("at", *PLACE, F.xxhash64("t").alias("h1"), F.xxhash64("t", F.lit(1)).alias("h2"))
 
 
 def _number(rank: str, ends) -> F.Column:
@@ -57,35 +64,74 @@ def _number(rank: str, ends) -> F.Column:
     return F.unhex(F.lpad(F.hex(F.col(rank) * 2 + ends.cast("long")), 2 * WIDTH, "0"))
 
 
-def _numbered(classes: DataFrame, by: list[str]) -> DataFrame:
-    return materialise(classes.orderBy(*by).withColumn("rank", F.monotonically_increasing_id()), "ranks")
+CLASSES = pa.schema([("at", pa.int64()), ("key", pa.binary()), ("ends", pa.bool_()), ("pid", pa.int64()), ("rank", pa.int64()), ("n", pa.int64()), ("lead", pa.bool_()), ("trail", pa.bool_()), ("edge", pa.binary())])
+CLASSES_DDL = "at long, key binary, ends boolean, pid long, rank long, n long, lead boolean, trail boolean, edge binary"
+
+
+def _classes(batches) -> Iterator[pa.RecordBatch]:
+    """Numbers the classes of equal (old, ahead, stops) in one sorted partition; ``edge`` marks its first and last row."""
+    pid, batches = TaskContext.get().partitionId(), [b for b in batches if b.num_rows]
+    if not batches:
+        return
+    part = pa.Table.from_batches(batches).combine_chunks()
+    old, ahead, stops = (part.column(c).combine_chunks() for c in ("old", "ahead", "stops"))
+    first = np.ones(part.num_rows, bool)
+    for column in (old, ahead, stops):
+        changed = pc.not_equal(column[1:], column[:-1]).to_numpy(zero_copy_only=False)
+        first[1:] = changed if column is old else first[1:] | changed
+    start = np.flatnonzero(first)
+    number = np.cumsum(first) - 1
+    edge = [None] * part.num_rows
+    for i in (0, -1):
+        edge[i] = old[i].as_py().to_bytes(8, "big") + bytes([stops[i].as_py()]) + ahead[i].as_py()
+    count = np.diff(np.append(start, len(first)))
+    columns = [part.column("at"), part.column("key"), stops, np.full(len(first), pid), (pid << 33) + start[number], count[number], number == 0, number == number[-1], pa.array(edge, pa.binary())]
+    yield from pa.Table.from_arrays([pa.chunked_array([c]) if not isinstance(c, pa.ChunkedArray) else c for c in (x if isinstance(x, (pa.Array, pa.ChunkedArray)) else pa.array(x) for x in columns)], schema=CLASSES).to_batches(max_chunksize=1 << 16)
+
 
+def tell_apart(pairs: DataFrame) -> DataFrame:
+    """(at, key, ends, rank, n): rows of (at, key, old, ahead, stops) by one distributed sort, their class's number behind the key.
+
+    A class that runs over several sorted partitions is put together from one row of each.
+    """
+    told = materialise(pairs.orderBy("old", "ahead", "stops", "at").mapInArrow(_classes, CLASSES_DDL), "classes")
+    edges, open_, fixed = told.where("edge is not null").select("pid", "lead", "trail", "rank", "n", "edge").collect(), None, {}
+    for r in sorted(edges, key=lambda r: (r.pid, not r.lead, r.trail)):
+        if open_ and open_["edge"] == r.edge:
+            if (r.pid, r.lead) not in fixed:
+                open_["n"] += r.n
+        else:
+            open_ = {"edge": r.edge, "rank": r.rank, "n": r.n}
+        fixed[r.pid, r.lead] = open_
+    rows = [(pid, lead, c["rank"], c["n"]) for (pid, lead), c in fixed.items()]
+    fix = F.broadcast(told.sparkSession.createDataFrame(rows, "pid long, lead boolean, rank1 long, n1 long"))
+    edge = (F.col("told.pid") == F.col("fix.pid")) & (F.col("told.lead") == F.col("fix.lead")) & (F.col("told.lead") | F.col("told.trail"))
+    both = told.drop("edge").alias("told").join(fix.alias("fix"), edge, "left")
+    rows = both.select("at", "key", "ends", F.coalesce("rank1", "rank").alias("rank"), F.coalesce("n1", "n").alias("n"))
+    return rows.withColumn("key", F.concat("key", _number("rank", F.col("ends"))))
 
-def suffix_keys(lines: DataFrame) -> DataFrame:
-    """(doc_id, check, pos, key, ends) of every suffix whose first line repeats; key order is suffix order.
 
-    Suffixes with equal keys agree up to a line that occurs once or the end; (doc_id, check, pos) orders them.
+def suffix_keys(lines: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """((at, key) of every suffix whose first line repeats, (at, doc_id, check, pos) of the same); key order is suffix order.
+
+    Suffixes with equal keys agree up to a line that occurs once or the end; any order of them will do.
     """
     repeated = lines.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    first = join_hot(lines, _numbered(repeated, ["h1", "h2"]), ["h1", "h2"], "n").dropDuplicates(AT)
-    open_ = materialise(first.select(*AT, "rank", _number("rank", F.lit(False)).alias("key"), F.lit(False).alias("ends")), "suffixes")
-    everything, finished, depth = open_, [], 1
-    while not open_.isEmpty():
-        ahead = everything.select("doc_id", "check", (F.col("pos") - depth).alias("pos"), F.col("key").alias("ahead"), F.col("ends").alias("stops"))
-        pairs = open_.drop("ends").hint("merge").join(ahead, AT, "left")
-        pairs = materialise(pairs.withColumns({"ahead": F.coalesce("ahead", F.lit(b"")), "stops": F.coalesce("stops", F.lit(True))}), "pairs")
-        classes = pairs.withColumnRenamed("rank", "old").groupBy("old", "ahead", "stops").agg(F.count(F.lit(1)).alias("n"))
-        ranked = _numbered(classes, ["old", "ahead", "stops"])
-        told = join_hot(pairs.withColumnRenamed("rank", "old"), ranked, ["old", "ahead", "stops"], "n")
-        rows = materialise(told.select(*AT, "rank", F.concat("key", _number("rank", F.col("stops"))).alias("key"), F.col("stops").alias("ends"), "n"), "suffixes")
-        settled = (F.col("n") == 1) | F.col("ends")
-        open_ = rows.where(~settled).drop("n")
-        everything = rows.drop("n", "rank")
+    ranked = materialise(repeated.orderBy("h1", "h2").withColumn("rank", F.monotonically_increasing_id()), "ranks")
+    first = materialise(join_hot(lines, ranked, ["h1", "h2"], "n").groupBy(*PLACE).agg(F.min("at").alias("at"), F.max("rank").alias("rank")), "suffixes")
+    rows = first.select("at", _number("rank", F.lit(False)).alias("key"), F.lit(False).alias("ends"), "rank", F.lit(2).alias("n"))
+    finished, depth, settled = [], 1, (F.col("n") == 1) | F.col("ends")
+    while True:
+        open_, everything = rows.where(~settled), rows.select("at", "key", "ends")
         for part in finished:
             everything = everything.unionByName(part)
-        finished.append(rows.where(settled).drop("n", "rank"))
+        if open_.isEmpty():
+            return everything.select("at", "key"), first.select("at", *PLACE)
+        finished.append(rows.where(settled).select("at", "key", "ends"))
+        ahead = everything.select((F.col("at") - depth).alias("at"), F.col("key").alias("ahead"), F.col("ends").alias("stops"))
+        pairs = open_.select("at", "key", F.col("rank").alias("old")).hint("merge").join(ahead, "at", "left")
+        rows = tell_apart(pairs.withColumns({"ahead": F.coalesce("ahead", F.lit(b"")), "stops": F.coalesce("stops", F.lit(True))}))
         depth *= 2
-    return everything.select(*AT, "key", "ends")
 
 
 def shared_lines(a: bytes | None, b: bytes | None) -> int:
@@ -98,7 +144,7 @@ def shared_lines(a: bytes | None, b: bytes | None) -> int:
     return 1 << (j // WIDTH - 1) if j else 0
 
 
-NEIGHBOURS = pa.schema([(c, pa.int64()) for c in ("pid", "idx", "doc_id", "check", "pos", "doc_id0", "check0", "pos0", "n", "step")])
+NEIGHBOURS = pa.schema([(c, pa.int64()) for c in ("pid", "idx", "at", "at0", "n", "step")])
 NEIGHBOURS_DDL = ", ".join(f"{c} long" for c in NEIGHBOURS.names)
 
 
@@ -106,10 +152,10 @@ def _neighbours(part: pa.Table, ends: dict) -> pa.Table:
     """Each suffix of a sorted partition beside the one before; n lines known to be shared."""
     part = part.sort_by("idx")
     before, rows = ends.get(part.column("pid")[0].as_py()), []
-    for pid, idx, doc, check, pos, key in zip(*(part.column(c).to_pylist() for c in ("pid", "idx", *AT, "key"))):
-        n = shared_lines(before[3], key) if before else 0
-        rows.append((pid, idx, doc, check, pos, *(before[:3] if before else (None, None, None)), n, n))
-        before = (doc, check, pos, key)
+    for pid, idx, at, key in zip(*(part.column(c).to_pylist() for c in ("pid", "idx", "at", "key"))):
+        n = shared_lines(before[1], key) if before else 0
+        rows.append((pid, idx, at, before[0] if before else None, n, n))
+        before = (at, key)
     return pa.Table.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], schema=NEIGHBOURS)
 
 
@@ -121,11 +167,12 @@ def _deeper(batches) -> Iterator[pa.RecordBatch]:
 
 
 def common_prefixes(keys: DataFrame, min_lines: int) -> DataFrame:
-    """(pid, idx, doc_id, check, pos, lcp): the suffix array in sorted partitions, with the lines each shares with the one before."""
-    placed = keys.orderBy("key", *AT).select(*AT, "key", F.spark_partition_id().cast("long").alias("pid"), F.monotonically_increasing_id().alias("idx"))
+    """(pid, idx, at, lcp): the suffix array in sorted partitions, with the lines each suffix shares with the one before."""
+    placed = keys.orderBy("key", "at").select("at", "key", F.spark_partition_id().cast("long").alias("pid"), F.monotonically_increasing_id().alias("idx"))
     array = materialise(placed, "array")
-    lasts = sorted(array.groupBy("pid").agg(F.max_by(F.struct(*AT, "key"), "idx").alias("s")).collect())  # one row per partition
-    ends = {b[0]: (a[1][0], a[1][1], a[1][2], bytes(a[1][3])) for a, b in zip(lasts, lasts[1:])}
+    keys = array.select("at", "key")
+    lasts = sorted(array.groupBy("pid").agg(F.max_by(F.struct("at", "key"), "idx").alias("s")).collect())  # one row per partition
+    ends = {b[0]: (a[1][0], bytes(a[1][1])) for a, b in zip(lasts, lasts[1:])}
     shared = keys.sparkSession.sparkContext.broadcast(ends)
     open_ = materialise(array.groupBy("pid").applyInArrow(lambda t: _neighbours(t, shared.value), NEIGHBOURS_DDL), "neighbours")
     # known depth n, last step s: at most s - 1 lines more
@@ -135,14 +182,13 @@ def common_prefixes(keys: DataFrame, min_lines: int) -> DataFrame:
         rest = open_.where(more)
         if rest.isEmpty():
             break
-        at = lambda i, c: keys.select(F.col("doc_id").alias(f"doc_id{i}"), F.col("check").alias(f"check{i}"), F.col("pos").alias(f"to{i}"), F.col("key").alias(c))
-        here = rest.withColumns({"to": F.col("pos") + F.col("n"), "to0": F.col("pos0") + F.col("n")})
-        both = here.hint("merge").join(at("", "a"), ["doc_id", "check", "to"], "left").hint("merge").join(at("0", "b"), ["doc_id0", "check0", "to0"], "left")
+        here = rest.withColumns({"to": F.col("at") + F.col("n"), "to0": F.col("at0") + F.col("n")})
+        both = here.hint("merge").join(keys.toDF("to", "a"), "to", "left").hint("merge").join(keys.toDF("to0", "b"), "to0", "left")
         open_ = materialise(both.select(*NEIGHBOURS.names, "a", "b").mapInArrow(_deeper, NEIGHBOURS_DDL), "neighbours")
     out = done[0]
     for part in done[1:]:
         out = out.unionByName(part)
-    return out.select("pid", "idx", *AT, F.col("n").alias("lcp"))
+    return out.select("pid", "idx", "at", F.col("n").alias("lcp"))
 
 
 def contract(places: list, lcp: list[int], min_lines: int, last: bool) -> tuple[list[int | None], list[int], int | None]:
@@ -205,16 +251,17 @@ def _settle(min_lines: int, last: bool):
     return lambda part: _intervals(part, min_lines, last)
 
 
-def repeats(array: DataFrame, min_lines: int) -> DataFrame:
+def repeats(array: DataFrame, places: DataFrame, min_lines: int) -> DataFrame:
     """(doc_id, check, pos, n_lines): suffixes whose first n_lines (at least ``min_lines``) stand earlier, at their longest."""
     top = array.agg(F.max("pid")).first()[0]
     if top is None:
-        return array.select(*AT, F.col("lcp").alias("n_lines"))
+        return places.select(*PLACE, F.lit(0).cast("long").alias("n_lines"))
+    array = array.join(places, "at").select("pid", "idx", *PLACE, "lcp")
     size, out = 1, None
     while True:
         last = size > top
         step = materialise(array.groupBy(F.expr(f"pid div {size}")).applyInArrow(_settle(min_lines, last), INTERVALS_DDL), "intervals")
-        settled = step.where("n_lines is not null").select(*AT, "n_lines")
+        settled = step.where("n_lines is not null").select(*PLACE, "n_lines")
         out = settled if out is None else out.unionByName(settled)
         if last:
             return out
@@ -252,7 +299,7 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     ``repeats``: the maximal runs of non-blank lines that stand earlier; they may overlap.
     """
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    keys = suffix_keys(materialise(lines_of(docs), "lines"))
-    found = repeats(common_prefixes(keys, min_lines), min_lines)
+    keys, places = suffix_keys(materialise(lines_of(docs), "lines"))
+    found = repeats(common_prefixes(keys, min_lines), places, min_lines)
     gone = found.groupBy("doc_id", "check").agg(F.collect_list(F.struct("pos", "n_lines")).alias("found"))
     return docs.withColumn("check", F.xxhash64("text")).join(gone.hint("merge"), ["doc_id", "check"], "left").select("doc_id", "text", "found").mapInArrow(_delete, DDL)

@@ -78,6 +78,31 @@ def test_odd_rows_and_empty_tables(odd, name):
     assert op(odd.limit(0)).count() == 0
 
 
+def test_odd_rows_have_their_stated_values(odd):
+    by = {n: {} for n in OPS}
+    for name, (op, _) in OPS.items():
+        for r in op(odd).collect():
+            by[name].setdefault(r["doc_id"], []).append(r.asDict())
+    nothing = hashlib.sha256(b"").hexdigest()
+    assert not by["license"]
+    assert all(r["n_words"] == 0 and r["log_score"] == 0 and r["mean_log"] is None for i in (1, 2, 3) for r in by["lm"][i]) and by["lm"][4][0]["n_words"] == 1
+    assert by["lm"][9][0] == by["lm"][9][1] and sorted(r["n_words"] for r in by["lm"][None]) == [0, 5]
+    lines = by["lines"]
+    assert lines[1][0]["kept"] is None and lines[1][0]["n_lines"] == 0 and lines[3][0]["kept"] == " \n\t " and lines[3][0]["n_deleted"] == 0
+    assert [r["n_deleted"] for r in lines[9]] == [0, 0] and lines[10][0]["kept"] == "other" and [tuple(x) for x in lines[10][0]["runs"]] == [(0, 2)]
+    assert all(r["n_deleted"] == 0 for r in lines[None])
+    for i in (1, 2, 3):
+        assert by["simhash"][i][0]["fingerprint"] == "0" * 16 and by["simhash"][i][0]["component_id"] == 1
+        assert (by["langid"][i][0]["lang_pred"], by["langid"][i][0]["score"]) == ("und", 0.0)
+        assert by["bpe"][i][0]["decoded"] == (dict(ODD)[i] or "")
+    assert by["simhash"][6][0]["component_id"] == by["simhash"][7][0]["component_id"] == 6 and by["langid"][12][0]["lang_pred"] == "und"
+    assert [by["exact"][i][0]["keep_id"] for i in (1, 2, 3, 6, 7, 9)] == [2, 2, 3, 7, 7, 9] and by["exact"][1][0]["group_size"] == 3 and by["exact"][9][0]["group_size"] == 2
+    assert not by["exact"][1][0]["kept"] and by["exact"][2][0]["kept"] and by["exact"][2][0]["text_sha256"] == nothing
+    assert (by["bpe"][1][0]["n_tokens"], by["bpe"][1][0]["ids_sha256"]) == (0, nothing) and by["bpe"][11][0]["decoded"] == dict(ODD)[11]
+    assert by["substring"][6][0]["n_removed"] == 0 and by["substring"][7][0]["n_removed"] == by["substring"][7][0]["n_words"] == 60_000
+    assert by["substring"][1][0]["kept_sha256"] == nothing and [r["n_removed"] for r in by["substring"][9]] == [0, 0]
+
+
 @pytest.mark.parametrize("stage", [langid.keep_known, exact_dedup.keep_one, simhash.keep_one])
 def test_stages_keep_columns(odd, stage):
     kept = stage(odd)
@@ -304,6 +329,19 @@ def test_lm_scores(docs, texts):
         assert abs(s - r["log_score"]) < 1e-6 and r["n_words"] == len(w)
 
 
+def test_scores_by_join_with_the_count_table(spark, docs, texts):
+    counts = common.materialise(lm_score.count_table(docs, block_bytes=30_000))
+    table = {r[0]: r[1] for r in counts.collect()}
+    assert len(table) == counts.count() and table[0] == sum(len(t.split()) for t in texts.values())
+    want = {r[0]: r for r in lm_score.lm_scores(docs).collect()}
+    for r in lm_score.score_against(docs, counts).collect():
+        w = want[r["doc_id"]]
+        assert (r["n_words"], r["n_backoff"]) == (w["n_words"], w["n_backoff"]) and abs(r["log_score"] - w["log_score"]) < 1e-6
+    odd = {r["doc_id"]: r for r in lm_score.score_against(small(spark, [(1, None), (2, " "), (3, "neverseenword")]), counts).collect()}
+    assert odd[1]["n_words"] == odd[2]["n_words"] == 0 and odd[1]["mean_log"] is None
+    assert abs(odd[3]["log_score"] + math.log(table[0])) < 1e-9
+
+
 @pytest.mark.parametrize("window", [50, 12])
 def test_substring_dedup(spark, docs, texts, window):
     first = {}
@@ -390,11 +428,11 @@ def test_longest_earlier_repeats_by_brute_force(spark):
                 best = max(best, n)
         if best >= 2:
             want[i, p] = best
-    keys = line_dedup.suffix_keys(common.materialise(line_dedup.lines_of(small(spark, rows).repartition(5))))
+    keys, places = line_dedup.suffix_keys(common.materialise(line_dedup.lines_of(small(spark, rows).repartition(5))))
     for parts in (1, 40):
-        array = line_dedup.common_prefixes(common.materialise(keys), 2)
+        array = line_dedup.common_prefixes(keys, 2)
         array = array.withColumn("pid", F.expr(f"(row_number() over (order by idx) - 1) div {len(at) // parts + 1}"))
-        assert {(r[0], r[2]): r[3] for r in line_dedup.repeats(common.materialise(array), 2).collect()} == want
+        assert {(r.doc_id, r.pos): r.n_lines for r in line_dedup.repeats(common.materialise(array), places, 2).collect()} == want
 
 
 def test_tiling_catches_reordered_passages(spark):
@@ -433,6 +471,83 @@ def test_tiles_match_greedy_search():
         assert all((doc[d : d + n] == item[i : i + n]).all() for d, i, n in got)
 
 
+def test_decontaminate_by_brute_force(spark):
+    """Greedy tiling on words of every document against every item, without hashes or seeds."""
+    rng = random.Random(21)
+    vocabulary = ["red", "green", "blue", "sun", "moon", "tree", "sea"]
+    items = {k: " ".join(rng.choices(vocabulary, k=rng.randint(5, 18))) for k in range(6)}
+    rows = []
+    for i in range(40):
+        w = rng.choices(vocabulary, k=rng.randint(0, 20))
+        for t in rng.sample(sorted(items), rng.randint(0, 2)):
+            p = items[t].split()
+            c = rng.randint(0, len(p))
+            w = w[:5] + p[c:] + w[5:] + p[:c] if rng.random() < 0.5 else w + p[: max(4, c)]
+        rows.append((i, " ".join(w)))
+
+    def covered(d, t):
+        free_d, free_t, total = [True] * len(d), [True] * len(t), 0
+        while True:
+            best = (decontaminate.SEED - 1, 0, 0)
+            for j in range(len(t)):
+                for i in range(len(d)):
+                    n = 0
+                    while i + n < len(d) and j + n < len(t) and d[i + n] == t[j + n] and free_d[i + n] and free_t[j + n]:
+                        n += 1
+                    if n > best[0]:
+                        best = (n, i, j)
+            n, i, j = best
+            if n < decontaminate.SEED:
+                return total / len(t)
+            free_d[i : i + n] = free_t[j : j + n] = [False] * n
+            total += n
+
+    want = {(i, k) for i, text in rows for k, t in items.items() if covered(text.split(), t.split()) >= decontaminate.COVERAGE}
+    bench = small(spark, sorted(items.items()), "item_id long, text string")
+    assert len(want) > 10
+    for limit in (1 << 20, 0):
+        assert {(r[0], r[1]) for r in decontaminate.decontaminate(small(spark, rows), bench, max_shared_bytes=limit).select("doc_id", "item_id").collect()} == want
+
+
+def test_license_scan_by_brute_force(spark, monkeypatch):
+    """One edited copy a document against a full (unbanded) local alignment; templates shorter than a run; templates in parts."""
+    rng = random.Random(5)
+    vocabulary = [f"{a}{b}" for a in "bcdfg" for b in "aeiou"]
+    templates = {"two": "brisk walnut", "one": "solitary"} | {f"t{k}": " ".join(rng.choices(vocabulary, k=12 + 9 * k)) for k in range(4)}
+    rows = []
+    for i in range(60):
+        name = rng.choice(sorted(templates))
+        w = templates[name].split()
+        for _ in range(rng.randint(0, 2) if len(w) > 2 else 0):
+            at = rng.randrange(1, len(w) - 1)
+            w = rng.choice([w[:at] + w[at + 1 :], w[:at] + ["new"] + w[at:], w[:at] + ["odd"] + w[at + 1 :]])
+        rows.append((i, " ".join(["x1"] * rng.randint(0, 9) + w + ["x2"] * rng.randint(0, 9))))
+
+    def best(d, t):
+        score, top = {}, (0, 0, 0, 0)
+        for i, x in enumerate(t):
+            for j, y in enumerate(d):
+                s, m, a, e = score.get((i - 1, j - 1), (0, 0, 0, 0))
+                if x == y:
+                    here = (s + 2, m + 1, a if m else j, j + 1)
+                else:
+                    here = max([(s - 1, m, a, e)] + [(q[0] - 1, *q[1:]) for q in (score.get((i, j - 1), (0,) * 4), score.get((i - 1, j), (0,) * 4))], key=lambda q: q[0])
+                score[i, j] = here if here[0] > 0 else (0, 0, 0, 0)
+                top = max(top, score[i, j], key=lambda q: q[0])
+        return top[1:]
+
+    want = set()
+    for i, text in rows:
+        for name, t in templates.items():
+            m, a, e = best(text.split(), t.split())
+            if m >= license_scan.COVERAGE * len(t.split()):
+                want.add((i, name, round(m / len(t.split()), 9), a, e))
+    assert len(want) > 50
+    for limit in (license_scan.MAX_TEMPLATES, 60):
+        monkeypatch.setattr(license_scan, "MAX_TEMPLATES", limit)
+        assert {(r[0], r[1], round(r[2], 9), r[3], r[4]) for r in license_scan.license_scan(small(spark, rows), templates).collect()} == want
+
+
 def test_license_scan_spans_and_edits(spark):
     mit = license_scan.TEMPLATES["mit"]
     edited = mit.replace("free of charge, ", "").replace("software", "program", 1)
