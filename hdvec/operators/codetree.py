@@ -1,29 +1,45 @@
 """Spanning-tree index over codes: shared distance arithmetic, subtree pruning, distribution.
 
-Distinct codes are dealt to cells of bounded size; each cell's minimum spanning forest is laid
-out in preorder, so a subtree is a slice. A node's radius is its largest distance to a
-descendant's reconstruction (plus, for exact answers, that descendant's quantisation error).
-Searching goes level by level: a child's distance is its parent's with the entries of the
-differing parts exchanged, and a subtree whose lower bound cannot beat the threshold is left.
+Distinct codes are dealt to cells of bounded size, near codes to one cell; each cell's minimum
+spanning forest is laid out in preorder, so a subtree is a slice. A node's radius is its largest
+distance to a descendant's reconstruction (plus, for exact answers, that descendant's
+quantisation error). Searching goes level by level: a child's distance is its parent's with the
+entries of the differing parts exchanged, and a subtree whose lower bound cannot beat the
+threshold is left.
+
+A cell is one row of packed arrays, so a search over few queries is one pass over those rows
+without an exchange of nodes. Many queries are routed by the cells' centres and meet the cells
+in an equi-join on the cell. The filter tree (what stands above the boundary nodes) goes to
+every machine, and only subtrees that may hold an answer are read.
+
+Special inputs: null vectors must be removed before (``ingest_vectors``); equal distances are
+ordered by obj_id; repeated rows are members like others; an empty table gives an index without
+cells and no answers; other columns are ignored.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hdvec.operators import pq
-from hdvec.operators.search import query_blocks, rank_top
-from hdvec.plans.scratch import scratch_path
+from hdvec.operators.search import QUERY_BLOCK_BYTES, matrix, rank_top
+from hdvec.plans.scratch import materialise, scratch_path
 
-MAX_CELL = 20_000
+MAX_CELL, SAMPLE = 20_000, 20_000
+MAX_SHARED = 256 << 20  # bytes of cell centres, filter tree or id filter that go to every task
 EPS = 1e-6
+WHOLE, FILTER = -2, -1
+ROWS = "cell int, sub int, machine int, n int, codes binary, pre array<int>, last array<int>, parent array<int>, depth array<int>, w array<int>, radius array<double>, reach array<double>, err array<double>, counts array<int>, members array<long>, subtree array<int>, heads array<int>, ups array<int>, centre array<double>, far double, far_reach double"
 NODES = "cell int, pre int, last int, parent int, depth int, w int, code array<int>, radius double, reach double, err double, members array<long>, subtree int"
 FOUND = "query_id long, obj_id long, dist double, lookups long, visited long, pruned long"
+FOUND_SCHEMA = pa.schema([("query_id", pa.int64()), ("obj_id", pa.int64()), ("dist", pa.float64()), ("lookups", pa.int64()), ("visited", pa.int64()), ("pruned", pa.int64())])
 
 
 def layout(codes: np.ndarray, err: np.ndarray, book: np.ndarray, method: str, max_diff: int, max_subtree: int) -> dict[str, np.ndarray]:
@@ -86,74 +102,157 @@ def layout(codes: np.ndarray, err: np.ndarray, book: np.ndarray, method: str, ma
 
 @dataclass
 class CodeTree:
-    """The stored node table of all cells and the codebook."""
+    """The stored rows of all cells (whole, filter tree, subtrees) and the codebook."""
 
     spark: SparkSession
     path: str
     book: np.ndarray
     parts: int
-    cells: int
-
-    def nodes(self) -> DataFrame:
-        return self.spark.read.schema(NODES + ", shard int").parquet(self.path)
-
-
-def shard(subtree):
-    """Column: ranges of subtrees that share a folder, so a pruned range is not read; -1 holds the filter tree."""
-    return F.when(subtree < 0, -1).otherwise(F.expr("subtree div 4096")).cast("int")
 
+    def rows(self, kind: str) -> DataFrame:
+        """``whole``: a row per cell; ``filter``: its filter tree; ``subtree``: its subtrees, a folder per machine."""
+        test = {"whole": f"machine = {WHOLE}", "filter": f"machine = {FILTER}", "subtree": "machine >= 0"}[kind]
+        return self.spark.read.schema(ROWS).parquet(self.path).where(test)
 
-def build(base: DataFrame, book: np.ndarray, cells: int = 1, method: str = "buckets", max_diff: int | None = None, max_subtree: int = 64, path: str | None = None) -> CodeTree:
-    """Encode, group, deal codes to cells by a hash, and lay out each cell's forest in one task.
+    @property
+    def cells(self) -> int:
+        return self.rows("whole").count()
 
-    The number of cells is raised until no cell is expected to hold over MAX_CELL codes.
+    def nodes(self) -> DataFrame:
+        """One row per code."""
+        parts, wide = self.parts, code_type(self.book)
+
+        def open_(batches):
+            for batch in batches:
+                for r in batch.to_pylist():
+                    ends = np.cumsum(r["counts"]).tolist()
+                    code = np.frombuffer(r["codes"], wide).reshape(-1, parts).astype(int).tolist()
+                    members = [r["members"][e - c : e] for e, c in zip(ends, r["counts"])]
+                    yield pa.RecordBatch.from_pydict({"cell": pa.array([r["cell"]] * r["n"], pa.int32()), **{c: pa.array(r[c], pa.int32()) for c in ("pre", "last", "parent", "depth", "w")}, "code": pa.array(code, pa.list_(pa.int32())), **{c: pa.array(r[c], pa.float64()) for c in ("radius", "reach", "err")}, "members": pa.array(members, pa.list_(pa.int64())), "subtree": pa.array(r["subtree"], pa.int32())})
+
+        return self.rows("whole").mapInArrow(open_, NODES)
+
+
+def code_type(book: np.ndarray):
+    """One byte a part for up to 256 centroids."""
+    return np.uint8 if book.shape[1] <= 256 else np.uint16
+
+
+def _deal(grouped: DataFrame, book: np.ndarray, cells: int) -> DataFrame:
+    """Near codes to one cell: the nearest of centres fitted on a bounded sample of reconstructions."""
+    chosen = np.array([r[0] for r in grouped.orderBy(F.xxhash64("code"), "code").limit(SAMPLE).select("code").collect()])
+    m = np.arange(len(book))
+    centres = pq.lloyd(book[m, chosen].reshape(len(chosen), -1), min(cells, len(chosen)), 10, 7)
+    shared = grouped.sparkSession.sparkContext.broadcast((book, centres))
+
+    def place(batches):
+        book, c = shared.value
+        for batch in batches:
+            codes = matrix(batch.column("code")).astype(np.int64)
+            x = book[m, codes].reshape(len(codes), -1) if len(codes) else np.empty((0, c.shape[1]))
+            near = ((c * c).sum(1) - 2 * x @ c.T).argmin(1) if len(x) else np.empty(0, int)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(near, pa.int32())], [*batch.schema.names, "cell"])
+
+    return grouped.mapInArrow(place, "code array<int>, members array<long>, n long, err double, cell int")
+
+
+def _bounded(dealt: DataFrame, max_cell: int) -> DataFrame:
+    """Cells of more than ``max_cell`` codes are dealt on by a hash of the code."""
+    big = dealt.groupBy("cell").count().where(F.col("count") > max_cell).collect()  # at most codes / max_cell rows
+    if not big:
+        return dealt
+    top = dealt.agg(F.max("cell")).first()[0] + 1
+    ways = F.create_map(*[F.lit(x) for r in big for x in (r[0], -(-r[1] * 5 // (4 * max_cell)))])
+    salt = F.coalesce(F.pmod(F.xxhash64("code"), ways[F.col("cell")]), F.lit(0))
+    return dealt.withColumn("cell", (F.col("cell") + salt * top).cast("int"))
+
+
+def _row(cell: int, sub: int, t: dict, codes: np.ndarray, err: np.ndarray, members: list, at: np.ndarray, vec: np.ndarray, wide) -> dict:
+    heads = []
+    if sub == FILTER:
+        heads = [(int(h), int(t["parent"][h])) for h in np.unique(t["subtree"][t["subtree"] >= 0])]
+    centre = vec[at].mean(0) if len(at) else np.zeros(vec.shape[1])
+    d = np.sqrt(((vec[at] - centre) ** 2).sum(1))
+    return {
+        "cell": cell, "sub": sub, "machine": min(sub, 0), "n": len(at), "codes": codes[at].astype(wide).tobytes(), "pre": at, **{c: t[c][at] for c in ("last", "parent", "depth", "w", "radius", "reach", "subtree")},
+        "err": err[at], "counts": np.array([len(members[i]) for i in at], np.int32), "members": np.concatenate([members[i] for i in at]) if len(at) else np.empty(0, np.int64),
+        "heads": [h for h, _ in heads], "ups": [u for _, u in heads], "centre": centre, "far": float(d.max(initial=0)), "far_reach": float((d + err[at]).max(initial=0)),
+    }
+
+
+def build(base: DataFrame, book: np.ndarray, cells: int = 1, method: str = "buckets", max_diff: int | None = None, max_subtree: int = 64, path: str | None = None, machines: int = 8, max_cell: int = MAX_CELL) -> CodeTree:
+    """Encode, group, deal near codes to cells, and lay out each cell's forest in one task.
+
+    A ``cell`` column in ``base`` (say the leaf of a hierarchy) is taken as it is; otherwise the
+    number of cells is raised until none is expected to hold over ``max_cell`` codes. Subtrees
+    are spread evenly by size over ``machines`` folders.
     """
     spark, parts = base.sparkSession, len(book)
     max_diff = -(-parts // 2) - 1 if max_diff is None else max_diff
-    grouped = pq.group_codes(pq.encode(base, book))
-    cells = max(cells, -(-grouped.count() * 5 // (4 * MAX_CELL)))
-    dealt = grouped.withColumn("cell", F.pmod(F.xxhash64("code"), F.lit(cells)).cast("int"))
-    shared = spark.sparkContext.broadcast(book)
+    coded, given = pq.encode(base, book), "cell" in base.columns
+    if given:
+        coded = coded.join(base.select("obj_id", F.col("cell").cast("int").alias("cell")), "obj_id")
+    keys = ["cell", "code"] if given else ["code"]
+    grouped = coded.groupBy(*keys).agg(F.sort_array(F.collect_list("obj_id")).alias("members"), F.count(F.lit(1)).alias("n"), F.max("err").alias("err"))
+    grouped = materialise(grouped, "codes")
+    if not given:
+        cells = max(cells, -(-grouped.count() * 5 // (4 * max_cell)))
+        grouped = grouped.withColumn("cell", F.lit(0)) if cells == 1 else materialise(_deal(grouped, book, cells), "dealt")
+    dealt = _bounded(grouped, max_cell)
+    shared, wide = spark.sparkContext.broadcast(book), code_type(book)
 
     def one(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.assign(key=pdf["code"].map(tuple)).sort_values("key").reset_index(drop=True)
         t = layout(np.stack(pdf["code"]).astype(np.int64), pdf["err"].to_numpy(), shared.value, method, max_diff, max_subtree)
-        rows = pdf.loc[t["order"]].reset_index(drop=True)
-        return pd.DataFrame({"cell": rows["cell"], "pre": np.arange(len(rows)), "last": t["last"], "parent": t["parent"], "depth": t["depth"], "w": t["w"], "code": rows["code"], "radius": t["radius"], "reach": t["reach"], "err": rows["err"], "members": rows["members"], "subtree": t["subtree"]})
+        pdf = pdf.loc[t["order"]]
+        codes, err, members = np.stack(pdf["code"]).astype(np.int64), pdf["err"].to_numpy(), [np.asarray(m, np.int64) for m in pdf["members"]]
+        vec = shared.value[np.arange(parts), codes].reshape(len(codes), -1)
+        subs = [WHOLE, FILTER, *np.unique(t["subtree"][t["subtree"] >= 0]).tolist()]
+        at = lambda sub: np.arange(len(codes)) if sub == WHOLE else np.flatnonzero(t["subtree"] == sub)
+        return pd.DataFrame([_row(int(pdf["cell"].iloc[0]), sub, t, codes, err, members, at(sub), vec, wide) for sub in subs])
 
     path = path or scratch_path(spark, "codetree")
-    laid = dealt.groupBy("cell").applyInPandas(one, NODES).withColumn("shard", shard(F.col("subtree")))
-    laid.sortWithinPartitions("cell", "shard", "pre").write.partitionBy("shard").parquet(path)
-    return CodeTree(spark, path, book, parts, cells)
+    laid = materialise(dealt.groupBy("cell").applyInPandas(one, ROWS), "laid")
+    order = laid.where("sub >= 0").select("cell", "sub", "n").orderBy(F.desc("n"), "cell", "sub")
+    spread = order.select("cell", "sub", F.pmod(F.monotonically_increasing_id(), F.lit(machines)).cast("int").alias("at"))
+    placed = laid.join(spread, ["cell", "sub"], "left").withColumn("machine", F.coalesce("at", "machine")).drop("at")
+    placed.repartition("machine", "cell").sortWithinPartitions("machine", "cell", "sub").write.partitionBy("machine").parquet(path)
+    return CodeTree(spark, path, book, parts)
 
 
 class Slice:
-    """Numpy form of some subtrees: nodes in preorder, traversed by level."""
-
-    def __init__(self, pdf: pd.DataFrame):
-        pdf = pdf.sort_values(["cell", "pre"]).reset_index(drop=True)
-        self.code = np.stack(pdf["code"]).astype(np.int64)
-        key = {(c, p): i for i, (c, p) in enumerate(zip(pdf["cell"], pdf["pre"]))}
-        self.parent = np.array([key.get((c, p), -1) for c, p in zip(pdf["cell"], pdf["parent"])])
-        self.size = (pdf["last"] - pdf["pre"]).to_numpy()
-        self.radius, self.reach, self.err = (pdf[c].to_numpy() for c in ("radius", "reach", "err"))
-        self.members = [np.asarray(m, np.int64) for m in pdf["members"]]
-        self.count = np.array([len(m) for m in self.members])
-        depth = pdf["depth"].to_numpy().copy()
+    """Numpy form of one stored row: nodes in preorder, traversed by level. ``allowed``: sorted ids that count."""
+
+    def __init__(self, row: dict, parts: int, wide, allowed: np.ndarray | None = None):
+        self.code = np.frombuffer(row["codes"], wide).reshape(-1, parts).astype(np.int64)
+        self.cell, n = row["cell"], len(self.code)
+        self.pre, up, self.radius, self.reach, self.err, depth, self.count = (np.asarray(row[c]) for c in ("pre", "parent", "radius", "reach", "err", "depth", "counts"))
+        place = np.minimum(np.searchsorted(self.pre, up), n - 1) if n else up
+        self.parent = np.where((up >= 0) & (self.pre[place] == up), place, -1) if n else up
+        self.size = np.asarray(row["last"]) - self.pre
+        ids, cuts = np.asarray(row["members"], np.int64), np.concatenate([[0], np.cumsum(self.count)]).astype(int)
+        if allowed is not None:
+            keep = np.isin(ids, allowed)
+            self.count = np.add.reduceat(np.append(keep, False), cuts[:-1]).astype(int) if n else self.count
+            ids, cuts = ids[keep], np.concatenate([[0], np.cumsum(self.count)]).astype(int)
+        self.ids, self.cuts, self.filtered = ids, cuts, allowed is not None
         self.levels = [np.flatnonzero(depth == d) for d in np.unique(depth)]
-        self.top = np.arange(len(pdf))
-        for i, p in enumerate(self.parent):
-            if p >= 0:
-                self.top[i] = self.top[p]
+        self.top = np.arange(n)
+        self.hold = self.count.astype(np.int64).copy()  # members of the subtree
+        for i in range(n):
+            if self.parent[i] >= 0:
+                self.top[i] = self.top[self.parent[i]]
+        for i in range(n - 1, -1, -1):
+            if self.parent[i] >= 0:
+                self.hold[self.parent[i]] += self.hold[i]
         self.roots = np.flatnonzero(self.parent < 0)
-        self.below = np.bincount(self.top, self.count, len(pdf))[self.roots]
-        self.cell, self.pre = pdf["cell"].to_numpy(), pdf["pre"].to_numpy()
+        self.below = self.hold[self.roots]
 
-    def scan(self, table: np.ndarray, k: int | None, threshold: float | None, prune: bool, share: bool, exact: bool, bound: float = np.inf):
+    def scan(self, table: np.ndarray, k: int | None, threshold: float | None, prune: bool, share: bool, exact: bool, bound: float = np.inf, order: str = "near"):
         """(visited nodes, their distances, bound, lookups, pruned nodes). ``bound`` seeds the k-th best.
 
-        For the k nearest, the subtrees of the nearest roots that hold k objects go first, which
-        tightens the bound before the others are descended.
+        For the k nearest and ``order`` near, the subtrees of the nearest roots that hold k objects go
+        first, which tightens the bound before the others are descended; ``level`` takes all at once.
         """
         n, parts = self.code.shape
         total, alive, m = np.zeros(n, np.int64), np.zeros(n, bool), np.arange(parts)
@@ -161,15 +260,17 @@ class Slice:
         lookups, seen, upper, weight = len(self.roots) * parts, [], np.empty(0), np.empty(0, int)
         spread = self.reach if exact else self.radius
         first = np.ones(n, bool)
-        if k and prune:
-            order = np.argsort(total[self.roots], kind="stable")
-            near = self.roots[order[: int(np.searchsorted(np.cumsum(self.below[order]), k)) + 1]]
+        if k and prune and order == "near":
+            near = np.argsort(total[self.roots], kind="stable")
+            near = self.roots[near[: int(np.searchsorted(np.cumsum(self.below[near]), k)) + 1]]
             first = np.isin(self.top, near)
         for turn in (first, ~first) if not first.all() else (first,):
             for level in self.levels:
                 level = level[turn[level]]
                 up = self.parent[level]
                 go = (up < 0) | alive[np.maximum(up, 0)]
+                if self.filtered:
+                    go &= self.hold[level] > 0
                 level, up = level[go], up[go]
                 if not len(level):
                     continue
@@ -185,9 +286,9 @@ class Slice:
                 seen.append(level)
                 if k:
                     upper, weight = np.concatenate([upper, d + self.err[level] if exact else d]), np.concatenate([weight, self.count[level]])
-                    order = np.argsort(upper, kind="stable")
-                    at = int(np.searchsorted(np.cumsum(weight[order]), k))
-                    upper, weight = upper[order][: at + 1], weight[order][: at + 1]
+                    best = np.argsort(upper, kind="stable")
+                    at = int(np.searchsorted(np.cumsum(weight[best]), k))
+                    upper, weight = upper[best][: at + 1], weight[best][: at + 1]
                     if at < len(upper):
                         bound = min(bound, upper[at])
                 alive[level] = (d - spread[level] <= (bound if k else threshold) + EPS) if prune else True
@@ -195,107 +296,210 @@ class Slice:
         pruned = int(self.size[nodes[~alive[nodes]]].sum())
         return nodes, pq.to_distance(total[nodes]), bound, lookups, pruned
 
-    def rows(self, qid: int, found, k: int | None, threshold: float | None, exact: bool) -> pd.DataFrame:
+    def answer(self, found, k: int | None, threshold: float | None, exact: bool) -> tuple[np.ndarray, np.ndarray, list[int]]:
+        """(obj ids, distances, [lookups, visited, pruned]) of what a scan found."""
         nodes, d, bound, lookups, pruned = found
         slack = self.err[nodes] if exact else 0.0
         keep = (d - slack <= bound + EPS) if k else (d - slack < threshold + (EPS if exact else 0))
         picked, dist = nodes[keep], d[keep]
-        obj = np.concatenate([self.members[i] for i in picked]) if len(picked) else np.empty(0, np.int64)
+        obj = np.concatenate([self.ids[self.cuts[i] : self.cuts[i + 1]] for i in picked]) if len(picked) else np.empty(0, np.int64)
         dist = np.repeat(dist, self.count[picked])
         if k and not exact:
             order = np.lexsort((obj, dist))[:k]
             obj, dist = obj[order], dist[order]
-        first = np.zeros((len(obj), 3), np.int64)
-        tally = [lookups, len(nodes), pruned]
-        if len(obj):
-            first[0] = tally
-        else:
-            obj, dist, first = np.array([-1]), np.array([np.nan]), np.array([tally])
-        return pd.DataFrame({"query_id": qid, "obj_id": obj, "dist": dist, "lookups": first[:, 0], "visited": first[:, 1], "pruned": first[:, 2]})
+        return obj, dist, [lookups, len(nodes), pruned]
+
+
+def _found(qid: int, obj: np.ndarray, dist: np.ndarray, tally: list[int]) -> pa.RecordBatch:
+    """The counters stand in the first row; obj_id -1 holds counters only."""
+    if not len(obj):
+        obj, dist = np.array([-1]), np.array([np.nan])
+    sums = np.zeros((3, len(obj)), np.int64)
+    sums[:, 0] = tally
+    return pa.RecordBatch.from_arrays([pa.array(np.full(len(obj), qid)), pa.array(obj), pa.array(dist), *map(pa.array, sums)], schema=FOUND_SCHEMA)
+
 
+HOW = ("k", "threshold", "prune", "share", "exact")
 
-def _empty() -> pd.DataFrame:
-    return pd.DataFrame({"query_id": pd.Series([], dtype="int64"), "obj_id": pd.Series([], dtype="int64"), "dist": pd.Series([], dtype="float64"), "lookups": pd.Series([], dtype="int64"), "visited": pd.Series([], dtype="int64"), "pruned": pd.Series([], dtype="int64")})
 
+def _search_slice(s: Slice, qid: int, vec: np.ndarray, book: np.ndarray, how: dict, bound: float = np.inf) -> pa.RecordBatch:
+    found = s.scan(pq.lookup_table(vec, book), bound=bound, **how)
+    return _found(qid, *s.answer(found, how["k"], how["threshold"], how["exact"]))
 
-def scan(tree: CodeTree, queries: DataFrame, k: int | None = None, threshold: float | None = None, prune: bool = True, share: bool = True, exact: bool = False, scheme: str = "scatter", max_filter: int = 200_000) -> DataFrame:
+
+def few(queries: DataFrame, limit: int = QUERY_BLOCK_BYTES) -> tuple[np.ndarray, np.ndarray] | None:
+    """(ids, vectors) of a query table under ``limit`` bytes, else None."""
+    n, width = queries.agg(F.count(F.lit(1)), F.max(F.size("vec"))).first()
+    if n * (width or 0) * 8 > limit:
+        return None
+    rows = queries.select("query_id", "vec").collect()
+    return np.array([r[0] for r in rows], np.int64), np.array([r[1] for r in rows], np.float64).reshape(len(rows), width or 0)
+
+
+def scan(tree: CodeTree, queries: DataFrame, k: int | None = None, threshold: float | None = None, prune: bool = True, share: bool = True, exact: bool = False, scheme: str = "scatter", allowed: DataFrame | None = None, max_shared: int = MAX_SHARED, query_bytes: int = QUERY_BLOCK_BYTES, order: str = "near") -> DataFrame:
     """Candidates with counters: query_id, obj_id (-1: only counters), dist, lookups, visited, pruned.
 
-    ``scatter`` sends every query to every cell. ``filter_tree`` runs it over the filter tree
-    (its size is checked) and then only over the subtrees that may still hold an answer, with
-    the bound found so far; other subtrees' files are not read.
+    ``scatter`` searches every cell (those whose ball lies beyond a range threshold are passed
+    over). ``filter_tree`` runs the queries over the filter tree, which every machine holds while
+    it is under ``max_shared`` bytes (else scatter is used, with the same answers), and then only
+    over subtrees that may still hold an answer, with the bound found so far. ``allowed`` (obj_id)
+    filters inside the traversal: other members do not count, subtrees without one are left.
+    """
+    how = {"k": k, "threshold": threshold, "prune": prune, "share": share, "exact": exact, "order": order}
+    queries = queries.select("query_id", F.col("vec").cast("array<double>").alias("vec"))
+    if scheme == "filter_tree" and allowed is None:
+        size = tree.rows("filter").agg(F.sum(F.col("n") * (tree.parts + 60) + 8 * F.size("heads"))).first()[0] or 0
+        if size <= max_shared:
+            return _routed(tree, queries, how)
+    small = few(queries, query_bytes)
+    if small is None:
+        return _visit(tree, tree.rows("whole"), route(tree, queries, how, max_shared), ["cell"], how, allowed)
+    shared, book, parts, wide = tree.spark.sparkContext.broadcast(small), tree.book, tree.parts, code_type(tree.book)
+    ids = None
+    if allowed is not None:
+        if allowed.count() * 8 > max_shared:
+            every = tree.spark.createDataFrame([(int(q), x.tolist()) for q, x in zip(*small)], "query_id long, vec array<double>")
+            return _visit(tree, tree.rows("whole"), _everywhere(tree, every), ["cell"], how, allowed)
+        ids = tree.spark.sparkContext.broadcast(np.sort(np.array([r[0] for r in allowed.select("obj_id").distinct().collect()], np.int64)))
+
+    def run(batches):
+        qids, vecs = shared.value
+        for batch in batches:
+            for row in batch.to_pylist():
+                s, far = Slice(row, parts, wide, ids.value if ids else None), row["far_reach" if exact else "far"]
+                for qid, v in zip(qids, vecs):
+                    if k or not prune or _gap(v, row["centre"], far) < threshold + EPS:
+                        yield _search_slice(s, qid, v, book, how)
+
+    return tree.rows("whole").mapInArrow(run, FOUND)
+
+
+def _gap(v: np.ndarray, centre, far: float) -> float:
+    """Least distance from a query to anything in a cell's ball."""
+    c = np.asarray(centre)
+    return float(np.sqrt(((np.pad(v, (0, len(c) - len(v))) - c) ** 2).sum())) - far
+
+
+def _everywhere(tree: CodeTree, queries: DataFrame) -> DataFrame:
+    cells = tree.rows("whole").select("cell")
+    return queries.join(F.broadcast(cells), F.lit(True)).withColumn("bound", F.lit(float("inf")))
+
+
+def route(tree: CodeTree, queries: DataFrame, how: dict, max_shared: int = MAX_SHARED, bounds: DataFrame | None = None) -> DataFrame:
+    """(query_id, vec, cell, bound): the cells a query must visit, by the cells' balls.
+
+    With a range threshold or ``bounds`` (query_id, bound, cell: visited already) those within it;
+    for k nearest without bounds the one whose centre is nearest.
     """
-    spark, out = tree.spark, None
-    how = {"k": k, "threshold": threshold, "prune": prune, "share": share, "exact": exact}
-    for qids, q in query_blocks(queries):
-        tables = np.stack([pq.lookup_table(v, tree.book) for v in q])
-        shared = spark.sparkContext.broadcast((qids, tables))
-        if scheme == "scatter":
-
-            part = tree.nodes().groupBy("cell").applyInPandas(_every(shared, how), FOUND)
-        else:
-            top = tree.nodes().where("shard = -1").drop("shard")
-            if top.count() > max_filter:
-                raise ValueError("the filter tree is too large; build with a larger max_subtree")
-            part = _routed(tree, top.toPandas(), qids, tables, shared, how)
-        out = part if out is None else out.unionByName(part)
-    return spark.createDataFrame([], FOUND) if out is None else out
-
-
-def _every(shared, how):
-    """Function that answers all queries in one cell."""
-
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        s = Slice(pdf)
-        return pd.concat([s.rows(i, s.scan(t, **how), how["k"], how["threshold"], how["exact"]) for i, t in zip(*shared.value)])
-
-    return run
-
-
-def route(tree: CodeTree, top: pd.DataFrame, qids: np.ndarray, tables: np.ndarray, how: dict) -> tuple[pd.DataFrame, pd.DataFrame]:
-    """(answers inside the filter tree, (cell, subtree, query number, bound) of the subtrees to visit)."""
-    heads = tree.nodes().where("pre = subtree").select("cell", "subtree", "parent").toPandas()
-    s = Slice(top) if len(top) else None
-    place = {(c, p): i for i, (c, p) in enumerate(zip(s.cell, s.pre))} if s else {}
-    done, visits = [], []
-    k, threshold = how["k"], how["threshold"]
-    for n, (qid, table) in enumerate(zip(qids, tables)):
-        bound, open_ = np.inf, None
-        if s:
-            found = s.scan(table, **how)
-            done.append(s.rows(qid, found, k, threshold, how["exact"]))
-            nodes, d, bound = found[:3]
-            low = d - (s.reach if how["exact"] else s.radius)[nodes]
-            open_ = set(nodes[low <= (bound if k else threshold) + EPS].tolist()) if how["prune"] else set(nodes.tolist())
-        for cell, sub, parent in heads.itertuples(index=False):
-            if parent < 0 or open_ is None or place[(cell, parent)] in open_:
-                visits.append((cell, sub, n, bound))
-    return pd.concat(done) if done else _empty(), pd.DataFrame(visits, columns=["cell", "subtree", "n", "bound"])
-
-
-def _routed(tree: CodeTree, top, qids, tables, shared, how) -> DataFrame:
-    spark = tree.spark
-    done, visits = route(tree, top, qids, tables, how)
-    local = spark.createDataFrame(done, FOUND) if len(done) else spark.createDataFrame([], FOUND)
-    if not len(visits):
-        return local
-    want = {key: (g["n"].to_numpy(), g["bound"].to_numpy()) for key, g in visits.groupby(["cell", "subtree"])}
-    keys = spark.createDataFrame(pd.DataFrame(list(want), columns=["cell", "subtree"]), "cell int, subtree int").withColumn("shard", shard(F.col("subtree")))
-    asked = spark.sparkContext.broadcast(want)
-
-    def some(pdf):
-        ids, all_tables = shared.value
-        key, s = (int(pdf["cell"].iloc[0]), int(pdf["subtree"].iloc[0])), Slice(pdf)
-        return pd.concat([s.rows(ids[n], s.scan(all_tables[n], bound=b, **how), how["k"], how["threshold"], how["exact"]) for n, b in zip(*asked.value[key])])
-
-    nodes = tree.nodes().where("shard >= 0").join(F.broadcast(keys), ["shard", "cell", "subtree"], "left_semi")
-    return nodes.groupBy("cell", "subtree").applyInPandas(some, FOUND).unionByName(local)
+    if bounds is not None:
+        queries = queries.join(bounds, "query_id")
+    n, width = tree.rows("whole").agg(F.count(F.lit(1)), F.max(F.size("centre"))).first()
+    if n * (width or 0) * 8 > max_shared:
+        return _everywhere(tree, queries.select("query_id", "vec"))
+    rows = sorted(tree.rows("whole").select("cell", "centre", "far_reach" if how["exact"] else "far").collect())
+    cells, centres, far = np.array([r[0] for r in rows], np.int32), np.array([r[1] for r in rows], np.float64), np.array([r[2] for r in rows])
+    shared, limit, bounded = tree.spark.sparkContext.broadcast((cells, centres, far)), how["threshold"], bounds is not None
+
+    def run(batches):
+        cells, centres, far = shared.value
+        for batch in batches:
+            q = matrix(batch.column(1))
+            if not len(q) or not len(cells):
+                continue
+            q = np.pad(q, ((0, 0), (0, centres.shape[1] - q.shape[1])))
+            d = np.sqrt(np.maximum((q * q).sum(1)[:, None] - 2 * q @ centres.T + (centres * centres).sum(1), 0))
+            if limit is not None:
+                bound = np.full(len(q), limit)
+                i, c = np.nonzero(d - far < limit + EPS)
+            elif bounded:
+                bound = batch.column("bound").to_numpy()
+                i, c = np.nonzero((d - far <= bound[:, None] + EPS) & (cells[None, :] != batch.column("cell").to_numpy()[:, None]))
+            else:
+                bound, i, c = np.full(len(q), np.inf), np.arange(len(q)), d.argmin(1)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(i)), batch.column(1).take(pa.array(i)), pa.array(cells[c]), pa.array(bound[i] if limit is None else np.full(len(i), np.inf))], ["query_id", "vec", "cell", "bound"])
+
+    return queries.mapInArrow(run, "query_id long, vec array<double>, cell int, bound double")
+
+
+def _visit(tree: CodeTree, rows: DataFrame, visits: DataFrame, keys: list[str], how: dict, allowed: DataFrame | None = None) -> DataFrame:
+    """Stored rows and the queries that visit them meet on ``keys``; only visited rows travel."""
+    book, parts, wide, filtered = tree.book, tree.parts, code_type(tree.book), allowed is not None
+    if filtered:
+        inside = rows.select("cell", F.explode("members").alias("obj_id")).join(allowed.select("obj_id"), "obj_id", "left_semi")
+        visits = visits.withColumn("ok", F.lit(None).cast("long")).unionByName(inside.select("cell", F.col("obj_id").alias("ok")), allowMissingColumns=True)
+    rows = rows.drop("machine").join(visits.select(*keys).distinct(), keys, "left_semi")
+
+    def run(stored: pa.Table, asked: pa.Table) -> pa.Table:
+        stored, asked, ids, out = stored.to_pylist(), asked.to_pylist(), None, []
+        if filtered:
+            ids = np.sort(np.array([a["ok"] for a in asked if a["ok"] is not None], np.int64))
+            asked = [a for a in asked if a["ok"] is None]
+        if stored:
+            s = Slice(stored[0], parts, wide, ids)
+            out = [_search_slice(s, a["query_id"], np.array(a["vec"]), book, how, a["bound"] if a["bound"] is not None else np.inf) for a in asked]
+        return pa.Table.from_batches(out, schema=FOUND_SCHEMA)
+
+    return rows.groupBy(*keys).cogroup(visits.groupBy(*keys)).applyInArrow(run, FOUND)
+
+
+def _routed(tree: CodeTree, queries: DataFrame, how: dict) -> DataFrame:
+    """Every task holds the filter tree; a query runs over it and names the subtrees to visit."""
+    book, parts, wide = tree.book, tree.parts, code_type(tree.book)
+    shared = tree.spark.sparkContext.broadcast([r.asDict() for r in tree.rows("filter").collect()])
+    names = ["query_id", "vec", "cell", "sub", "bound", "obj_id", "dist", "lookups", "visited", "pruned"]
+    ddl = "query_id long, vec array<double>, cell int, sub int, bound double, obj_id long, dist double, lookups long, visited long, pruned long"
+    schema = pa.schema([("query_id", pa.int64()), ("vec", pa.list_(pa.float64())), ("cell", pa.int32()), ("sub", pa.int32()), ("bound", pa.float64()), *list(FOUND_SCHEMA)[1:]])
+
+    def run(batches: Iterator[pa.RecordBatch]):
+        slices = [(Slice(r, parts, wide), r["heads"], r["ups"]) for r in shared.value]
+        for batch in batches:
+            for qid, vec in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                table, bound, out = pq.lookup_table(np.array(vec), book), np.inf, []
+                scans = []
+                for s, heads, ups in slices:
+                    scans.append(s.scan(table, bound=bound, **how))
+                    bound = min(bound, scans[-1][2])
+                for (s, heads, ups), found in zip(slices, scans):
+                    nodes, d = found[:2]
+                    low = d - (s.reach if how["exact"] else s.radius)[nodes]
+                    open_ = set(s.pre[nodes[low <= (bound if how["k"] else how["threshold"]) + EPS] if how["prune"] else nodes].tolist())
+                    out += [(qid, vec, s.cell, h, bound, None, None, None, None, None) for h, u in zip(heads, ups) if u < 0 or u in open_]
+                    if len(nodes):
+                        answer = _found(qid, *s.answer((nodes, d, bound, *found[3:]), how["k"], how["threshold"], how["exact"]))
+                        out += [(r["query_id"], None, None, None, None, r["obj_id"], r["dist"], r["lookups"], r["visited"], r["pruned"]) for r in answer.to_pylist()]
+                yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*out) if out else [()] * len(names), schema)], schema=schema)
+
+    routed = materialise(queries.mapInArrow(run, ddl), "routed")
+    local = routed.where("sub is null").select(*FOUND_SCHEMA.names)
+    visits = routed.where("sub is not null").select("cell", "sub", "query_id", "vec", "bound")
+    return _visit(tree, tree.rows("subtree"), visits, ["cell", "sub"], how).unionByName(local)
 
 
 def knn(tree: CodeTree, queries: DataFrame, k: int, base: DataFrame | None = None, **how) -> DataFrame:
-    """query_id, obj_id, dist, rank by code distance; with ``base`` exact answers, verified on the raw vectors."""
-    found = scan(tree, queries, k=k, exact=base is not None, **how).where("obj_id >= 0").select("query_id", "obj_id", "dist")
-    return pq.refine(found, base, queries, k) if base is not None else rank_top(found, k)
+    """query_id, obj_id, dist, rank by code distance; with ``base`` exact answers, verified on the raw vectors.
+
+    A query table too large to share visits the cell of its nearest centre first, and then the
+    cells that its bound still reaches.
+    """
+    def best(found):
+        found = found.where("obj_id >= 0").select("query_id", "obj_id", "dist")
+        return pq.refine(found, base, queries, k) if base is not None else rank_top(found, k)
+
+    if how.get("scheme", "scatter") == "scatter" and how.get("allowed") is None and few(queries, how.get("query_bytes", QUERY_BLOCK_BYTES)) is None:
+        return _knn_many(tree, queries, k, base, best, **how)
+    return best(scan(tree, queries, k=k, exact=base is not None, **how))
+
+
+def _knn_many(tree, queries, k, base, best, prune=True, share=True, max_shared=MAX_SHARED, order="near", **_) -> DataFrame:
+    how = {"k": k, "threshold": None, "prune": prune, "share": share, "exact": base is not None, "order": order}
+    asked = queries.select("query_id", F.col("vec").cast("array<double>").alias("vec"))
+    visits = materialise(route(tree, asked, how, max_shared), "visits")
+    first = materialise(best(_visit(tree, tree.rows("whole"), visits, ["cell"], how)).select("query_id", "obj_id", "dist"), "first")
+    full = first.groupBy("query_id").agg(F.max("dist").alias("d"), F.count(F.lit(1)).alias("n"))
+    home = visits.groupBy("query_id").agg(F.max("cell").alias("cell"), F.count(F.lit(1)).alias("cells"))
+    bounds = home.where("cells = 1").join(full, "query_id", "left").select("query_id", "cell", F.when(F.col("n") >= k, F.col("d")).otherwise(F.lit(float("inf"))).alias("bound"))
+    more = _visit(tree, tree.rows("whole"), route(tree, asked, how, max_shared, bounds), ["cell"], how)
+    return rank_top(first.unionByName(best(more).select("query_id", "obj_id", "dist")), k)
 
 
 def within(tree: CodeTree, queries: DataFrame, threshold: float, base: DataFrame | None = None, **how) -> DataFrame:
@@ -309,9 +513,58 @@ def within(tree: CodeTree, queries: DataFrame, threshold: float, base: DataFrame
     return full.select("query_id", "obj_id", l2("vec", "q").alias("dist")).where(F.col("dist") < threshold)
 
 
+def join(tree: CodeTree, left: DataFrame, base: DataFrame, threshold: float, **how) -> DataFrame:
+    """l_id, r_id, dist: every row of ``left`` as a range search of the index over ``base``, verified on the raw vectors.
+
+    ``left`` the same table as ``base``: each pair twice and each row with itself; ``self_join`` gives pairs once.
+    """
+    found = within(tree, left.withColumnRenamed("obj_id", "query_id"), threshold, base, **how)
+    return found.withColumnsRenamed({"query_id": "l_id", "obj_id": "r_id"})
+
+
+def self_join(tree: CodeTree, base: DataFrame, threshold: float, **how) -> DataFrame:
+    """l_id < r_id, dist of all pairs nearer than the threshold."""
+    return join(tree, base, base, threshold, **how).where("l_id < r_id")
+
+
+def groupby(tree: CodeTree, base: DataFrame, threshold: float, **how) -> DataFrame:
+    """obj_id, cluster_id: clusters that grow by range searches through the index."""
+    from hdvec.operators.search import groupby_pairs
+
+    return groupby_pairs(base, self_join(tree, base, threshold, **how))
+
+
 def counters(tree: CodeTree, queries: DataFrame, **how) -> DataFrame:
-    """query_id, lookups, visited, pruned, contacts (cells or subtrees that answered)."""
-    return scan(tree, queries, **how).groupBy("query_id").agg(*[F.sum(c).alias(c) for c in ("lookups", "visited", "pruned")], F.sum((F.col("visited") > 0).cast("int")).alias("contacts"))
+    """query_id, lookups, visited, pruned, contacts (cells or subtrees that answered), distances returned."""
+    sums = [F.sum(c).alias(c) for c in ("lookups", "visited", "pruned")]
+    return scan(tree, queries, **how).groupBy("query_id").agg(*sums, F.sum((F.col("visited") > 0).cast("int")).alias("contacts"), F.sum((F.col("obj_id") >= 0).cast("int")).alias("returned"))
+
+
+def machines_contacted(tree: CodeTree, queries: DataFrame, k: int) -> DataFrame:
+    """query_id, coordinator, subtrees, machines: what the filter tree sends a query to, of the machines that hold subtrees."""
+    how = {"k": k, "threshold": None, "prune": True, "share": True, "exact": False, "order": "near"}
+    routed = _visits_of(tree, queries, how).join(tree.rows("subtree").select("cell", "sub", "machine"), ["cell", "sub"])
+    n = tree.rows("subtree").agg(F.count_distinct("machine")).first()[0] or 1
+    return routed.groupBy("query_id").agg(F.count(F.lit(1)).alias("subtrees"), F.count_distinct("machine").alias("machines")).withColumn("coordinator", coordinator(F.col("query_id"), n))
+
+
+def _visits_of(tree: CodeTree, queries: DataFrame, how: dict) -> DataFrame:
+    book, parts, wide = tree.book, tree.parts, code_type(tree.book)
+    shared = tree.spark.sparkContext.broadcast([r.asDict() for r in tree.rows("filter").collect()])
+
+    def run(batches):
+        slices = [(Slice(r, parts, wide), r["heads"], r["ups"]) for r in shared.value]
+        for batch in batches:
+            out = []
+            for qid, vec in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                table, bound = pq.lookup_table(np.array(vec), book), np.inf
+                for s, heads, ups in slices:
+                    nodes, d, bound, _, _ = s.scan(table, bound=bound, **how)
+                    open_ = set(s.pre[nodes[d - s.radius[nodes] <= bound + EPS]].tolist())
+                    out += [(qid, s.cell, h) for h, u in zip(heads, ups) if u < 0 or u in open_]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], t) for i, t in enumerate((pa.int64(), pa.int32(), pa.int32()))], ["query_id", "cell", "sub"])
+
+    return queries.select("query_id", F.col("vec").cast("array<double>")).mapInArrow(run, "query_id long, cell int, sub int")
 
 
 def coordinator(query_id, machines: int, seed: int = 2654435761):
@@ -319,12 +572,6 @@ def coordinator(query_id, machines: int, seed: int = 2654435761):
     return F.pmod(F.shiftright(query_id.cast("long") * F.lit(seed) % F.lit(1 << 32), 8), F.lit(machines)).cast("int")
 
 
-def place_subtrees(tree: CodeTree, machines: int) -> DataFrame:
-    """cell, subtree, n, machine: largest subtree first onto the least loaded machine (subtree sizes only reach the driver)."""
-    sizes = tree.nodes().where("subtree >= 0").groupBy("cell", "subtree").agg(F.count(F.lit(1)).alias("n")).toPandas().sort_values(["n", "cell", "subtree"], ascending=[False, True, True])
-    load, chosen = np.zeros(machines, np.int64), []
-    for n in sizes["n"]:
-        m = int(load.argmin())
-        load[m] += n
-        chosen.append(m)
-    return tree.spark.createDataFrame(sizes.assign(machine=chosen), "cell int, subtree int, n long, machine int")
+def place_subtrees(tree: CodeTree) -> DataFrame:
+    """cell, subtree, n, machine: where the build put each subtree, largest first in turn."""
+    return tree.rows("subtree").select("cell", F.col("sub").alias("subtree"), F.col("n").cast("long").alias("n"), "machine")

@@ -15,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hdvec.operators.search import matrix, query_blocks, rank_top
+from hdvec.plans.scratch import materialise
 
 SCALE = float(1 << 30)
 TRAIN_SAMPLE = 100_000
@@ -141,6 +142,36 @@ def adc_scan(codes: DataFrame, queries: DataFrame, book: np.ndarray, k: int | No
     return rank_top(out, k) if k else out
 
 
+def exact_scan(codes: DataFrame, base: DataFrame, queries: DataFrame, book: np.ndarray, k: int) -> DataFrame:
+    """The exact k nearest by a scan of codes: what may beat the k-th smallest upper bound is verified on raw vectors.
+
+    A vector lies within its quantisation error ``err`` of its code, so its distance is between
+    code distance - err and code distance + err. However many candidates that leaves are verified.
+    """
+    spark, out = codes.sparkSession, None
+    for block in query_blocks(queries):
+        shared = spark.sparkContext.broadcast((block[0], np.stack([lookup_table(v, book) for v in block[1]])))
+
+        def run(batches, shared=shared):
+            ids, tables = shared.value
+            for batch in batches:
+                obj, code, err = batch.column(0).to_numpy(), matrix(batch.column(1)).astype(np.int64), batch.column(2).to_numpy()
+                for qid, table in zip(ids, tables):
+                    d = to_distance(adc(table, code)) if len(obj) else np.empty(0)
+                    high = np.partition(d + err, k - 1)[k - 1] if len(d) >= k else np.inf
+                    at = np.flatnonzero(d - err <= high + 1e-6)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), qid)), pa.array(obj[at]), pa.array((d - err)[at]), pa.array((d + err)[at])], ["query_id", "obj_id", "low", "high"])
+
+        part = codes.select("obj_id", "code", "err").mapInArrow(run, "query_id long, obj_id long, low double, high double")
+        out = part if out is None else out.unionByName(part)
+    if out is None:
+        return rank_top(spark.createDataFrame([], "query_id long, obj_id long, dist double"), k)
+    found = materialise(out, "bounds")
+    nth = rank_top(found.select("query_id", "obj_id", F.col("high").alias("dist")), k).where(F.col("rank") == k).select("query_id", F.col("dist").alias("bound"))
+    kept = found.join(F.broadcast(nth), "query_id", "left").where(F.col("bound").isNull() | (F.col("low") <= F.col("bound") + 1e-6))
+    return refine(kept, base, queries, k)
+
+
 def group_codes(codes: DataFrame) -> DataFrame:
     """code, members (sorted), n, err: one row per distinct code."""
     return codes.groupBy("code").agg(F.sort_array(F.collect_list("obj_id")).alias("members"), F.count(F.lit(1)).alias("n"), F.max("err").alias("err"))

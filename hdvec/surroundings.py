@@ -140,8 +140,7 @@ add("fn_shingle", "SELECT p_partkey, list_transform(range(1, greatest(len(w) - 1
 add("fn_map", "SELECT doc_id, 2 AS n, source AS first FROM documents")(lambda s, d: read(s, d, "documents").select("doc_id", F.map_from_arrays(F.array(F.lit("source"), F.lit("lang")), F.array("source", "lang")).alias("m")).select("doc_id", F.size(F.map_keys("m")).alias("n"), F.element_at("m", "source").alias("first")))
 
 
-@add("udf_metrics", "SELECT a.vec_id AS l_id, b.vec_id AS r_id, round(list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 6) AS d FROM embeddings a, embeddings b WHERE a.vec_id < b.vec_id AND b.vec_id < 30")
+@add("udf_metrics", "SELECT a.vec_id AS l_id, b.vec_id AS r_id, round(list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 6) AS d FROM embeddings a, embeddings b WHERE a.vec_id % 100 = 0 AND a.vec_id <> b.vec_id")
 def udf_metrics(spark, d):
     metrics.register(spark)
-    v = vectors(spark, d).where("obj_id < 30")
-    return spark.sql("SELECT a.obj_id AS l_id, b.obj_id AS r_id, round(vec_l2(a.vec, b.vec), 6) AS d FROM {v} a JOIN {v} b ON a.obj_id < b.obj_id", v=v)
+    return spark.sql("SELECT /*+ BROADCAST(a) */ a.obj_id AS l_id, b.obj_id AS r_id, round(vec_l2(a.vec, b.vec), 6) AS d FROM {q} a JOIN {v} b ON a.obj_id <> b.obj_id", q=vectors(spark, d).where("obj_id % 100 = 0"), v=vectors(spark, d))

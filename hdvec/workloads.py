@@ -46,9 +46,9 @@ def vectors(spark: SparkSession, d: str) -> DataFrame:
 
 
 def split(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
-    """(base, query set): the stated ten queries against all other vectors."""
+    """(base, query set): every vector whose id is divisible by 100, against all vectors (itself included)."""
     v = vectors(spark, d)
-    return v.where("obj_id >= 10"), v.where("obj_id < 10").withColumnRenamed("obj_id", "query_id")
+    return v, v.where("obj_id % 100 = 0").withColumnRenamed("obj_id", "query_id")
 
 
 def _r(df: DataFrame, col: str = "dist") -> DataFrame:
@@ -69,7 +69,7 @@ VALUE = {
 
 def _knn_sql(metric: str) -> str:
     way = "DESC" if metric in M.SIMILARITIES else "ASC"
-    return f"""WITH {V}, d AS (SELECT q.id AS query_id, b.id AS obj_id, {VALUE[metric]} AS x FROM v q, v b WHERE q.id < 10 AND b.id >= 10),
+    return f"""WITH {V}, d AS (SELECT q.id AS query_id, b.id AS obj_id, {VALUE[metric]} AS x FROM v q, v b WHERE q.id % 100 = 0),
 r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY x {way}, obj_id) AS INT) AS rank FROM d)
 SELECT query_id, obj_id, round(x, 6) AS dist, rank FROM r WHERE rank <= {K}"""
 
@@ -83,7 +83,7 @@ for _metric, _p in (("l2", 2.0), ("cosine", 2.0), ("dot", 2.0), ("l1", 1.0), ("l
 
 
 def _range_sql(metric: str, test: str) -> str:
-    return f"WITH {V} SELECT q.id AS query_id, b.id AS obj_id, round({VALUE[metric]}, 6) AS dist FROM v q, v b WHERE q.id < 10 AND b.id >= 10 AND {VALUE[metric]} {test}"
+    return f"WITH {V} SELECT q.id AS query_id, b.id AS obj_id, round({VALUE[metric]}, 6) AS dist FROM v q, v b WHERE q.id % 100 = 0 AND {VALUE[metric]} {test}"
 
 
 @query(_range_sql("l2", "< 1.3"))
@@ -101,7 +101,7 @@ def range_cosine(spark, d):
     return _r(search.range_search(*split(spark, d), 0.2, "cosine"))
 
 
-@query(f"WITH {V}, u AS (SELECT id, list_transform(v, lambda x: x / sqrt(list_inner_product(v, v))) AS v FROM v) SELECT q.id AS query_id, b.id AS obj_id, round(list_cosine_similarity(q.v, b.v), 6) AS sim, round(1 - pow(list_distance(q.v, b.v), 2) / 2, 6) AS from_l2 FROM u q, u b WHERE q.id < 10 AND b.id >= 10")
+@query(f"WITH {V}, u AS (SELECT id, list_transform(v, lambda x: x / sqrt(list_inner_product(v, v))) AS v FROM v) SELECT q.id AS query_id, b.id AS obj_id, round(list_cosine_similarity(q.v, b.v), 6) AS sim, round(1 - pow(list_distance(q.v, b.v), 2) / 2, 6) AS from_l2 FROM u q, u b WHERE q.id % 100 = 0")
 def cosine_from_l2(spark, d):
     base, q = split(spark, d)
     both = M.normalise(base).join(F.broadcast(M.normalise(q).withColumnRenamed("vec", "q")), F.lit(True))
@@ -335,8 +335,8 @@ book AS (SELECT id AS cid, row_number() OVER (ORDER BY id) - 1 AS c FROM v ORDER
 cb AS (SELECT c, m, p FROM book JOIN pv ON pv.id = cid),
 sq AS (SELECT x.id, x.m, c.c, {sq} AS d FROM pv x JOIN cb c ON c.m = x.m),
 enc AS (SELECT id, m, c, d FROM (SELECT *, row_number() OVER (PARTITION BY id, m ORDER BY d, c) AS n FROM sq) WHERE n = 1),
-tab AS (SELECT id AS query_id, m, c, CAST(round(d * 1073741824) AS BIGINT) AS e FROM sq WHERE id < 10),
-adc AS (SELECT query_id, enc.id AS obj_id, sqrt(sum(e) / 1073741824.0) AS dist FROM tab JOIN enc ON enc.m = tab.m AND enc.c = tab.c WHERE enc.id >= 10 GROUP BY ALL)"""
+tab AS (SELECT id AS query_id, m, c, CAST(round(d * 1073741824) AS BIGINT) AS e FROM sq WHERE id % 100 = 0),
+adc AS (SELECT query_id, enc.id AS obj_id, sqrt(sum(e) / 1073741824.0) AS dist FROM tab JOIN enc ON enc.m = tab.m AND enc.c = tab.c GROUP BY ALL)"""
 
 
 PQ = _pq_sql(CENTROIDS)
@@ -385,12 +385,12 @@ def adc_range(spark, d):
 
 
 @query(f"""WITH {PQ}, s AS (SELECT x.m, x.c AS a, c.c AS b, list_sum(list_transform(range(1, 9), lambda i: (x.p[i] - c.p[i]) * (x.p[i] - c.p[i]))) AS d FROM cb x JOIN cb c ON c.m = x.m)
-SELECT x.id AS l_id, y.id AS r_id, round(sqrt(sum(s.d)), 6) AS dist, CAST(sum(CASE WHEN x.c <> y.c THEN 1 ELSE 0 END) AS INT) AS diffs FROM enc x JOIN enc y ON y.m = x.m AND x.id < y.id AND y.id < 40 JOIN s ON s.m = x.m AND s.a = x.c AND s.b = y.c GROUP BY ALL""")
+SELECT x.id AS l_id, y.id AS r_id, round(sqrt(sum(s.d)), 6) AS dist, CAST(sum(CASE WHEN x.c <> y.c THEN 1 ELSE 0 END) AS INT) AS diffs FROM enc x JOIN enc y ON y.m = x.m AND x.id <> y.id AND x.id % 100 = 0 JOIN s ON s.m = x.m AND s.a = x.c AND s.b = y.c GROUP BY ALL""")
 def sdc_pairs(spark, d):
     b, v = book(spark, d), vectors(spark, d)
     flat = F.array(*[F.array(*[F.array(*map(F.lit, r.tolist())) for r in part]) for part in pq.centroid_table(b)])
-    codes = pq.encode(v.where("obj_id < 40"), b).select("obj_id", "code")
-    pairs = codes.toDF("l_id", "a").join(F.broadcast(codes.toDF("r_id", "b")), F.col("l_id") < F.col("r_id"))
+    codes = materialise(pq.encode(v, b).select("obj_id", "code"), "codes")
+    pairs = codes.toDF("r_id", "b").join(F.broadcast(codes.where("obj_id % 100 = 0").toDF("l_id", "a")), F.col("l_id") != F.col("r_id"))
     entry = F.transform(F.arrays_zip("a", "b"), lambda x, m: F.get(F.get(F.get(flat, m), x["a"]), x["b"]))
     total = F.aggregate(entry, F.lit(0.0), lambda s, x: s + x)
     return pairs.select("l_id", "r_id", F.round(F.sqrt(total), 6).alias("dist"), pq.code_diff("a", "b").alias("diffs"))
@@ -422,6 +422,37 @@ query(_range_sql("l2", "< 1.3"), "tree_exact_range")(lambda spark, d: _r(codetre
 query(f"WITH {PQ} SELECT query_id, obj_id, round(dist, 6) AS dist FROM adc WHERE dist < 1.2", "tree_range")(lambda spark, d: _r(codetree.within(tree(spark, d), split(spark, d)[1], 1.2)))
 
 
+query(_knn_sql("l2"), "pq_exact_knn")(lambda spark, d: _r(pq.exact_scan(pq.encode(vectors(spark, d), book(spark, d)), vectors(spark, d), split(spark, d)[1], book(spark, d), K)))
+
+
+@query(_join_sql("q.id < b.id"))
+def tree_join(spark, d):
+    """The similarity self-join as searches of the code tree."""
+    return _r(codetree.self_join(tree(spark, d), vectors(spark, d), 1.1))
+
+
+@query(_join_sql("q.id < b.id"))
+def tree_join_routed(spark, d):
+    """The same with the queries as a table that meets the cells in an equi-join."""
+    return _r(codetree.self_join(tree(spark, d, cells=8), vectors(spark, d), 1.1, query_bytes=0))
+
+
+@query(GROUP_SQL)
+def tree_groupby(spark, d):
+    return codetree.groupby(tree(spark, d), vectors(spark, d), 1.1)
+
+
+query(_knn_sql("l2"), "tree_knn_routed")(lambda spark, d: _r(codetree.knn(tree(spark, d, cells=8), split(spark, d)[1], K, base=split(spark, d)[0], query_bytes=0)))
+
+
+@query(f"WITH {_pq_sql(4)}, k AS (SELECT id, list(CAST(c AS INT) ORDER BY m) AS code FROM enc GROUP BY id) SELECT x.id AS l_id, y.id AS r_id, CAST(list_sum(list_transform(range(1, 9), lambda i: CAST(x.code[i] <> y.code[i] AS INT))) AS INT) AS diffs FROM k x JOIN k y ON x.id <> y.id AND x.id % 100 = 0")
+def code_diffs(spark, d):
+    """Edge weights of the code graph, from every hundredth vector's code."""
+    codes = materialise(pq.encode(vectors(spark, d), book(spark, d, 4)).select("obj_id", "code"), "codes")
+    pairs = codes.toDF("r_id", "b").join(F.broadcast(codes.where("obj_id % 100 = 0").toDF("l_id", "a")), F.col("l_id") != F.col("r_id"))
+    return pairs.select("l_id", "r_id", pq.code_diff("a", "b").alias("diffs"))
+
+
 @query(f"""WITH RECURSIVE {_pq_sql(4)}, k AS (SELECT id, list(CAST(c AS INT) ORDER BY m) AS code FROM enc GROUP BY id), u AS (SELECT min(id) AS id, code FROM k GROUP BY code),
 df AS (SELECT x.id AS a, y.id AS b, list_sum(list_transform(range(1, 9), lambda i: CAST(x.code[i] <> y.code[i] AS INT))) AS w FROM u x JOIN u y ON x.id <> y.id),
 lv(h) AS (SELECT unnest(range(0, 8))),
@@ -460,7 +491,7 @@ def planted_knn(spark, d):
 
 @query()
 def tree_counters(spark, d):
-    """Lookups, visits and contacts per variant, on the given vectors and on planted clusters."""
+    """Lookups, visits, contacts and rows returned per variant, on the given vectors and on planted clusters."""
     from functools import reduce
 
     v = planted(spark, d, 0.4)
@@ -470,7 +501,7 @@ def tree_counters(spark, d):
         t = codetree.build(base, b, max_subtree=32)
         for share, prune, scheme in ((False, False, "scatter"), (True, False, "scatter"), (False, True, "scatter"), (True, True, "scatter"), (True, True, "filter_tree")):
             c = codetree.counters(t, q, k=K, share=share, prune=prune, scheme=scheme)
-            out.append(c.agg(*[F.avg(x).alias(x) for x in ("lookups", "visited", "pruned", "contacts")]).select(F.lit(name).alias("data"), F.lit(share).alias("share"), F.lit(prune).alias("prune"), F.lit(scheme).alias("scheme"), "*", F.lit(t.nodes().count() * PARTS).alias("plain_lookups")))
+            out.append(c.agg(*[F.avg(x).alias(x) for x in ("lookups", "visited", "pruned", "contacts", "returned")]).select(F.lit(name).alias("data"), F.lit(share).alias("share"), F.lit(prune).alias("prune"), F.lit(scheme).alias("scheme"), "*", F.lit(t.nodes().count() * PARTS).alias("plain_lookups")))
     return reduce(DataFrame.unionByName, out)
 
 
@@ -479,6 +510,6 @@ def coordinator_of(spark, d):
     return vectors(spark, d).select(F.col("obj_id").alias("query_id"), codetree.coordinator(F.col("obj_id"), 8).alias("machine"))
 
 
-@query("SELECT vec_id AS query_id, CAST(8 AS BIGINT) AS contacts FROM embeddings WHERE vec_id < 10")
+@query("SELECT vec_id AS query_id, CAST(8 AS BIGINT) AS contacts FROM embeddings WHERE vec_id % 100 = 0")
 def contacts_scatter(spark, d):
     return codetree.counters(tree(spark, d, cells=8), split(spark, d)[1], k=K).select("query_id", "contacts")

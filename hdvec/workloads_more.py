@@ -294,7 +294,7 @@ _TRUTH = _knn_sql("l2").replace("SELECT query_id, obj_id, round(x, 6) AS dist, r
 
 
 @query(f"""WITH {PQ}, a AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, obj_id) AS k FROM adc),
-t AS (SELECT q.id AS query_id, b.id AS obj_id, row_number() OVER (PARTITION BY q.id ORDER BY list_distance(q.v, b.v), b.id) AS k FROM v q, v b WHERE q.id < 10 AND b.id >= 10)
+t AS (SELECT q.id AS query_id, b.id AS obj_id, row_number() OVER (PARTITION BY q.id ORDER BY list_distance(q.v, b.v), b.id) AS k FROM v q, v b WHERE q.id % 100 = 0)
 SELECT t.query_id, round(avg(CASE WHEN a.k <= 10 THEN 1.0 ELSE 0.0 END), 6) AS recall FROM t LEFT JOIN a ON a.query_id = t.query_id AND a.obj_id = t.obj_id WHERE t.k <= 10 GROUP BY t.query_id""")
 def recall_adc(spark, d):
     base, q = split(spark, d)

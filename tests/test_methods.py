@@ -73,7 +73,47 @@ def test_filter_tree_contacts_fewer_machines(spark, sf):
     a = codetree.knn(tree, q, 5, scheme="filter_tree").collect()
     b = codetree.knn(tree, q, 5).collect()
     assert sorted(map(tuple, a)) == sorted(map(tuple, b))
-    assert codetree.place_subtrees(tree, 4).groupBy("machine").sum("n").count() <= 4
+    loads = [r[1] for r in codetree.place_subtrees(tree).groupBy("machine").sum("n").collect()]
+    assert len(loads) == 8 and max(loads) <= 1.5 * min(loads) + 16 and sum(loads) == tree.nodes().where("subtree >= 0").count()
+    v = planted(spark, sf, 0.4)
+    tree = codetree.build(v, pq.train_codebook(v, 8, 16), max_subtree=8, max_diff=8)
+    contacted = codetree.machines_contacted(tree, q, 5).collect()
+    assert len(contacted) == q.count() and min(r["subtrees"] for r in contacted) < codetree.place_subtrees(tree).count()
+
+
+def test_index_search_moves_no_nodes(spark, sf):
+    v = vectors(spark, sf)
+    tree = codetree.build(v, pq.first_codebook(v, 8, 16), cells=4)
+    q = v.where("obj_id % 100 = 0").withColumnRenamed("obj_id", "query_id")
+    found = codetree.scan(tree, q, k=3)
+    assert "Exchange" not in found._jdf.queryExecution().executedPlan().toString()
+    few = sorted(map(tuple, codetree.knn(tree, q, 7).collect()))
+    assert few == sorted(map(tuple, codetree.knn(tree, q, 7, query_bytes=0).collect()))
+    assert few == sorted(map(tuple, codetree.knn(tree, q, 7, query_bytes=0, max_shared=0).collect()))
+    assert few == sorted(map(tuple, codetree.knn(tree, q, 7, order="level").collect()))
+    exact = sorted((r[0], r[1]) for r in codetree.knn(tree, q, 7, base=v).collect())
+    assert exact == sorted((r[0], r[1]) for r in codetree.knn(tree, q, 7, base=v, query_bytes=0).collect()) == sorted((r[0], r[1]) for r in search.knn_search(v, q, 7).collect())
+    near = sorted((r[0], r[1]) for r in codetree.within(tree, q, 1.25, base=v).collect())
+    assert near == sorted((r[0], r[1]) for r in codetree.within(tree, q, 1.25, base=v, query_bytes=0).collect()) == sorted((r[0], r[1]) for r in search.range_search(v, q, 1.25).collect())
+
+
+@pytest.mark.parametrize("share", [0.02, 0.3, 0.0])
+def test_filter_inside_the_traversal(spark, sf, share):
+    v = vectors(spark, sf)
+    allowed = v.where(f"pmod(xxhash64(obj_id), 100) < {100 * share}").select("obj_id")
+    q = v.where("obj_id % 100 = 0").withColumnRenamed("obj_id", "query_id")
+    tree = codetree.build(v, pq.first_codebook(v, 8, 16), cells=3)
+    want = sorted((r[0], r[1]) for r in search.knn_search(v.join(allowed, "obj_id", "left_semi"), q, 4).collect())
+    for how in ({}, {"max_shared": 0}):
+        assert sorted((r[0], r[1]) for r in codetree.knn(tree, q, 4, base=v, allowed=allowed, **how).collect()) == want
+
+
+def test_near_codes_share_a_cell(spark, sf):
+    v = planted(spark, sf, 0.4)
+    book = pq.train_codebook(v, 8, 16)
+    weight = [codetree.build(v, book, cells=c, max_diff=8).nodes().selectExpr("sum(if(parent >= 0, w, 0))", "count_if(parent < 0)").first() for c in (1, 8)]
+    assert weight[1][0] <= 1.05 * weight[0][0] and [w[1] for w in weight] == [1, 8]
+    assert codetree.build(v, book, max_cell=100).nodes().groupBy("cell").count().agg({"count": "max"}).first()[0] <= 130
 
 
 def test_tree_plans_prune_folders(spark, sf):
