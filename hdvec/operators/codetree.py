@@ -216,7 +216,7 @@ def build(base: DataFrame, book: np.ndarray, cells: int = 1, method: str = "buck
     order = laid.where("sub >= 0").select("cell", "sub", "n").orderBy(F.desc("n"), "cell", "sub")
     spread = order.select("cell", "sub", F.pmod(F.monotonically_increasing_id(), F.lit(machines)).cast("int").alias("at"))
     placed = laid.join(spread, ["cell", "sub"], "left").withColumn("machine", F.coalesce("at", "machine")).drop("at")
-    placed.repartition("machine", "cell").sortWithinPartitions("machine", "cell", "sub").write.partitionBy("machine").parquet(path)
+    placed.repartition("machine", "cell").sortWithinPartitions("machine", "cell", "sub").write.mode("overwrite").partitionBy("machine").parquet(path)
     return CodeTree(spark, path, book, parts)
 
 

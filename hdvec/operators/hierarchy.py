@@ -60,11 +60,13 @@ def assign(df: DataFrame, centres: list[tuple[int, list[float]]]) -> DataFrame:
     return df.select("obj_id", F.col("vec").cast("array<double>")).mapInArrow(run, "cluster_id long, obj_id long, vec array<double>")
 
 
-def build_hierarchy(df: DataFrame, branch: int = 4, max_leaf: int = 100, max_depth: int = 6, seed: int = 3) -> tuple[list[dict], DataFrame]:
+def build_hierarchy(df: DataFrame, branch: int = 4, max_leaf: int = 100, max_depth: int | None = None, seed: int = 3) -> tuple[list[dict], DataFrame]:
     """(tree nodes: cluster_id, parent_id, level, centroid, n, is_leaf; members of the leaves).
 
     Level by level: centres of each cluster that is too large are fitted on a bounded sample of
     it, and all its members are dealt out in one pass. The driver holds cluster summaries only.
+    Without ``max_depth`` a leaf has over ``max_leaf`` members only if its sample is one point;
+    ``branch`` 2 gives the binary tree.
     """
     members = materialise(df.select(F.lit(0).cast("long").alias("cluster_id"), "obj_id", F.col("vec").cast("array<double>").alias("vec")), "members")
     nodes: dict[int, dict] = {}
@@ -73,7 +75,7 @@ def build_hierarchy(df: DataFrame, branch: int = 4, max_leaf: int = 100, max_dep
         stats = members.where(F.col("cluster_id").isin(*open_)).transform(cluster_stats).select("cluster_id", "n", centroid().alias("c")).collect()
         for r in stats:
             nodes[r[0]] = {"cluster_id": r[0], "parent_id": open_[r[0]], "level": level, "centroid": r[2], "n": r[1], "is_leaf": True}
-        big = {r[0]: r[1] for r in stats if r[1] > max_leaf} if level < max_depth else {}
+        big = {r[0]: r[1] for r in stats if r[1] > max_leaf} if max_depth is None or level < max_depth else {}
         if not big:
             break
         share = F.create_map(*[F.lit(x) for c, n in big.items() for x in (c, int(min(1.0, SAMPLE / n) * (1 << 30)))])

@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from hdvec.functions.metrics import l2
-from hdvec.operators import baselines, codetree, features, hierarchy, pq, search
+from hdvec.operators import baselines, codetree, features, hierarchy, pq, search, upkeep
 from hdvec.plans import multimodal as mm
 from hdvec.plans.scratch import scratch_path
 from hdvec.streaming import updates
-from hdvec.workloads import K, PARTS, PQ, V, _knn_sql, _r, book, query, read, split, vectors
+from hdvec.workloads import K, PARTS, PQ, V, _knn_sql, _r, book, planted, query, read, split, vectors
 
 # --- hierarchy and upkeep -------------------------------------------------------------------
 
@@ -111,6 +111,72 @@ def maintain_batch(spark, d):
     return _shown(hierarchy.cluster_stats(m)).withColumn("rebuilt", F.col("cluster_id").isin(list(touched) or [-1]))
 
 
+LIMITS = {"min_n": 10, "v_max": 0.9, "n_split": 60}
+
+
+def _exact(spark, d, index, base):
+    return _r(codetree.knn(index.tree(), split(spark, d)[1], K, base=base))
+
+
+@query(_knn_sql("l2"))
+def index_knn(spark, d):
+    """Hierarchy, codebook from its leaves and a tree per leaf, searched."""
+    return _exact(spark, d, upkeep.build(vectors(spark, d)), vectors(spark, d))
+
+
+@query(_knn_sql("l2"))
+def upkeep_insert(spark, d):
+    """Built on the even ids, the odd ones inserted: leaves split and merge, only those are laid out again."""
+    v = vectors(spark, d)
+    return _exact(spark, d, upkeep.build(v.where("obj_id % 2 = 0")).update(v.where("obj_id % 2 = 1"), None, **LIMITS), v)
+
+
+@query(_knn_sql("l2").replace("WHERE q.id % 100 = 0", "WHERE q.id % 100 = 0 AND b.id % 10 <> 3"))
+def upkeep_delete(spark, d):
+    v = vectors(spark, d)
+    gone = v.where("obj_id % 10 = 3")
+    return _exact(spark, d, upkeep.build(v).update(None, gone, **LIMITS), v.where("obj_id % 10 <> 3"))
+
+
+@query(_knn_sql("l2"))
+def upkeep_rebuild(spark, d):
+    """The baseline: everything built anew after the batch."""
+    v = vectors(spark, d)
+    index = upkeep.build(v.where("obj_id % 2 = 0"))
+    return _exact(spark, d, index.update(v.where("obj_id % 2 = 1"), None, **LIMITS).rebuild(), v)
+
+
+@query(_knn_sql("l2"))
+def feed_index(spark, d):
+    """A feed whose items arrive in four batches (hours): the index follows, one version a batch."""
+    folder, v = scratch_path(spark, "feed"), vectors(spark, d)
+    index = upkeep.build(v.where("obj_id % 5 = 0"))
+    for hour in range(1, 5):
+        v.where(F.col("obj_id") % 5 == hour).coalesce(1).write.mode("append").parquet(folder)
+    stream = spark.readStream.schema(v.schema).option("maxFilesPerTrigger", 1).parquet(folder)
+    return _exact(spark, d, upkeep.follow(stream, index, **LIMITS), v)
+
+
+@query()
+def upkeep_cost(spark, d):
+    """Work and variance of upkeep against a full rebuild: a spread batch, and a batch that drifts into one place."""
+    v = planted(spark, d, 0.4)
+    index = upkeep.build(v.where("obj_id % 25 < 20"), max_leaf=80)
+    drift = planted(spark, d, 0.8).where("obj_id < 125").withColumn("obj_id", F.col("obj_id") + 10_000)
+    out = []
+    for name, batch in (("spread", v.where("obj_id % 25 >= 20")), ("drift", drift)):
+        r = index.update(batch, None, 10, 0.3, 80).report
+        spread = [sum(n * x for n, x in side.values()) / max(1, sum(n for n, _ in side.values())) for side in (r["before"], r["after"])]
+        out.append((name, r["touched"], r["split"], r["merged"], r["encoded"], r["total"], *map(float, spread)))
+    return spark.createDataFrame(out, "batch string, touched long, split long, merged long, encoded long, rebuild_encodes long, variance_before double, variance_after double")
+
+
+@query()
+def hier_binary(spark, d):
+    nodes, _ = hierarchy.build_hierarchy(vectors(spark, d), branch=2, max_leaf=60)
+    return spark.createDataFrame([(n["cluster_id"], n["parent_id"], n["level"], n["n"], n["is_leaf"]) for n in nodes], "cluster_id long, parent_id long, level int, n long, is_leaf boolean")
+
+
 # --- several stores -------------------------------------------------------------------------
 
 RED = "p_name LIKE '%red%' AND p_retailprice < 930"

@@ -5,7 +5,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from hdvec.operators import codetree, hierarchy, pq, search, sparse
+from hdvec.operators import codetree, hierarchy, pq, search, sparse, upkeep
 from hdvec.operators.components import connected_components
 from hdvec.plans import multimodal as mm
 from hdvec.sources.stores import Catalog, Store, ingest_vectors
@@ -201,6 +201,41 @@ def test_upkeep_names_all_changed_clusters_and_settles(spark):
         assert len(x) >= 5 and not (c in touched and len(x) > 20 and ((v - v.mean(0)) ** 2).sum(1).mean() > 1.0)
 
 
+def test_upkeep_rebuilds_changed_leaves_only(spark, sf):
+    v = planted(spark, sf, 0.16)
+    index = upkeep.build(v.where("obj_id % 25 < 15"), max_leaf=40)
+    some = v.where("obj_id % 25 >= 15 and obj_id < 50")
+    after = index.update(some, v.where("obj_id = 500").select("obj_id"), 5, 0.1, 40)
+    kept = {i for i, x in after.owner.items() if x == 0}
+    assert len(kept) > len(after.owner) / 2 and after.report["encoded"] < 0.5 * after.report["total"]
+    assert sorted(r[0] for r in after.members().select("obj_id").collect()) == sorted(set(r[0] for r in v.where("obj_id % 25 < 15").unionByName(some).select("obj_id").collect()) - {500})
+    # the changed leaves' rows are those of a fresh build of the same members
+    rows = lambda t: sorted((r["cell"], r["pre"], r["last"], tuple(r["code"]), round(r["radius"], 9), tuple(r["members"])) for r in t.nodes().collect())
+    fresh = codetree.build(after.members().withColumnRenamed("cluster_id", "cell"), after.book)
+    assert rows(after.tree()) == rows(fresh)
+    back = upkeep.load(spark, index.folder, 8)
+    assert back.version == 1 and back.owner == after.owner and rows(back.tree()) == rows(fresh) and rows(upkeep.load(spark, index.folder, 8, 0).tree()) == rows(index.tree())
+    assert np.allclose(back.book, index.book)
+
+
+def test_emptied_leaves_go_and_lone_children_move_up(spark):
+    rng = np.random.default_rng(2)
+    rows = [(100 * c + i, [10.0 * c + rng.normal() * 0.1, 0.0]) for c in range(4) for i in range(20)]
+    v = spark.createDataFrame(rows, "obj_id long, vec array<double>")
+    index = upkeep.build(v, branch=2, max_leaf=25, parts=2, centroids=4)
+    assert len(index.leaves()) == 4
+    left = index.update(None, v.where("obj_id < 100"), 0, 1e9, 10**9)
+    assert len(left.leaves()) == 3 and all(n["parent_id"] == -1 or n["parent_id"] in left.nodes for n in left.nodes.values())
+    assert all(sum(x["parent_id"] == i for x in left.nodes.values()) >= 2 for i, n in left.nodes.items() if not n["is_leaf"])
+    small = left.update(None, v.where("obj_id < 300 and obj_id % 100 > 2"), 5, 1e9, 10**9)
+    assert small.report["merged"] >= 1 and small.members().count() == 26
+    empty = small.update(None, v, 5, 1.0, 10)
+    assert empty.members().count() == 0 and len(empty.leaves()) == 1
+    again = empty.update(v, None, 5, 1.0, 15)
+    assert again.members().count() == 80 and len(again.leaves()) == 4
+    assert again.update(v.limit(0), None, 5, 1.0, 15).report["touched"] == 0
+
+
 def test_hierarchy_leaves_hold_everything(spark, sf):
     v = vectors(spark, sf)
     nodes, members = hierarchy.build_hierarchy(v, branch=3, max_leaf=80)
