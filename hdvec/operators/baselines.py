@@ -27,9 +27,13 @@ def lsh_search(base: DataFrame, queries: DataFrame, k: int, tables: int = 8, wid
     return refine(found, base, queries, k)
 
 
-def sketch_search(base: DataFrame, queries: DataFrame, k: int, bits: int = 256, candidates: int = 100, seed: int = 6) -> DataFrame:
-    """Sign-of-projection sketches; the nearest by Hamming distance are verified by true distance."""
+def sketch_search(base: DataFrame, queries: DataFrame, k: int, bits: int = 256, candidates: int | None = None, seed: int = 6) -> DataFrame:
+    """Sign-of-projection sketches; the nearest by Hamming distance are verified by true distance.
+
+    ``candidates``: by default a fifth of the table, at least 100, so recall does not fall as the table grows.
+    """
     spark, out = base.sparkSession, None
+    candidates = candidates or max(100, base.count() // 5)
     for ids, q in query_blocks(queries):
         planes = np.random.default_rng(seed).normal(size=(q.shape[1], bits))
         shared = spark.sparkContext.broadcast((ids, planes, np.packbits(q @ planes > 0, axis=1)))

@@ -527,6 +527,14 @@ def self_join(tree: CodeTree, base: DataFrame, threshold: float, **how) -> DataF
     return join(tree, base, base, threshold, **how).where("l_id < r_id")
 
 
+def knn_join(tree: CodeTree, left: DataFrame, base: DataFrame, k: int, own: bool = False, **how) -> DataFrame:
+    """l_id, r_id, dist, rank: the k partners of every row of ``left``, verified on the raw vectors; ``own``: left is base, others count."""
+    found = knn(tree, left.withColumnRenamed("obj_id", "query_id"), k + own, base, **how)
+    if own:
+        found = rank_top(found.where("query_id <> obj_id").drop("rank"), k)
+    return found.withColumnsRenamed({"query_id": "l_id", "obj_id": "r_id"})
+
+
 def groupby(tree: CodeTree, base: DataFrame, threshold: float, **how) -> DataFrame:
     """obj_id, cluster_id: clusters that grow by range searches through the index."""
     from hdvec.operators.search import groupby_pairs
@@ -542,13 +550,14 @@ def counters(tree: CodeTree, queries: DataFrame, **how) -> DataFrame:
 
 def machines_contacted(tree: CodeTree, queries: DataFrame, k: int) -> DataFrame:
     """query_id, coordinator, subtrees, machines: what the filter tree sends a query to, of the machines that hold subtrees."""
-    how = {"k": k, "threshold": None, "prune": True, "share": True, "exact": False, "order": "near"}
-    routed = _visits_of(tree, queries, how).join(tree.rows("subtree").select("cell", "sub", "machine"), ["cell", "sub"])
+    routed = visits(tree, queries, k).join(tree.rows("subtree").select("cell", "sub", "machine"), ["cell", "sub"])
     n = tree.rows("subtree").agg(F.count_distinct("machine")).first()[0] or 1
     return routed.groupBy("query_id").agg(F.count(F.lit(1)).alias("subtrees"), F.count_distinct("machine").alias("machines")).withColumn("coordinator", coordinator(F.col("query_id"), n))
 
 
-def _visits_of(tree: CodeTree, queries: DataFrame, how: dict) -> DataFrame:
+def visits(tree: CodeTree, queries: DataFrame, k: int) -> DataFrame:
+    """(query_id, cell, sub): the subtrees that the filter tree sends each query to."""
+    how = {"k": k, "threshold": None, "prune": True, "share": True, "exact": False, "order": "near"}
     book, parts, wide = tree.book, tree.parts, code_type(tree.book)
     shared = tree.spark.sparkContext.broadcast([r.asDict() for r in tree.rows("filter").collect()])
 

@@ -31,13 +31,13 @@ def hashed_text(df: DataFrame, id_col: str, text_col: str, dim: int = 64) -> Dat
 def layer_features(rows: DataFrame, labelled: DataFrame, hidden: tuple[int, ...] = (16, 8), layers: tuple[int, ...] = (1, 2), seed: int = 1) -> DataFrame:
     """obj_id, vec: the states of several layers of a trained classifier, joined into one vector.
 
-    ``labelled``: obj_id, vec, label (double). ``layers=(-1,)`` is the one-layer baseline.
+    ``labelled``: obj_id, vec, label (double, classes from 0). ``layers=(-1,)`` is the one-layer baseline.
     """
     from pyspark.ml.functions import array_to_vector
 
     train = labelled.orderBy(F.xxhash64("obj_id"), "obj_id").limit(TRAIN_ROWS).select(array_to_vector(F.col("vec").cast("array<double>")).alias("features"), "label")
-    dim = len(labelled.first()["vec"])
-    sizes = [dim, *hidden, 2]
+    dim, top = labelled.agg(F.max(F.size("vec")), F.max("label")).first()
+    sizes = [dim, *hidden, max(2, int(top) + 1)]
     model = MultilayerPerceptronClassifier(layers=sizes, maxIter=40, seed=seed).fit(train)
     flat, at, weights = np.array(model.weights.toArray()), 0, []
     for a, b in zip(sizes, sizes[1:]):
@@ -112,7 +112,50 @@ def adversarial_features(rows: DataFrame, labelled: DataFrame | None, dim: int,
     return _apply(rows, lambda x: np.tanh(x @ shared.value))
 
 
-def autoencoder_features(rows: DataFrame, dim: int) -> DataFrame:
+def train_autoencoder(rows: DataFrame, dim: int, hidden: int = 32, epochs: int = 400, rate: float = 0.01, seed: int = 3) -> tuple[list[np.ndarray], list[float]]:
+    """(weights, mean squared error after each epoch) of an auto-encoder with a tanh layer on either side of the code.
+
+    Full-batch Adam on a bounded sample (``TRAIN_ROWS`` rows by a hash of the id).
+    """
+    x = np.array([r[0] for r in _sample(rows.where("vec is not null"), "vec")], float)
+    rng, d = np.random.default_rng(seed), x.shape[1]
+    shapes = [(d, hidden), (1, hidden), (hidden, dim), (1, dim), (dim, hidden), (1, hidden), (hidden, d), (1, d)]
+    w = [rng.normal(0, 1 / np.sqrt(a), (a, b)) if a > 1 else np.zeros((a, b)) for a, b in shapes]
+    m, v, losses = [np.zeros_like(p) for p in w], [np.zeros_like(p) for p in w], []
+    for t in range(1, epochs + 1):
+        h1 = np.tanh(x @ w[0] + w[1])
+        code = h1 @ w[2] + w[3]
+        h2 = np.tanh(code @ w[4] + w[5])
+        e = h2 @ w[6] + w[7] - x
+        losses.append(float((e * e).mean()))
+        g = 2 * e / e.size
+        g2 = (g @ w[6].T) * (1 - h2 * h2)
+        gc = g2 @ w[4].T
+        g1 = (gc @ w[2].T) * (1 - h1 * h1)
+        grads = [x.T @ g1, g1.sum(0)[None], h1.T @ gc, gc.sum(0)[None], code.T @ g2, g2.sum(0)[None], h2.T @ g, g.sum(0)[None]]
+        for i, q in enumerate(grads):
+            m[i] = 0.9 * m[i] + 0.1 * q
+            v[i] = 0.999 * v[i] + 0.001 * q * q
+            w[i] = w[i] - rate * (m[i] / (1 - 0.9**t)) / (np.sqrt(v[i] / (1 - 0.999**t)) + 1e-8)
+    return w, losses
+
+
+def autoencoder_features(rows: DataFrame, dim: int, **how) -> DataFrame:
+    """obj_id, vec: the code of a trained auto-encoder."""
+    return encoder(train_autoencoder(rows, dim, **how)[0])(rows)
+
+
+def encoder(weights: list[np.ndarray]):
+    """A trained extractor as a function on tables; collections and queries go through the same one."""
+
+    def extract(rows: DataFrame) -> DataFrame:
+        shared = rows.sparkSession.sparkContext.broadcast(weights[:4])
+        return _apply(rows, lambda x: np.tanh(x @ shared.value[0] + shared.value[1]) @ shared.value[2] + shared.value[3])
+
+    return extract
+
+
+def principal_features(rows: DataFrame, dim: int) -> DataFrame:
     """obj_id, vec: the linear auto-encoder's code, that is the leading principal components."""
     from pyspark.ml.functions import array_to_vector
 
@@ -120,17 +163,20 @@ def autoencoder_features(rows: DataFrame, dim: int) -> DataFrame:
     return PCA(k=dim, inputCol="features", outputCol="code").fit(f).transform(f).select("obj_id", vector_to_array("code").alias("vec"))
 
 
+def tune(rows: DataFrame, dim: int, widths: tuple[int, ...] = (16, 32), rates: tuple[float, ...] = (0.003, 0.01), epochs: int = 150) -> dict:
+    """The auto-encoder of the dimension that the user gives, with the width and rate of the smallest error; all tries are reported."""
+    tries = []
+    for hidden in widths:
+        for rate in rates:
+            weights, losses = train_autoencoder(rows, dim, hidden, epochs, rate)
+            tries.append({"hidden": hidden, "rate": rate, "error": losses[-1], "weights": weights})
+    best = min(tries, key=lambda t: t["error"])
+    return {**best, "tries": [{k: t[k] for k in ("hidden", "rate", "error")} for t in tries]}
+
+
 def word_vectors(df: DataFrame, id_col: str, text_col: str, dim: int = 32, seed: int = 4) -> DataFrame:
     """obj_id, vec: mean of the document's word vectors, learned on a bounded sample of documents."""
     words = df.select(F.col(id_col).alias("obj_id"), F.split(F.lower(F.coalesce(text_col, F.lit(""))), r"[^\p{L}\p{N}]+").alias("words"))
     train = words.orderBy(F.xxhash64("obj_id"), "obj_id").limit(TRAIN_ROWS)
     model = Pipeline(stages=[Word2Vec(vectorSize=dim, minCount=3, maxIter=1, seed=seed, inputCol="words", outputCol="v")]).fit(train)
     return model.transform(words).select("obj_id", vector_to_array("v").alias("vec"))
-
-
-def auto_dimension(rows: DataFrame, dims: tuple[int, ...] = (8, 16, 32), keep: float = 0.8) -> int:
-    """The smallest dimension whose components explain ``keep`` of the variance of a sample; else the largest."""
-    x = np.array([r[0] for r in _sample(rows, "vec")], float)
-    s = np.linalg.svd(x - x.mean(0), compute_uv=False) ** 2
-    share = np.cumsum(s) / s.sum()
-    return next((d for d in dims if d <= len(share) and share[d - 1] >= keep), max(dims))

@@ -88,6 +88,11 @@ def encode(df: DataFrame, book: np.ndarray) -> DataFrame:
     return df.select("obj_id", "vec").mapInArrow(run, "obj_id long, code array<int>, err double")
 
 
+def packed(code):
+    """Column: a code of up to 256 centroids a part as one byte a part."""
+    return F.unhex(F.array_join(F.transform(code, lambda c: F.lpad(F.hex(c), 2, "0")), ""))
+
+
 def decode(codes: DataFrame, book: np.ndarray, dim: int) -> DataFrame:
     """obj_id, vec: the reconstructions."""
     flat = F.array(*[F.array(*[F.array(*map(F.lit, c.tolist())) for c in part]) for part in book])

@@ -1,6 +1,11 @@
 """Similarity search, join and group-by over dense vectors, exact.
 
 Tables have obj_id (long) and vec (array of numbers); queries have query_id and vec.
+
+Special inputs: null vectors take no part (``ingest_vectors`` rejects them by reason, as it does
+other lengths, which raise here); vectors without a cosine (zero, NaN) are in no answer by
+cosine; ties of distances go to the smaller id; repeated rows are answers like others; empty
+tables give no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -17,7 +22,7 @@ from hdvec.operators.components import connected_components
 from hdvec.plans.scratch import materialise
 
 QUERY_BLOCK_BYTES = 32 << 20
-CHUNK = 4096
+CHUNK, MAX_CELLS = 4096, 8192
 SLACK = 1e-6
 
 
@@ -30,7 +35,7 @@ def matrix(column: pa.Array) -> np.ndarray:
 def query_blocks(queries: DataFrame, block_bytes: int = QUERY_BLOCK_BYTES) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """(ids, matrix) blocks of bounded size; the driver holds one block at a time."""
     ids, rows, size = [], [], 0
-    for r in queries.select("query_id", "vec").toLocalIterator():
+    for r in queries.where("vec is not null").select("query_id", "vec").toLocalIterator():
         ids.append(r[0])
         rows.append(r[1])
         size += 8 * len(r[1])
@@ -83,7 +88,7 @@ def _search(base: DataFrame, queries: DataFrame, **how) -> DataFrame:
     spark, out = base.sparkSession, None
     for block in query_blocks(queries):
         shared = spark.sparkContext.broadcast(block)
-        part = base.select("obj_id", "vec").mapInArrow(lambda it, s=shared: _scan(it, s, **how), "query_id long, obj_id long, dist double")
+        part = base.where("vec is not null").select("obj_id", "vec").mapInArrow(lambda it, s=shared: _scan(it, s, **how), "query_id long, obj_id long, dist double")
         out = part if out is None else out.unionByName(part)
     return spark.createDataFrame([], "query_id long, obj_id long, dist double") if out is None else out
 
@@ -146,19 +151,21 @@ def _packed(df: DataFrame, counts: DataFrame, side: str) -> DataFrame:
     part = F.pmod(F.xxhash64("obj_id"), F.ceil(F.col("n") / CHUNK)).alias("part")
     return df.join(counts, "cell").select("cell", part, "obj_id", "vec").groupBy("cell", "part").agg(
         F.collect_list("obj_id").alias(f"{side}_ids"), F.collect_list("vec").alias(f"{side}_vecs")
-    ).drop("part")
+    )
 
 
-def similarity_join(left: DataFrame, right: DataFrame | None, threshold: float, metric: str = "l2", inclusive: bool = False, n_cells: int = 16) -> DataFrame:
+def similarity_join(left: DataFrame, right: DataFrame | None, threshold: float, metric: str = "l2", inclusive: bool = False, n_cells: int | None = None) -> DataFrame:
     """l_id, r_id, dist of all pairs within the threshold; without ``right`` each pair of ``left`` once, l_id < r_id.
 
     Left vectors live in the cell of their nearest pivot. A right vector goes to every cell
     whose radius it reaches within the threshold, so blocks meet in an equi-join on the cell
-    and no pair is lost. Cosine works on unit vectors; inner product has one cell.
+    and the left block's number (a large cell is many tasks) and no pair is lost. The number of
+    cells grows with the table. Cosine works on unit vectors; inner product has one cell.
     """
     spark, own = left.sparkSession, right is None
-    left = left.select("obj_id", "vec")
-    right = left if own else right.select("obj_id", "vec")
+    left = left.where("vec is not null").select("obj_id", "vec")
+    right = left if own else right.where("vec is not null").select("obj_id", "vec")
+    n_cells = n_cells or min(MAX_CELLS, max(16, left.count() // CHUNK))
     if metric == "dot":
         homes, visits = left.withColumn("cell", F.lit(0)), right.withColumn("cell", F.lit(0))
     else:
@@ -178,7 +185,9 @@ def similarity_join(left: DataFrame, right: DataFrame | None, threshold: float,
         visits = b.mapInArrow(lambda it: _place(it, shared, epsilon, radii), "obj_id long, vec array<double>, cell int")
         homes = homes.drop("far")
     sizes = [F.broadcast(x.groupBy("cell").agg(F.count(F.lit(1)).alias("n"))) for x in (homes, visits)]
-    blocks = _packed(homes, sizes[0], "l").hint("shuffle_hash").join(_packed(visits, sizes[1], "r"), "cell").drop("cell")
+    parts = sizes[0].select("cell", F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("n") / CHUNK) - 1)).alias("part"))
+    every = _packed(visits, sizes[1], "r").drop("part").join(F.broadcast(parts), "cell")
+    blocks = _packed(homes, sizes[0], "l").hint("shuffle_hash").join(every, ["cell", "part"]).drop("cell", "part")
     return blocks.mapInArrow(lambda it: _pair_blocks(it, metric, threshold, inclusive, own), "l_id long, r_id long, dist double")
 
 

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from hdvec.operators import search
 
 SCAN, POST, MULTIPLY = 1.0, 0.5, 0.02  # cost units per row, posting and coordinate
+SAMPLE = 1000
 
 
 @dataclass
@@ -27,7 +28,10 @@ class Relational:
         return self.table.where(self.condition).select("obj_id").distinct()
 
     def estimate(self) -> tuple[int, float]:
-        return self.ids().count(), SCAN * self.table.count()
+        """Rows by the condition's share of a sample of about SAMPLE rows; cost of a scan."""
+        n = self.table.count()  # of stored tables from the footers
+        step = max(1, n // SAMPLE)
+        return self.table.where(F.pmod(F.xxhash64("obj_id"), F.lit(step)) == 0).where(self.condition).count() * step, SCAN * n
 
 
 @dataclass
@@ -50,7 +54,11 @@ class Text:
 
 @dataclass
 class Similar:
-    """Vectors nearer than ``threshold`` to one query vector, or its ``k`` nearest."""
+    """Vectors nearer than ``threshold`` to one query vector, or its ``k`` nearest.
+
+    With an ``index`` (a code tree over ``vectors``) the tree is searched and its candidates are
+    verified; ``within`` (obj_id) then filters inside the traversal.
+    """
 
     vectors: DataFrame
     query: list[float]
@@ -63,18 +71,28 @@ class Similar:
         return self.found().select("obj_id")
 
     def found(self) -> DataFrame:
+        if self.index is not None:
+            from hdvec.operators import codetree
+
+            q = self.vectors.sparkSession.createDataFrame([(0, [float(x) for x in self.query])], "query_id long, vec array<double>")
+            if self.k:
+                return codetree.knn(self.index, q, self.k, base=self.vectors, allowed=self.within)
+            return codetree.within(self.index, q, self.threshold, base=self.vectors, allowed=self.within)
         base = self.vectors if self.within is None else self.vectors.join(self.within, "obj_id", "left_semi")
         q = base.sparkSession.createDataFrame([(0, [float(x) for x in self.query])], "query_id long, vec array<double>")
         return search.knn_search(base, q, self.k) if self.k else search.range_search(base, q, self.threshold)
 
     def estimate(self) -> tuple[int, float]:
-        """Selectivity from a fixed sample of about 1000 vectors; cost of a full scan."""
+        """Selectivity from a sample of about SAMPLE vectors; cost of a full scan, or of an index's codes."""
         n = self.vectors.count()
         if self.k:
-            return min(self.k, n), n * len(self.query) * MULTIPLY
-        step = max(1, n // 1000)
+            return min(self.k, n), n * self._width() * MULTIPLY
+        step = max(1, n // SAMPLE)
         hits = Similar(self.vectors.where(F.pmod(F.xxhash64("obj_id"), F.lit(step)) == 0), self.query, self.threshold).found().count()
-        return hits * step, n * len(self.query) * MULTIPLY
+        return hits * step, n * self._width() * MULTIPLY
+
+    def _width(self) -> int:
+        return len(self.query) if self.index is None else self.index.parts
 
 
 @dataclass
@@ -148,7 +166,7 @@ def filter_first(filters: list, sim: Similar, mode: str = "within") -> DataFrame
     ids = execute(And(filters) if len(filters) > 1 else filters[0])
     if sim.k and mode == "intersect":
         return sim.ids().join(ids, "obj_id", "left_semi")
-    return Similar(sim.vectors, sim.query, sim.threshold, sim.k, within=ids).ids()
+    return Similar(sim.vectors, sim.query, sim.threshold, sim.k, within=ids, index=sim.index).ids()
 
 
 def search_first(filters: list, sim: Similar) -> DataFrame:
@@ -159,18 +177,37 @@ def search_first(filters: list, sim: Similar) -> DataFrame:
     return out
 
 
-def optimise(p: And, mode: str = "intersect") -> dict:
-    """Costs of the plans that give the same answer for a conjunction with one similarity leaf, and the cheapest.
-
-    Filters run by cost / (1 - selectivity); ties go to filtering first. A k-NN among the
-    qualifying objects (mode within) has only the filter-first plan.
+def estimate(p, n: int) -> tuple[float, float]:
+    """(rows, cost) of any predicate over ``n`` objects, its parts taken as independent."""
+    if isinstance(p, Not):
+        rows, cost = estimate(p.part, n)
+        return max(0.0, n - rows), cost
+    if isinstance(p, (And, Or)):
+        parts, share = [estimate(x, n) for x in p.parts], 1.0
+        for rows, _ in parts:
+            s = min(1.0, rows / n)
+            share *= s if isinstance(p, And) else 1 - s
+        return n * (share if isinstance(p, And) else 1 - share), sum(c for _, c in parts)
+    return p.estimate()
+
+
+def optimise(p, mode: str = "intersect") -> dict:
+    """Costs of the plans that give the same answer, and the cheapest.
+
+    A conjunction with a similarity leaf can run its filters first (any predicates, by cost /
+    (1 - selectivity)), the search first, or all parts on their own; ties go to filtering first.
+    A k-NN among the qualifying objects (mode within) has only the filter-first plan. Other
+    predicates have the independent plan.
     """
-    sim = next(x for x in p.parts if isinstance(x, Similar))
-    filters = [x for x in p.parts if x is not sim]
+    parts = p.parts if isinstance(p, And) else [p]
+    sim = next((x for x in parts if isinstance(x, Similar)), None)
+    filters = [x for x in parts if x is not sim]
+    if sim is None or not filters:
+        n = max(1, _objects(p))
+        rows, cost = estimate(p, n)
+        return {"filters": [], "similar": sim, "costs": {"independent": cost}, "choice": "independent", "rows": {"filters": [], "similar": rows}}
     n = max(1, sim.vectors.count())
-    est = [(x, *(x.part if isinstance(x, Not) else x).estimate()) for x in filters]
-    est = [(x, n - rows if isinstance(x, Not) else rows, cost) for x, rows, cost in est]
-    est.sort(key=lambda e: e[2] / max(1e-9, 1 - min(1.0, e[1] / n)))
+    est = sorted(((x, *estimate(x, n)) for x in filters), key=lambda e: e[2] / max(1e-9, 1 - min(1.0, e[1] / n)))
     sim_rows, sim_cost = sim.estimate()
     share, spent = 1.0, 0.0
     for _, rows, cost in est:
@@ -185,13 +222,61 @@ def optimise(p: And, mode: str = "intersect") -> dict:
     return {"filters": [e[0] for e in est], "similar": sim, "costs": costs, "choice": min(costs, key=lambda c: (costs[c], c != "filter_first")), "rows": {"filters": [e[1] for e in est], "similar": sim_rows}}
 
 
-def run(p: And, mode: str = "intersect") -> DataFrame:
+def _objects(p) -> int:
+    """Rows of the largest store that a predicate asks."""
+    if isinstance(p, (And, Or)):
+        return max(map(_objects, p.parts))
+    if isinstance(p, Not):
+        return p.universe.count()
+    return p.table.count() if isinstance(p, Relational) else p.vectors.count() if isinstance(p, Similar) else p.postings.count()
+
+
+def run(p, mode: str = "intersect") -> DataFrame:
+    p = normalise(p)
     plan = optimise(p, mode)
     if plan["choice"] == "filter_first":
         return filter_first(plan["filters"], plan["similar"], mode)
     return search_first(plan["filters"], plan["similar"]) if plan["choice"] == "search_first" else execute(p)
 
 
+def costs(p, mode: str = "intersect") -> list[tuple[str, float, int]]:
+    """(sub-query, estimated rows, actual rows) of a conjunction's parts in the chosen order."""
+    plan = optimise(normalise(p), mode)
+    parts = [*zip(plan["filters"], plan["rows"]["filters"]), (plan["similar"] or p, plan["rows"]["similar"])]
+    return [(type(x).__name__, float(rows), execute(x).count()) for x, rows in parts]
+
+
+def decompose(p, catalog, spark) -> object:
+    """A predicate on attributes as one on stores. Leaves: (attribute, operator, value).
+
+    The catalog names each attribute's store. Operators: SQL comparisons and ``like`` / ``in`` (relational),
+    ``words`` / ``any`` (text: all or any of the words), ``near`` (vector: (query vector, threshold))
+    and ``nearest`` ((query vector, k)). A store's table carries obj_id.
+    """
+    if isinstance(p, (And, Or)):
+        return type(p)([decompose(x, catalog, spark) for x in p.parts])
+    tables = {}
+
+    def table(store):
+        return tables.setdefault(store.path, store.read(spark))
+
+    if isinstance(p, Not):
+        part = decompose(p.part, catalog, spark)
+        return Not(part, p.universe)
+    attribute, operator, value = p
+    store = catalog.resolve(attribute)
+    if operator in ("near", "nearest"):
+        rows = table(store).select("obj_id", F.col(attribute).alias("vec"))
+        return Similar(rows, list(value[0]), **({"threshold": value[1]} if operator == "near" else {"k": value[1]}))
+    if operator in ("words", "any"):
+        from hdvec.sources.textstore import positional_postings
+
+        return Text(positional_postings(table(store), "obj_id", attribute), list(value), "and" if operator == "words" else "or")
+    quoted = lambda x: "'" + x.replace("\\", "\\\\").replace("'", "\\'") + "'" if isinstance(x, str) else str(x)
+    text = "(" + ", ".join(map(quoted, value)) + ")" if operator == "in" else quoted(value)
+    return Relational(table(store), f"`{attribute}` {operator} {text}")
+
+
 def explain(plan: dict) -> str:
     names = [type(x).__name__ for x in plan["filters"]]
     return f"{plan['choice']}: filters {', '.join(names)} (rows {plan['rows']['filters']}), similar rows {plan['rows']['similar']}; " + ", ".join(f"{k} {v:.0f}" for k, v in plan["costs"].items())

@@ -437,6 +437,13 @@ def tree_join_routed(spark, d):
     return _r(codetree.self_join(tree(spark, d, cells=8), vectors(spark, d), 1.1, query_bytes=0))
 
 
+@query(f"""WITH {V}, d AS (SELECT q.id AS l_id, b.id AS r_id, list_distance(q.v, b.v) AS x FROM v q, v b WHERE q.id <> b.id),
+r AS (SELECT *, CAST(row_number() OVER (PARTITION BY l_id ORDER BY x, r_id) AS INT) AS rank FROM d) SELECT l_id, r_id, round(x, 6) AS dist, rank FROM r WHERE rank <= 5""")
+def tree_knn_join(spark, d):
+    """The self k-NN join through the index, the queries routed as a table."""
+    return _r(codetree.knn_join(tree(spark, d, cells=4), vectors(spark, d), vectors(spark, d), 5, own=True, query_bytes=0))
+
+
 @query(GROUP_SQL)
 def tree_groupby(spark, d):
     return codetree.groupby(tree(spark, d), vectors(spark, d), 1.1)

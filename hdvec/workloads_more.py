@@ -5,11 +5,12 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from hdvec.functions.metrics import l2
-from hdvec.operators import baselines, codetree, features, hierarchy, pq, search, upkeep
+from hdvec.operators import baselines, codetree, features, hierarchy, pq, search, sparse, upkeep
 from hdvec.plans import multimodal as mm
-from hdvec.plans.scratch import scratch_path
+from hdvec.plans.scratch import materialise, scratch_path
+from hdvec.sources.stores import Catalog, Store
 from hdvec.streaming import updates
-from hdvec.workloads import K, PARTS, PQ, V, _knn_sql, _r, book, planted, query, read, split, vectors
+from hdvec.workloads import K, PARTS, PQ, V, _knn_sql, _r, baskets, book, planted, query, read, split, vectors
 
 # --- hierarchy and upkeep -------------------------------------------------------------------
 
@@ -40,7 +41,7 @@ def cluster_stats(spark, d):
 
 @query(f"WITH {_st('true')} {OUT}")
 def insert_stats(spark, d):
-    base, batch = labelled(spark, d, "vec_id < 400"), labelled(spark, d, "vec_id >= 400")
+    base, batch = labelled(spark, d, "vec_id % 5 <> 0"), labelled(spark, d, "vec_id % 5 = 0")
     return _shown(hierarchy.add_stats(hierarchy.cluster_stats(base), hierarchy.cluster_stats(batch)))
 
 
@@ -61,11 +62,17 @@ def assign_flat(spark, d):
     return hierarchy.assign(vectors(spark, d), centres).select("obj_id", "cluster_id")
 
 
-_MERGE = f"{_st('vec_id < 400')}, p AS (SELECT CAST(a.cluster_id AS BIGINT) AS cluster_id, a.n, CAST(b.cluster_id AS BIGINT) AS partner, row_number() OVER (PARTITION BY a.cluster_id ORDER BY list_distance(a.c, b.c), b.cluster_id) AS k FROM st a, st b WHERE a.n < 37 AND a.cluster_id <> b.cluster_id)"
+_MERGE = f"{_st('true')}, p AS (SELECT CAST(a.cluster_id AS BIGINT) AS cluster_id, a.n, CAST(b.cluster_id AS BIGINT) AS partner, row_number() OVER (PARTITION BY a.cluster_id ORDER BY list_distance(a.c, b.c), b.cluster_id) AS k FROM st a, st b WHERE a.n < (SELECT ceil(avg(n)) FROM st) AND a.cluster_id <> b.cluster_id)"
+
+
+def _mean_limits(stats):
+    """(members, variance): the means over clusters, as limits of the plan checks."""
+    return stats.agg(F.ceil(F.avg("n")), F.avg(hierarchy.variance())).first()
 
 
 def _merge_plan(spark, d):
-    return hierarchy.plan_merges(hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400")).withColumn("parent_id", F.lit(0)), 37)
+    s = hierarchy.cluster_stats(labelled(spark, d))
+    return hierarchy.plan_merges(s.withColumn("parent_id", F.lit(0)), _mean_limits(s)[0])
 
 
 @query(f"WITH {_MERGE} SELECT cluster_id, n, partner FROM p WHERE k = 1")
@@ -75,21 +82,26 @@ def merge_plan(spark, d):
 
 @query(f"WITH {_MERGE}, f AS (SELECT * FROM p WHERE k = 1) SELECT f.cluster_id, CAST(i - 1 AS INT) AS dim, round((a.lin[i] + b.lin[i]) / (a.n + b.n), 6) AS value FROM f JOIN st a ON a.cluster_id = f.cluster_id JOIN st b ON b.cluster_id = f.partner, range(1, 65) r(i)")
 def merged_centroids(spark, d):
-    s = hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400"))
+    s = hierarchy.cluster_stats(labelled(spark, d))
     both = _merge_plan(spark, d).select("cluster_id", "partner").join(s, "cluster_id").join(s.select(F.col("cluster_id").alias("partner"), F.col("n").alias("m"), F.col("lin").alias("other")), "partner")
     mean = F.zip_with("lin", "other", lambda x, y: F.round((x + y) / (F.col("n") + F.col("m")), 6))
     return both.select("cluster_id", F.posexplode(mean).alias("dim", "value"))
 
 
-@query(f"WITH {_st('vec_id < 400')} SELECT CAST(cluster_id AS BIGINT) AS cluster_id, n, round(variance, 6) AS variance FROM st WHERE variance > 0.975 AND n > 40")
+def _split_plan(stats):
+    n, v = _mean_limits(stats)
+    return hierarchy.plan_splits(stats, v, n)
+
+
+@query(f"WITH {_st('true')} SELECT CAST(cluster_id AS BIGINT) AS cluster_id, n, round(variance, 6) AS variance FROM st WHERE variance > (SELECT avg(variance) FROM st) AND n > (SELECT ceil(avg(n)) FROM st)")
 def split_plan(spark, d):
-    return hierarchy.plan_splits(hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400")), 0.975, 40).withColumn("variance", F.round("variance", 6))
+    return _split_plan(hierarchy.cluster_stats(labelled(spark, d))).withColumn("variance", F.round("variance", 6))
 
 
-@query(f"WITH {_st('vec_id < 400')}, b AS (SELECT DISTINCT label FROM embeddings WHERE vec_id BETWEEN 400 AND 405) SELECT CAST(cluster_id AS BIGINT) AS cluster_id, n FROM st WHERE cluster_id NOT IN (SELECT label FROM b)")
+@query(f"WITH {_st('vec_id % 100 <> 0')}, b AS (SELECT DISTINCT label FROM embeddings WHERE vec_id % 100 = 0) SELECT CAST(cluster_id AS BIGINT) AS cluster_id, n FROM st WHERE cluster_id NOT IN (SELECT label FROM b)")
 def untouched(spark, d):
-    batch = hierarchy.cluster_stats(labelled(spark, d, "vec_id BETWEEN 400 AND 405"))
-    return hierarchy.cluster_stats(labelled(spark, d, "vec_id < 400")).join(batch, "cluster_id", "left_anti").select("cluster_id", "n")
+    batch = hierarchy.cluster_stats(labelled(spark, d, "vec_id % 100 = 0"))
+    return hierarchy.cluster_stats(labelled(spark, d, "vec_id % 100 <> 0")).join(batch, "cluster_id", "left_anti").select("cluster_id", "n")
 
 
 @query()
@@ -100,14 +112,15 @@ def hier_full(spark, d):
 
 @query()
 def split_apply(spark, d):
-    m = labelled(spark, d, "vec_id < 400")
-    plan = hierarchy.plan_splits(hierarchy.cluster_stats(m), 0.975, 40)
-    return _shown(hierarchy.cluster_stats(hierarchy.apply_splits(m, plan, 100)))
+    m = labelled(spark, d)
+    return _shown(hierarchy.cluster_stats(hierarchy.apply_splits(m, _split_plan(hierarchy.cluster_stats(m)), 100)))
 
 
 @query()
 def maintain_batch(spark, d):
-    m, touched = hierarchy.maintain(labelled(spark, d, "vec_id < 400"), vectors(spark, d).where("obj_id >= 400"), 30, 0.97, 60)
+    base = labelled(spark, d, "vec_id % 5 <> 0")
+    n, v = _mean_limits(hierarchy.cluster_stats(base))
+    m, touched = hierarchy.maintain(base, vectors(spark, d).where("obj_id % 5 = 0"), n // 2, v, 2 * n)
     return _shown(hierarchy.cluster_stats(m)).withColumn("rebuilt", F.col("cluster_id").isin(list(touched) or [-1]))
 
 
@@ -253,13 +266,57 @@ def mm_fetch(spark, d):
     return mm.fetch(ids, [goods.select("obj_id", "p_name", "p_brand"), docs])
 
 
-@query(f"WITH {V} SELECT 'filters' AS leaf, count(*) AS n FROM v JOIN part ON p_partkey = id WHERE {RED} UNION ALL SELECT 'similar', count(*) FROM v WHERE {NEAR} < 1.3")
+@query(f"WITH {V} SELECT 'Relational' AS leaf, CAST(count(*) AS DOUBLE) AS estimate, count(*) AS actual FROM v JOIN part ON p_partkey = id WHERE {RED} UNION ALL SELECT 'Similar', CAST(count(*) AS DOUBLE), count(*) FROM v WHERE {NEAR} < 1.3")
 def mm_cost(spark, d):
+    """Estimated and actual rows of each sub-query; up to 1000 objects the sample is the table, so both agree there."""
     goods, _, v, q = _stores(spark, d)
-    plan = mm.optimise(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, 1.3)]))
-    # up to 1000 vectors the sample is the table, so the estimate is a count there
-    n = mm.Similar(v, q, 1.3).found().count()
-    return spark.createDataFrame([("filters", plan["rows"]["filters"][0]), ("similar", n)], "leaf string, n long")
+    return spark.createDataFrame(mm.costs(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, 1.3)])), "leaf string, estimate double, actual long")
+
+
+@query(f"WITH {V}, near AS (SELECT id, row_number() OVER (ORDER BY {NEAR}, id) AS k FROM v JOIN part ON p_partkey = id WHERE {RED}) SELECT id AS obj_id FROM near WHERE k <= 10")
+def mm_filtered_scan(spark, d):
+    """The nearest among qualifying objects, filtered inside the traversal of the code tree."""
+    goods, _, v, q = _stores(spark, d)
+    return mm.run(mm.And([mm.Relational(goods, RED), mm.Similar(v, q, k=10, index=codetree.build(v, book(spark, d)))]), "within")
+
+
+@query(_RANGE_RED)
+def mm_index_range(spark, d):
+    goods, _, v, q = _stores(spark, d)
+    return mm.search_first([mm.Relational(goods, RED)], mm.Similar(v, q, 1.3, index=codetree.build(v, book(spark, d))))
+
+
+@query(f"WITH {V} SELECT id AS obj_id FROM v JOIN part ON p_partkey = id JOIN documents ON doc_id = id WHERE {NEAR} < 1.3 AND ((p_name LIKE '%red%' AND p_retailprice < 930) OR p_brand IN ('Brand#13', 'Brand#21')) AND lang = 'en'")
+def mm_catalog(spark, d):
+    """A query on attributes, taken apart by a catalog of three stores."""
+    folder, catalog = scratch_path(spark, "stores"), Catalog()
+    for name, kind, table, columns in (("goods", "relational", "part", {"p_partkey": "obj_id"}), ("texts", "relational", "documents", {"doc_id": "obj_id"}), ("vectors", "vector", "embeddings", {"vec_id": "obj_id"})):
+        rows = read(spark, d, table).withColumnsRenamed(columns)
+        rows.write.parquet(f"{folder}/{name}")
+        catalog.add(name, Store(kind, f"{folder}/{name}"), [c for c in rows.columns if c != "obj_id"])
+    q = vectors(spark, d).where("obj_id = 0").first()["vec"]
+    red = mm.And([("p_name", "like", "%red%"), ("p_retailprice", "<", 930)])
+    return mm.run(mm.decompose(mm.And([("embedding", "near", (q, 1.3)), mm.Or([red, ("p_brand", "in", ["Brand#13", "Brand#21"])]), ("lang", "=", "en")]), catalog, spark))
+
+
+@query(f"WITH {V} SELECT q.id AS l_id, b.id AS r_id, round(list_distance(q.v, b.v), 6) AS dist, p_brand, lang FROM v q JOIN part ON p_partkey = q.id, v b JOIN documents ON doc_id = b.id WHERE q.id % 2 = 0 AND b.id % 2 = 1 AND list_distance(q.v, b.v) < 1.1")
+def image_document_join(spark, d):
+    """Objects of two kinds, joined by similarity, each with its own store's attributes."""
+    v = vectors(spark, d)
+    pairs = search.similarity_join(v.where("obj_id % 2 = 0"), v.where("obj_id % 2 = 1"), 1.1)
+    goods = read(spark, d, "part").select(F.col("p_partkey").alias("l_id"), "p_brand")
+    return _r(pairs.join(goods, "l_id").join(read(spark, d, "documents").select(F.col("doc_id").alias("r_id"), "lang"), "r_id").select("l_id", "r_id", "dist", "p_brand", "lang"))
+
+
+@query("""WITH t AS (SELECT o_custkey AS id, l_partkey AS term, sum(l_quantity) AS w FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY ALL), n AS (SELECT id, sqrt(sum(w * w)) AS n FROM t GROUP BY id),
+s AS (SELECT x.id AS query_id, y.id AS obj_id, sum(x.w * y.w) / any_value(a.n) / any_value(b.n) AS sim FROM t x JOIN t y ON x.term = y.term AND x.id <> y.id JOIN n a ON a.id = x.id JOIN n b ON b.id = y.id WHERE x.id % 100 = 0 GROUP BY x.id, y.id),
+r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(sim, 9) DESC, obj_id) AS INT) AS rank FROM s) SELECT query_id, obj_id, round(sim, 6) AS sim, rank FROM r WHERE rank <= 10""")
+def basket_cosine_knn(spark, d):
+    """Similar buyers by quantities."""
+    rows = baskets(spark, d)
+    norm = rows.groupBy("obj_id").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("n"))
+    rows = rows.join(norm, "obj_id").select("obj_id", "term", (F.col("w") / F.col("n")).alias("w"))
+    return _r(sparse.cosine_search(rows, rows.where("obj_id % 100 = 0"), 10), "sim")
 
 
 @query(f"""WITH {V}, s AS (SELECT event_id AS id FROM events JOIN customer ON c_custkey = user_id JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey WHERE event_type = 'view' AND ts < TIMESTAMP '2024-01-02' AND r_name = 'ASIA')
@@ -370,8 +427,9 @@ def recall_adc(spark, d):
 
 @query("SELECT count(*) AS n, count(*) * 64 * 4 AS raw_bytes, count(*) * 8 AS code_bytes, 32.0::DOUBLE AS ratio FROM embeddings")
 def compression(spark, d):
-    codes = pq.encode(vectors(spark, d), book(spark, d))
-    return codes.agg(F.count(F.lit(1)).alias("n"), (F.count(F.lit(1)) * 64 * 4).alias("raw_bytes"), F.sum(F.size("code")).alias("code_bytes")).withColumn("ratio", F.col("raw_bytes") / F.col("code_bytes"))
+    """Bytes of the vectors against those of the packed codes."""
+    codes = pq.encode(vectors(spark, d), book(spark, d)).select(pq.packed("code").alias("packed"))
+    return codes.agg(F.count(F.lit(1)).alias("n"), (F.count(F.lit(1)) * 64 * 4).alias("raw_bytes"), F.sum(F.octet_length("packed").cast("long")).alias("code_bytes")).withColumn("ratio", F.col("raw_bytes") / F.col("code_bytes"))
 
 
 @query()
@@ -402,6 +460,43 @@ def recall_by_method(spark, d):
     return out
 
 
+@query()
+def tree_reads(spark, d):
+    """Random reads of the filter tree: subtrees and bytes that each query reads, of all there are (planted clusters)."""
+    v = planted(spark, d, 0.4)
+    tree = codetree.build(v, pq.train_codebook(v, PARTS, 16), max_subtree=16)
+    queries = v.where("obj_id % 100 = 0").withColumnRenamed("obj_id", "query_id")
+    size = tree.rows("subtree").select("cell", "sub", (F.octet_length("codes") + 8 * F.size("members") + 40 * F.col("n")).cast("long").alias("bytes"))
+    every = size.agg(F.count(F.lit(1)).alias("subtrees"), F.sum("bytes").alias("bytes"))
+    read_ = codetree.visits(tree, queries, K).join(size, ["cell", "sub"]).groupBy("query_id").agg(F.count(F.lit(1)).alias("subtrees_read"), F.sum("bytes").alias("bytes_read"))
+    return read_.join(F.broadcast(every))
+
+
+@query()
+def machines_contacted(spark, d):
+    """Subtrees and machines that the filter tree sends each query to, and its coordinator."""
+    v = planted(spark, d, 0.4)
+    return codetree.machines_contacted(codetree.build(v, pq.train_codebook(v, PARTS, 16), max_subtree=16), v.where("obj_id % 100 = 0").withColumnRenamed("obj_id", "query_id"), K)
+
+
+@query()
+def knob_spread(spark, d):
+    """Per method: number of knobs, and smallest and largest mean recall over a small grid of them."""
+    base, q = split(spark, d)
+    truth = materialise(search.knn_search(base, q, K), "truth")
+    grids = {
+        ("lsh", 2): [baselines.lsh_search(base, q, K, tables=t, width=w) for t in (2, 8) for w in (0.3, 0.9)],
+        ("sketch", 2): [baselines.sketch_search(base, q, K, bits=b, candidates=c) for b in (64, 256) for c in (20, 100)],
+        ("graph", 2): [baselines.graph_search(base, q, K, degree=g, beam=b) for g in (4, 16) for b in (10, 48)],
+        ("tree_exact", 1): [codetree.knn(codetree.build(base, pq.first_codebook(base, PARTS, k)), q, K, base=base) for k in (4, 16)],
+    }
+    out = []
+    for (name, knobs), tried in grids.items():
+        found = [baselines.recall(x, truth).agg(F.avg("recall")).first()[0] for x in tried]
+        out.append((name, knobs, float(min(found)), float(max(found))))
+    return spark.createDataFrame(out, "method string, knobs int, least_recall double, most_recall double")
+
+
 def _text_rows(spark, d):
     rows = features.hashed_text(read(spark, d, "documents"), "doc_id", "text")
     return rows, rows.join(read(spark, d, "labels").select(F.col("doc_id").alias("obj_id"), F.col("quality").cast("double").alias("label")).where("label is not null"), "obj_id")
@@ -429,8 +524,29 @@ def adversarial_unlabelled(spark, d):
 
 @query()
 def autoencoder_features(spark, d):
+    return features.autoencoder_features(_text_rows(spark, d)[0], 16)
+
+
+@query()
+def principal_features(spark, d):
+    return features.principal_features(_text_rows(spark, d)[0], 16)
+
+
+@query()
+def tuned_features(spark, d):
+    """The user gives the dimension; width and rate are tried out."""
+    rows = _text_rows(spark, d)[0]
+    return features.encoder(features.tune(rows, 16)["weights"])(rows)
+
+
+@query()
+def query_through_extractor(spark, d):
+    """Raw queries and raw collection go through one trained extractor, then meet in a search."""
     rows = _text_rows(spark, d)[0]
-    return features.autoencoder_features(rows, features.auto_dimension(rows))
+    extract = features.encoder(features.train_autoencoder(rows, 16)[0])
+    raw = features.hashed_text(read(spark, d, "benchmark"), "item_id", "text").withColumnRenamed("obj_id", "query_id")
+    queries = extract(raw.withColumnRenamed("query_id", "obj_id")).withColumnRenamed("obj_id", "query_id")
+    return search.knn_search(extract(rows), queries, K)
 
 
 @query()
