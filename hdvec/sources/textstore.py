@@ -49,6 +49,40 @@ class TextStore:
         votes = self._of(terms).select("obj_id", "pos", F.explode(places[F.col("term")]).alias("place")).select("obj_id", (F.col("pos") - F.col("place")).alias("begin"))
         return votes.groupBy("obj_id", "begin").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == len(terms)).select("obj_id").distinct()
 
+    def search_many(self, queries: DataFrame, mode: str = "and") -> DataFrame:
+        """query_id, obj_id for a table of queries (query_id, term, place): all words, any, or all in a row (phrase).
+
+        The query table meets the postings in a join on the term; repeated terms count once but in a phrase.
+        """
+        hit = self.postings.join(queries, "term")
+        if mode == "phrase":
+            size = queries.groupBy("query_id").agg(F.count(F.lit(1)).alias("size"))
+            votes = hit.groupBy("query_id", "obj_id", (F.col("pos") - F.col("place")).alias("begin")).agg(F.count(F.lit(1)).alias("n"))
+            return votes.join(size, "query_id").where("n = size").select("query_id", "obj_id").distinct()
+        found = hit.groupBy("query_id", "obj_id").agg(F.count_distinct("term").alias("n"))
+        if mode == "or":
+            return found.select("query_id", "obj_id")
+        size = queries.groupBy("query_id").agg(F.count_distinct("term").alias("size"))
+        return found.join(size, "query_id").where("n = size").select("query_id", "obj_id")
+
+    def lengths(self) -> DataFrame:
+        """obj_id, length of every text with words; store it beside the postings and pass it to the ranked searches."""
+        return self.postings.groupBy("obj_id").agg(F.count(F.lit(1)).alias("length"))
+
+    def bm25_many(self, queries: DataFrame, k: int, lengths: DataFrame | None = None, k1: float = 1.2, b: float = 0.75) -> DataFrame:
+        """query_id, obj_id, score, rank: the ``k`` texts with the highest BM25 for each query (query_id, term)."""
+        lengths = self.lengths() if lengths is None else lengths
+        total = lengths.agg(F.count(F.lit(1)).alias("n_docs"), F.avg("length").alias("mean"))
+        terms = queries.select("query_id", "term").distinct()
+        tf = self.postings.join(terms.select("term").distinct(), "term", "left_semi").groupBy("obj_id", "term").agg(F.count(F.lit(1)).alias("tf"))
+        df = tf.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+        rows = tf.join(df, "term").join(lengths, "obj_id").join(F.broadcast(total)).join(terms, "term")
+        idf = F.log(1 + (F.col("n_docs") - F.col("df") + 0.5) / (F.col("df") + 0.5))
+        gain = F.col("tf") * (k1 + 1) / (F.col("tf") + k1 * (1 - b + b * F.col("length") / F.col("mean")))
+        scores = rows.groupBy("query_id", "obj_id").agg(F.sum(idf * gain).alias("score"))
+        rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc(F.round("score", 9)), "obj_id"))
+        return scores.withColumn("rank", rank).where(F.col("rank") <= k)
+
     def bm25(self, terms: list[str], k: int, k1: float = 1.2, b: float = 0.75) -> DataFrame:
         """obj_id, score, rank of the ``k`` texts with the highest BM25; ties by id. Lengths and counts are over all texts with words."""
         lengths = self.postings.groupBy("obj_id").agg(F.count(F.lit(1)).alias("length"))

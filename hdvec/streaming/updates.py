@@ -69,3 +69,14 @@ def split_late(stream: DataFrame, folder: str, time_col: str, lateness: str) ->
 
     stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
     return tuple(spark.read.schema(stream.schema).parquet(f"{folder}/{name}/n=*") for name in ("on_time", "late"))
+
+
+def ingest(stream: DataFrame, folder: str, id_col: str, vec_col: str, dim: int) -> None:
+    """Check a stream of vectors batch by batch; good rows and rejects are written under the batch's number."""
+    from hdvec.sources.stores import ingest_vectors
+
+    def step(batch: DataFrame, number: int) -> None:
+        for name, rows in zip(("good", "rejects"), ingest_vectors(batch, id_col, vec_col, dim)):
+            rows.write.mode("overwrite").parquet(f"{folder}/{name}/n={number}")
+
+    stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()

@@ -29,13 +29,6 @@ add("src_orc", "SELECT vec_id, label FROM embeddings")(lambda s, d: _trip(read(s
 add("src_vector_text", "SELECT vec_id AS obj_id, len(embedding) AS dim FROM embeddings")(lambda s, d: read(s, d, "embeddings").select(F.col("vec_id").alias("obj_id"), F.size(F.from_json(F.to_json("embedding"), "array<double>")).cast("long").alias("dim")))
 
 
-@add("src_binary", None)
-def src_binary(spark, d):
-    from hdvec.sources.stores import read_files
-
-    return read_files(spark, f"{d}/part.parquet").select("length")
-
-
 @add("sink_partitioned", "SELECT label, count(*) AS n FROM embeddings WHERE label < 3 GROUP BY label")
 def sink_partitioned(spark, d):
     path = scratch_path(spark, "sink")
@@ -136,7 +129,7 @@ add("fn_bits", "SELECT vec_id, bit_count(xor(vec_id, 85::BIGINT))::INT AS n FROM
 add("fn_math", "SELECT p_partkey, round(sqrt(p_retailprice), 6) AS r, round(ln(p_size), 6) AS l, p_partkey % 7 AS m FROM part")(lambda s, d: read(s, d, "part").select("p_partkey", F.round(F.sqrt("p_retailprice"), 6).alias("r"), F.round(F.log("p_size"), 6).alias("l"), F.pmod("p_partkey", F.lit(7)).alias("m")))
 add("fn_json", "SELECT event_id, CAST(json_extract(props, '$.k') AS INT) AS k FROM events")(lambda s, d: read(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k")))
 add("fn_array", "SELECT vec_id, round(list_sum(list_transform(embedding[1:4], lambda x: x::DOUBLE * 2)), 6) AS s FROM embeddings")(lambda s, d: read(s, d, "embeddings").select("vec_id", F.round(F.aggregate(F.transform(F.slice("embedding", 1, 4), lambda x: x.cast("double") * 2), F.lit(0.0), lambda a, x: a + x), 6).alias("s")))
-add("fn_shingle", "SELECT p_partkey, list_transform(range(1, greatest(len(w) - 1, 1) + 0), lambda i: array_to_string(w[i:i + 2], ' ')) AS grams FROM (SELECT p_partkey, string_split(p_name, ' ') AS w FROM part) WHERE len(w) >= 3")(lambda s, d: read(s, d, "part").select("p_partkey", F.split("p_name", " ").alias("w")).where("size(w) >= 3").select("p_partkey", F.expr("transform(sequence(1, size(w) - 2), i -> array_join(slice(w, i, 3), ' '))").alias("grams")))
+add("fn_shingle", "SELECT conv_id, turn, list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i + 2], ' ')) AS grams FROM (SELECT conv_id, turn, string_split(text, ' ') AS w FROM conversations) WHERE len(w) >= 3")(lambda s, d: read(s, d, "conversations").select("conv_id", "turn", F.split("text", " ").alias("w")).where("size(w) >= 3").select("conv_id", "turn", F.expr("transform(sequence(1, size(w) - 2), i -> array_join(slice(w, i, 3), ' '))").alias("grams")))
 add("fn_map", "SELECT doc_id, 2 AS n, source AS first FROM documents")(lambda s, d: read(s, d, "documents").select("doc_id", F.map_from_arrays(F.array(F.lit("source"), F.lit("lang")), F.array("source", "lang")).alias("m")).select("doc_id", F.size(F.map_keys("m")).alias("n"), F.element_at("m", "source").alias("first")))
 
 
