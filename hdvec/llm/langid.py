@@ -35,8 +35,7 @@ from hdvec.llm.common import blocks, words
 
 SAMPLE_DOCS, SAMPLE_CHARS = 800, 20000
 BITS, GRAMS, SEGMENT = 17, (2, 3, 4), 64
-NUMBERS = "".join(c for c in map(chr, range(128, sys.maxunicode + 1)) if c.isalnum() and not c.isalpha() and not c.isdecimal())
-LETTERS = re.compile(rf"[^\W\d_{NUMBERS}]+")  # runs of letters of any script (Unicode category L), no number signs
+WORD = re.compile(r"[^\W\d_]+")
 U = np.uint64
 
 
@@ -77,7 +76,7 @@ def train(texts: list[tuple[str, str]], epochs: int = 30, length: int = 32, seed
     seqs: dict[int, list[list[int]]] = {i: [] for i in range(len(labels))}
     rest: dict[int, list[int]] = {i: [] for i in range(len(labels))}  # words of texts under ``length`` words, in a row
     for text, lang in texts:
-        w, y = [index.setdefault(x.encode(), len(index)) for x in LETTERS.findall(text.lower())], labels.index(lang)
+        w, y = [index.setdefault(x.encode(), len(index)) for x in letters(text.lower())], labels.index(lang)
         if len(w) < length:
             rest[y] += w
         seqs[y] += [w[i : i + length] for i in range(0, min(len(w) - length + 1, 20 * length), length)]
@@ -180,11 +179,19 @@ def marginals(e: np.ndarray, lengths: np.ndarray, a: np.ndarray) -> np.ndarray:
     return p / p.sum(1, keepdims=True)
 
 
+def letters(text: str) -> list[str]:
+    """Runs of letters of any script (Unicode category L); number signs such as a half end a word too."""
+    found = WORD.findall(text)
+    if "".join(found).isalpha() or not found:
+        return found
+    return [w for x in found for w in (x if x.isalpha() else "".join(c if c.isalpha() else " " for c in x)).split()]
+
+
 def label_words(model: dict, texts: list[str]) -> list[list[tuple[str, str, float]]]:
     """(word, language, probability) for each text: labels of code-switched text."""
     out = []
     for text in texts:
-        found = LETTERS.findall(text)
+        found = letters(text)
         if not found:
             out.append([])
             continue
@@ -199,7 +206,7 @@ def _predict(batches, shared) -> Iterator[pa.RecordBatch]:
     table = np.empty((0, len(model["labels"]) if model else 1))
     for _, ids, texts in blocks(batches):
         langs, scores = ["und"] * len(ids), [0.0] * len(ids)
-        found = [LETTERS.findall(t.decode("utf-8", "replace").lower()) for t in texts] if model else []
+        found = [letters(t.decode("utf-8", "replace").lower()) for t in texts] if model else []
         keep = [i for i, w in enumerate(found) if w]
         if keep:
             if len(known) > 1 << 18:
