@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from hdvec.llm.common import blocks, pack, unpack
 
 BUCKET_BYTES = 8 << 20
-CACHE_WORDS = 1 << 20
+CACHE_WORDS = 1 << 18
 
 
 def load_ranks(path: str) -> dict[bytes, int]:

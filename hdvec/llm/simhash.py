@@ -11,8 +11,10 @@ Only distinct fingerprints take part, so copies never form pairs.
 ``keep_one`` (the pipeline's stage) also links texts whose sets of five-word shingles have a
 Jaccard similarity of at least 4/5, whatever their fingerprints. Such sets meet in the first
 n - ceil(4n/5) + 1 members of any order that all sets share, so only those travel; the order
-puts shingles that a sample of texts finds often last. Candidates are verified on whole sets
-of 64-bit shingle hashes; no such pair is lost.
+puts shingles that a sample of texts finds often last. Texts that share a member are first
+tried against one of them (a star, so a group of copies costs as many pairs as it has texts);
+what that joins is one component, and only pairs of different components are tried after it.
+Candidates are verified on whole sets of 64-bit shingle hashes; no component is lost.
 
 Special inputs: null, empty and blank texts have fingerprint zero and are linked like any
 other; fewer than three words hash as one sequence; rows that repeat one doc_id are linked
@@ -37,7 +39,7 @@ GOLAY = 0xAE3  # fixed value: generator polynomial of the binary Golay code of l
 LENGTH, RADIUS, THRESHOLD = 23, 3, 2
 PIECE = 1 << 16
 SHINGLE, NUM, DEN = 5, 4, 5  # of the stage: words a shingle, least Jaccard similarity NUM / DEN
-SAMPLE, BUCKET_TEXT, CELLS = 8_000, 8 << 20, 256
+SAMPLE, BUCKET_TEXT, CELLS, MAX_KEYS = 8_000, 4 << 20, 256, 4 << 20
 U = np.uint64
 
 
@@ -131,7 +133,17 @@ def shingle_set(text: bytes) -> np.ndarray:
 
 def _sets(batches) -> Iterator[pa.RecordBatch]:
     for _, keys, texts in blocks(batches):
-        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([shingle_set(t).tobytes() for t in texts], pa.binary())], ["key", "value"])
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([shingle_set(t).view(np.int64) for t in texts], pa.list_(pa.int64()))], ["key", "value"])
+
+
+def _cells(batches) -> Iterator[pa.RecordBatch]:
+    """(key, counts of the set's members by cell, whether the members of each of 128 parts are odd in number)."""
+    for _, keys, texts in blocks(batches):
+        sets = [shingle_set(t) for t in texts]
+        cells = [pack(np.bincount((s & U(CELLS - 1)).astype(np.int64), minlength=CELLS).astype(np.int32)) for s in sets]
+        odd = np.array([np.bincount((s >> U(32) & U(127)).astype(np.int64), minlength=128) & 1 for s in sets], np.uint8).reshape(len(sets), 128)
+        bits = np.ascontiguousarray(np.packbits(odd, axis=1)).view(np.int64).reshape(len(sets), 2)
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(cells, pa.binary()), pa.array(bits[:, 0]), pa.array(bits[:, 1])], ["key", "value", "b1", "b2"])
 
 
 def _members(batches) -> Iterator[pa.RecordBatch]:
@@ -160,37 +172,73 @@ def _prefixes(batches, shared, bits: int) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array([int(bucket[x]) for x, _ in parts], pa.int32()), *[pa.array(c, pa.binary()) for c in packed]], ["bucket", "h", "key", "n", "place"])
 
 
-def _candidates(group: pa.Table) -> pa.Table:
-    """Pairs of keys that share a prefix member and whose sizes and places allow the similarity."""
+def _postings(group: pa.Table) -> pa.Table:
+    """(h, key, n, place, hub) of the prefix members that several texts of allowed sizes have.
+
+    ``hub``: the text in the middle of the size window, where sizes and places allow the similarity with it.
+    """
     h = np.concatenate([np.cumsum(unpack(x, U)) for x in group.column("h").to_pylist()])
     key, n, place = (np.concatenate([unpack(x, t) for x in group.column(c).to_pylist()]) for c, t in (("key", np.int64), ("n", np.int32), ("place", np.int32)))
-    n, place = n.astype(np.int64), place.astype(np.int64)
     order = np.lexsort((key, n, h))
     h, key, n, place = h[order], key[order], n[order], place[order]
     once = np.ones(len(h), bool)
     once[1:] = (h[1:] != h[:-1]) | (key[1:] != key[:-1])
-    h, key, n, place = h[once], key[once], n[once], place[once]
-    i, step, out = np.arange(len(h)), 1, np.empty((0, 2), np.int64)
-    waiting, rows = [], 0
-    while len(i):
-        i = i[i + step < len(h)]
-        i = i[(h[i + step] == h[i]) & (NUM * n[i + step] <= DEN * n[i])]
-        j = i + step
-        most = np.minimum(place[i], place[j]) + 1 + np.minimum(n[i] - place[i], n[j] - place[j]) - 1
-        good = (NUM + DEN) * most >= NUM * (n[i] + n[j])
-        a, b = key[i[good]], key[j[good]]
-        waiting.append(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1))
-        rows, step = rows + len(a), step + 1
-        if rows > 1 << 20 or not len(i):
-            out, waiting, rows = np.unique(np.concatenate([out, *waiting]), axis=0), [], 0
+    h, key, n, place = h[once], key[once], n[once].astype(np.int64), place[once].astype(np.int64)
+    near = (h[1:] == h[:-1]) & (NUM * n[1:] <= DEN * n[:-1])  # with the next in size; else with none
+    keep = np.flatnonzero(np.append(near, False) | np.append(False, near))
+    h, key, n, place = h[keep], key[keep], n[keep], place[keep]
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(h.view(np.int64))) + 1, [len(h)]])
+    start, end = np.repeat(cuts[:-1], np.diff(cuts)), np.repeat(cuts[1:], np.diff(cuts))  # of each row's window
+    for x in np.unique(start[NUM * n > DEN * n[start]]).tolist():
+        last, at = int(end[x]), x
+        while at < last:
+            stop = at + int(np.searchsorted(NUM * n[at:last], DEN * n[at], "right"))
+            start[at:stop], end[at:stop] = at, stop
+            at = stop
+    hub, every = (start + end) // 2, np.arange(len(h))
+    star = (hub != every) & _allowed(n, place, hub, every)
+    return pa.table({"h": h.view(np.int64), "key": key, "n": n, "place": place, "hub": pa.array(key[hub] if len(h) else key, mask=~star)})
+
+
+def _groups(t: pa.Table) -> Iterator[tuple[np.ndarray, ...]]:
+    """(comp, key, n, place, b1, b2) arrays of each h in turn, smallest sets first."""
+    h, *cols = (t.column(c).to_numpy() for c in ("h", "comp", "key", "n", "place", "b1", "b2"))
+    order = np.lexsort((cols[1], cols[2], h))
+    h, cols = h[order], [c[order] for c in cols]
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(h)) + 1, [len(h)]])
+    for x, y in zip(cuts[:-1], cuts[1:]):
+        yield tuple(c[x:y] for c in cols)
+
+
+def _allowed(n, place, i, j):
+    """Whether sizes and places of a shared member leave room for the similarity."""
+    most = np.minimum(place[i], place[j]) + np.minimum(n[i] - place[i], n[j] - place[j])
+    return (NUM * np.maximum(n[i], n[j]) <= DEN * np.minimum(n[i], n[j])) & ((NUM + DEN) * most >= NUM * (n[i] + n[j]))
+
+
+def _pair_table(found: list[np.ndarray]) -> pa.Table:
+    out = np.unique(np.concatenate([np.empty((0, 2), np.int64), *found]), axis=0)
     return pa.table({"a": pa.array(out[:, 0], pa.int64()), "b": pa.array(out[:, 1], pa.int64())})
 
 
-def _cells(batches) -> Iterator[pa.RecordBatch]:
-    for _, keys, texts in blocks(batches):
-        sets = [shingle_set(t) for t in texts]
-        cells = [pack(np.bincount((s & U(CELLS - 1)).astype(np.int64), minlength=CELLS).astype(np.int32)) for s in sets]
-        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(cells, pa.binary())], ["key", "value"])
+def _rest(t: pa.Table) -> pa.Table:
+    """All allowed pairs of different components.
+
+    Parts in which one set has an odd and the other an even number of members hold at least one
+    member of one set only, and sets of this similarity have (n + n') / 9 such members at most.
+    """
+    found, rows = [], 0
+    for comp, key, n, place, b1, b2 in _groups(t):
+        for i in range(len(key) - 1):
+            j = np.arange(i + 1, int(np.searchsorted(NUM * n, DEN * n[i], "right")))
+            j = j[(comp[j] != comp[i]) & _allowed(n, place, i, j)]
+            apart = np.bitwise_count(b1[i] ^ b1[j]).astype(np.int64) + np.bitwise_count(b2[i] ^ b2[j])
+            j = j[(NUM + DEN) * apart <= (DEN - NUM) * (n[i] + n[j])]
+            found.append(np.stack([np.minimum(key[i], key[j]), np.maximum(key[i], key[j])], axis=1))
+            rows += len(j)
+            if rows > 1 << 20:
+                found, rows = [np.unique(np.concatenate(found), axis=0)], 0
+    return _pair_table(found)
 
 
 def _possible(batches) -> Iterator[pa.RecordBatch]:
@@ -203,18 +251,25 @@ def _possible(batches) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
 
-def _verified(batches) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        keep = []
-        for x, y in zip(batch.column(2), batch.column(3)):
-            x, y = np.frombuffer(x.as_py(), U), np.frombuffer(y.as_py(), U)
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            keep.append(DEN * both >= NUM * (len(x) + len(y) - both))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
+def _measured(texts: DataFrame, keys: DataFrame, measure, ddl: str, name: str) -> DataFrame:
+    """``measure`` of the texts with these keys, a row per key; keys under ``MAX_KEYS`` go to the texts, more meet them in a shuffle."""
+    keys = materialise(keys.distinct(), "keys")
+    known = F.broadcast(keys) if keys.count() <= MAX_KEYS else keys
+    return materialise(texts.join(known, "key", "left_semi").mapInArrow(measure, ddl).dropDuplicates(["key"]), name)
+
+
+def _verify(pairs: DataFrame, texts: DataFrame, cells: DataFrame) -> DataFrame:
+    """The pairs of Jaccard >= 4/5: first by the counts of cells, then by whole sets, compared a pair at a time."""
+    near = pairs.join(cells.select("key", "value").toDF("a", "x"), "a").join(cells.select("key", "value").toDF("b", "y"), "b").select("a", "b", "x", "y")
+    near = materialise(near.mapInArrow(_possible, "a long, b long"), "pairs_cells")
+    sets = _measured(texts, near.select(F.explode(F.array("a", "b")).alias("key")), _sets, "key long, value array<long>", "sets")
+    full = near.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
+    both = F.size(F.array_intersect("x", "y"))
+    return materialise(full.where(DEN * both >= NUM * (F.size("x") + F.size("y") - both)).select("a", "b"), "pairs_sets")
 
 
 def similar_texts(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """(a, b): hashes (xxhash64) of different texts with shingle sets of Jaccard >= 4/5, each pair once."""
+    """(a, b): hashes (xxhash64) of texts with shingle sets of Jaccard >= 4/5; as many of such pairs as connect all that such pairs connect."""
     spark = docs.sparkSession
     texts = docs.where(F.col(text_col).isNotNull()).select(F.xxhash64(text_col).alias("key"), F.col(text_col).cast("binary").alias("text"))
     total, size = texts.agg(F.count(F.lit(1)), F.sum(F.length("text"))).first()
@@ -227,14 +282,18 @@ def similar_texts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     shared = spark.sparkContext.broadcast((np.append(h[order], U(2**64 - 1)), np.append(times[order], 0)))
     bits = max(4, ((size or 0) // BUCKET_TEXT).bit_length())
     placed = texts.mapInArrow(lambda it: _prefixes(it, shared, bits), "bucket int, h binary, key binary, n binary, place binary")
-    pairs = materialise(placed.groupBy("bucket").applyInArrow(_candidates, "a long, b long").distinct(), "candidates")
-    for name, measure, test in (("cells", _cells, _possible), ("sets", _sets, _verified)):
-        keys = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
-        found = texts.join(keys, "key", "left_semi").mapInArrow(measure, "key long, value binary").dropDuplicates(["key"])
-        found = materialise(found, name)
-        full = pairs.join(found.toDF("a", "x"), "a").join(found.toDF("b", "y"), "b").select("a", "b", "x", "y")
-        pairs = materialise(full.mapInArrow(test, "a long, b long"), f"pairs_{name}")
-    return pairs
+    rows = materialise(placed.groupBy("bucket").applyInArrow(_postings, "h long, key long, n long, place long, hub long"), "postings")
+    cells = _measured(texts, rows.select("key"), _cells, "key long, value binary, b1 long, b2 long", "cells")
+    stars = rows.where("hub is not null").select(F.least("key", "hub").alias("a"), F.greatest("key", "hub").alias("b")).distinct()
+    links = _verify(materialise(stars, "stars"), texts, cells)
+    comps = connected_components(links, "a", "b").toDF("key", "comp")
+    known = cells.select("key", "b1", "b2").join(comps, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
+    rows = rows.drop("hub").join(known, "key")
+    rows = materialise(rows, "joined")
+    # a member whose texts are all in one component by now has no pair left to try
+    several = rows.groupBy("h").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("h")
+    rest = rows.join(several, "h", "left_semi").groupBy(F.pmod(F.xxhash64("h"), F.lit(1 << bits))).applyInArrow(_rest, "a long, b long")
+    return links.unionByName(_verify(materialise(rest.distinct(), "candidates"), texts, cells))
 
 
 def _components(docs: DataFrame, id_col: str, text_col: str, threshold: int, similar: bool = False) -> DataFrame:
