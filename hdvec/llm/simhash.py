@@ -39,7 +39,7 @@ GOLAY = 0xAE3  # fixed value: generator polynomial of the binary Golay code of l
 LENGTH, RADIUS, THRESHOLD = 23, 3, 2
 PIECE = 1 << 16
 SHINGLE, NUM, DEN = 5, 4, 5  # of the stage: words a shingle, least Jaccard similarity NUM / DEN
-SAMPLE, BUCKET_TEXT, CELLS, MAX_KEYS = 8_000, 4 << 20, 256, 4 << 20
+SAMPLE, BUCKET_TEXT, MAX_KEYS = 8_000, 4 << 20, 4 << 20
 U = np.uint64
 
 
@@ -136,14 +136,22 @@ def _sets(batches) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([shingle_set(t).view(np.int64) for t in texts], pa.list_(pa.int64()))], ["key", "value"])
 
 
-def _cells(batches) -> Iterator[pa.RecordBatch]:
-    """(key, counts of the set's members by cell, whether the members of each of 128 parts are odd in number)."""
+def parities(members: np.ndarray) -> np.ndarray:
+    """Whether each part of the hash range holds an odd number of members, as bits; two to four parts a member, at least 128.
+
+    Halves put together by XOR are the parities of half as many parts.
+    """
+    parts = 1 << max(7, (2 * len(members) - 1).bit_length())
+    count = np.bincount((members >> U(32) & U(parts - 1)).astype(np.int64), minlength=parts)
+    return np.packbits(count & 1).view(U)
+
+
+def _sketches(batches) -> Iterator[pa.RecordBatch]:
+    """(key, size of the set, its parities)."""
     for _, keys, texts in blocks(batches):
         sets = [shingle_set(t) for t in texts]
-        cells = [pack(np.bincount((s & U(CELLS - 1)).astype(np.int64), minlength=CELLS).astype(np.int32)) for s in sets]
-        odd = np.array([np.bincount((s >> U(32) & U(127)).astype(np.int64), minlength=128) & 1 for s in sets], np.uint8).reshape(len(sets), 128)
-        bits = np.ascontiguousarray(np.packbits(odd, axis=1)).view(np.int64).reshape(len(sets), 2)
-        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(cells, pa.binary()), pa.array(bits[:, 0]), pa.array(bits[:, 1])], ["key", "value", "b1", "b2"])
+        odd = [parities(s).tobytes() for s in sets]
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([len(s) for s in sets], pa.int32()), pa.array(odd, pa.binary())], ["key", "n", "odd"])
 
 
 def _members(batches) -> Iterator[pa.RecordBatch]:
@@ -200,16 +208,6 @@ def _postings(group: pa.Table) -> pa.Table:
     return pa.table({"h": h.view(np.int64), "key": key, "n": n, "place": place, "hub": pa.array(key[hub] if len(h) else key, mask=~star)})
 
 
-def _groups(t: pa.Table) -> Iterator[tuple[np.ndarray, ...]]:
-    """(comp, key, n, place, b1, b2) arrays of each h in turn, smallest sets first."""
-    h, *cols = (t.column(c).to_numpy() for c in ("h", "comp", "key", "n", "place", "b1", "b2"))
-    order = np.lexsort((cols[1], cols[2], h))
-    h, cols = h[order], [c[order] for c in cols]
-    cuts = np.concatenate([[0], np.flatnonzero(np.diff(h)) + 1, [len(h)]])
-    for x, y in zip(cuts[:-1], cuts[1:]):
-        yield tuple(c[x:y] for c in cols)
-
-
 def _allowed(n, place, i, j):
     """Whether sizes and places of a shared member leave room for the similarity."""
     most = np.minimum(place[i], place[j]) + np.minimum(n[i] - place[i], n[j] - place[j])
@@ -221,33 +219,60 @@ def _pair_table(found: list[np.ndarray]) -> pa.Table:
     return pa.table({"a": pa.array(out[:, 0], pa.int64()), "b": pa.array(out[:, 1], pa.int64())})
 
 
+def _by_width(odd: list[np.ndarray]) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """By width: parities as rows, of texts of that width and, folded, of the next; and the row of each text."""
+    width, out = np.array([len(x) for x in odd]), {}
+    for w in np.unique(width).tolist():
+        own, wider = np.flatnonzero(width == w), np.flatnonzero(width == 2 * w)
+        place = np.full(len(odd), -1)
+        place[own], place[wider] = np.arange(len(own)), len(own) + np.arange(len(wider))
+        out[w] = np.stack([odd[i] for i in own] + [odd[i][:w] ^ odd[i][w:] for i in wider]), place
+    return out
+
+
 def _rest(t: pa.Table) -> pa.Table:
-    """All allowed pairs of different components.
+    """The allowed pairs of different components that parities leave, each once a call.
 
     Parts in which one set has an odd and the other an even number of members hold at least one
     member of one set only, and sets of this similarity have (n + n') / 9 such members at most.
+    A row of ``t`` is a text with its members of this call; sets of allowed sizes differ in width by two at most.
     """
+    t = t.combine_chunks()
+    comps, keys, sizes = (t.column(c).to_numpy() for c in ("comp", "key", "n"))
+    sizes, odd = sizes.astype(np.int64), [np.frombuffer(x.as_py(), U) for x in t.column("odd")]
+    tables, lists = _by_width(odd), t.column("members").combine_chunks()
+    row = np.repeat(np.arange(len(t)), np.diff(lists.offsets.to_numpy()))
+    h, place = (lists.flatten().field(c).to_numpy().astype(np.int64) for c in ("h", "place"))
+    order = np.lexsort((keys[row], sizes[row], h))
+    h, row, place = h[order], row[order], place[order]
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(h)) + 1, [len(h)]])
     found, rows = [], 0
-    for comp, key, n, place, b1, b2 in _groups(t):
+    for x, y in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+        r, at = row[x:y], place[x:y]
+        comp, key, n = comps[r], keys[r], sizes[r]
+        ends = np.searchsorted(NUM * n, DEN * n, "right").tolist()
         for i in range(len(key) - 1):
-            j = np.arange(i + 1, int(np.searchsorted(NUM * n, DEN * n[i], "right")))
-            j = j[(comp[j] != comp[i]) & _allowed(n, place, i, j)]
-            apart = np.bitwise_count(b1[i] ^ b1[j]).astype(np.int64) + np.bitwise_count(b2[i] ^ b2[j])
-            j = j[(NUM + DEN) * apart <= (DEN - NUM) * (n[i] + n[j])]
-            found.append(np.stack([np.minimum(key[i], key[j]), np.maximum(key[i], key[j])], axis=1))
-            rows += len(j)
-            if rows > 1 << 20:
-                found, rows = [np.unique(np.concatenate(found), axis=0)], 0
+            j = np.arange(i + 1, ends[i])
+            j = j[(comp[j] != comp[i]) & _allowed(n, at, i, j)]
+            if len(j):
+                table, of = tables[len(odd[r[i]])]
+                apart = np.bitwise_count(table[of[r[j]]] ^ table[of[r[i]]]).sum(1, dtype=np.int64)
+                j = j[(NUM + DEN) * apart <= (DEN - NUM) * (n[i] + n[j])]
+                found.append(np.stack([np.minimum(key[i], key[j]), np.maximum(key[i], key[j])], axis=1))
+                rows += len(j)
+                if rows > 1 << 20:
+                    found, rows = [np.unique(np.concatenate(found), axis=0)], 0
     return _pair_table(found)
 
 
 def _possible(batches) -> Iterator[pa.RecordBatch]:
-    """Two sets have at most as many members in common as the lesser counts of their cells add up to."""
+    """The pairs (a, b, sizes, parities) whose parities allow the similarity."""
     for batch in batches:
-        keep = []
-        for x, y in zip(batch.column(2), batch.column(3)):
-            x, y = unpack(x.as_py(), np.int32), unpack(y.as_py(), np.int32)
-            keep.append((NUM + DEN) * int(np.minimum(x, y).sum()) >= NUM * int(x.sum() + y.sum()))
+        n, keep = batch.column(2).to_numpy() + batch.column(3).to_numpy().astype(np.int64), []
+        for both, x, y in zip(n.tolist(), batch.column(4), batch.column(5)):
+            x, y = sorted((np.frombuffer(v.as_py(), U) for v in (x, y)), key=len)
+            y = np.bitwise_xor.reduce(y.reshape(-1, len(x)), axis=0)
+            keep.append((NUM + DEN) * int(np.bitwise_count(x ^ y).sum()) <= (DEN - NUM) * both)
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
 
@@ -258,10 +283,8 @@ def _measured(texts: DataFrame, keys: DataFrame, measure, ddl: str, name: str) -
     return materialise(texts.join(known, "key", "left_semi").mapInArrow(measure, ddl).dropDuplicates(["key"]), name)
 
 
-def _verify(pairs: DataFrame, texts: DataFrame, cells: DataFrame) -> DataFrame:
-    """The pairs of Jaccard >= 4/5: first by the counts of cells, then by whole sets, compared a pair at a time."""
-    near = pairs.join(cells.select("key", "value").toDF("a", "x"), "a").join(cells.select("key", "value").toDF("b", "y"), "b").select("a", "b", "x", "y")
-    near = materialise(near.mapInArrow(_possible, "a long, b long"), "pairs_cells")
+def _verify(near: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs of Jaccard >= 4/5, by whole sets, compared a pair at a time."""
     sets = _measured(texts, near.select(F.explode(F.array("a", "b")).alias("key")), _sets, "key long, value array<long>", "sets")
     full = near.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b")
     both = F.size(F.array_intersect("x", "y"))
@@ -283,17 +306,19 @@ def similar_texts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     bits = max(4, ((size or 0) // BUCKET_TEXT).bit_length())
     placed = texts.mapInArrow(lambda it: _prefixes(it, shared, bits), "bucket int, h binary, key binary, n binary, place binary")
     rows = materialise(placed.groupBy("bucket").applyInArrow(_postings, "h long, key long, n long, place long, hub long"), "postings")
-    cells = _measured(texts, rows.select("key"), _cells, "key long, value binary, b1 long, b2 long", "cells")
+    sketches = _measured(texts, rows.select("key"), _sketches, "key long, n int, odd binary", "sketches")
     stars = rows.where("hub is not null").select(F.least("key", "hub").alias("a"), F.greatest("key", "hub").alias("b")).distinct()
-    links = _verify(materialise(stars, "stars"), texts, cells)
+    stars = stars.join(sketches.toDF("a", "m", "x"), "a").join(sketches.toDF("b", "n", "y"), "b").select("a", "b", "m", "n", "x", "y")
+    links = _verify(materialise(stars.mapInArrow(_possible, "a long, b long"), "stars"), texts)
     comps = connected_components(links, "a", "b").toDF("key", "comp")
-    known = cells.select("key", "b1", "b2").join(comps, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    rows = rows.drop("hub").join(known, "key")
-    rows = materialise(rows, "joined")
+    rows = materialise(rows.join(comps, "key", "left").select("h", "key", "place", F.coalesce("comp", "key").alias("comp")), "joined")
     # a member whose texts are all in one component by now has no pair left to try
     several = rows.groupBy("h").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("h")
-    rest = rows.join(several, "h", "left_semi").groupBy(F.pmod(F.xxhash64("h"), F.lit(1 << bits))).applyInArrow(_rest, "a long, b long")
-    return links.unionByName(_verify(materialise(rest.distinct(), "candidates"), texts, cells))
+    bucket = F.pmod(F.xxhash64("h"), F.lit(1 << bits)).alias("bucket")
+    # a text's parities go to a bucket once, with all members the text has there
+    held = rows.join(several, "h", "left_semi").groupBy("key", "comp", bucket).agg(F.collect_list(F.struct("h", "place")).alias("members"))
+    rest = held.join(sketches, "key").groupBy("bucket").applyInArrow(_rest, "a long, b long")
+    return links.unionByName(_verify(materialise(rest.distinct(), "candidates"), texts))
 
 
 def _components(docs: DataFrame, id_col: str, text_col: str, threshold: int, similar: bool = False) -> DataFrame:
