@@ -13,7 +13,8 @@ Jaccard similarity of at least 4/5, whatever their fingerprints. Such sets meet
 n - ceil(4n/5) + 1 members of any order that all sets share, so only those travel; the order
 puts shingles that a sample of texts finds often last. Texts that share a member are first
 tried against one of them (a star, so a group of copies costs as many pairs as it has texts);
-what that joins is one component, and only pairs of different components are tried after it.
+what that joins is one component, and only pairs of different components that the parities of
+their sets allow are tried after it.
 Candidates are verified on whole sets of 64-bit shingle hashes; no component is lost.
 
 Special inputs: null, empty and blank texts have fingerprint zero and are linked like any

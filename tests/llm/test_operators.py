@@ -5,8 +5,10 @@ import math
 import random
 import string
 from collections import Counter
+from itertools import combinations
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hdvec import _tokenizer_assets
 from pyspark.sql import functions as F
@@ -624,3 +626,27 @@ def test_near_stage_drops_edited_copies(spark, docs, texts):
     comp = components(sets, want | {(i, j) for i in sets for j in sets if i < j and bits(i, j) <= simhash.THRESHOLD})
     got = {r[0] for r in simhash.keep_one(small(spark, rows)).collect()}
     assert got == {i for i in comp if comp[i] == i}
+
+
+def test_parities_lose_no_similar_pair():
+    rng, sets = np.random.default_rng(5), []
+    for size in (3, 40, 60, 64, 65, 300, 513, 1030):
+        base = rng.integers(0, 1 << 64, size, dtype=np.uint64)
+        for share in (0.0, 0.05, 0.1, 0.2):
+            fresh = rng.integers(0, 1 << 64, int(size * share), dtype=np.uint64)
+            sets.append(np.unique(np.concatenate([base[len(fresh) :], fresh])))
+    both = lambda x, y: len(np.intersect1d(x, y))
+    expected = set()
+    for a, b in combinations(range(len(sets)), 2):
+        x, y = simhash.parities(sets[a]), simhash.parities(sets[b])
+        small, wide = sorted((x, y), key=len)
+        apart = int(np.bitwise_count(small ^ np.bitwise_xor.reduce(wide.reshape(-1, len(small)), axis=0)).sum())
+        assert apart <= len(sets[a]) + len(sets[b]) - 2 * both(sets[a], sets[b])
+        if 5 * both(sets[a], sets[b]) >= 4 * (len(sets[a]) + len(sets[b]) - both(sets[a], sets[b])):
+            expected.add((a, b))
+    rows = [{"key": k, "comp": k, "bucket": 0, "members": [{"h": 7, "place": 0}, {"h": -9, "place": 0}], "n": len(s), "odd": simhash.parities(s).tobytes()} for k, s in enumerate(sets)]
+    members = pa.list_(pa.struct([("h", pa.int64()), ("place", pa.int64())]))
+    schema = pa.schema([("key", pa.int64()), ("comp", pa.int64()), ("bucket", pa.int64()), ("members", members), ("n", pa.int32()), ("odd", pa.binary())])
+    out = simhash._rest(pa.Table.from_pylist(rows, schema)).to_pydict()
+    left = set(zip(out["a"], out["b"]))
+    assert expected <= left and len(left) == len(out["a"]) and len(left) < 80
