@@ -27,10 +27,10 @@ class Relational:
     def ids(self) -> DataFrame:
         return self.table.where(self.condition).select("obj_id").distinct()
 
-    def estimate(self) -> tuple[int, float]:
-        """Rows by the condition's share of a sample of about SAMPLE rows; cost of a scan."""
+    def estimate(self, sample: int | None = SAMPLE) -> tuple[int, float]:
+        """Rows by the condition's share of a sample of about ``sample`` rows (None: all); cost of a scan."""
         n = self.table.count()  # of stored tables from the footers
-        step = max(1, n // SAMPLE)
+        step = max(1, n // sample) if sample else 1
         return self.table.where(F.pmod(F.xxhash64("obj_id"), F.lit(step)) == 0).where(self.condition).count() * step, SCAN * n
 
 
@@ -46,7 +46,7 @@ class Text:
         hit = self.postings.where(F.col("term").isin(self.terms)).groupBy("obj_id").agg(F.count_distinct("term").alias("n"))
         return hit.where(F.col("n") >= (len(set(self.terms)) if self.mode == "and" else 1)).select("obj_id")
 
-    def estimate(self) -> tuple[int, float]:
+    def estimate(self, sample: int | None = SAMPLE) -> tuple[int, float]:
         sizes = [r[1] for r in self.postings.where(F.col("term").isin(self.terms)).groupBy("term").count().collect()]
         rows = (min(sizes) if len(sizes) == len(set(self.terms)) else 0) if self.mode == "and" else sum(sizes)
         return rows, POST * sum(sizes)
@@ -82,12 +82,12 @@ class Similar:
         q = base.sparkSession.createDataFrame([(0, [float(x) for x in self.query])], "query_id long, vec array<double>")
         return search.knn_search(base, q, self.k) if self.k else search.range_search(base, q, self.threshold)
 
-    def estimate(self) -> tuple[int, float]:
-        """Selectivity from a sample of about SAMPLE vectors; cost of a full scan, or of an index's codes."""
+    def estimate(self, sample: int | None = SAMPLE) -> tuple[int, float]:
+        """Selectivity from a sample of about ``sample`` vectors (None: all); cost of a full scan, or of an index's codes."""
         n = self.vectors.count()
         if self.k:
             return min(self.k, n), n * self._width() * MULTIPLY
-        step = max(1, n // SAMPLE)
+        step = max(1, n // sample) if sample else 1
         hits = Similar(self.vectors.where(F.pmod(F.xxhash64("obj_id"), F.lit(step)) == 0), self.query, self.threshold).found().count()
         return hits * step, n * self._width() * MULTIPLY
 
@@ -177,21 +177,21 @@ def search_first(filters: list, sim: Similar) -> DataFrame:
     return out
 
 
-def estimate(p, n: int) -> tuple[float, float]:
+def estimate(p, n: int, sample: int | None = SAMPLE) -> tuple[float, float]:
     """(rows, cost) of any predicate over ``n`` objects, its parts taken as independent."""
     if isinstance(p, Not):
-        rows, cost = estimate(p.part, n)
+        rows, cost = estimate(p.part, n, sample)
         return max(0.0, n - rows), cost
     if isinstance(p, (And, Or)):
-        parts, share = [estimate(x, n) for x in p.parts], 1.0
+        parts, share = [estimate(x, n, sample) for x in p.parts], 1.0
         for rows, _ in parts:
             s = min(1.0, rows / n)
             share *= s if isinstance(p, And) else 1 - s
         return n * (share if isinstance(p, And) else 1 - share), sum(c for _, c in parts)
-    return p.estimate()
+    return p.estimate() if sample == SAMPLE else p.estimate(sample)
 
 
-def optimise(p, mode: str = "intersect") -> dict:
+def optimise(p, mode: str = "intersect", sample: int | None = SAMPLE) -> dict:
     """Costs of the plans that give the same answer, and the cheapest.
 
     A conjunction with a similarity leaf can run its filters first (any predicates, by cost /
@@ -204,11 +204,11 @@ def optimise(p, mode: str = "intersect") -> dict:
     filters = [x for x in parts if x is not sim]
     if sim is None or not filters:
         n = max(1, _objects(p))
-        rows, cost = estimate(p, n)
+        rows, cost = estimate(p, n, sample)
         return {"filters": [], "similar": sim, "costs": {"independent": cost}, "choice": "independent", "rows": {"filters": [], "similar": rows}}
     n = max(1, sim.vectors.count())
-    est = sorted(((x, *estimate(x, n)) for x in filters), key=lambda e: e[2] / max(1e-9, 1 - min(1.0, e[1] / n)))
-    sim_rows, sim_cost = sim.estimate()
+    est = sorted(((x, *estimate(x, n, sample)) for x in filters), key=lambda e: e[2] / max(1e-9, 1 - min(1.0, e[1] / n)))
+    sim_rows, sim_cost = estimate(sim, n, sample)
     share, spent = 1.0, 0.0
     for _, rows, cost in est:
         spent += cost * share
@@ -239,9 +239,9 @@ def run(p, mode: str = "intersect") -> DataFrame:
     return search_first(plan["filters"], plan["similar"]) if plan["choice"] == "search_first" else execute(p)
 
 
-def costs(p, mode: str = "intersect") -> list[tuple[str, float, int]]:
+def costs(p, mode: str = "intersect", sample: int | None = SAMPLE) -> list[tuple[str, float, int]]:
     """(sub-query, estimated rows, actual rows) of a conjunction's parts in the chosen order."""
-    plan = optimise(normalise(p), mode)
+    plan = optimise(normalise(p), mode, sample)
     parts = [*zip(plan["filters"], plan["rows"]["filters"]), (plan["similar"] or p, plan["rows"]["similar"])]
     return [(type(x).__name__, float(rows), execute(x).count()) for x, rows in parts]
 
