@@ -25,7 +25,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hdvec.operators import pq
@@ -38,8 +38,8 @@ EPS = 1e-6
 WHOLE, FILTER = -2, -1
 ROWS = "cell int, sub int, machine int, n int, codes binary, pre array<int>, last array<int>, parent array<int>, depth array<int>, w array<int>, radius array<double>, reach array<double>, err array<double>, counts array<int>, members array<long>, subtree array<int>, heads array<int>, ups array<int>, centre array<double>, far double, far_reach double"
 NODES = "cell int, pre int, last int, parent int, depth int, w int, code array<int>, radius double, reach double, err double, members array<long>, subtree int"
-FOUND = "query_id long, obj_id long, dist double, lookups long, visited long, pruned long"
-FOUND_SCHEMA = pa.schema([("query_id", pa.int64()), ("obj_id", pa.int64()), ("dist", pa.float64()), ("lookups", pa.int64()), ("visited", pa.int64()), ("pruned", pa.int64())])
+FOUND = "query_id long, obj_id long, dist double, lookups long, visited long, pruned long, cell int"
+FOUND_SCHEMA = pa.schema([("query_id", pa.int64()), ("obj_id", pa.int64()), ("dist", pa.float64()), ("lookups", pa.int64()), ("visited", pa.int64()), ("pruned", pa.int64()), ("cell", pa.int32())])
 
 
 def layout(codes: np.ndarray, err: np.ndarray, book: np.ndarray, method: str, max_diff: int, max_subtree: int) -> dict[str, np.ndarray]:
@@ -310,13 +310,13 @@ class Slice:
         return obj, dist, [lookups, len(nodes), pruned]
 
 
-def _found(qid: int, obj: np.ndarray, dist: np.ndarray, tally: list[int]) -> pa.RecordBatch:
+def _found(qid: int, obj: np.ndarray, dist: np.ndarray, tally: list[int], cell: int) -> pa.RecordBatch:
     """The counters stand in the first row; obj_id -1 holds counters only."""
     if not len(obj):
         obj, dist = np.array([-1]), np.array([np.nan])
     sums = np.zeros((3, len(obj)), np.int64)
     sums[:, 0] = tally
-    return pa.RecordBatch.from_arrays([pa.array(np.full(len(obj), qid)), pa.array(obj), pa.array(dist), *map(pa.array, sums)], schema=FOUND_SCHEMA)
+    return pa.RecordBatch.from_arrays([pa.array(np.full(len(obj), qid)), pa.array(obj), pa.array(dist), *map(pa.array, sums), pa.array(np.full(len(obj), cell, np.int32))], schema=FOUND_SCHEMA)
 
 
 HOW = ("k", "threshold", "prune", "share", "exact")
@@ -324,7 +324,7 @@ HOW = ("k", "threshold", "prune", "share", "exact")
 
 def _search_slice(s: Slice, qid: int, vec: np.ndarray, book: np.ndarray, how: dict, bound: float = np.inf) -> pa.RecordBatch:
     found = s.scan(pq.lookup_table(vec, book), bound=bound, **how)
-    return _found(qid, *s.answer(found, how["k"], how["threshold"], how["exact"]))
+    return _found(qid, *s.answer(found, how["k"], how["threshold"], how["exact"]), s.cell)
 
 
 def few(queries: DataFrame, limit: int = QUERY_BLOCK_BYTES) -> tuple[np.ndarray, np.ndarray] | None:
@@ -337,7 +337,7 @@ def few(queries: DataFrame, limit: int = QUERY_BLOCK_BYTES) -> tuple[np.ndarray,
 
 
 def scan(tree: CodeTree, queries: DataFrame, k: int | None = None, threshold: float | None = None, prune: bool = True, share: bool = True, exact: bool = False, scheme: str = "scatter", allowed: DataFrame | None = None, max_shared: int = MAX_SHARED, query_bytes: int = QUERY_BLOCK_BYTES, order: str = "near") -> DataFrame:
-    """Candidates with counters: query_id, obj_id (-1: only counters), dist, lookups, visited, pruned.
+    """Candidates with counters: query_id, obj_id (-1: only counters), dist, lookups, visited, pruned, cell.
 
     ``scatter`` searches every cell (those whose ball lies beyond a range threshold are passed
     over). ``filter_tree`` runs the queries over the filter tree, which every machine holds while
@@ -448,7 +448,7 @@ def _routed(tree: CodeTree, queries: DataFrame, how: dict) -> DataFrame:
     shared = tree.spark.sparkContext.broadcast([r.asDict() for r in tree.rows("filter").collect()])
     names = ["query_id", "vec", "cell", "sub", "bound", "obj_id", "dist", "lookups", "visited", "pruned"]
     ddl = "query_id long, vec array<double>, cell int, sub int, bound double, obj_id long, dist double, lookups long, visited long, pruned long"
-    schema = pa.schema([("query_id", pa.int64()), ("vec", pa.list_(pa.float64())), ("cell", pa.int32()), ("sub", pa.int32()), ("bound", pa.float64()), *list(FOUND_SCHEMA)[1:]])
+    schema = pa.schema([("query_id", pa.int64()), ("vec", pa.list_(pa.float64())), ("cell", pa.int32()), ("sub", pa.int32()), ("bound", pa.float64()), *list(FOUND_SCHEMA)[1:6]])
 
     def run(batches: Iterator[pa.RecordBatch]):
         slices = [(Slice(r, parts, wide), r["heads"], r["ups"]) for r in shared.value]
@@ -465,8 +465,8 @@ def _routed(tree: CodeTree, queries: DataFrame, how: dict) -> DataFrame:
                     open_ = set(s.pre[nodes[low <= (bound if how["k"] else how["threshold"]) + EPS] if how["prune"] else nodes].tolist())
                     out += [(qid, vec, s.cell, h, bound, None, None, None, None, None) for h, u in zip(heads, ups) if u < 0 or u in open_]
                     if len(nodes):
-                        answer = _found(qid, *s.answer((nodes, d, bound, *found[3:]), how["k"], how["threshold"], how["exact"]))
-                        out += [(r["query_id"], None, None, None, None, r["obj_id"], r["dist"], r["lookups"], r["visited"], r["pruned"]) for r in answer.to_pylist()]
+                        answer = _found(qid, *s.answer((nodes, d, bound, *found[3:]), how["k"], how["threshold"], how["exact"]), s.cell)
+                        out += [(r["query_id"], None, r["cell"], None, None, r["obj_id"], r["dist"], r["lookups"], r["visited"], r["pruned"]) for r in answer.to_pylist()]
                 yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*out) if out else [()] * len(names), schema)], schema=schema)
 
     routed = materialise(queries.mapInArrow(run, ddl), "routed")
@@ -542,10 +542,17 @@ def groupby(tree: CodeTree, base: DataFrame, threshold: float, **how) -> DataFra
     return groupby_pairs(base, self_join(tree, base, threshold, **how))
 
 
-def counters(tree: CodeTree, queries: DataFrame, **how) -> DataFrame:
-    """query_id, lookups, visited, pruned, contacts (cells or subtrees that answered), distances returned."""
+def counters(tree: CodeTree, queries: DataFrame, machines: int | None = None, **how) -> DataFrame:
+    """query_id, lookups, visited, pruned, contacts (cells or subtrees that answered), distances returned.
+
+    With ``machines`` contacts are the machines whose cells answered, as ``place_cells`` deals them.
+    """
     sums = [F.sum(c).alias(c) for c in ("lookups", "visited", "pruned")]
-    return scan(tree, queries, **how).groupBy("query_id").agg(*sums, F.sum((F.col("visited") > 0).cast("int")).alias("contacts"), F.sum((F.col("obj_id") >= 0).cast("int")).alias("returned"))
+    found, contacts = scan(tree, queries, **how), F.sum((F.col("visited") > 0).cast("int"))
+    if machines:
+        found = found.join(F.broadcast(place_cells(tree, machines)), "cell")
+        contacts = F.count_distinct(F.when(F.col("visited") > 0, F.col("machine")))
+    return found.groupBy("query_id").agg(*sums, contacts.alias("contacts"), F.sum((F.col("obj_id") >= 0).cast("int")).alias("returned"))
 
 
 def machines_contacted(tree: CodeTree, queries: DataFrame, k: int) -> DataFrame:
@@ -581,6 +588,12 @@ def coordinator(query_id, machines: int, seed: int = 2654435761):
     return F.pmod(F.shiftright(query_id.cast("long") * F.lit(seed) % F.lit(1 << 32), 8), F.lit(machines)).cast("int")
 
 
+def place_cells(tree: CodeTree, machines: int) -> DataFrame:
+    """cell, machine: the cells dealt over the machines, largest first in turn; a table may have more cells than machines."""
+    turn = F.row_number().over(Window.orderBy(F.desc("n"), "cell")) - 1
+    return tree.rows("whole").select("cell", "n").select("cell", F.pmod(turn, F.lit(machines)).alias("machine"))
+
+
 def place_subtrees(tree: CodeTree) -> DataFrame:
     """cell, subtree, n, machine: where the build put each subtree, largest first in turn."""
     return tree.rows("subtree").select("cell", F.col("sub").alias("subtree"), F.col("n").cast("long").alias("n"), "machine")

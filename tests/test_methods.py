@@ -348,3 +348,13 @@ def test_early_stop_finds_the_same(spark, k):
     for share in (0.3, 0.5, 1.1):
         assert found(sparse.cosine_search_early(df, queries, k, share)) == want
     assert found(sparse.cosine_search_early(df.limit(0), queries, k)) == []
+
+
+def test_scatter_contacts_every_machine_once(spark, sf, monkeypatch):
+    """A table with more cells than machines still has eight contacts a query."""
+    def small(spark, d, **how):
+        return codetree.build(vectors(spark, d), workloads.book(spark, d), max_cell=5, **how)
+
+    assert small(spark, sf, cells=8).cells > 8
+    monkeypatch.setattr(workloads, "tree", small)
+    oracle.check(spark, sf, "contacts_scatter", workloads.queries()["contacts_scatter"], workloads.oracles()["contacts_scatter"])
