@@ -358,3 +358,23 @@ def test_scatter_contacts_every_machine_once(spark, sf, monkeypatch):
     assert small(spark, sf, cells=8).cells > 8
     monkeypatch.setattr(workloads, "tree", small)
     oracle.check(spark, sf, "contacts_scatter", workloads.queries()["contacts_scatter"], workloads.oracles()["contacts_scatter"])
+
+
+def test_scan_forms_no_block_of_all_queries(monkeypatch):
+    """Tasks of a k-NN join with many queries held a distance for each query and row of a batch at once."""
+    import pyarrow as pa
+    from types import SimpleNamespace
+
+    x = np.random.default_rng(5).normal(size=(3000, 4))
+    ids, sizes, block = np.arange(3000), [], search.M.block
+    monkeypatch.setattr(search.M, "block", lambda *a: sizes.append(len(a[1]) * len(a[2])) or block(*a))
+    batch = pa.RecordBatch.from_arrays([pa.array(ids), pa.array(x.tolist(), pa.list_(pa.float64()))], ["obj_id", "vec"])
+    d = np.sqrt(((x[:, None] - x) ** 2).sum(-1))
+    np.fill_diagonal(d, np.inf)
+    how = {"metric": "l2", "p": 2.0, "inclusive": False, "exclude_self": True}
+    parts = list(search._scan([batch.slice(0, 1700), batch.slice(1700)], SimpleNamespace(value=(ids, x)), k=3, threshold=None, **how))
+    got = sorted((q, v, o) for b in parts for q, o, v in zip(*(c.to_pylist() for c in b.columns)))
+    assert [o for _, _, o in got] == np.argsort(d, axis=1, kind="stable")[:, :3].ravel().tolist()
+    parts = list(search._scan([batch], SimpleNamespace(value=(ids, x)), k=None, threshold=0.3, **how))
+    assert sorted((q, o) for b in parts for q, o in zip(b.column(0).to_pylist(), b.column(1).to_pylist())) == [tuple(r) for r in np.argwhere(d < 0.3).tolist()]
+    assert max(sizes) <= 1 << 20
