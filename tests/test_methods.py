@@ -6,7 +6,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from hdvec import workloads
-from hdvec.operators import codetree, hierarchy, pq, search, sparse, upkeep
+from hdvec.operators import codetree, hierarchy, pq, search, setjoin, sparse, upkeep
 from hdvec.operators.components import connected_components
 from hdvec.plans import multimodal as mm
 from hdvec.sources.stores import Catalog, Store, ingest_vectors
@@ -378,3 +378,23 @@ def test_scan_forms_no_block_of_all_queries(monkeypatch):
     parts = list(search._scan([batch], SimpleNamespace(value=(ids, x)), k=None, threshold=0.3, **how))
     assert sorted((q, o) for b in parts for q, o in zip(b.column(0).to_pylist(), b.column(1).to_pylist())) == [tuple(r) for r in np.argwhere(d < 0.3).tolist()]
     assert max(sizes) <= 1 << 20
+
+
+@pytest.mark.parametrize("num, den, inclusive", [(1, 2, True), (3, 10, False), (8, 10, True), (3, 50, True)])
+def test_set_join_exchanges_no_candidates(spark, num, den, inclusive):
+    """Candidate pairs with their sets went through exchanges that grew with the square of the table."""
+    rng = np.random.default_rng(3)
+    sets = {i: set((rng.zipf(1.3, rng.integers(1, 60)) % 400).tolist()) for i in range(150)}
+    sets |= {1000 + i: sets[i % 40] - set(rng.choice(400, 8).tolist()) or {1} for i in range(60)} | {2000 + i: sets[7] for i in range(30)}
+    rows = spark.createDataFrame([(i, str(t), len(s)) for i, s in sets.items() for t in s], "obj_id long, term string, n int")
+    want = set()
+    for a in sets:
+        for b in sets:
+            o, u = len(sets[a] & sets[b]), len(sets[a] | sets[b])
+            if a < b and (o * den >= u * num if inclusive else o * den > u * num) and o:
+                want.add((a, b, o, u))
+    found = setjoin.self_join(rows, num, den, inclusive, block_terms=700)
+    got = [tuple(r) for r in found.select("l_id", "r_id", "overlap", "union_size").collect()]
+    assert len(got) == len(want) and set(got) == want
+    plan = sparse.jaccard_join(rows, None, num, den, inclusive)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
