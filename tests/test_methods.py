@@ -398,3 +398,18 @@ def test_set_join_exchanges_no_candidates(spark, num, den, inclusive):
     assert len(got) == len(want) and set(got) == want
     plan = sparse.jaccard_join(rows, None, num, den, inclusive)._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan
+
+
+def test_set_search_counts_in_the_task(spark):
+    """A row per query, object and common term went through an exchange, with the square of the table."""
+    rng = np.random.default_rng(4)
+    sets = {i: set(rng.integers(0, 60, rng.integers(1, 30)).tolist()) for i in range(300)}
+    rows = spark.createDataFrame([(i, str(t), len(s)) for i, s in sets.items() for t in s], "obj_id long, term string, n int").repartition(3)
+    queries = rows.where("obj_id % 10 = 0")
+    sim = {(q, o): len(sets[q] & sets[o]) / len(sets[q] | sets[o]) for q in sets if q % 10 == 0 for o in sets if sets[q] & sets[o]}
+    found = setjoin.search(rows, queries, None, 1, 10, False, block_terms=100)
+    assert sorted(map(tuple, found.collect())) == sorted((q, o, s) for (q, o), s in sim.items() if s > 0.1)
+    best = sparse.jaccard_search(rows, queries, k=4)
+    want = {(q, o, s, i + 1) for q in sets if q % 10 == 0 for i, (s, o) in enumerate(sorted(((s, o) for (p, o), s in sim.items() if p == q), key=lambda x: (-x[0], x[1]))[:4])}
+    assert set(map(tuple, best.collect())) == want
+    assert "Exchange" not in sparse.jaccard_search(rows, queries, num=1, den=10)._jdf.queryExecution().executedPlan().toString()
