@@ -413,3 +413,15 @@ def test_set_search_counts_in_the_task(spark):
     want = {(q, o, s, i + 1) for q in sets if q % 10 == 0 for i, (s, o) in enumerate(sorted(((s, o) for (p, o), s in sim.items() if p == q), key=lambda x: (-x[0], x[1]))[:4])}
     assert set(map(tuple, best.collect())) == want
     assert "Exchange" not in sparse.jaccard_search(rows, queries, num=1, den=10)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_weighted_join_exchanges_no_candidates(spark):
+    """Every common term of a candidate pair went through an exchange."""
+    rng = np.random.default_rng(6)
+    sets = {i: dict(zip(rng.choice(50, 12, replace=False).tolist(), rng.integers(1, 9, 12).tolist())) for i in range(120)}
+    rows = spark.createDataFrame([(i, t, float(w)) for i, s in sets.items() for t, w in s.items()], "obj_id long, term long, w double").repartition(3)
+    low = {(a, b): sum(min(w, sets[b].get(t, 0)) for t, w in sets[a].items()) for a in sets for b in sets if a < b}
+    sim = {(a, b): v / (sum(sets[a].values()) + sum(sets[b].values()) - v) for (a, b), v in low.items()}
+    found = setjoin.weighted_self_join(rows, 0.2, block_terms=300)
+    assert sorted(map(tuple, found.collect())) == sorted((a, b, s) for (a, b), s in sim.items() if s > 0.2)
+    assert "Exchange" not in sparse.weighted_jaccard_join(rows, 0.2)._jdf.queryExecution().executedPlan().toString()
