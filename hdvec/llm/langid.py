@@ -25,6 +25,7 @@ from __future__ import annotations
 import re
 import sys
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +37,7 @@ from hdvec.llm.common import blocks, words
 SAMPLE_DOCS, SAMPLE_CHARS = 800, 20000
 BITS, GRAMS, SEGMENT = 17, (2, 3, 4), 64
 WORD = re.compile(r"[^\W\d_]+")
+PREDICT_BYTES, KNOWN_WORDS, FEATURE_WORDS = 1 << 18, 1 << 17, 4000  # text labelled at once, words whose scores are kept, words whose features are held at once
 U = np.uint64
 
 
@@ -62,8 +64,8 @@ def features(vocabulary: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 def emissions(weights: np.ndarray, vocabulary: list[bytes]) -> np.ndarray:
     """Score of each label for each word."""
     out = np.empty((len(vocabulary), weights.shape[1]))
-    for lo in range(0, len(vocabulary), 20000):
-        part = vocabulary[lo : lo + 20000]
+    for lo in range(0, len(vocabulary), FEATURE_WORDS):
+        part = vocabulary[lo : lo + FEATURE_WORDS]
         f, at = features(part)
         out[lo : lo + len(part)] = np.add.reduceat(weights[f], at[:-1], axis=0)
     return out
@@ -201,20 +203,24 @@ def label_words(model: dict, texts: list[str]) -> list[list[tuple[str, str, floa
 
 
 def _predict(batches, shared) -> Iterator[pa.RecordBatch]:
+    """Labels a few documents at a time, as all executor cores do so at once; scores of a bounded number of words are kept."""
     model = shared.value
     known: dict[str, int] = {}
-    table = np.empty((0, len(model["labels"]) if model else 1))
-    for _, ids, texts in blocks(batches):
+    table = np.empty((1 << 12, len(model["labels"]) if model else 1))
+    for _, ids, texts in blocks(batches, PREDICT_BYTES):
         langs, scores = ["und"] * len(ids), [0.0] * len(ids)
         found = [letters(t.decode("utf-8", "replace").lower()) for t in texts] if model else []
         keep = [i for i, w in enumerate(found) if w]
         if keep:
-            if len(known) > 1 << 18:
-                known, table = {}, table[:0]
+            if len(known) > KNOWN_WORDS:
+                known = {}
+            have = len(known)
             codes = [np.fromiter((known.setdefault(w, len(known)) for w in found[i]), np.int64, len(found[i])) for i in keep]
-            fresh = [w.encode() for w in list(known)[len(table) :]]
-            if fresh:
-                table = np.concatenate([table, emissions(model["weights"], fresh)])
+            if len(known) > have:
+                fresh = [w.encode() for w in islice(reversed(known), len(known) - have)][::-1]
+                if len(known) > len(table):
+                    table = np.concatenate([table[:have], np.empty((len(known), table.shape[1]))])
+                table[have : len(known)] = emissions(model["weights"], fresh)
             lengths = np.array([len(c) for c in codes])
             p = marginals(table[np.concatenate(codes)], lengths, model["transitions"])
             mean = np.add.reduceat(p, np.cumsum(lengths) - lengths, axis=0) / lengths[:, None]

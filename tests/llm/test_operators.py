@@ -273,6 +273,17 @@ def test_language_id_labels_switched_text(docs):
     assert langid.label_words(model, ["12 !"]) == [[]]
 
 
+def test_langid_labels_a_bounded_number_of_words_at_once(spark, monkeypatch):
+    """All texts of a 2 MB block were labelled at once before, 393,216 words here."""
+    rows, seen, marginals = [(f"ja nein und {i} " * 2048, "de") for i in range(64)], [], langid.marginals
+    monkeypatch.setattr(langid, "marginals", lambda e, lengths, a: (seen.append(len(e)), marginals(e, lengths, a))[1])
+    monkeypatch.setattr(common, "TaskContext", type("", (), {"get": classmethod(lambda c: c), "partitionId": staticmethod(lambda: 0)}))
+    batch = pa.RecordBatch.from_pylist([{"doc_id": i, "text": t.encode()} for i, (t, _) in enumerate(rows)])
+    model = type("", (), {"value": langid.train([("ja nein und", "de"), ("yes no and", "en")])})
+    assert [x for out in langid._predict([batch], model) for x in out.column(1).to_pylist()] == ["de"] * 64
+    assert sum(seen) == 64 * 3 * 2048 and max(seen) <= 1 << 16
+
+
 def test_langid_learns_from_short_texts(spark):
     english, german = "the cat sat on the mat and was happy", "der hund und die katze sind nicht mehr hier"
     rows = [(i, english if i % 2 else german, "en" if i % 2 else "de") for i in range(40)]
