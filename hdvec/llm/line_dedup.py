@@ -45,6 +45,7 @@ WHITE = " \t\r"
 FAN_IN = 16
 PLACE = ["doc_id", "check", "pos"]
 WIDTH = 8  # bytes of one number in a key
+ROWS = 1 << 16  # suffixes of a sorted partition, which a Python task holds at once
 
 
 def lines_of(docs: DataFrame) -> DataFrame:
@@ -64,6 +65,11 @@ def _number(rank: str, ends) -> F.Column:
     return F.unhex(F.lpad(F.hex(F.col(rank) * 2 + ends.cast("long")), 2 * WIDTH, "0"))
 
 
+def _sorted(rows: DataFrame, n: int, *keys: str) -> DataFrame:
+    """``n`` rows in global order, in partitions of about ROWS whatever their bytes: by bytes, well packed keys would make them large."""
+    return rows.repartitionByRange(max(1, -(-n // ROWS)), *keys).sortWithinPartitions(*keys)
+
+
 CLASSES = pa.schema([("at", pa.int64()), ("key", pa.binary()), ("ends", pa.bool_()), ("pid", pa.int64()), ("rank", pa.int64()), ("n", pa.int64()), ("lead", pa.bool_()), ("trail", pa.bool_()), ("edge", pa.binary())])
 CLASSES_DDL = "at long, key binary, ends boolean, pid long, rank long, n long, lead boolean, trail boolean, edge binary"
 
@@ -89,12 +95,12 @@ def _classes(batches) -> Iterator[pa.RecordBatch]:
     yield from pa.Table.from_arrays([pa.chunked_array([c]) if not isinstance(c, pa.ChunkedArray) else c for c in (x if isinstance(x, (pa.Array, pa.ChunkedArray)) else pa.array(x) for x in columns)], schema=CLASSES).to_batches(max_chunksize=1 << 16)
 
 
-def tell_apart(pairs: DataFrame) -> DataFrame:
-    """(at, key, ends, rank, n): rows of (at, key, old, ahead, stops) by one distributed sort, their class's number behind the key.
+def tell_apart(pairs: DataFrame, n: int) -> DataFrame:
+    """(at, key, ends, rank, n): ``n`` rows of (at, key, old, ahead, stops) by one distributed sort, their class's number behind the key.
 
     A class that runs over several sorted partitions is put together from one row of each.
     """
-    told = materialise(pairs.orderBy("old", "ahead", "stops", "at").mapInArrow(_classes, CLASSES_DDL), "classes")
+    told = materialise(_sorted(pairs, n, "old", "ahead", "stops", "at").mapInArrow(_classes, CLASSES_DDL), "classes")
     edges, open_, fixed = told.where("edge is not null").select("pid", "lead", "trail", "rank", "n", "edge").collect(), None, {}
     for r in sorted(edges, key=lambda r: (r.pid, not r.lead, r.trail)):
         if open_ and open_["edge"] == r.edge:
@@ -125,12 +131,13 @@ def suffix_keys(lines: DataFrame) -> tuple[DataFrame, DataFrame]:
         open_, everything = rows.where(~settled), rows.select("at", "key", "ends")
         for part in finished:
             everything = everything.unionByName(part)
-        if open_.isEmpty():
+        n = open_.count()
+        if not n:
             return everything.select("at", "key"), first.select("at", *PLACE)
         finished.append(rows.where(settled).select("at", "key", "ends"))
         ahead = everything.select((F.col("at") - depth).alias("at"), F.col("key").alias("ahead"), F.col("ends").alias("stops"))
         pairs = open_.select("at", "key", F.col("rank").alias("old")).hint("merge").join(ahead, "at", "left")
-        rows = tell_apart(pairs.withColumns({"ahead": F.coalesce("ahead", F.lit(b"")), "stops": F.coalesce("stops", F.lit(True))}))
+        rows = tell_apart(pairs.withColumns({"ahead": F.coalesce("ahead", F.lit(b"")), "stops": F.coalesce("stops", F.lit(True))}), n)
         depth *= 2
 
 
@@ -168,7 +175,7 @@ def _deeper(batches) -> Iterator[pa.RecordBatch]:
 
 def common_prefixes(keys: DataFrame, min_lines: int) -> DataFrame:
     """(pid, idx, at, lcp): the suffix array in sorted partitions, with the lines each suffix shares with the one before."""
-    placed = keys.orderBy("key", "at").select("at", "key", F.spark_partition_id().cast("long").alias("pid"), F.monotonically_increasing_id().alias("idx"))
+    placed = _sorted(keys, keys.count(), "key", "at").select("at", "key", F.spark_partition_id().cast("long").alias("pid"), F.monotonically_increasing_id().alias("idx"))
     array = materialise(placed, "array")
     keys = array.select("at", "key")
     lasts = sorted(array.groupBy("pid").agg(F.max_by(F.struct("at", "key"), "idx").alias("s")).collect())  # one row per partition
@@ -274,7 +281,7 @@ RESULT = pa.schema([("doc_id", pa.int64()), ("n_lines", pa.int64()), ("n_deleted
 
 
 def _delete(batches) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in (b.slice(lo, 1024) for b in batches for lo in range(0, b.num_rows, 1024)):
         rows = []
         for key, text, found in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2)):
             text = text.as_py()

@@ -273,6 +273,18 @@ def test_language_id_labels_switched_text(docs):
     assert langid.label_words(model, ["12 !"]) == [[]]
 
 
+def test_line_dedup_sorts_into_partitions_of_bounded_rows(spark, monkeypatch):
+    """A Python task holds a sorted partition; Spark put all suffixes into one before, as they are few bytes."""
+    monkeypatch.setattr(line_dedup, "ROWS", 256, raising=False)
+    text = lambda i: "\n".join(f"line {(i % 7) * 40 + j}" for j in range(40))
+    docs = small(spark, [(i, text(i)) for i in range(70)])
+    keys, _ = line_dedup.suffix_keys(common.materialise(line_dedup.lines_of(docs), "lines"))
+    sizes = [r["count"] for r in line_dedup.common_prefixes(keys, 2).groupBy("pid").count().collect()]
+    assert sum(sizes) == 2800 and max(sizes) <= 1024
+    got = {r["doc_id"]: r["n_deleted"] for r in line_dedup.line_dedup(docs).collect()}
+    assert got == {i: 0 if i < 7 else 40 for i in range(70)}
+
+
 def test_langid_labels_a_bounded_number_of_words_at_once(spark, monkeypatch):
     """All texts of a 2 MB block were labelled at once before, 393,216 words here."""
     rows, seen, marginals = [(f"ja nein und {i} " * 2048, "de") for i in range(64)], [], langid.marginals
