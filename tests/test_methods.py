@@ -350,6 +350,30 @@ def test_early_stop_finds_the_same(spark, k):
     assert found(sparse.cosine_search_early(df.limit(0), queries, k)) == []
 
 
+def test_tfidf_vectors_are_the_weights_by_document(spark, monkeypatch):
+    """In blocks of four words; rows of one id are one document, null texts and ids have no vector."""
+    monkeypatch.setattr(sparse, "BLOCK_WORDS", 4)
+    texts = [(1, "a b a c"), (2, "a b"), (3, None), (4, "a"), (5, "c c d e f g h"), (5, "a d"), (None, "z a"), (6, "")]
+    docs = spark.createDataFrame(texts, "doc_id long, text string").repartition(3)
+    want = {(r["obj_id"], r["term"]): r["w"] for r in sparse.tfidf(docs).collect()}
+    got = {(r["obj_id"], r["term"]): r["w"] for r in sparse.vector_rows(sparse.tfidf_vectors(docs)).collect()}
+    assert got == pytest.approx(want) and (5, "d") in got
+
+
+def test_nearest_vectors_leave_the_task_as_its_k_best(spark):
+    """2000 objects that share a term with each of 20 queries: every pair was exchanged before, 39,980 rows."""
+    docs = spark.range(2000).selectExpr("id AS doc_id", "concat('all x', id % 7, ' y', id % 50, ' z', id) AS text").repartition(4)
+    vectors = sparse.tfidf_vectors(docs.unionByName(spark.createDataFrame([(9999, "none")], "doc_id long, text string")))
+    found = setjoin.nearest(vectors, vectors.where("obj_id % 100 = 0"), 3)
+    assert found.count() <= 20 * 3 * vectors.rdd.getNumPartitions()
+    best = sparse.nearest_vectors(vectors, vectors.where("obj_id % 100 = 0"), 3)
+    rows = sparse.vector_rows(vectors).toPandas()
+    full = rows.merge(rows[rows.obj_id % 100 == 0], on="term", suffixes=("", "_q")).query("obj_id != obj_id_q")
+    full = full.assign(sim=full.w * full.w_q).groupby(["obj_id_q", "obj_id"], as_index=False).sim.sum()
+    full = full.assign(sim=full.sim.round(9)).sort_values(["obj_id_q", "sim", "obj_id"], ascending=[True, False, True]).groupby("obj_id_q").head(3)
+    assert sorted((r.query_id, r.obj_id) for r in best.collect()) == sorted(zip(full.obj_id_q, full.obj_id))
+
+
 def test_scatter_contacts_every_machine_once(spark, sf, monkeypatch):
     """A table with more cells than machines still has eight contacts a query."""
     def small(spark, d, **how):
