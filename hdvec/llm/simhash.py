@@ -14,7 +14,10 @@ n - ceil(4n/5) + 1 members of any order that all sets share, so only those trave
 puts shingles that a sample of texts finds often last. Texts that share a member are first
 tried against one of them (a star, so a group of copies costs as many pairs as it has texts);
 what that joins is one component, and only pairs of different components that the parities of
-their sets allow are tried after it.
+their sets allow are tried after it. Those pairs are never rows: a bucket names the texts that
+have one and what its pairs connect, and texts so connected meet with their whole sets in a
+task that compares them. Groups of over ``UNIT`` members are cut into blocks, and every two
+blocks meet.
 Candidates are verified on whole sets of 64-bit shingle hashes; no component is lost.
 
 Special inputs: null, empty and blank texts have fingerprint zero and are linked like any
@@ -41,6 +44,7 @@ LENGTH, RADIUS, THRESHOLD = 23, 3, 2
 PIECE = 1 << 16
 SHINGLE, NUM, DEN = 5, 4, 5  # of the stage: words a shingle, least Jaccard similarity NUM / DEN
 SAMPLE, BUCKET_TEXT, MAX_KEYS = 8_000, 4 << 20, 4 << 20
+UNIT = 1 << 18  # members of a group of texts, or of a block of it, that meet in a task
 U = np.uint64
 
 
@@ -231,14 +235,14 @@ def _by_width(odd: list[np.ndarray]) -> dict[int, tuple[np.ndarray, np.ndarray]]
     return out
 
 
-def _rest(t: pa.Table) -> pa.Table:
-    """The allowed pairs of different components that parities leave, each once a call.
+def _tried(t: pa.Table, skip=None) -> Iterator[tuple[int, np.ndarray]]:
+    """(i, js): rows of ``t`` that make allowed pairs of different components that parities leave.
 
     Parts in which one set has an odd and the other an even number of members hold at least one
     member of one set only, and sets of this similarity have (n + n') / 9 such members at most.
     A row of ``t`` is a text with its members of this call; sets of allowed sizes differ in width by two at most.
+    ``skip(i, js)``: which pairs need no trial.
     """
-    t = t.combine_chunks()
     comps, keys, sizes = (t.column(c).to_numpy() for c in ("comp", "key", "n"))
     sizes, odd = sizes.astype(np.int64), [np.frombuffer(x.as_py(), U) for x in t.column("odd")]
     tables, lists = _by_width(odd), t.column("members").combine_chunks()
@@ -247,22 +251,83 @@ def _rest(t: pa.Table) -> pa.Table:
     order = np.lexsort((keys[row], sizes[row], h))
     h, row, place = h[order], row[order], place[order]
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(h)) + 1, [len(h)]])
-    found, rows = [], 0
     for x, y in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
         r, at = row[x:y], place[x:y]
-        comp, key, n = comps[r], keys[r], sizes[r]
+        comp, n = comps[r], sizes[r]
         ends = np.searchsorted(NUM * n, DEN * n, "right").tolist()
-        for i in range(len(key) - 1):
+        for i in range(len(r) - 1):
             j = np.arange(i + 1, ends[i])
             j = j[(comp[j] != comp[i]) & _allowed(n, at, i, j)]
+            if skip and len(j):
+                j = j[~skip(r[i], r[j])]
             if len(j):
                 table, of = tables[len(odd[r[i]])]
                 apart = np.bitwise_count(table[of[r[j]]] ^ table[of[r[i]]]).sum(1, dtype=np.int64)
                 j = j[(NUM + DEN) * apart <= (DEN - NUM) * (n[i] + n[j])]
-                found.append(np.stack([np.minimum(key[i], key[j]), np.maximum(key[i], key[j])], axis=1))
-                rows += len(j)
-                if rows > 1 << 20:
-                    found, rows = [np.unique(np.concatenate(found), axis=0)], 0
+                if len(j):
+                    yield int(r[i]), r[j]
+
+
+def _rest(t: pa.Table) -> pa.Table:
+    """The pairs of ``_tried`` as rows, each once a call. Their number grows with the square of a group; ``_active`` is what the stage uses."""
+    t = t.combine_chunks()
+    keys = t.column("key").to_numpy()
+    return _pair_table([np.stack([np.minimum(keys[i], keys[j]), np.maximum(keys[i], keys[j])], axis=1) for i, j in _tried(t)])
+
+
+def _active(t: pa.Table) -> pa.Table:
+    """(key, comp, root) of the texts that stand in a pair of ``_tried``; such pairs connect components of one root.
+
+    A pair of texts that are named already, of components connected already, adds nothing.
+    """
+    t = t.combine_chunks()
+    comps = t.column("comp").to_numpy()
+    root, named = comps.copy(), np.zeros(len(t), bool)
+    for i, j in _tried(t, lambda i, j: named[i] & named[j] & (root[j] == root[i])):
+        named[i] = named[j] = True
+        met = np.unique(np.append(root[j], root[i]))
+        if len(met) > 1:
+            root[np.isin(root, met)] = met[0]
+    return pa.table({"key": t.column("key").filter(pa.array(named)), "comp": pa.array(comps[named], pa.int64()), "root": pa.array(root[named], pa.int64())})
+
+
+def _linked(t: pa.Table) -> pa.Table:
+    """(a, b): similar texts by whole sets, as many pairs as connect all that such pairs connect, per unit of ``t``.
+
+    A unit is a group of texts (grp, left = right), or two blocks of one, whose texts meet across.
+    """
+    t = t.combine_chunks()
+    of = np.stack([t.column(c).to_numpy() for c in ("grp", "left", "right")])
+    block, keys, comps, lists = (*(t.column(c).to_numpy() for c in ("block", "key", "comp")), t.column("value").combine_chunks())
+    cuts, flat = lists.offsets.to_numpy(), lists.values.to_numpy().view(U)
+    size = np.diff(cuts).astype(np.int64)
+    order = np.lexsort((keys, size, *of))
+    starts = np.flatnonzero(np.append(True, (np.diff(of[:, order], axis=1) != 0).any(0))) if len(order) else []
+    found = []
+    for r in np.split(order, starts[1:]):
+        label, n, within = comps[r].copy(), size[r], of[1, r[0]] == of[2, r[0]]
+        sets = [flat[cuts[x] : cuts[x + 1]] for x in r]
+        odd = [parities(s) for s in sets]
+        tables, ends = _by_width(odd), np.searchsorted(NUM * n, DEN * n, "right").tolist()
+        for i in range(len(r) - 1):
+            j = np.arange(i + 1, ends[i])
+            j = j[(label[j] != label[i]) & (within | (block[r[j]] != block[r[i]]))]
+            if not len(j):
+                continue
+            table, at = tables[len(odd[i])]
+            apart = np.bitwise_count(table[at[j]] ^ table[at[i]]).sum(1, dtype=np.int64)
+            j = j[(NUM + DEN) * apart <= (DEN - NUM) * (n[i] + n[j])]
+            if not len(j):
+                continue
+            members = np.concatenate([sets[x] for x in j])
+            place = np.minimum(np.searchsorted(sets[i], members), n[i] - 1)
+            both = np.add.reduceat(sets[i][place] == members, np.append(0, np.cumsum(n[j])[:-1]), dtype=np.int64)
+            j = j[DEN * both >= NUM * (n[i] + n[j] - both)]
+            if len(j):
+                met, first = np.unique(label[j], return_index=True)
+                k = keys[r[j[first]]]
+                found.append(np.stack([np.minimum(keys[r[i]], k), np.maximum(keys[r[i]], k)], axis=1))
+                label[np.isin(label, met)] = label[i]
     return _pair_table(found)
 
 
@@ -318,8 +383,22 @@ def similar_texts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     bucket = F.pmod(F.xxhash64("h"), F.lit(1 << bits)).alias("bucket")
     # a text's parities go to a bucket once, with all members the text has there
     held = rows.join(several, "h", "left_semi").groupBy("key", "comp", bucket).agg(F.collect_list(F.struct("h", "place")).alias("members"))
-    rest = held.join(sketches, "key").groupBy("bucket").applyInArrow(_rest, "a long, b long")
-    return links.unionByName(_verify(materialise(rest.distinct(), "candidates"), texts))
+    rest = held.join(sketches, "key").groupBy("bucket").applyInArrow(_active, "key long, comp long, root long")
+    return links.unionByName(_met(materialise(rest.distinct(), "candidates"), texts))
+
+
+def _met(active: DataFrame, texts: DataFrame) -> DataFrame:
+    """(a, b): links between the components of ``active`` (key, comp, root), by whole sets compared in the task."""
+    groups = connected_components(active, "comp", "root").toDF("comp", "grp")
+    sets = _measured(texts, active.select("key"), _sets, "key long, value array<long>", "sets")
+    sets = materialise(sets.join(active.select("key", "comp").distinct().join(groups, "comp"), "key"), "grouped")
+    blocks_of = materialise(sets.groupBy("grp").agg(F.ceil(F.sum(F.size("value")) / UNIT).alias("blocks"), F.sum(F.size("value")).alias("total"), F.count(F.lit(1)).alias("n")), "groups")
+    members = blocks_of.agg(F.sum(F.col("total") * F.col("blocks"))).first()[0] or 0
+    block, other = F.pmod(F.xxhash64("key"), F.col("blocks")), F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
+    dealt = join_hot(sets, blocks_of.select("grp", "blocks", "n"), ["grp"], "n").withColumn("block", block).withColumn("other", other)
+    dealt = dealt.select("grp", F.least("block", "other").alias("left"), F.greatest("block", "other").alias("right"), "block", "key", "comp", "value")
+    bucket = F.pmod(F.xxhash64("grp", "left", "right"), F.lit(max(16, members // UNIT))).alias("bucket")
+    return materialise(dealt.select(bucket, "*").groupBy("bucket").applyInArrow(_linked, "a long, b long"), "pairs_met")
 
 
 def _components(docs: DataFrame, id_col: str, text_col: str, threshold: int, similar: bool = False) -> DataFrame:

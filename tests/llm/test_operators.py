@@ -673,3 +673,26 @@ def test_parities_lose_no_similar_pair():
     out = simhash._rest(pa.Table.from_pylist(rows, schema)).to_pydict()
     left = set(zip(out["a"], out["b"]))
     assert expected <= left and len(left) == len(out["a"]) and len(left) < 80
+
+
+def test_near_stage_makes_no_pair_of_a_large_group(spark, monkeypatch):
+    """Texts that are all nearly similar are named once each, not paired (6,178 rows before), and two blocks of a group still meet."""
+    vocabulary = [f"w{i}" for i in range(200)]
+    rows = [(i, " ".join(vocabulary[:181] + [f"own{i}x{k}" for k in range(23)])) for i in range(120)]  # Jaccard 177 / 223, under 0.8
+    rows += [(1000 + i, " ".join([f"c{k}" if k >= 9 * i else f"late{i}x{k}" for k in range(200)])) for i in range(12)]  # a chain
+    sets = {i: shingles(t) for i, t in rows}
+    fp = {i: simhash.fingerprint(t.encode()) for i, t in rows}
+    near = {(i, j) for i in sets for j in sets if i < j and (alike(sets[i], sets[j]) or ((fp[i] ^ fp[j]) & ((1 << 64) - 1)).bit_count() <= 2)}
+    comp, made = components(sets, near), {}
+
+    def counted(df, name="table"):
+        out = common.materialise(df, name)
+        made[name] = out.count()
+        return out
+
+    monkeypatch.setattr(simhash, "materialise", counted)
+    for unit in (1 << 18, 2000):
+        monkeypatch.setattr(simhash, "UNIT", unit, raising=False)
+        got = {r[0] for r in simhash.keep_one(small(spark, rows)).collect()}
+        assert got == {i for i in comp if comp[i] == i}
+        assert 120 <= made["candidates"] <= 3 * len(rows)
