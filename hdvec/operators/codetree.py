@@ -35,6 +35,7 @@ from hdvec.plans.scratch import materialise, scratch_path
 MAX_CELL, SAMPLE = 20_000, 20_000
 MAX_SHARED = 256 << 20  # bytes of cell centres, filter tree or id filter that go to every task
 EPS = 1e-6
+CELL_ROWS, SEEDS = 40_000, 4096  # raw vectors that meet a cell in a task; raw vectors that bound the k-th distance beforehand
 WHOLE, FILTER = -2, -1
 ROWS = "cell int, sub int, machine int, n int, codes binary, pre array<int>, last array<int>, parent array<int>, depth array<int>, w array<int>, radius array<double>, reach array<double>, err array<double>, counts array<int>, members array<long>, subtree array<int>, heads array<int>, ups array<int>, centre array<double>, far double, far_reach double"
 NODES = "cell int, pre int, last int, parent int, depth int, w int, code array<int>, radius double, reach double, err double, members array<long>, subtree int"
@@ -475,12 +476,110 @@ def _routed(tree: CodeTree, queries: DataFrame, how: dict) -> DataFrame:
     return _visit(tree, tree.rows("subtree"), visits, ["cell", "sub"], how).unionByName(local)
 
 
+class Raw:
+    """Raw vectors of a cell's members, by the node of their code."""
+
+    def __init__(self, s: Slice, ids: np.ndarray, x: np.ndarray, book: np.ndarray, wide):
+        at = {c.tobytes(): i for i, c in enumerate(s.code.astype(wide))}
+        node = np.array([at.get(c.tobytes(), -1) for c in pq.codes_of(x, book)[0].astype(wide)], np.int64)
+        order = np.argsort(node, kind="stable")
+        order = order[np.searchsorted(node[order], 0) :]  # an id that is repeated may stand in another cell with another vector
+        self.ids, self.x, self.node, self.nodes = ids[order], x[order], node[order], len(s.code)
+        self.norm = (self.x * self.x).sum(1)
+
+    def verify(self, kept: np.ndarray, q: np.ndarray, k: int | None, limit: float) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, distances) of the kept nodes' vectors: the k nearest up to ``limit``, or all that are nearer than it."""
+        ok = np.zeros(self.nodes, bool)
+        ok[kept] = True
+        rows = np.flatnonzero(ok[self.node])
+        x = self.x if len(rows) == len(self.x) else self.x[rows]
+        about, room = self.norm[rows] - 2 * (x @ q) + q @ q, 1e-9 * (q @ q + self.norm.max(initial=0.0)) + 1e-12
+        cut = limit * limit
+        if k and len(rows) > k:
+            cut = min(cut, np.partition(about, k - 1)[k - 1])
+        rows = rows[about <= cut + room]
+        d = np.sqrt(((self.x[rows] - q) ** 2).sum(1))
+        if not k:
+            return self.ids[rows][d < limit], d[d < limit]
+        order = np.lexsort((self.ids[rows], d))[:k]
+        return self.ids[rows][order], d[order]
+
+
+def _held(tree: CodeTree, base: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(cells, raw vectors of their members), both by (cell, part); a cell of over ``CELL_ROWS`` members has several parts."""
+    parts = F.greatest(F.lit(1), F.ceil(F.size("members") / CELL_ROWS)).cast("long")
+    rows = tree.rows("whole").drop("machine")
+    members = rows.select("cell", parts.alias("parts"), F.explode(F.array_distinct("members")).alias("obj_id"))
+    raw = base.where("vec is not null").select("obj_id", F.col("vec").cast("array<double>").alias("vec"))
+    held = members.join(raw, "obj_id").select("cell", F.pmod(F.xxhash64("obj_id"), "parts").alias("part"), "obj_id", "vec")
+    return rows.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1))), materialise(held, "held")
+
+
+def _seeded(held: DataFrame, q: np.ndarray, k: int | None) -> np.ndarray:
+    """Per query: the k-th distance among a bounded sample of the indexed vectors, which the k-th of all cannot exceed."""
+    out = np.full(len(q), np.inf)
+    if k and len(q):
+        x = matrix(held.orderBy(F.xxhash64("obj_id"), "obj_id").limit(SEEDS).select("vec").toArrow().column(0).combine_chunks())
+        if len(x) >= k:
+            for lo in range(0, len(q), 512):
+                y = q[lo : lo + 512]
+                near = np.argpartition((x * x).sum(1) - 2 * y @ x.T, k - 1, axis=1)[:, :k]
+                out[lo : lo + 512] = np.sqrt(((x[near] - y[:, None]) ** 2).sum(2)).max(1) + EPS
+    return out
+
+
+def _verified(tree: CodeTree, small: tuple[np.ndarray, np.ndarray], base: DataFrame, how: dict) -> DataFrame:
+    """query_id, obj_id, dist by true distance, of queries that every task holds.
+
+    A cell meets the raw vectors of its members, so what its tree leaves is verified where it is
+    found: the k nearest of each cell leave a task, and no candidate does.
+    """
+    cells, held = _held(tree, base)
+    k, threshold, prune, book, parts, wide = how["k"], how["threshold"], how["prune"], tree.book, tree.parts, code_type(tree.book)
+    shared = tree.spark.sparkContext.broadcast((*small, _seeded(held, small[1], k)))
+    schema = pa.schema(list(FOUND_SCHEMA)[:3])
+
+    def run(stored: pa.Table, raw: pa.Table) -> pa.Table:
+        out = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))]
+        if len(stored) and len(raw):
+            row = stored.to_pylist()[0]
+            s, x = Slice(row, parts, wide), matrix(raw.column("vec").combine_chunks())
+            r = Raw(s, raw.column("obj_id").to_numpy(), x, book, wide)
+            for qid, v, seed in zip(*shared.value):
+                limit = float(seed) if k else threshold
+                if prune and _gap(v, row["centre"], row["far_reach"]) > limit + EPS:
+                    continue
+                nodes, d, bound, _, _ = s.scan(pq.lookup_table(v, book), bound=limit if k else np.inf, **how)
+                obj, dist = r.verify(nodes[d - s.err[nodes] <= (bound if k else threshold) + EPS], v, k, limit)
+                out.append((np.full(len(obj), qid), obj, dist))
+        return pa.table([pa.array(np.concatenate(c)) for c in zip(*out)], schema=schema)
+
+    n = max(1, 2 * cells.count())
+    n = min(n, max(64, tree.spark.sparkContext.defaultParallelism * 4))
+    keys = ["cell", "part"]  # a number of partitions is given, as few large cells would be put together by their bytes
+    return cells.repartition(n, *keys).groupBy(*keys).cogroup(held.repartition(n, *keys).groupBy(*keys)).applyInArrow(run, "query_id long, obj_id long, dist double")
+
+
+def _shared(queries: DataFrame, base: DataFrame | None, how: dict) -> tuple[np.ndarray, np.ndarray] | None:
+    """The queries where an exact search of all cells can hold them in every task, else None."""
+    if base is None or how.get("scheme", "scatter") != "scatter" or how.get("allowed") is not None:
+        return None
+    return few(queries, how.get("query_bytes", QUERY_BLOCK_BYTES))
+
+
+def _how(k: int | None, threshold: float | None, prune=True, share=True, order="near", **_) -> dict:
+    return {"k": k, "threshold": threshold, "prune": prune, "share": share, "exact": True, "order": order}
+
+
 def knn(tree: CodeTree, queries: DataFrame, k: int, base: DataFrame | None = None, **how) -> DataFrame:
     """query_id, obj_id, dist, rank by code distance; with ``base`` exact answers, verified on the raw vectors.
 
     A query table too large to share visits the cell of its nearest centre first, and then the
-    cells that its bound still reaches.
+    cells that its bound still reaches. ``base`` is the table that the index holds.
     """
+    if (small := _shared(queries, base, how)) is not None:
+        return rank_top(_verified(tree, small, base, _how(k, None, **how)), k)
+
     def best(found):
         found = found.where("obj_id >= 0").select("query_id", "obj_id", "dist")
         return pq.refine(found, base, queries, k) if base is not None else rank_top(found, k)
@@ -503,7 +602,9 @@ def _knn_many(tree, queries, k, base, best, prune=True, share=True, max_shared=M
 
 
 def within(tree: CodeTree, queries: DataFrame, threshold: float, base: DataFrame | None = None, **how) -> DataFrame:
-    """query_id, obj_id, dist nearer than the threshold; with ``base`` by true distance."""
+    """query_id, obj_id, dist nearer than the threshold; with ``base`` (the table that the index holds) by true distance."""
+    if (small := _shared(queries, base, how)) is not None:
+        return _verified(tree, small, base, _how(None, threshold, **how))
     found = scan(tree, queries, threshold=threshold, exact=base is not None, **how).where("obj_id >= 0").select("query_id", "obj_id", "dist")
     if base is None:
         return found

@@ -449,3 +449,25 @@ def test_weighted_join_exchanges_no_candidates(spark):
     found = setjoin.weighted_self_join(rows, 0.2, block_terms=300)
     assert sorted(map(tuple, found.collect())) == sorted((a, b, s) for (a, b), s in sim.items() if s > 0.2)
     assert "Exchange" not in sparse.weighted_jaccard_join(rows, 0.2)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_exact_tree_search_verifies_beside_the_cell(spark, monkeypatch):
+    """No candidate is joined with the raw vectors after the search; rows that repeat an id are answers once each."""
+    rng = np.random.default_rng(4)
+    x = rng.normal(size=(300, 12)).round(3)
+    x[200:240] = x[200]  # one code of many members
+    ids = np.arange(300)
+    ids[-1], x[-1] = 7, x[7]
+    ids[-2] = 9  # an id with two vectors
+    base = spark.createDataFrame([(int(i), v.tolist()) for i, v in zip(ids, x)], "obj_id long, vec array<double>")
+    queries = spark.createDataFrame([(int(i), x[i].tolist()) for i in (0, 7, 9, 210)], "query_id long, vec array<double>")
+    tree = codetree.build(base, pq.first_codebook(base, 4, 8), cells=3)
+    far = {i: sorted((float(np.sqrt(((v - x[i]) ** 2).sum())), int(o)) for o, v in zip(ids, x)) for i in (0, 7, 9, 210)}
+    want = sorted((i, o) for i, row in far.items() for _, o in row[:5])
+    near = sorted((i, o) for i, row in far.items() for d, o in row if d < 3.0)
+    for rows in (40_000, 15):
+        monkeypatch.setattr(codetree, "CELL_ROWS", rows, raising=False)
+        found, within = codetree.knn(tree, queries, 5, base=base), codetree.within(tree, queries, 3.0, base=base)
+        assert sorted((r[0], r[1]) for r in found.select("query_id", "obj_id").collect()) == want
+        assert sorted((r[0], r[1]) for r in within.select("query_id", "obj_id").collect()) == near
+        assert not any("Join" in df._jdf.queryExecution().optimizedPlan().toString() for df in (found, within))
