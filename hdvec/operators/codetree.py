@@ -29,12 +29,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hdvec.operators import pq
-from hdvec.operators.search import QUERY_BLOCK_BYTES, matrix, rank_top
+from hdvec.operators.search import EXACT_ROWS, QUERY_BLOCK_BYTES, matrix, rank_top
 from hdvec.plans.scratch import materialise, scratch_path
 
 MAX_CELL, SAMPLE = 20_000, 20_000
 MAX_SHARED = 256 << 20  # bytes of cell centres, filter tree or id filter that go to every task
 EPS = 1e-6
+SMALL, TILE = 1024, 1 << 20  # codes of a cell that many queries traverse at once; entries of such a step
 CELL_ROWS, SEEDS = 40_000, 4096  # raw vectors that meet a cell in a task; raw vectors that bound the k-th distance beforehand
 WHOLE, FILTER = -2, -1
 ROWS = "cell int, sub int, machine int, n int, codes binary, pre array<int>, last array<int>, parent array<int>, depth array<int>, w array<int>, radius array<double>, reach array<double>, err array<double>, counts array<int>, members array<long>, subtree array<int>, heads array<int>, ups array<int>, centre array<double>, far double, far_reach double"
@@ -297,6 +298,29 @@ class Slice:
         pruned = int(self.size[nodes[~alive[nodes]]].sum())
         return nodes, pq.to_distance(total[nodes]), bound, lookups, pruned
 
+    def scan_many(self, tables: np.ndarray, k: int | None, bound: np.ndarray, prune: bool) -> np.ndarray:
+        """[queries, nodes]: which nodes an exact search must verify. ``bound`` per query: the threshold, or what the k-th best cannot exceed."""
+        total, alive, seen = np.zeros((len(tables), len(self.code)), np.int64), np.zeros((len(tables), len(self.code)), bool), np.zeros((len(tables), len(self.code)), bool)
+        upper, m = np.full(total.shape, np.inf), np.arange(self.code.shape[1])
+        for level in self.levels:
+            up = self.parent[level]
+            child = up >= 0
+            part, above, top = level[child], up[child], level[~child]
+            total[:, top] = tables[:, m, self.code[top]].sum(-1)
+            total[:, part] = total[:, above]
+            for j in m:
+                differ = self.code[part, j] != self.code[above, j]
+                a, b = part[differ], above[differ]
+                total[:, a] += tables[:, j, self.code[a, j]] - tables[:, j, self.code[b, j]]
+            go = alive[:, up] | ~child
+            d = pq.to_distance(total[:, level])
+            seen[:, level] = go
+            if k and total.shape[1] >= k:  # a node holds one object at least
+                upper[:, level] = np.where(go, d + self.err[level], np.inf)
+                bound = np.minimum(bound, np.partition(upper, k - 1, axis=1)[:, k - 1])
+            alive[:, level] = go & ((d - self.reach[level] <= bound[:, None] + EPS) | (not prune))
+        return seen & (pq.to_distance(total) - self.err <= bound[:, None] + EPS)
+
     def answer(self, found, k: int | None, threshold: float | None, exact: bool) -> tuple[np.ndarray, np.ndarray, list[int]]:
         """(obj ids, distances, [lookups, visited, pruned]) of what a scan found."""
         nodes, d, bound, lookups, pruned = found
@@ -505,6 +529,24 @@ class Raw:
         return self.ids[rows][order], d[order]
 
 
+    def verify_many(self, kept: np.ndarray, q: np.ndarray, k: int | None, limit: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """``verify`` of many queries: (place of the query, id, distance)."""
+        norm = (q * q).sum(1)
+        about = np.where(kept[:, self.node], self.norm - 2 * q @ self.x.T + norm[:, None], np.inf)
+        cut, room = limit * limit, 1e-9 * (norm + self.norm.max(initial=0.0)) + 1e-12
+        if k and about.shape[1] > k:
+            cut = np.minimum(cut, np.partition(about, k - 1, axis=1)[:, k - 1])
+        at, row = np.nonzero((about <= (cut + room)[:, None]) & (about < np.inf))
+        d = np.concatenate([np.empty(0), *[np.sqrt(((self.x[row[c : c + EXACT_ROWS]] - q[at[c : c + EXACT_ROWS]]) ** 2).sum(1)) for c in range(0, len(at), EXACT_ROWS)]])
+        if k:
+            order = np.lexsort((self.ids[row], d, at))
+            at, row, d = at[order], row[order], d[order]
+            keep = np.arange(len(at)) - np.searchsorted(at, at) < k
+        else:
+            keep = d < limit[at]
+        return at[keep], self.ids[row[keep]], d[keep]
+
+
 def _held(tree: CodeTree, base: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(cells, raw vectors of their members), both by (cell, part); a cell of over ``CELL_ROWS`` members has several parts."""
     parts = F.greatest(F.lit(1), F.ceil(F.size("members") / CELL_ROWS)).cast("long")
@@ -545,8 +587,19 @@ def _verified(tree: CodeTree, small: tuple[np.ndarray, np.ndarray], base: DataFr
             row = stored.to_pylist()[0]
             s, x = Slice(row, parts, wide), matrix(raw.column("vec").combine_chunks())
             r = Raw(s, raw.column("obj_id").to_numpy(), x, book, wide)
-            for qid, v, seed in zip(*shared.value):
-                limit = float(seed) if k else threshold
+            asked, limits = shared.value[:2], shared.value[2] if k else np.full(len(shared.value[0]), threshold)
+            if len(s.code) <= SMALL and len(asked[0]) > 1:
+                gap = np.sqrt(((np.pad(asked[1], ((0, 0), (0, len(row["centre"]) - asked[1].shape[1]))) - row["centre"]) ** 2).sum(1)) - row["far_reach"]
+                near = np.flatnonzero((gap <= limits + EPS) | (not prune))
+                step = max(1, TILE // max(len(s.code) * parts, len(r.ids), book[0].size * parts))
+                for lo in range(0, len(near), step):
+                    ask = near[lo : lo + step]
+                    q = asked[1][ask]
+                    tables = np.rint(((book - pq.pad(q, parts)[:, :, None]) ** 2).sum(-1) * pq.SCALE).astype(np.int64)
+                    at, obj, dist = r.verify_many(s.scan_many(tables, k, limits[ask], prune), q, k, limits[ask])
+                    out.append((asked[0][ask[at]], obj, dist))
+                asked = ((), ())
+            for qid, v, limit in zip(*asked, limits):
                 if prune and _gap(v, row["centre"], row["far_reach"]) > limit + EPS:
                     continue
                 nodes, d, bound, _, _ = s.scan(pq.lookup_table(v, book), bound=limit if k else np.inf, **how)

@@ -471,3 +471,20 @@ def test_exact_tree_search_verifies_beside_the_cell(spark, monkeypatch):
         assert sorted((r[0], r[1]) for r in found.select("query_id", "obj_id").collect()) == want
         assert sorted((r[0], r[1]) for r in within.select("query_id", "obj_id").collect()) == near
         assert not any("Join" in df._jdf.queryExecution().optimizedPlan().toString() for df in (found, within))
+
+
+def test_many_queries_traverse_a_small_cell_at_once(spark):
+    rng = np.random.default_rng(6)
+    x = rng.normal(size=(200, 8))
+    base = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "obj_id long, vec array<double>")
+    tree = codetree.build(base, pq.first_codebook(base, 4, 8))
+    wide = codetree.code_type(tree.book)
+    s = codetree.Slice(tree.rows("whole").first().asDict(), 4, wide)
+    raw, q = codetree.Raw(s, np.arange(200), x, tree.book, wide), x[::9] + 0.01
+    tables, d = np.stack([pq.lookup_table(v, tree.book) for v in q]), np.sqrt(((x - q[:, None]) ** 2).sum(2))
+    for k, limit, prune in ((5, np.inf, True), (5, 2.5, True), (None, 2.0, True), (None, 2.0, False)):
+        bound = np.full(len(q), limit)
+        at, obj, dist = raw.verify_many(s.scan_many(tables, k, bound, prune), q, k, bound)
+        want = [set((np.argsort(row)[:k] if k else np.flatnonzero(row < limit)).tolist()) for row in d]
+        want = [{o for o in w if row[o] <= limit} for w, row in zip(want, d)]
+        assert [set(obj[at == i].tolist()) for i in range(len(q))] == want and np.allclose(dist, d[at, obj])
