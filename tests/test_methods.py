@@ -488,3 +488,17 @@ def test_many_queries_traverse_a_small_cell_at_once(spark):
         want = [set((np.argsort(row)[:k] if k else np.flatnonzero(row < limit)).tolist()) for row in d]
         want = [{o for o in w if row[o] <= limit} for w, row in zip(want, d)]
         assert [set(obj[at == i].tolist()) for i in range(len(q))] == want and np.allclose(dist, d[at, obj])
+
+
+def test_cosine_join_exchanges_no_candidates(spark, monkeypatch):
+    """Every candidate went through an exchange with all its terms; rows of one id are one document, null texts and ids are in no pair."""
+    monkeypatch.setattr(sparse, "BLOCK_WORDS", 40)
+    rng = np.random.default_rng(3)
+    texts = [(i, " ".join(f"w{j}" for j in (30 * rng.random(8) ** 2).astype(int))) for i in range(120)]
+    docs = spark.createDataFrame([*texts, (5, "w1 w2"), (None, "w1 w2 w3"), (200, None), (201, ""), *[(i, texts[7][1]) for i in range(210, 216)]], "doc_id long, text string").repartition(3)
+    w = sparse.tfidf(docs).where("obj_id is not null").toPandas().pivot(index="obj_id", columns="term", values="w").fillna(0)
+    sim = w.to_numpy() @ w.to_numpy().T
+    want = {(int(w.index[i]), int(w.index[j])): sim[i, j] for i, j in zip(*np.nonzero(np.triu(sim > 0.5, 1)))}
+    for found in (sparse.tfidf_cosine_join(docs, 0.5, block_terms=150), sparse.cosine_join(sparse.tfidf(docs), 0.5, block_terms=300)):
+        assert {(r[0], r[1]): r[2] for r in found.collect()} == pytest.approx(want) and len(want) > 15
+        assert "Exchange" not in found._jdf.queryExecution().executedPlan().toString()
