@@ -36,6 +36,7 @@ MAX_CELL, SAMPLE = 20_000, 20_000
 MAX_SHARED = 256 << 20  # bytes of cell centres, filter tree or id filter that go to every task
 EPS = 1e-6
 SMALL, TILE = 1024, 1 << 20  # codes of a cell that many queries traverse at once; entries of such a step
+QUERY_ROWS = 16_384  # of many queries, those that meet a cell in a task
 CELL_ROWS, SEEDS = 40_000, 4096  # raw vectors that meet a cell in a task; raw vectors that bound the k-th distance beforehand
 WHOLE, FILTER = -2, -1
 ROWS = "cell int, sub int, machine int, n int, codes binary, pre array<int>, last array<int>, parent array<int>, depth array<int>, w array<int>, radius array<double>, reach array<double>, err array<double>, counts array<int>, members array<long>, subtree array<int>, heads array<int>, ups array<int>, centre array<double>, far double, far_reach double"
@@ -300,26 +301,28 @@ class Slice:
 
     def scan_many(self, tables: np.ndarray, k: int | None, bound: np.ndarray, prune: bool) -> np.ndarray:
         """[queries, nodes]: which nodes an exact search must verify. ``bound`` per query: the threshold, or what the k-th best cannot exceed."""
-        total, alive, seen = np.zeros((len(tables), len(self.code)), np.int64), np.zeros((len(tables), len(self.code)), bool), np.zeros((len(tables), len(self.code)), bool)
-        upper, m = np.full(total.shape, np.inf), np.arange(self.code.shape[1])
+        n, m = len(self.code), np.arange(self.code.shape[1])
+        tables, total = np.ascontiguousarray(tables.transpose(1, 2, 0)), np.zeros((n, len(tables)), np.int64)  # a node's queries side by side
+        alive, seen, upper = np.zeros(total.shape, bool), np.zeros(total.shape, bool), np.full((len(bound), n), np.inf) if k and n >= k else None
         for level in self.levels:
             up = self.parent[level]
             child = up >= 0
             part, above, top = level[child], up[child], level[~child]
-            total[:, top] = tables[:, m, self.code[top]].sum(-1)
-            total[:, part] = total[:, above]
+            for j in m:
+                total[top] += tables[j, self.code[top, j]]
+            total[part] = total[above]
             for j in m:
                 differ = self.code[part, j] != self.code[above, j]
                 a, b = part[differ], above[differ]
-                total[:, a] += tables[:, j, self.code[a, j]] - tables[:, j, self.code[b, j]]
-            go = alive[:, up] | ~child
-            d = pq.to_distance(total[:, level])
-            seen[:, level] = go
-            if k and total.shape[1] >= k:  # a node holds one object at least
-                upper[:, level] = np.where(go, d + self.err[level], np.inf)
+                total[a] += tables[j, self.code[a, j]] - tables[j, self.code[b, j]]
+            go = alive[up] | ~child[:, None]
+            d = pq.to_distance(total[level])
+            seen[level] = go
+            if upper is not None:  # a node holds one object at least
+                upper[:, level] = np.where(go, d + self.err[level][:, None], np.inf).T
                 bound = np.minimum(bound, np.partition(upper, k - 1, axis=1)[:, k - 1])
-            alive[:, level] = go & ((d - self.reach[level] <= bound[:, None] + EPS) | (not prune))
-        return seen & (pq.to_distance(total) - self.err <= bound[:, None] + EPS)
+            alive[level] = go & ((d - self.reach[level][:, None] <= bound + EPS) | (not prune))
+        return (seen & (pq.to_distance(total) - self.err[:, None] <= bound + EPS)).T
 
     def answer(self, found, k: int | None, threshold: float | None, exact: bool) -> tuple[np.ndarray, np.ndarray, list[int]]:
         """(obj ids, distances, [lookups, visited, pruned]) of what a scan found."""
@@ -613,6 +616,57 @@ def _verified(tree: CodeTree, small: tuple[np.ndarray, np.ndarray], base: DataFr
     return cells.repartition(n, *keys).groupBy(*keys).cogroup(held.repartition(n, *keys).groupBy(*keys)).applyInArrow(run, "query_id long, obj_id long, dist double")
 
 
+def _met(batches, book: np.ndarray, parts: int, wide, threshold: float, prune: bool, schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    """Answers of sorted rows that follow each other: a cell, the raw vectors of its members, and the queries that visit it."""
+    group, s, r, ids, vecs = None, None, None, [], []
+    for batch in batches:
+        keys = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in ("cell", "part", "turn", "kind")], 1)
+        cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(1)) + 1).tolist(), len(keys)]
+        for lo, hi in zip(cuts[:-1], cuts[1:]):
+            if lo == hi:
+                continue
+            if group != (group := keys[lo, :3].tolist()):
+                s, r, ids, vecs = None, None, [], []
+            run, kind = batch.slice(lo, hi - lo), keys[lo, 3]
+            if kind == 0:
+                s = Slice(run.column("stored")[0].as_py(), parts, wide)
+            elif kind == 1:
+                ids.append(run.column("id").to_numpy())
+                vecs.append(matrix(run.column("vec")))
+            elif s is not None and ids:
+                r = r or Raw(s, np.concatenate(ids), np.concatenate(vecs), book, wide)
+                asked, q = run.column("id").to_numpy(), matrix(run.column("vec"))
+                step = max(1, TILE // max(len(s.code), len(r.ids), book[0].size * parts))
+                for at in range(0, len(q), step):
+                    ask = q[at : at + step]
+                    tables, limit = np.rint(((book - pq.pad(ask, parts)[:, :, None]) ** 2).sum(-1) * pq.SCALE).astype(np.int64), np.full(len(ask), threshold)
+                    place, obj, dist = r.verify_many(s.scan_many(tables, None, limit, prune), ask, None, limit)
+                    yield pa.RecordBatch.from_arrays([pa.array(asked[at + place]), pa.array(obj), pa.array(dist)], schema=schema)
+
+
+def _within_many(tree: CodeTree, queries: DataFrame, base: DataFrame, how: dict, max_shared: int) -> DataFrame:
+    """query_id, obj_id, dist nearer than the threshold, by true distance, of queries that meet the cells in an equi-join.
+
+    The queries that visit a cell are dealt over turns of about ``QUERY_ROWS``, each of which meets the cell and the raw
+    vectors of its members. Queries stream through the task, so it holds a cell's part and a tile, and no candidate leaves it.
+    """
+    cells, held = _held(tree, base)
+    visits = route(tree, queries.select("query_id", F.col("vec").cast("array<double>").alias("vec")), how, max_shared)
+    turns = max(1, -(-queries.count() // QUERY_ROWS))
+    every = F.explode(F.sequence(F.lit(0), F.lit(turns - 1))).alias("turn")
+    stored = F.struct(*[c for c in cells.columns if c != "part"])
+    kinds = [
+        cells.select("cell", "part", every, F.lit(0).alias("kind"), stored.alias("stored")),
+        held.select("cell", "part", every, F.lit(1).alias("kind"), F.col("obj_id").alias("id"), "vec"),
+        visits.join(F.broadcast(cells.select("cell", "part")), "cell").select("cell", "part", F.pmod(F.xxhash64("query_id"), F.lit(turns)).cast("int").alias("turn"), F.lit(2).alias("kind"), F.col("query_id").alias("id"), "vec"),
+    ]
+    rows, keys = kinds[0].unionByName(kinds[1], True).unionByName(kinds[2], True), ["cell", "part", "turn"]
+    n = min(max(1, 2 * cells.count() * turns), max(64, tree.spark.sparkContext.defaultParallelism * 4))
+    book, parts, wide, schema = tree.book, tree.parts, code_type(tree.book), pa.schema(list(FOUND_SCHEMA)[:3])
+    met = rows.repartition(n, *keys).sortWithinPartitions(*keys, "kind")
+    return met.mapInArrow(lambda it: _met(it, book, parts, wide, how["threshold"], how["prune"], schema), "query_id long, obj_id long, dist double")
+
+
 def _shared(queries: DataFrame, base: DataFrame | None, how: dict) -> tuple[np.ndarray, np.ndarray] | None:
     """The queries where an exact search of all cells can hold them in every task, else None."""
     if base is None or how.get("scheme", "scatter") != "scatter" or how.get("allowed") is not None:
@@ -658,6 +712,8 @@ def within(tree: CodeTree, queries: DataFrame, threshold: float, base: DataFrame
     """query_id, obj_id, dist nearer than the threshold; with ``base`` (the table that the index holds) by true distance."""
     if (small := _shared(queries, base, how)) is not None:
         return _verified(tree, small, base, _how(None, threshold, **how))
+    if base is not None and how.get("scheme", "scatter") == "scatter" and how.get("allowed") is None:
+        return _within_many(tree, queries, base, _how(None, threshold, **how), how.get("max_shared", MAX_SHARED))
     found = scan(tree, queries, threshold=threshold, exact=base is not None, **how).where("obj_id >= 0").select("query_id", "obj_id", "dist")
     if base is None:
         return found

@@ -502,3 +502,22 @@ def test_cosine_join_exchanges_no_candidates(spark, monkeypatch):
     for found in (sparse.tfidf_cosine_join(docs, 0.5, block_terms=150), sparse.cosine_join(sparse.tfidf(docs), 0.5, block_terms=300)):
         assert {(r[0], r[1]): r[2] for r in found.collect()} == pytest.approx(want) and len(want) > 15
         assert "Exchange" not in found._jdf.queryExecution().executedPlan().toString()
+
+
+def test_routed_range_search_verifies_beside_the_cell(spark, monkeypatch):
+    """No candidate is joined with the raw vectors, though the queries are a table; cells in parts and queries in turns give the same."""
+    rng = np.random.default_rng(8)
+    x = rng.normal(size=(240, 12)).round(3)
+    x[200:] = x[199]  # one code of many members
+    base = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "obj_id long, vec array<double>")
+    tree = codetree.build(base, pq.first_codebook(base, 4, 8), cells=3)
+    far = np.sqrt(((x - x[:, None]) ** 2).sum(2))
+    want = sorted((i, j) for i in range(240) for j in range(i + 1, 240) if far[i, j] < 3.0)
+    for rows, asked, tile in ((40_000, 16_384, 1 << 20), (15, 50, 1000)):
+        for name, value in (("CELL_ROWS", rows), ("QUERY_ROWS", asked), ("TILE", tile)):
+            monkeypatch.setattr(codetree, name, value, raising=False)
+        found = codetree.self_join(tree, base, 3.0, query_bytes=0)
+        assert sorted((r[0], r[1]) for r in found.select("l_id", "r_id").collect()) == want
+        plan = found._jdf.queryExecution().executedPlan().toString()
+        assert "SortMergeJoin" not in plan and "CoGroups" not in plan and "held" not in plan.split("MapInArrow")[0]
+    assert codetree.self_join(tree, base.limit(0), 3.0, query_bytes=0).count() == 0
