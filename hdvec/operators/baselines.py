@@ -11,20 +11,54 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hdvec.operators.pq import refine
-from hdvec.operators.search import matrix, query_blocks, rank_top
+from hdvec.operators.search import EXACT_ROWS, TILE, matrix, query_blocks, rank_top
 
 
 def lsh_search(base: DataFrame, queries: DataFrame, k: int, tables: int = 8, width: float = 0.6, seed: int = 5) -> DataFrame:
-    """Candidates share a bucket in any of ``tables`` random projections; verified by true distance."""
-    a, q = base.withColumn("f", array_to_vector("vec")), queries.withColumn("f", array_to_vector("vec"))
-    model = BucketedRandomProjectionLSH(inputCol="f", outputCol="h", bucketLength=width, numHashTables=tables, seed=seed).fit(a)
+    """Candidates share a bucket in any of ``tables`` random projections; verified by true distance.
+
+    Queries and their buckets are shared, rows meet them and are verified in the task, and the ``k`` best of each batch leave it.
+    """
+    spark, out = base.sparkSession, None
+    model = BucketedRandomProjectionLSH(inputCol="f", outputCol="h", bucketLength=width, numHashTables=tables, seed=seed).fit(base.withColumn("f", array_to_vector("vec")))
 
     def keyed(df, name):
-        keys = F.transform(F.col("h"), lambda v, i: F.struct(i.alias("t"), F.xxhash64(v.cast("string")).alias("b")))
-        return model.transform(df).select(name, F.explode(keys).alias("key")).select(name, "key.t", "key.b")
+        return model.transform(df.withColumn("f", array_to_vector("vec"))).select(name, "vec", F.transform("h", lambda v: F.xxhash64(v.cast("string"))).alias("keys"))
 
-    found = keyed(a, "obj_id").join(keyed(q, "query_id"), ["t", "b"]).select("query_id", "obj_id").distinct()
-    return refine(found, base, queries, k)
+    rows = keyed(base, "obj_id")
+    for ids, q in query_blocks(queries):
+        asked = pa.table({"query_id": pa.array(ids), "vec": pa.array(q.tolist(), pa.list_(pa.float64()))})
+        asked = keyed(spark.createDataFrame(asked), "query_id").toArrow().combine_chunks()
+        shared = spark.sparkContext.broadcast((asked.column("query_id").to_numpy(), *(matrix(asked.column(c).combine_chunks(), t) for c, t in (("vec", np.float64), ("keys", np.int64)))))
+        part = rows.mapInArrow(lambda it, shared=shared: _met(it, shared, k), "query_id long, obj_id long, dist double")
+        out = part if out is None else out.unionByName(part)
+    return rank_top(spark.createDataFrame([], "query_id long, obj_id long, dist double") if out is None else out, k)
+
+
+def _met(batches, shared, k: int):
+    """Per batch: the ``k`` nearest rows to each query of those that share a bucket with it, in tiles of a bounded number of pairs."""
+    ids, q, keys = shared.value
+    norm = (q * q).sum(1)
+    step = max(1, TILE // max(1, len(ids)))
+    for batch in batches:
+        found = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))]
+        for lo in range(0, batch.num_rows, step):
+            part = batch.slice(lo, step)
+            obj, x, own = part.column(0).to_numpy(), matrix(part.column(1)), matrix(part.column(2), np.int64)
+            same = np.zeros((len(ids), len(obj)), bool)
+            for t in range(own.shape[1]):
+                same |= keys[:, t, None] == own[:, t]
+            size = (x * x).sum(1)
+            about = np.where(same, size - 2 * q @ x.T + norm[:, None], np.inf)
+            cut = np.partition(about, k - 1, axis=1)[:, k - 1] if len(obj) > k else np.full(len(ids), np.inf)
+            at, row = np.nonzero(same & (about <= (cut + 1e-9 * (norm + size.max()) + 1e-12)[:, None]))
+            d = np.concatenate([np.empty(0), *[np.sqrt(((x[row[c : c + EXACT_ROWS]] - q[at[c : c + EXACT_ROWS]]) ** 2).sum(1)) for c in range(0, len(at), EXACT_ROWS)]])
+            found.append((at, obj[row], d))
+        at, obj, d = (np.concatenate(c) for c in zip(*found))
+        order = np.lexsort((obj, d, at))
+        at, obj, d = at[order], obj[order], d[order]
+        keep = np.arange(len(at)) - np.searchsorted(at, at) < k
+        yield pa.RecordBatch.from_arrays([pa.array(ids[at[keep]]), pa.array(obj[keep]), pa.array(d[keep])], ["query_id", "obj_id", "dist"])
 
 
 def sketch_search(base: DataFrame, queries: DataFrame, k: int, bits: int = 256, candidates: int | None = None, seed: int = 6) -> DataFrame:
@@ -62,7 +96,7 @@ def neighbour_graph(x: np.ndarray, degree: int) -> np.ndarray:
     for lo in range(0, len(x), 1024):
         d = norm - 2 * x[lo : lo + 1024] @ x.T
         d[np.arange(len(d)), np.arange(lo, lo + len(d))] = np.inf
-        out[lo : lo + 1024] = np.argsort(d, axis=1)[:, : out.shape[1]]
+        out[lo : lo + 1024] = np.argpartition(d, out.shape[1] - 1, axis=1)[:, : out.shape[1]]
     return out
 
 
@@ -87,19 +121,21 @@ def _walker(shared, k, degree, beam):
         for i, r in enumerate(near.tolist()):
             for j in r:
                 both[j].add(i)
-        rows = []
+        both, rows = [np.array(sorted(r), np.int64) for r in both], []
         for qid, q in zip(*shared.value):
-            dist = lambda i: float(((x[i] - q) ** 2).sum()) ** 0.5
-            seen = {i: dist(i) for i in range(0, len(x), max(1, len(x) // 8))}
-            done: set[int] = set()
+            seen, best, done = np.zeros(len(x), bool), [], set()  # best: (distance, turn, row) of the nearest seen, ascending
+            new, turn = np.arange(0, len(x), max(1, len(x) // 8)), 0
             while True:
-                best = sorted(seen, key=seen.get)[:beam]
-                todo = next((i for i in best if i not in done), None)
+                seen[new] = True
+                d = np.sqrt(((x[new] - q) ** 2).sum(1))
+                best = sorted([*best, *zip(d.tolist(), range(turn, turn + len(new)), new.tolist())])[: max(k, beam)]
+                turn += len(new)
+                todo = next((i for _, _, i in best[:beam] if i not in done), None)
                 if todo is None:
                     break
                 done.add(todo)
-                seen.update({j: dist(j) for j in both[todo] if j not in seen})
-            rows += [(qid, obj[i], seen[i]) for i in sorted(seen, key=seen.get)[:k]]
+                new = both[todo][~seen[both[todo]]]
+            rows += [(qid, obj[i], d) for d, _, i in best[:k]]
         return pd.DataFrame(rows, columns=["query_id", "obj_id", "dist"])
 
     return run

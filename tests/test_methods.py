@@ -6,7 +6,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from hdvec import workloads
-from hdvec.operators import codetree, hierarchy, pq, search, setjoin, sparse, upkeep
+from hdvec.operators import baselines, codetree, hierarchy, pq, search, setjoin, sparse, upkeep
 from hdvec.operators.components import connected_components
 from hdvec.plans import multimodal as mm
 from hdvec.sources.stores import Catalog, Store, ingest_vectors
@@ -521,3 +521,23 @@ def test_routed_range_search_verifies_beside_the_cell(spark, monkeypatch):
         plan = found._jdf.queryExecution().executedPlan().toString()
         assert "SortMergeJoin" not in plan and "CoGroups" not in plan and "held" not in plan.split("MapInArrow")[0]
     assert codetree.self_join(tree, base.limit(0), 3.0, query_bytes=0).count() == 0
+
+
+def test_lsh_verifies_in_the_task(spark):
+    """With buckets that hold everything, every pair of query and row went through two exchanges, once a table before ``distinct``."""
+    x = np.random.default_rng(2).normal(size=(500, 6))
+    x[300:320] = x[3]
+    base = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "obj_id long, vec array<double>").repartition(3)
+    queries = base.where("obj_id % 50 = 3").withColumnRenamed("obj_id", "query_id")
+    far = np.sqrt(((x - x[:, None]) ** 2).sum(2))
+    found = baselines.lsh_search(base, queries, 5, tables=3, width=1000.0)
+    every = {i: [int(j) for j in np.lexsort((np.arange(500), far[i]))[:5]] for i in range(3, 500, 50)}
+    got = {i: [r["obj_id"] for r in found.where(f"query_id = {i}").orderBy("rank").collect()] for i in every}
+    assert {i: len(v) for i, v in got.items()} == dict.fromkeys(every, 5)
+    assert sum(len(set(got[i]) & set(every[i])) for i in every) >= 0.9 * 5 * len(every)  # a projection's sign may part a pair in all tables
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Generate" not in plan
+    q, some = x[[3, 53]], spark.createDataFrame([(3, x[3].tolist()), (53, x[53].tolist())], "query_id long, vec array<double>")
+    for degree, beam in ((4, 3), (8, 20)):
+        walked = baselines.graph_search(base, some, 5, degree=degree, beam=beam).orderBy("query_id", "rank").collect()
+        assert len(walked) == 10 and all(abs(r["dist"] - np.sqrt(((x[r["obj_id"]] - x[r["query_id"]]) ** 2).sum())) < 1e-9 for r in walked)
