@@ -35,7 +35,7 @@ from hdvec.plans.scratch import materialise, scratch_path
 MAX_CELL, SAMPLE = 20_000, 20_000
 MAX_SHARED = 256 << 20  # bytes of cell centres, filter tree or id filter that go to every task
 EPS = 1e-6
-SMALL, TILE = 1024, 1 << 20  # codes of a cell that many queries traverse at once; entries of such a step
+SMALL, TILE = 32_768, 1 << 20  # codes of a cell that many queries traverse at once; entries of such a step
 QUERY_ROWS = 16_384  # of many queries, those that meet a cell in a task
 CELL_ROWS, SEEDS = 40_000, 4096  # raw vectors that meet a cell in a task; raw vectors that bound the k-th distance beforehand
 WHOLE, FILTER = -2, -1
@@ -304,6 +304,7 @@ class Slice:
         n, m = len(self.code), np.arange(self.code.shape[1])
         tables, total = np.ascontiguousarray(tables.transpose(1, 2, 0)), np.zeros((n, len(tables)), np.int64)  # a node's queries side by side
         alive, seen, upper = np.zeros(total.shape, bool), np.zeros(total.shape, bool), np.full((len(bound), n), np.inf) if k and n >= k else None
+        met, told = 0, 0
         for level in self.levels:
             up = self.parent[level]
             child = up >= 0
@@ -318,8 +319,11 @@ class Slice:
             go = alive[up] | ~child[:, None]
             d = pq.to_distance(total[level])
             seen[level] = go
+            met += len(level)
             if upper is not None:  # a node holds one object at least
                 upper[:, level] = np.where(go, d + self.err[level][:, None], np.inf).T
+            if upper is not None and met >= 2 * told:  # the bound may stay looser for some levels
+                told = met
                 bound = np.minimum(bound, np.partition(upper, k - 1, axis=1)[:, k - 1])
             alive[level] = go & ((d - self.reach[level][:, None] <= bound + EPS) | (not prune))
         return (seen & (pq.to_distance(total) - self.err[:, None] <= bound + EPS)).T
@@ -594,7 +598,7 @@ def _verified(tree: CodeTree, small: tuple[np.ndarray, np.ndarray], base: DataFr
             if len(s.code) <= SMALL and len(asked[0]) > 1:
                 gap = np.sqrt(((np.pad(asked[1], ((0, 0), (0, len(row["centre"]) - asked[1].shape[1]))) - row["centre"]) ** 2).sum(1)) - row["far_reach"]
                 near = np.flatnonzero((gap <= limits + EPS) | (not prune))
-                step = max(1, TILE // max(len(s.code) * parts, len(r.ids), book[0].size * parts))
+                step = max(1, TILE // max(len(s.code), len(r.ids), book[0].size * parts))
                 for lo in range(0, len(near), step):
                     ask = near[lo : lo + step]
                     q = asked[1][ask]
