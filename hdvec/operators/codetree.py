@@ -8,8 +8,8 @@ entries of the differing parts exchanged, and a subtree whose lower bound cannot
 threshold is left.
 
 A cell is one row of packed arrays, so a search over few queries is one pass over those rows
-without an exchange of nodes. Many queries are routed by the cells' centres and meet the cells
-in an equi-join on the cell. The filter tree (what stands above the boundary nodes) goes to
+without an exchange of nodes. Where only answers count (``knn``, ``within``), many queries are routed
+by the cells' centres and meet the cells in an equi-join on the cell. The filter tree (what stands above the boundary nodes) goes to
 every machine, and only subtrees that may hold an answer are read.
 
 Special inputs: null vectors must be removed before (``ingest_vectors``); equal distances are
@@ -21,6 +21,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain, islice
 
 import numpy as np
 import pandas as pd
@@ -29,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hdvec.operators import pq
-from hdvec.operators.search import EXACT_ROWS, QUERY_BLOCK_BYTES, matrix, rank_top
+from hdvec.operators.search import EXACT_ROWS, QUERY_BLOCK_BYTES, matrix, query_blocks, rank_top
 from hdvec.plans.scratch import materialise, scratch_path
 
 MAX_CELL, SAMPLE = 20_000, 20_000
@@ -372,7 +373,7 @@ def scan(tree: CodeTree, queries: DataFrame, k: int | None = None, threshold: fl
     """Candidates with counters: query_id, obj_id (-1: only counters), dist, lookups, visited, pruned, cell.
 
     ``scatter`` searches every cell (those whose ball lies beyond a range threshold are passed
-    over). ``filter_tree`` runs the queries over the filter tree, which every machine holds while
+    over) for every query; a query table of over ``query_bytes`` meets them block by block. ``filter_tree`` runs the queries over the filter tree, which every machine holds while
     it is under ``max_shared`` bytes (else scatter is used, with the same answers), and then only
     over subtrees that may still hold an answer, with the bound found so far. ``allowed`` (obj_id)
     filters inside the traversal: other members do not count, subtrees without one are left.
@@ -383,27 +384,36 @@ def scan(tree: CodeTree, queries: DataFrame, k: int | None = None, threshold: fl
         size = tree.rows("filter").agg(F.sum(F.col("n") * (tree.parts + 60) + 8 * F.size("heads"))).first()[0] or 0
         if size <= max_shared:
             return _routed(tree, queries, how)
-    small = few(queries, query_bytes)
-    if small is None:
-        return _visit(tree, tree.rows("whole"), route(tree, queries, how, max_shared), ["cell"], how, allowed)
-    shared, book, parts, wide = tree.spark.sparkContext.broadcast(small), tree.book, tree.parts, code_type(tree.book)
-    ids = None
-    if allowed is not None:
-        if allowed.count() * 8 > max_shared:
-            every = tree.spark.createDataFrame([(int(q), x.tolist()) for q, x in zip(*small)], "query_id long, vec array<double>")
-            return _visit(tree, tree.rows("whole"), _everywhere(tree, every), ["cell"], how, allowed)
+    book, parts, wide, ids = tree.book, tree.parts, code_type(tree.book), None
+    joined = allowed is not None and allowed.count() * 8 > max_shared
+    if allowed is not None and not joined:
         ids = tree.spark.sparkContext.broadcast(np.sort(np.array([r[0] for r in allowed.select("obj_id").distinct().collect()], np.int64)))
 
-    def run(batches):
-        qids, vecs = shared.value
-        for batch in batches:
-            for row in batch.to_pylist():
-                s, far = Slice(row, parts, wide, ids.value if ids else None), row["far_reach" if exact else "far"]
-                for qid, v in zip(qids, vecs):
-                    if k or not prune or _gap(v, row["centre"], far) < threshold + EPS:
-                        yield _search_slice(s, qid, v, book, how)
+    def meet(small) -> DataFrame:
+        if joined:
+            every = tree.spark.createDataFrame([(int(q), x.tolist()) for q, x in zip(*small)], "query_id long, vec array<double>")
+            return _visit(tree, tree.rows("whole"), _everywhere(tree, every), ["cell"], how, allowed)
+        shared = tree.spark.sparkContext.broadcast(small)
 
-    return tree.rows("whole").mapInArrow(run, FOUND)
+        def run(batches):
+            qids, vecs = shared.value
+            for batch in batches:
+                for row in batch.to_pylist():
+                    s, far = Slice(row, parts, wide, ids.value if ids else None), row["far_reach" if exact else "far"]
+                    for qid, v in zip(qids, vecs):
+                        if k or not prune or _gap(v, row["centre"], far) < threshold + EPS:
+                            yield _search_slice(s, qid, v, book, how)
+
+        return tree.rows("whole").mapInArrow(run, FOUND)
+
+    blocks = query_blocks(queries, query_bytes)
+    first = list(islice(blocks, 2))
+    if len(first) < 2:
+        return meet(first[0]) if first else tree.spark.createDataFrame([], FOUND)
+    path = scratch_path(tree.spark, "scattered")
+    for small in chain(first, blocks):
+        meet(small).write.mode("append").parquet(path)
+    return tree.spark.read.schema(FOUND).parquet(path)
 
 
 def _gap(v: np.ndarray, centre, far: float) -> float:

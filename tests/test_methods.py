@@ -384,6 +384,19 @@ def test_scatter_contacts_every_machine_once(spark, sf, monkeypatch):
     oracle.check(spark, sf, "contacts_scatter", workloads.queries()["contacts_scatter"], workloads.oracles()["contacts_scatter"])
 
 
+@pytest.mark.parametrize("how", [{"k": 10}, {"threshold": 1.0, "prune": False}])
+def test_counters_do_not_depend_on_the_size_of_the_query_table(spark, sf, how):
+    """Queries of over ``query_bytes`` reached only the cell of their nearest centre."""
+    v = vectors(spark, sf)
+    tree = codetree.build(v, pq.first_codebook(v, 8, 16), cells=8)
+    q = v.where("obj_id % 20 = 0").withColumnRenamed("obj_id", "query_id")
+    allowed = v.where("obj_id % 3 = 0").select("obj_id")
+    asked = [codetree.counters(tree, q, machines=8, **how, **more) for more in ({}, {"query_bytes": 5000}, {"allowed": allowed}, {"allowed": allowed, "query_bytes": 5000}, {"allowed": allowed, "query_bytes": 5000, "max_shared": 8})]
+    found = [sorted(map(tuple, c.select("query_id", "lookups", "visited", "contacts", "returned").collect())) for c in asked]
+    assert found[0] == found[1] and found[2] == found[3] == found[4]
+    assert len(found[0]) == q.count() and ("k" not in how or {r[3] for r in found[0]} == {8})
+
+
 def test_scan_forms_no_block_of_all_queries(monkeypatch):
     """Tasks of a k-NN join with many queries held a distance for each query and row of a batch at once."""
     import pyarrow as pa
