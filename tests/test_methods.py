@@ -374,6 +374,42 @@ def test_nearest_vectors_leave_the_task_as_its_k_best(spark):
     assert sorted((r.query_id, r.obj_id) for r in best.collect()) == sorted(zip(full.obj_id_q, full.obj_id))
 
 
+def test_early_stop_finishes_few_objects(monkeypatch):
+    """Remaining terms were added for every object over the first pass's floor, whatever was met since."""
+    import pyarrow as pa
+    from types import SimpleNamespace
+
+    from hdvec.operators import setjoin
+
+    rng, words = np.random.default_rng(3), [f"w{i}" for i in range(40)]
+    w = rng.random((4000, 40)) * (rng.random((4000, 40)) < np.linspace(0.02, 0.9, 40))
+    w[:, 39] += 0.01
+
+    def table(ids, w, **more):
+        sets = [np.flatnonzero(r) for r in w]
+        return pa.table({"obj_id": pa.array(ids), "terms": [[words[j] for j in r] for r in sets], "weights": [v[r].tolist() for v, r in zip(w, sets)], **more})
+
+    soon, late = np.where(np.arange(40) < 36, w[:50], 0), w[:50, 36:]
+    skipped, ids, k = late @ w[:, 36:].max(0), np.arange(4000), 5
+    asked = table(ids[:50], soon, total=np.zeros(50))
+    size = (late > 0).sum(1)
+    code = [i for r in late for i in np.flatnonzero(r)]
+    block = setjoin._query_block(asked) | {"late_words": pa.array(words[36:]), "late_code": np.array(code), "late_w": late[late > 0], "late_size": size, "late_at": np.cumsum(size) - size, "floor": skipped, "skipped": skipped}
+    block = getattr(setjoin, "_common", lambda x: x)(block)
+    added, form = [], setjoin._late
+    monkeypatch.setattr(setjoin, "SUMS", 5000, raising=False)
+    monkeypatch.setattr(setjoin, "_late", lambda *a: added.append(len(a[-1])) or form(*a))
+    batches = [b for lo in range(0, 4000, 250) for b in table(ids[lo : lo + 250], w[lo : lo + 250]).to_batches()]
+    (found,) = setjoin._nearest(batches, SimpleNamespace(value=block), k)
+    full = w[:50] @ w.T
+    full[ids[:50], ids[:50]] = -1
+    full[(soon > 0).astype(int) @ (w.T > 0).astype(int) == 0] = -1
+    best = {(q, o) for q in range(50) for o in np.argsort(-full[q], kind="stable")[:k]}
+    assert set(zip(found.column(0).to_pylist(), found.column(1).to_pylist())) == best
+    assert np.allclose(found.column(2).to_numpy(), [full[q, o] for q, o in zip(found.column(0).to_pylist(), found.column(1).to_pylist())])
+    assert sum(added) < 100_000
+
+
 def test_scatter_contacts_every_machine_once(spark, sf, monkeypatch):
     """A table with more cells than machines still has eight contacts a query."""
     def small(spark, d, **how):
