@@ -410,6 +410,40 @@ def test_early_stop_finishes_few_objects(monkeypatch):
     assert sum(added) < 100_000
 
 
+@pytest.mark.parametrize("num, den, inclusive", [(3, 10, False), (3, 10, True), (5, 10, True), (8, 10, True)])
+def test_set_join_reads_postings_by_the_pair_of_sizes(monkeypatch, num, den, inclusive):
+    """All postings of a prefix for the smallest partner were read, whatever the sizes of the pair."""
+    import pyarrow as pa
+    from types import SimpleNamespace
+
+    from hdvec.operators import setjoin
+
+    rng = np.random.default_rng(9)
+    often = np.linspace(0.01, 0.7, 300) ** 2
+    sets = [np.flatnonzero(rng.random(300) < often * rng.uniform(0.3, 1.6)) for _ in range(250)]
+    for i in range(0, 250, 3):  # near copies, subsets and rows of one term
+        sets[i] = np.union1d(sets[i + 1 - (i == 249)][:: 1 + i % 3], rng.choice(300, i % 40))
+    sets = sorted([t if len(t) else np.array([i % 300]) for i, t in enumerate(sets)], key=len)
+    ids = np.arange(250) * 7 % 250
+    table = pa.table({"obj_id": pa.array(ids), "n": pa.array([len(t) for t in sets], pa.int32()), "ranks": pa.array([t.tolist() for t in sets], pa.list_(pa.int32())), "block": pa.array(np.repeat([0, 1], [120, 130]).astype(np.int32))})
+    read, form = [], setjoin._chunk
+    monkeypatch.setattr(setjoin, "_chunk", lambda *a: read.append(int(a[11].sum())) or form(*a))
+    found = []
+    for j in (0, 1):
+        block = setjoin._index(table.filter(pa.array(table["block"].to_numpy() == j)), num, den, inclusive)
+        asked = table.filter(pa.array(table["block"].to_numpy() <= j)).combine_chunks().to_batches()
+        found += [r for b in setjoin._probe(asked, SimpleNamespace(value=block), j, num, den, inclusive) for r in zip(*(c.to_pylist() for c in b.columns))]
+    has = np.zeros((250, 300), int)
+    for i, t in enumerate(sets):
+        has[ids[i], t] = 1
+    both, n = has @ has.T, has.sum(1)
+    union = n[:, None] + n - both
+    near = both * den >= union * num if inclusive else both * den > union * num
+    assert sorted(found) == [(l, r, both[l, r], union[l, r]) for l, r in np.argwhere(np.triu(near, 1)).tolist()] and len(found) > 10
+    if num == 3:
+        assert sum(read) < 400_000
+
+
 def test_scatter_contacts_every_machine_once(spark, sf, monkeypatch):
     """A table with more cells than machines still has eight contacts a query."""
     def small(spark, d, **how):
